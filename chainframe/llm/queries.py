@@ -47,7 +47,48 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_host_quality, op5_mixing, op6_chat_format, op8_warc, op10_simhash)}
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from chainframe.llm import pii as op
+
+    return op.digests(op.find_spans(_table(spark, sf_dir, "documents")))
+
+
+def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row per document and benchmark item found in it; documents without one have no row."""
+    from chainframe.llm import decontaminate as op
+
+    return op.contaminated(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from chainframe.llm import toxicity as op
+
+    return op.score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per document: candidates, secrets among them, and their places as start:end (code points), comma-joined."""
+    from chainframe.llm import secret_scan as op
+
+    secret = F.filter("found", lambda x: x["secret"])
+    line = F.array_join(F.transform(secret, lambda x: F.concat_ws(":", x["start"].cast("string"), x["end"].cast("string"))), ",")
+    return op.scan(_table(spark, sf_dir, "documents")).select("doc_id", F.size("found").cast("long").alias("n_candidates"), F.size(secret).cast("long").alias("n_secrets"), line.alias("spans"))
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per document: language, confidence and whether it is kept."""
+    from chainframe.llm import language_id as op
+
+    return op.identify(_table(spark, sf_dir, "documents")).select("doc_id", "identified.language", "identified.confidence", "identified.kept")
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES = {f.__name__: f for f in (op1_pii, op2_decontamination, op3_host_quality, op4_toxicity, op5_mixing, op6_chat_format, op7_secret_scan, op8_warc, op9_language_id, op10_simhash, pipeline)}
 
 _WORD = r"[^\x20\x09-\x0D]+"
 
