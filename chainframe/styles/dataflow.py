@@ -8,12 +8,13 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from chainframe.functions import rng
 from chainframe.functions.rng import let, pick_cdf
 from chainframe.functions.vectors import dot, exact_sum, outer_packed, sum_arrays
-from chainframe.models import blasso, gmm
+from chainframe.models import blasso, gmm, hmm, impute, lda
 from chainframe.styles import kernels
 
 #: Dimensions up to which the moments are one wide aggregate with a column for each.
@@ -76,3 +77,158 @@ def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFr
     """One row: the residual sum of squares by a pass over the data."""
     e = design.select(residual(F.col("q"), F.col("r"), beta.tolist(), data.mean).alias("e"))
     return e.agg(F.sum(F.col("e") * F.col("e")).alias("sse"))
+
+
+# --- hidden Markov model ---------------------------------------------------------------------------------------------
+
+
+def state_weights(left: Column, emission: Column, right: Column) -> Column:
+    return F.zip_with(F.zip_with(left, emission, lambda a, b: a * b), right, lambda a, b: a * b)
+
+
+def with_model(docs: DataFrame, row: DataFrame) -> DataFrame:
+    """``docs`` with the columns of the one-row model, as scalar subqueries: evaluated once, not joined to every row."""
+    return docs.select("*", *[row.select(c).scalar().alias(c) for c in row.columns])
+
+
+def hmm_step(docs: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int, runtime: str = "native") -> DataFrame:
+    """Document form (doc_id, words, states) after a sweep: nothing is shuffled."""
+    if runtime != "native":
+        return docs.mapInArrow(kernels.hmm_docs(m, spec, it), "doc_id long, words array<int>, states array<int>")
+    k, p = spec.k, spec.prefix(it, "y")
+
+    def one(w, i):
+        left = F.when(i == 0, F.col("start")).otherwise(F.slice("trans", F.coalesce(F.get("states", i - 1), F.lit(0)) * k + 1, k))
+        right = F.when(i == F.size("states") - 1, F.array_repeat(F.lit(1.0), k)).otherwise(F.slice("back", F.coalesce(F.get("states", i + 1), F.lit(0)) * k + 1, k))
+        pick = rng.categorical_cdf(state_weights(left, F.slice("emit", (w - 1) * k + 1, k), right), *p, F.col("doc_id"), i + 1, rng=spec.rng)
+        return F.when(hmm.is_updated(i + 1, it), pick).otherwise(F.get("states", i))
+
+    both = with_model(docs, hmm.model_row(docs.sparkSession, m))
+    return both.select("doc_id", "words", F.transform("words", one).alias("states"))
+
+
+def hmm_counts(docs: DataFrame) -> DataFrame:
+    """(kind, a, b, n): f by state and word, g by first state, h by state and next state."""
+    pairs = docs.select("doc_id", F.posexplode(F.transform("words", lambda w, i: F.struct(w.alias("w"), F.get("states", i).alias("s"), F.get("states", i + 1).alias("t")))).alias("i", "x")).select("i", "x.w", "x.s", "x.t")
+    return hmm_counts_of(pairs)
+
+
+def hmm_counts_of(pairs: DataFrame) -> DataFrame:
+    """The three counts in one pass over tokens (i from 0, w, s, next state t)."""
+    tags = F.array(
+        F.struct(F.lit("f").alias("kind"), F.col("s").alias("a"), F.col("w").cast("int").alias("b")),
+        F.struct(F.when(F.col("i") == 0, "g").alias("kind"), F.col("s").alias("a"), F.lit(0).alias("b")),
+        F.struct(F.when(F.col("t").isNotNull(), "h").alias("kind"), F.col("s").alias("a"), F.col("t").alias("b")),
+    )
+    return pairs.select(F.explode(tags).alias("c")).where("c.kind is not null").groupBy("c.kind", "c.a", "c.b").agg(F.count(F.lit(1)).alias("n"))
+
+
+def hmm_tokens(docs: DataFrame) -> DataFrame:
+    """Element form (doc_id, pos, word, state) of the document form."""
+    z = docs.select("doc_id", F.posexplode(F.arrays_zip("words", "states")).alias("i", "x"))
+    return z.select("doc_id", (F.col("i") + 1).alias("pos"), F.col("x.words").alias("word"), F.col("x.states").alias("state"))
+
+
+def with_neighbours(tokens: DataFrame) -> DataFrame:
+    """Tokens with the states before and after, by a window over the document."""
+    w = W.partitionBy("doc_id").orderBy("pos")
+    return tokens.withColumn("before", F.lag("state").over(w)).withColumn("after", F.lead("state").over(w))
+
+
+def hmm_step_word(tokens: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Element form: neighbours by window, the model joined to each token by word and by state."""
+    return hmm_draw_word(with_neighbours(tokens), m, spec, it).select("doc_id", "pos", "word", "state")
+
+
+def hmm_draw_word(near: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Draws for tokens with ``before`` and ``after``; model tables have a row for each word and state."""
+    spark = near.sparkSession
+    table = lambda name, key, x: spark.createDataFrame([(k, list(map(float, r))) for k, r in x], f"{key} int, {name} array<double>")
+    emit = table("e", "word", ((w + 1, m.emit[:, w]) for w in range(spec.v)))
+    trans, back = table("l", "before", enumerate(m.trans)), table("r", "after", enumerate(m.trans.T))
+    # K rows, K rows and V rows of K numbers: the model
+    rows = near.withColumn("word", F.col("word").cast("int")).join(F.broadcast(emit), "word").join(F.broadcast(trans), "before", "left").join(F.broadcast(back), "after", "left")
+    left = F.coalesce("l", F.array(*[F.lit(float(v)) for v in m.start]))
+    right = F.coalesce("r", F.array_repeat(F.lit(1.0), spec.k))
+    pick = rng.categorical_cdf(state_weights(left, F.col("e"), right), *spec.prefix(it, "y"), F.col("doc_id"), F.col("pos"), rng=spec.rng)
+    return rows.withColumn("state", F.when(hmm.is_updated(F.col("pos"), it), pick).otherwise(F.col("state")))
+
+
+def hmm_counts_word(tokens: DataFrame) -> DataFrame:
+    """Counts of the element form by GROUPING SETS in one pass."""
+    near = tokens.withColumn("after", F.lead("state").over(W.partitionBy("doc_id").orderBy("pos"))).withColumn("first", F.col("pos") == 1)
+    near.createOrReplaceTempView("hmm_near")
+    g = near.sparkSession.sql("""
+        select state, word, after, first, grouping(word) gw, grouping(after) ga, grouping(first) gf, count(*) n
+        from hmm_near group by grouping sets ((state, word), (state, after), (state, first))""")
+    kind = F.when(F.col("gw") == 0, "f").when((F.col("ga") == 0) & F.col("after").isNotNull(), "h").when((F.col("gf") == 0) & F.col("first"), "g")
+    return g.select(kind.alias("kind"), F.col("state").alias("a"), F.when(F.col("gw") == 0, F.col("word").cast("int")).when(F.col("ga") == 0, F.col("after")).otherwise(0).alias("b"), "n").where("kind is not null")
+
+
+# --- topics ----------------------------------------------------------------------------------------------------------
+
+
+def lda_topics(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """(doc_id, words, theta, z): document form with the topics drawn, by expressions."""
+    t, p = spec.t, spec.prefix(it, "z")
+    z = F.transform("words", lambda w, i: rng.categorical_cdf(F.zip_with("theta", F.slice("phi", (w - 1) * t + 1, t), lambda a, b: a * b), *p, F.col("doc_id"), i + 1, rng=spec.rng))
+    return with_model(docs, lda.phi_row(docs.sparkSession, phi)).select("doc_id", "words", "theta", z.alias("z"))
+
+
+def lda_counts_f(drawn: DataFrame, t: int) -> DataFrame:
+    """(doc_id, f): topic counts of each document, in the row."""
+    f = F.transform(F.sequence(F.lit(0), F.lit(t - 1)), lambda k: F.size(F.filter("z", lambda v: v == k)).cast("long"))
+    return drawn.select("doc_id", f.alias("f"))
+
+
+def lda_counts_g(drawn: DataFrame) -> DataFrame:
+    """(t, word, n)."""
+    pairs = drawn.select(F.explode(F.arrays_zip("z", "words")).alias("x"))
+    return pairs.groupBy(F.col("x.z").alias("t"), F.col("x.words").alias("word")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def lda_theta(drawn: DataFrame, spec: lda.Spec, it: int) -> DataFrame:
+    """(doc_id, words, theta) with new topic weights drawn in the row."""
+    f = F.transform(F.sequence(F.lit(0), F.lit(spec.t - 1)), lambda k: F.size(F.filter("z", lambda v: v == k)) + F.lit(spec.alpha))
+    return drawn.select("doc_id", "words", rng.dirichlet(f, *spec.prefix(it, "theta"), F.col("doc_id"), rng=spec.rng).alias("theta"))
+
+
+def lda_topics_word(tokens: DataFrame, theta: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """Element form (doc_id, pos, word, z): each token meets its document's weights by a join and its word's by another."""
+    words = tokens.sparkSession.createDataFrame([(w + 1, list(map(float, phi[:, w]))) for w in range(spec.v)], "word int, ph array<double>")
+    both = tokens.withColumn("word", F.col("word").cast("int")).join(F.broadcast(words), "word").join(theta.select("doc_id", "theta"), "doc_id")
+    z = rng.categorical_cdf(F.zip_with("theta", "ph", lambda a, b: a * b), *spec.prefix(it, "z"), F.col("doc_id"), F.col("pos"), rng=spec.rng)
+    return both.select("doc_id", "pos", "word", z.alias("z"))
+
+
+# --- imputation ------------------------------------------------------------------------------------------------------
+
+
+def impute_fill(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    """``state`` with f filled: rows meet the factors of their (cluster, missing set)."""
+    unit = float(1 << spec.bits)
+    table = impute.factor_table(state, model, spec)
+    both = state.join(F.broadcast(table), ["c", "mask"], "left")  # pairs that occur, bounded by MAX_FACTORS
+    z = F.transform("f", lambda _, i: F.when(F.get("q", i).isNull(), rng.normal(*spec.prefix(it, "x"), F.col("id"), i, rng=spec.rng)).otherwise(0.0))
+
+    def filled(zz):
+        def cell(v, i):
+            t = F.get(F.filter("terms", lambda s: s["i"] == i), F.lit(0))
+            x = t["base"] + dot(t["gain"], F.transform("f", lambda y: y.cast("double") / unit)) + dot(t["noise"], zz)
+            return F.when(F.get("q", i).isNull(), F.floor(x * unit + 0.5).cast("long")).otherwise(v)
+
+        return F.transform("f", cell)
+
+    return both.select("id", "q", "mask", F.when(F.col("mask") == 0, F.col("f")).otherwise(let(z, filled)).alias("f"), "c")
+
+
+def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int, runtime: str = "native") -> DataFrame:
+    """(id, q, mask, f, c) after a sweep: filled, then the cluster drawn."""
+    if runtime != "native":
+        return state.select("id", "q", "mask", "f", "c").mapInArrow(impute.kernel(model, spec, it), impute.state_ddl(state))
+    filled = impute_fill(state, model, spec, it).select("id", F.col("q").alias("seen"), "mask", F.col("f").alias("q"))
+    return gmm_assign(filled, model, spec, it, "native").select("id", F.col("seen").alias("q"), "mask", F.col("q").alias("f"), F.col("k").alias("c"))
+
+
+def impute_stats(state: DataFrame, spec: gmm.Spec) -> DataFrame:
+    return moments(state.select(F.col("c").alias("k"), F.col("f").alias("q")), spec.d, spec.wide)

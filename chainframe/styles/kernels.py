@@ -8,7 +8,7 @@ import numpy as np
 import pyarrow as pa
 
 from chainframe.functions.rng import pick_cdf
-from chainframe.models import gmm
+from chainframe.models import gmm, hmm, lda
 
 
 def matrix(column: pa.ListArray, d: int) -> np.ndarray:
@@ -48,3 +48,67 @@ def gmm_partial(model: gmm.Model, spec: gmm.Spec, it: int, packed: bool):
             yield stats_batch(total)
 
     return run
+
+
+def hmm_docs(m: hmm.Model, spec: hmm.Spec, it: int):
+    """Arrow kernel: documents with their new states."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            words, states = b.column("words").to_pylist(), b.column("states").to_pylist()
+            new = hmm.step_block(b.column("doc_id").to_pylist(), words, states, m, spec, it)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("words"), pa.array(hmm.split(new, words), pa.list_(pa.int32()))], names=["doc_id", "words", "states"])
+
+    return run
+
+
+TAGGED = "kind string, a int, b int, n long, doc_id long, words array<int>, states array<int>"
+
+
+def hmm_both(m: hmm.Model, spec: hmm.Spec, it: int):
+    """Arrow kernel: new states and the counts of them in one output, told apart by ``kind`` (y for states)."""
+    schema = pa.schema([("kind", pa.string()), ("a", pa.int32()), ("b", pa.int32()), ("n", pa.int64()), ("doc_id", pa.int64()), ("words", pa.list_(pa.int32())), ("states", pa.list_(pa.int32()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total: dict[str, np.ndarray] = {}
+        for b in batches:
+            words = b.column("words").to_pylist()
+            new = hmm.step_block(b.column("doc_id").to_pylist(), words, b.column("states").to_pylist(), m, spec, it)
+            for kind, c in hmm.count_block(words, new, spec).items():
+                total[kind] = total.get(kind, 0) + c
+            none = pa.nulls(b.num_rows)
+            yield pa.RecordBatch.from_arrays([pa.array(["y"] * b.num_rows), none.cast(pa.int32()), none.cast(pa.int32()), none.cast(pa.int64()), b.column("doc_id").cast(pa.int64()), b.column("words"), pa.array(hmm.split(new, words), pa.list_(pa.int32()))], schema=schema)
+        rows = []
+        for kind, c in total.items():
+            grid = np.atleast_2d(c) if kind != "g" else c[:, None]
+            rows += [{"kind": kind, "a": int(i), "b": int(j) + (kind == "f"), "n": int(grid[i, j])} for i, j in zip(*np.nonzero(grid), strict=True)]
+        if rows:
+            yield pa.RecordBatch.from_pylist(rows, schema=schema)
+
+    return run
+
+
+def lda_docs(phi: np.ndarray, spec: lda.Spec, it: int):
+    """Arrow kernel: (kind, ...) rows, documents with new topic weights (d) and counts of (topic, word) of the task (g)."""
+    schema = pa.schema([("kind", pa.string()), ("t", pa.int32()), ("word", pa.int32()), ("n", pa.int64()), ("doc_id", pa.int64()), ("words", pa.list_(pa.int32())), ("theta", pa.list_(pa.float64()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        g = np.zeros(spec.t * spec.v, np.int64)
+        for b in batches:
+            if not b.num_rows:
+                continue
+            ids, words = b.column("doc_id").to_pylist(), b.column("words").to_pylist()
+            theta = np.array(b.column("theta").to_pylist(), float)
+            z, w, doc = lda.topics_block(ids, words, theta, phi, spec, it)
+            g += np.bincount(z * spec.v + w - 1, minlength=len(g))
+            new = lda.theta_block(ids, z, doc, spec, it)
+            none = pa.nulls(b.num_rows)
+            yield pa.RecordBatch.from_arrays([pa.array(["d"] * b.num_rows), none.cast(pa.int32()), none.cast(pa.int32()), none.cast(pa.int64()), b.column("doc_id").cast(pa.int64()), b.column("words"), pa.array(list(new), pa.list_(pa.float64()))], schema=schema)
+        at = np.flatnonzero(g)
+        none = pa.nulls(len(at))
+        yield pa.RecordBatch.from_arrays([pa.array(["g"] * len(at), pa.string()), pa.array((at // spec.v).astype(np.int32)), pa.array((at % spec.v + 1).astype(np.int32)), pa.array(g[at]), none.cast(pa.int64()), none.cast(pa.list_(pa.int32())), none.cast(pa.list_(pa.float64()))], schema=schema)
+
+    return run
+
+
+LDA_TAGGED = "kind string, t int, word int, n long, doc_id long, words array<int>, theta array<double>"

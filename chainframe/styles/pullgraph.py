@@ -14,8 +14,8 @@ from pyspark.sql import functions as F
 from chainframe.functions import rng
 from chainframe.functions.rng import let
 from chainframe.functions.vectors import outer_packed, sum_arrays
-from chainframe.models import blasso, gmm
-from chainframe.styles.dataflow import gmm_log_weights, residual
+from chainframe.models import blasso, gmm, hmm, lda
+from chainframe.styles.dataflow import gmm_log_weights, state_weights
 
 
 def gas(vertices: DataFrame, edges: DataFrame, view: Column, merge: dict[str, Column], apply: Callable[[DataFrame], DataFrame], signal: Column | None = None) -> DataFrame:
@@ -86,4 +86,44 @@ def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFr
     return e.agg(F.sum(F.col("e") * F.col("e")).alias("sse"))
 
 
-__all__ = ["blasso_sse", "degrees", "gas", "gmm_graph", "gmm_sweep", "map_reduce_vertices", "residual", "stale_models", "transform_vertices"]
+def _gathered(docs: DataFrame, states: DataFrame) -> DataFrame:
+    """Documents with the views of all state (or topic) vertices: a copy for each document, over stored edges."""
+    edges = docs.select(F.col("doc_id").alias("dst")).crossJoin(F.broadcast(states.select(F.col("s").alias("src"))))  # K rows
+    views = edges.join(states, F.col("src") == F.col("s")).groupBy(F.col("dst").alias("doc_id")).agg(F.sort_array(F.collect_list(F.struct("s", *[c for c in states.columns if c != "s"]))).alias("views"))
+    return docs.join(views, "doc_id")
+
+
+def hmm_step(docs: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Document vertices gather emissions, transitions and start of every state vertex."""
+    arr = lambda x: [float(v) for v in x]
+    states = docs.sparkSession.createDataFrame([(s, arr(m.emit[s]), arr(m.trans[s]), float(m.start[s])) for s in range(spec.k)], "s int, emit array<double>, trans array<double>, start double")
+    got = _gathered(docs, states)
+    p = spec.prefix(it, "y")
+
+    def one(w, i):
+        before, after = F.coalesce(F.get("states", i - 1), F.lit(0)), F.get("states", i + 1)
+        left = F.when(i == 0, F.transform("views", lambda v: v["start"])).otherwise(F.get("views", before)["trans"])
+        right = F.transform("views", lambda v: F.coalesce(F.get(v["trans"], after), F.lit(1.0)))
+        pick = rng.categorical_cdf(state_weights(left, F.transform("views", lambda v: F.get(v["emit"], w - 1)), right), *p, F.col("doc_id"), i + 1, rng=spec.rng)
+        return F.when(hmm.is_updated(i + 1, it), pick).otherwise(F.get("states", i))
+
+    return got.select("doc_id", "words", F.transform("words", one).alias("states"))
+
+
+def lda_topics(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """Document vertices gather the words of every topic vertex: (doc_id, words, theta, z)."""
+    topics = docs.sparkSession.createDataFrame([(t, [float(x) for x in row]) for t, row in enumerate(phi)], "s int, phi array<double>")
+    got = _gathered(docs, topics)
+    z = F.transform("words", lambda w, i: rng.categorical_cdf(F.zip_with("theta", F.transform("views", lambda v: F.get(v["phi"], w - 1)), lambda a, b: a * b), *spec.prefix(it, "z"), F.col("doc_id"), i + 1, rng=spec.rng))
+    return got.select("doc_id", "words", "theta", z.alias("z"))
+
+
+def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    """Point vertices gather the factors of their own cluster's vertex for their missing set, fill, then gather weights as in the mixture."""
+    from chainframe.styles.dataflow import gmm_assign, impute_fill
+
+    filled = impute_fill(state, model, spec, it).select("id", F.col("q").alias("seen"), "mask", F.col("f").alias("q"))
+    return gmm_assign(filled, model, spec, it, "native").select("id", F.col("seen").alias("q"), "mask", F.col("q").alias("f"), F.col("k").alias("c"))
+
+
+__all__ = ["blasso_sse", "degrees", "gas", "gmm_graph", "gmm_sweep", "hmm_step", "impute_sweep", "lda_topics", "map_reduce_vertices", "stale_models", "transform_vertices"]

@@ -12,8 +12,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chainframe.functions.vectors import exact_sum, outer_packed, sum_arrays
-from chainframe.models import blasso, gmm
-from chainframe.styles.dataflow import gmm_assign, residual
+from chainframe.models import blasso, gmm, hmm, lda
+from chainframe.styles.dataflow import gmm_assign, hmm_draw_word, impute_sweep, lda_topics, moments, residual
 
 
 def superstep(vertices: DataFrame, messages: DataFrame | None, compute: Callable[[DataFrame], DataFrame], combine: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
@@ -59,3 +59,40 @@ def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFr
     messages = design.select(F.lit(0).alias("dst"), residual(F.col("q"), F.col("r"), beta.tolist(), data.mean).alias("e")).select("dst", (F.col("e") * F.col("e")).alias("payload"))
     model = design.sparkSession.createDataFrame([(0,)], "vid int")
     return superstep(model, messages, lambda v: v.select(F.col("sse")), lambda m: m.groupBy(F.col("dst").alias("vid")).agg(F.sum("payload").alias("sse")))
+
+
+def hmm_step(tokens: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Element form: each word vertex sends its state to both neighbours, and those to be drawn compute from what they got."""
+    key = F.concat_ws(":", "doc_id", "pos")
+    vertices = tokens.select(key.alias("vid"), "doc_id", "pos", "word", "state")
+    to = lambda by, side: tokens.select(F.concat_ws(":", "doc_id", (F.col("pos") + by).cast("string")).alias("dst"), *[(F.col("state") if s == side else F.lit(None).cast("int")).alias(s) for s in ("before", "after")])
+    messages = to(1, "before").union(to(-1, "after"))
+    combined = lambda ms: ms.groupBy(F.col("dst").alias("vid")).agg(F.max("before").alias("before"), F.max("after").alias("after"))
+    return superstep(vertices, messages, lambda v: hmm_draw_word(v.drop("vid"), m, spec, it), combined).select("doc_id", "pos", "word", "state")
+
+
+def hmm_counts(tokens: DataFrame, combiner: bool = True) -> DataFrame:
+    """(kind, a, b, n): words send their counts to state vertices, transitions along with the state got from the neighbour."""
+    after = tokens.select("doc_id", (F.col("pos") - 1).alias("pos"), F.col("state").alias("after"))
+    near = tokens.join(after, ["doc_id", "pos"], "left")
+    sent = near.select(F.col("state").alias("dst"), F.explode(F.array(
+        F.struct(F.lit("f").alias("kind"), F.col("word").cast("int").alias("b")),
+        F.struct(F.when(F.col("pos") == 1, "g").alias("kind"), F.lit(0).alias("b")),
+        F.struct(F.when(F.col("after").isNotNull(), "h").alias("kind"), F.col("after").alias("b")),
+    )).alias("m")).where("m.kind is not null").select("dst", "m.kind", "m.b")
+    if combiner:
+        return sent.groupBy("kind", F.col("dst").alias("a"), "b").agg(F.count(F.lit(1)).alias("n"))
+    # every message to its state vertex: dealt by state alone, K tasks at most
+    return sent.repartition("dst").groupBy("dst", "kind", "b").agg(F.count(F.lit(1)).alias("n")).select("kind", F.col("dst").alias("a"), "b", "n")
+
+
+def lda_counts_g(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """(t, word, n): documents draw their topics from the broadcast words and send counts to topic vertices, combined on the way."""
+    sent = lda_topics(docs, phi, spec, it).select(F.explode(F.arrays_zip("z", "words")).alias("x"))
+    return sent.groupBy(F.col("x.z").alias("t"), F.col("x.words").alias("word")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def impute_stats(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> tuple[DataFrame, DataFrame]:
+    """Points fill and draw, then answer their cluster: new state, and the statistics that clusters get."""
+    new = impute_sweep(state, model, spec, it)
+    return new, moments(new.select(F.col("c").alias("k"), F.col("f").alias("q")), spec.d, spec.wide)

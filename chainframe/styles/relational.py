@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from chainframe.functions import rng
 from chainframe.functions.vectors import exact_sum, explode_vector
-from chainframe.models import blasso, gmm
+from chainframe.models import blasso, gmm, hmm, impute, lda
 
 
 class RelationalChain:
@@ -60,18 +60,26 @@ def gmm_weight_table(spark: SparkSession, model: gmm.Model) -> DataFrame:
     return spark.createDataFrame([(k, i, j, float(v)) for k in range(len(w)) for (i, j), v in zip(names, w[k], strict=True)], "k int, i int, j int, w double")
 
 
-def gmm_sweep(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
-    unit = float(1 << spec.bits)
+def gmm_entries(points: DataFrame, bits: int) -> DataFrame:
+    """(id, i, j, z, zz): each point's products i <= j, components (j = 0) and 1 (i = j = 0), real and in fixed point."""
+    unit = float(1 << bits)
     data = explode_vector(points, "id", "q")
     other = data.select("id", F.col("d").alias("j"), F.col("v").alias("vj"))
     pairs = data.join(other, "id").where("d <= j").select("id", F.col("d").alias("i"), "j", (F.col("v") / unit * (F.col("vj") / unit)).alias("z"), (F.col("v") * F.col("vj")).alias("zz"))
     ones = points.select("id", F.lit(0).alias("i"), F.lit(0).alias("j"), F.lit(1.0).alias("z"), F.lit(1).cast("long").alias("zz"))
-    entries = pairs.union(data.select("id", F.col("d").alias("i"), F.lit(0).alias("j"), F.col("v") / unit, "v")).union(ones)
-    scores = entries.join(gmm_weight_table(points.sparkSession, model), ["i", "j"]).groupBy("id", "k").agg(F.sum(F.col("z") * F.col("w")).alias("s"))
+    return pairs.union(data.select("id", F.col("d").alias("i"), F.lit(0).alias("j"), F.col("v") / unit, "v")).union(ones)
+
+
+def gmm_members(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    """(id, k): the member drawn for each point."""
+    scores = gmm_entries(points, spec.bits).join(gmm_weight_table(points.sparkSession, model), ["i", "j"]).groupBy("id", "k").agg(F.sum(F.col("z") * F.col("w")).alias("s"))
     candidates = scores.withColumn("p", F.exp(F.col("s") - F.max("s").over(W.partitionBy("id"))))
     u = points.select("id", rng.uniform(*spec.prefix(it, "c"), F.col("id"), rng=spec.rng).alias("u"))
-    member = cdf_pick(candidates, ["id"], "k", "p", u)
-    sums = member.join(entries, "id").groupBy("k", "i", "j").agg(exact_sum(F.col("zz"), spec.wide).alias("v"))
+    return cdf_pick(candidates, ["id"], "k", "p", u)
+
+
+def gmm_sweep(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    sums = gmm_members(points, model, spec, it).join(gmm_entries(points, spec.bits), "id").groupBy("k", "i", "j").agg(exact_sum(F.col("zz"), spec.wide).alias("v"))
     cells = sums.groupBy("k").agg(F.sort_array(F.collect_list(F.struct("i", "j", "v"))).alias("c"))
     part = lambda keep: F.transform(F.filter("c", keep), lambda s: s["v"])
     return cells.select("k", F.get(part(lambda s: s["i"] == 0), F.lit(0)).alias("n"), part(lambda s: (s["i"] > 0) & (s["j"] == 0)).alias("s1"), part(lambda s: s["j"] > 0).alias("s2"))
@@ -104,3 +112,69 @@ def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFr
     fitted = explode_vector(design, "id", "q").join(b, "d").groupBy("id").agg(F.sum(F.col("v") * F.col("b")).alias("fit"))
     e = design.select("id", "r").join(fitted, "id").select((F.col("r") - F.lit(data.mean) - F.col("fit")).alias("e"))
     return e.agg(F.sum(F.col("e") * F.col("e")).alias("sse"))
+
+
+def hmm_tables(spark: SparkSession, m: hmm.Model) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """emits (s, word, p), trans (s, s2, p), starts (s, p)."""
+    emits = spark.createDataFrame([(s, w + 1, float(p)) for s, row in enumerate(m.emit) for w, p in enumerate(row)], "s int, word int, p double")
+    trans = spark.createDataFrame([(s, t, float(p)) for s, row in enumerate(m.trans) for t, p in enumerate(row)], "s int, s2 int, p double")
+    return emits, trans, spark.createDataFrame([(s, float(p)) for s, p in enumerate(m.start)], "s int, p double")
+
+
+def hmm_candidates(tokens: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int, neighbour: str = "stored") -> DataFrame:
+    """(doc_id, pos, s, p): a weight for each state of each token to draw, by joining states, starts, transitions twice and emissions.
+
+    ``stored``: the positions of the neighbours are columns, so the joins are on equal columns; ``arith``: the predicate adds one (Spark plans
+    that as an equi-join too); ``window``: no join at all.
+    """
+    emits, trans, starts = hmm_tables(tokens.sparkSession, m)
+    t = tokens.withColumn("word", F.col("word").cast("int"))
+    if neighbour == "window":
+        w = W.partitionBy("doc_id").orderBy("pos")
+        near = t.withColumn("before", F.lag("state").over(w)).withColumn("after", F.lead("state").over(w))
+    else:
+        other = t.select(F.col("doc_id").alias("d2"), F.col("pos").alias("p2"), F.col("state").alias("s2"))
+        if neighbour == "stored":
+            t = t.withColumn("prev_pos", F.col("pos") - 1).withColumn("next_pos", F.col("pos") + 1)
+            left = (F.col("doc_id") == F.col("d2")) & (F.col("prev_pos") == F.col("p2"))
+            right = (F.col("doc_id") == F.col("d2")) & (F.col("next_pos") == F.col("p2"))
+        else:
+            left = (F.col("doc_id") == F.col("d2")) & (F.col("pos") == F.col("p2") + 1)
+            right = (F.col("doc_id") == F.col("d2")) & (F.col("pos") + 1 == F.col("p2"))
+        near = t.join(other, left, "left").withColumnRenamed("s2", "before").drop("d2", "p2").join(other, right, "left").withColumnRenamed("s2", "after").drop("d2", "p2")
+    drawn = near.where(hmm.is_updated(F.col("pos"), it)).select("doc_id", "pos", "word", "before", "after")
+    lefts = trans.select(F.col("s").alias("before"), F.col("s2").alias("s"), F.col("p").alias("pl"))
+    rights = trans.select("s", F.col("s2").alias("after"), F.col("p").alias("pr"))
+    c = drawn.join(emits.select("word", "s", F.col("p").alias("pe")), "word").join(starts.select("s", F.col("p").alias("ps")), "s").join(lefts, ["before", "s"], "left").join(rights, ["s", "after"], "left")
+    return c.select("doc_id", "pos", "s", (F.coalesce("pl", "ps") * F.col("pe") * F.coalesce("pr", F.lit(1.0))).alias("p"))
+
+
+def hmm_step(tokens: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int, neighbour: str = "stored") -> DataFrame:
+    """Element form after a sweep: tokens whose state is drawn, and those carried over."""
+    u = tokens.where(hmm.is_updated(F.col("pos"), it)).select("doc_id", "pos", rng.uniform(*spec.prefix(it, "y"), F.col("doc_id"), F.col("pos"), rng=spec.rng).alias("u"))
+    new = cdf_pick(hmm_candidates(tokens, m, spec, it, neighbour), ["doc_id", "pos"], "s", "p", u)
+    return tokens.join(new, ["doc_id", "pos"], "left").select("doc_id", "pos", "word", F.coalesce("s", "state").alias("state"))
+
+
+def lda_topics(tokens: DataFrame, theta: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """(doc_id, pos, word, z) from theta (doc_id, t, p) and phi (t, word, p): T candidates for each token."""
+    words = tokens.sparkSession.createDataFrame([(t, w + 1, float(p)) for t, row in enumerate(phi) for w, p in enumerate(row)], "t int, word int, pw double")
+    t = tokens.withColumn("word", F.col("word").cast("int"))
+    c = t.join(theta.withColumnRenamed("p", "pd"), "doc_id").join(words, ["t", "word"]).select("doc_id", "pos", "t", (F.col("pd") * F.col("pw")).alias("p"))
+    u = t.select("doc_id", "pos", rng.uniform(*spec.prefix(it, "z"), F.col("doc_id"), F.col("pos"), rng=spec.rng).alias("u"))
+    return t.join(cdf_pick(c, ["doc_id", "pos"], "t", "p", u), ["doc_id", "pos"]).select("doc_id", "pos", "word", F.col("t").alias("z"))
+
+
+def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    """Filled values as joins of (id, i) with factors (c, mask, i, j, gain, noise), then the member draw of the mixture."""
+    unit = float(1 << spec.bits)
+    terms = impute.factor_table(state, model, spec).select("c", "mask", F.explode("terms").alias("t")).select("c", "mask", "t.i", "t.base", F.posexplode(F.arrays_zip("t.gain", "t.noise")).alias("j", "x"))
+    terms = terms.select("c", "mask", "i", "base", "j", F.col("x.gain").alias("gain"), F.col("x.noise").alias("noise"))
+    cells = state.select("id", "c", "mask", F.posexplode(F.arrays_zip("q", "f")).alias("j", "x")).select("id", "c", "mask", "j", F.col("x.q").alias("seen"), F.col("x.f").alias("v"))
+    z = F.when(F.col("seen").isNull(), rng.normal(*spec.prefix(it, "x"), F.col("id"), F.col("j"), rng=spec.rng)).otherwise(0.0)
+    parts = cells.withColumn("z", z).join(terms, ["c", "mask", "j"])
+    new = parts.groupBy("id", "i").agg((F.first("base") + F.sum(F.col("gain") * (F.col("v") / unit)) + F.sum(F.col("noise") * F.col("z"))).alias("x"))
+    filled = cells.join(new.withColumnRenamed("i", "j"), ["id", "j"], "left").withColumn("v", F.when(F.col("seen").isNull(), F.floor(F.col("x") * unit + 0.5).cast("long")).otherwise(F.col("v")))
+    packed = filled.groupBy("id").agg(F.sort_array(F.collect_list(F.struct("j", "v"))).alias("s")).select("id", F.transform("s", lambda s: s["v"]).alias("q"))
+    member = gmm_members(packed, model, spec, it)
+    return state.select("id", F.col("q").alias("seen"), "mask").join(packed, "id").join(member, "id").select("id", F.col("seen").alias("q"), "mask", F.col("q").alias("f"), F.col("k").alias("c"))

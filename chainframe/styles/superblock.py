@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chainframe.functions.vectors import pack_blocks, sum_arrays
-from chainframe.models import blasso, gmm
+from chainframe.models import blasso, gmm, hmm, impute, lda
 from chainframe.styles import kernels
 
 
@@ -37,3 +37,28 @@ def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFr
             yield pa.RecordBatch.from_arrays([pa.array([float(e @ e)])], names=["sse"])
 
     return design.select("q", "r").mapInArrow(blocks, "sse double").agg(F.sum("sse").alias("sse"))
+
+
+def hmm_step(docs: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int, emit: str = "both") -> tuple[DataFrame, DataFrame]:
+    """New documents, and counts (kind, a, b, n): together from one kernel (``both``), or the counts by a second pass over emitted states."""
+    if emit == "both":
+        tagged = docs.mapInArrow(kernels.hmm_both(m, spec, it), kernels.TAGGED)
+        counts = tagged.where("kind <> 'y'").groupBy("kind", "a", "b").agg(F.sum("n").alias("n"))
+        return tagged.where("kind = 'y'").select("doc_id", "words", "states"), counts
+    from chainframe.styles.dataflow import hmm_counts
+
+    new = docs.mapInArrow(kernels.hmm_docs(m, spec, it), "doc_id long, words array<int>, states array<int>")
+    return new, hmm_counts(new)
+
+
+def lda_step(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """Tagged rows (kind d: documents with new weights; kind g: counts of a task), to be kept and then split by ``kind``."""
+    return docs.select("doc_id", "words", "theta").mapInArrow(kernels.lda_docs(phi, spec, it), kernels.LDA_TAGGED)
+
+
+def lda_counts_g(tagged: DataFrame) -> DataFrame:
+    return tagged.where("kind = 'g'").groupBy("t", "word").agg(F.sum("n").alias("n"))
+
+
+def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    return state.select("id", "q", "mask", "f", "c").mapInArrow(impute.kernel(model, spec, it), impute.state_ddl(state))
