@@ -17,6 +17,7 @@ from __future__ import annotations
 
 from collections import Counter, defaultdict
 from collections.abc import Iterator
+from itertools import repeat
 
 import numpy as np
 import pandas as pd
@@ -34,11 +35,12 @@ BLOCK_CHARS = 16_000_000
 #: Scores of the alignment.
 MATCH, MISMATCH, GAP = 2, -1, -1
 
-_BLANKS = {c: " " for c in range(128) if not chr(c).isalnum()}
+#: ASCII characters other than letters and digits become blanks; bytes of other characters stay.
+_BLANKS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 
 
-def normal_words(text: str | None) -> list[str]:
-    return text.lower().translate(_BLANKS).split() if text else []
+def normal_words(text: str | None) -> list[bytes]:
+    return text.lower().encode("utf-8", "replace").translate(_BLANKS).split() if text else []
 
 
 class Seeds:
@@ -46,7 +48,7 @@ class Seeds:
 
     def __init__(self, items: list[tuple[int, str]], n: int = NGRAM):
         self.n, self.items = n, {i: w for i, t in items if len(w := normal_words(t)) >= MIN_ITEM_WORDS}
-        self.ids: dict[str, int] = {}
+        self.ids: dict[bytes, int] = {}
         for w in self.items.values():
             for x in w:
                 self.ids.setdefault(x, len(self.ids) + 1)
@@ -57,9 +59,9 @@ class Seeds:
                 self.places[int(g)].append((i, k))
         self.sorted = np.array(sorted(self.places), np.int64)
 
-    def grams(self, words: list[str]) -> np.ndarray:
+    def grams(self, words: list[bytes]) -> np.ndarray:
         """The n-grams of a word list as numbers; -1 where a word is in no item."""
-        a = np.fromiter((self.ids.get(x, 0) for x in words), np.int64, len(words))
+        a = np.fromiter(map(self.ids.get, words, repeat(0)), np.int64, len(words))
         if len(a) < self.n:
             return np.empty(0, np.int64)
         g, known = np.zeros(len(a) - self.n + 1, np.int64), np.ones(len(a) - self.n + 1, bool)
@@ -68,7 +70,7 @@ class Seeds:
             g, known = g * self.base + part, known & (part > 0)
         return np.where(known, g, -1)
 
-    def found(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def found(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Places in a document that hold an item's n-gram, and those n-grams."""
         if not len(self.sorted):
             return np.empty(0, np.int64), np.empty(0, np.int64)
@@ -93,7 +95,7 @@ class Seeds:
         self.sorted = np.array(sorted(self.places), np.int64)
 
 
-def align(item: list[str], window: list[str]) -> tuple[int, int, int]:
+def align(item: list[bytes], window: list[bytes]) -> tuple[int, int, int]:
     """Best local alignment of words: score, and first and last place (exclusive) in the window."""
     best, above = (0, 0, 0), [(0, k) for k in range(len(window) + 1)]
     for x in item:
@@ -108,7 +110,7 @@ def align(item: list[str], window: list[str]) -> tuple[int, int, int]:
     return best
 
 
-def matches(seeds: Seeds, words: list[str], min_score: float = MIN_SCORE) -> list[tuple[int, float, int, int]]:
+def matches(seeds: Seeds, words: list[bytes], min_score: float = MIN_SCORE) -> list[tuple[int, float, int, int]]:
     """(item, score, first word, last word exclusive) of every item found in a document, best place of each."""
     at, grams = seeds.found(words)
     hits: dict[int, list[tuple[int, int, int]]] = defaultdict(list)
