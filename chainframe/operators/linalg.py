@@ -119,7 +119,8 @@ def scatter_by_key(df: DataFrame, key: str, d: int, centre: list[list[int]] | No
         q = F.zip_with(q, F.get(F.lit(centre), F.col(key)), lambda x, m: x - m)
     at = _named(d)
     i, j = (F.array(*[F.lit(x[k] + 1) for x in at]) for k in (0, 1))
-    parts = df.select(F.col(key).alias("k"), F.posexplode(outer_packed(q)).alias("place", "v"))
+    moved = df.select(F.col(key).alias("k"), q.alias("moved"))
+    parts = moved.select("k", F.posexplode(outer_packed(F.col("moved"))).alias("place", "v"))
     return parts.groupBy("k", "place").agg(exact_sum(F.col("v")).alias("v")).select("k", F.get(i, F.col("place")).alias("i"), F.get(j, F.col("place")).alias("j"), "v")
 
 
