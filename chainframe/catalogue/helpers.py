@@ -171,7 +171,7 @@ def sliding(spark, d):
 
 @query("stream_session", f"""with b as (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval '6 hours' then 0 else 1 end as fresh from events),
 g as (select *, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as g from b)
-select user_id, epoch(min(ts))::bigint as start, count(*)::bigint as n, sum({_V})::bigint as s, sum({_V} * {_V})::bigint as ss from g group by user_id, g""")
+select user_id, floor(epoch(min(ts)))::bigint as start, count(*)::bigint as n, sum({_V})::bigint as s, sum({_V} * {_V})::bigint as ss from g group by user_id, g""")
 def session(spark, d):
     return streams.windowed_stats(_events(spark, d), "session", gap="6 hours").select("user_id", F.unix_timestamp("start").alias("start"), "n", "s", "ss")
 

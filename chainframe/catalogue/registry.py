@@ -41,9 +41,9 @@ def normal(*parts) -> str:
 def gamma(a: str, *parts) -> str:
     """SQL of a gamma: the first accepted of eight attempts, else the last."""
     d = f"((case when ({a}) < 1 then ({a}) + 1.0::double else ({a})::double end) - 1.0::double / 3.0::double)"
-    v = f"pow(1.0::double + {normal(*parts, 'n', '=t')} / sqrt(9.0::double * {d}), 3.0::double)"
-    ok = f"{v} > 0 and ln({u(*parts, 'u', '=t')}) < 0.5::double * pow({normal(*parts, 'n', '=t')}, 2) + {d} - {d} * {v} + {d} * ln(case when {v} > 0 then {v} else 1.0::double end)"
-    first = f"list_filter(list_transform(range(8), lambda t: case when {ok} then {d} * {v} end), lambda g: g is not null)[1]"
+    v = f"pow(1.0::double + {normal(*parts, 'n', '=attempt')} / sqrt(9.0::double * {d}), 3.0::double)"
+    ok = f"{v} > 0 and ln({u(*parts, 'u', '=attempt')}) < 0.5::double * pow({normal(*parts, 'n', '=attempt')}, 2) + {d} - {d} * {v} + {d} * ln(case when {v} > 0 then {v} else 1.0::double end)"
+    first = f"list_filter(list_transform(range(8), lambda attempt: case when {ok} then {d} * {v} end), lambda g: g is not null)[1]"
     return f"({first} * case when ({a}) < 1 then pow({u(*parts, 'b')}, 1.0::double / ({a})) else 1.0::double end)"
 
 

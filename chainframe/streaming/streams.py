@@ -22,7 +22,8 @@ def read_events(spark: SparkSession, path: str, files_per_trigger: int = 1) -> D
 
 
 def clean(events: DataFrame, delay: str = "10 minutes", key: str = "event_id", ts: str = "ts") -> DataFrame:
-    """Late rows are dropped after ``delay``; a repeated key within it counts once (state is dropped with the watermark)."""
+    """Time without zone becomes a timestamp, as watermarks need one.  Late rows are dropped after ``delay``; a repeated key within it counts once (state is dropped with the watermark)."""
+    events = events.withColumn(ts, F.col(ts).cast("timestamp"))
     if not events.isStreaming:
         return events.dropDuplicates([key])
     return events.withWatermark(ts, delay).dropDuplicatesWithinWatermark([key])
@@ -33,6 +34,7 @@ def windowed_stats(events: DataFrame, kind: str = "tumbling", size: str = "1 hou
 
     Session windows are kept per user.
     """
+    events = events.withColumn(ts, F.col(ts).cast("timestamp"))
     base = events.withWatermark(ts, delay) if events.isStreaming else events
     v = F.floor(F.col(value) * 100.0 + 0.5).cast("long")
     keys = [F.window(ts, size)] if kind == "tumbling" else [F.window(ts, size, slide)] if kind == "sliding" else [F.session_window(ts, gap).alias("window"), F.col("user_id")]

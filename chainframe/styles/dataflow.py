@@ -177,7 +177,8 @@ def lda_topics(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> Dat
 
 def lda_counts_f(drawn: DataFrame, t: int) -> DataFrame:
     """(doc_id, f): topic counts of each document, in the row."""
-    f = F.transform(F.sequence(F.lit(0), F.lit(t - 1)), lambda k: F.size(F.filter("z", lambda v: v == k)).cast("long"))
+    # bound once: inside the inner function the topics would be drawn again for each of the T counts
+    f = let(F.col("z"), lambda z: F.transform(F.sequence(F.lit(0), F.lit(t - 1)), lambda k: F.size(F.filter(z, lambda v: v == k)).cast("long")))
     return drawn.select("doc_id", f.alias("f"))
 
 
@@ -189,7 +190,7 @@ def lda_counts_g(drawn: DataFrame) -> DataFrame:
 
 def lda_theta(drawn: DataFrame, spec: lda.Spec, it: int) -> DataFrame:
     """(doc_id, words, theta) with new topic weights drawn in the row."""
-    f = F.transform(F.sequence(F.lit(0), F.lit(spec.t - 1)), lambda k: F.size(F.filter("z", lambda v: v == k)) + F.lit(spec.alpha))
+    f = let(F.col("z"), lambda z: F.transform(F.sequence(F.lit(0), F.lit(spec.t - 1)), lambda k: F.size(F.filter(z, lambda v: v == k)) + F.lit(spec.alpha)))
     return drawn.select("doc_id", "words", rng.dirichlet(f, *spec.prefix(it, "theta"), F.col("doc_id"), rng=spec.rng).alias("theta"))
 
 
