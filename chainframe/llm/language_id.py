@@ -7,7 +7,7 @@ from grouped counts over all rows, by the languages that the texts alone point t
 trigram model, so that text in none of the languages falls to it.
 
 Texts are scored by a vectorized function inside the row and never shuffled; the counts have one row per host, and the
-join back is broadcast when that table is small and split when a host is hot.
+join back is broadcast up to a checked size; beyond it both sides are dealt by host and adaptive execution splits hot ones.
 
 Defined results: a text without letters (null, empty, digits) is ``und`` and rejected; null declared language, host or suffix
 gives no evidence beyond the level above (null is a host of its own); repeated rows count one by one; an empty table
@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from chainframe.llm.common import written
+
 SAMPLE_DOCS = 3000
 BUCKETS = 1 << 14
 #: Trigrams that a text's evidence counts as at most: neighbouring trigrams are not independent.
@@ -35,6 +37,8 @@ UNDETERMINED, UNDETERMINED_PRIOR = "und", 0.01
 MIN_CONFIDENCE = 0.5
 #: Languages that the models can hold, so that the counts brought to the driver have a bound.
 MAX_LANGUAGES = 64
+#: Numbers in the table of host priors up to which it is broadcast (8 MB).
+MAX_BROADCAST_NUMBERS = 1_000_000
 
 _LETTERS = bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 
@@ -132,7 +136,9 @@ def identify(docs: DataFrame, text_col: str = "text", declared_col: str | None =
         none = F.struct(F.lit(UNDETERMINED).alias("language"), F.lit(0.0).alias("confidence"), F.lit(False).alias("kept"))
         return docs.withColumn("identified", none)
     scored = rows.withColumn("ll", scorer(model)("text"))
-    by_host = priors(scored.select("host", "suffix", _best(F.col("ll")).alias("text_best")), n)
+    by_host = written(priors(scored.select("host", "suffix", _best(F.col("ll")).alias("text_best")), n), "host_priors")
+    # written first, so its size is known: small, it goes to the texts; beyond the bound both sides are dealt by host and hot hosts split
+    by_host = F.broadcast(by_host) if by_host.count() * n <= MAX_BROADCAST_NUMBERS else by_host.hint("merge")
     both = scored.join(by_host, F.col("suffix").eqNullSafe(F.col("of_suffix")) & F.col("host").eqNullSafe(F.col("of_host")))
     wrong = np.log((1 - DECLARED_RIGHT) / max(1, n - 1))
     evidence = F.array(*[F.when(F.col("declared").isin(langs), F.when(F.col("declared") == lang, float(np.log(DECLARED_RIGHT))).otherwise(float(wrong))).otherwise(0.0) for lang in langs])
