@@ -2,7 +2,8 @@
 
 Test items are cut in word n-grams.  One pass over the corpus counts in how many documents each of the items' n-grams
 occurs; the rarer ones of each item become its seeds.  A second pass joins documents to items by seeds and scores each
-place where seeds gather by a Smith-Waterman alignment of words, so edited and paraphrased copies are found as well.
+place where seeds gather by a Smith-Waterman alignment of words, so edited and paraphrased copies are found as well, if
+they keep one run of NGRAM words.
 
 The item side is the only thing sent to the executors: it goes in blocks of at most ``BLOCK_CHARS`` characters of item text, one pair of
 passes per block, so it has a bound whatever the size of the benchmark.  The corpus side is never shuffled; the counts are combined
@@ -29,8 +30,8 @@ NGRAM = 3
 MIN_ITEM_WORDS = 5
 #: Seeds of an item: every n-gram in at most RARE_DOCS documents, and its rarer half, MIN_SEEDS at least.
 RARE_DOCS, MIN_SEEDS = 50, 8
-#: Distinct seeds that must gather in a place; score (share of the best possible) from which it counts.
-MIN_HITS, MIN_SCORE = 2, 0.5
+#: Score (share of the best possible) from which an alignment counts.
+MIN_SCORE = 0.5
 BLOCK_CHARS = 16_000_000
 #: Scores of the alignment.
 MATCH, MISMATCH, GAP = 2, -1, -1
@@ -48,6 +49,7 @@ class Seeds:
 
     def __init__(self, items: list[tuple[int, str]], n: int = NGRAM):
         self.n, self.items = n, {i: w for i, t in items if len(w := normal_words(t)) >= MIN_ITEM_WORDS}
+        self.bags = {i: Counter(w) for i, w in self.items.items()}
         self.ids: dict[bytes, int] = {}
         for w in self.items.values():
             for x in w:
@@ -120,7 +122,6 @@ def matches(seeds: Seeds, words: list[bytes], min_score: float = MIN_SCORE) -> l
     out = []
     for i, found in hits.items():
         item, best = seeds.items[i], (0.0, 0, 0)
-        need = min(MIN_HITS, len({g for g in seeds.grams(item).tolist() if g in seeds.places}))
         groups: list[list[tuple[int, int, int]]] = []
         for h in sorted(found, key=lambda h: (h[0], h[1])):
             if groups and h[0] - groups[-1][-1][0] <= len(item):
@@ -128,13 +129,14 @@ def matches(seeds: Seeds, words: list[bytes], min_score: float = MIN_SCORE) -> l
             else:
                 groups.append([h])
         for group in groups:
-            if len({g for _, _, g in group}) < need:
-                continue
             lo = max(0, min(p - k for p, k, _ in group) - len(item) // 2)
             hi = min(len(words), max(p - k for p, k, _ in group) + len(item) + len(item) // 2 + 1)
             for a in range(lo, hi, 4 * len(item)):  # a long group is aligned in overlapping windows
-                score, s, e = align(item, words[a : min(hi, a + 6 * len(item))])
-                best = max(best, (score / (MATCH * len(item)), -(a + s), a + e))
+                window = words[a : min(hi, a + 6 * len(item))]
+                # an alignment matches at most the words that both hold: an exact bound, so windows below it are not aligned
+                if len(item) - (seeds.bags[i] - Counter(window)).total() >= min_score * len(item):
+                    score, s, e = align(item, window)
+                    best = max(best, (score / (MATCH * len(item)), -(a + s), a + e))
                 if a + 6 * len(item) >= hi:
                     break
         if best[0] >= min_score:
