@@ -171,8 +171,9 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, radius: int = RADIU
 
 #: Sampled features of a document's five-word shingles, and how many of them make a sub-fingerprint.
 STAGE_SHINGLE, N_SAMPLES, ROWS, BANDS = 5, 128, 4, 24
-#: Similarity from which documents count as near copies, and the allowance for its estimate from N_SAMPLES features.
-SIMILARITY, ALLOWANCE = 0.8, 0.05
+#: Similarity (Jaccard, of the sets of five-word shingles) from which documents count as near copies.  Pairs whose estimate from N_SAMPLES
+#: features lies more than ALLOWANCE (five standard errors) below it are not compared exactly.
+SIMILARITY, ALLOWANCE = 0.8, 0.18
 
 
 @functools.cache
@@ -222,13 +223,39 @@ def _agreement(a, b):
     return pd.Series([float(np.mean(np.frombuffer(x, "<u2") == np.frombuffer(y, "<u2"))) for x, y in zip(a, b, strict=True)])
 
 
+def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        sets = [np.unique(shingle_hashes(x.as_py() or b"", STAGE_SHINGLE)).view(np.int64) for x in b.column("data")]
+        yield pa.RecordBatch.from_arrays([b.column("sig"), pa.array(sets, pa.list_(pa.int64()))], names=["sig", "shingles"])
+
+
+def _jaccard(a, b):
+    import pandas as pd
+
+    out = []
+    for x, y in zip(a, b, strict=True):
+        both = len(np.intersect1d(x, y, assume_unique=True))
+        out.append(both / max(1, len(x) + len(y) - both))
+    return pd.Series(out, dtype="float64")
+
+
+def verified(pairs: DataFrame, rows: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
+    """The ``pairs`` (sig, hub) of classes whose sets of shingles are at least ``similarity`` alike, by the sets of one document of each."""
+    pairs = written(pairs, "similar_candidates")
+    wanted = pairs.select("sig").union(pairs.select("hub")).distinct().join(classes.select("sig", F.col("first.doc_id").alias("of_id"), F.col("first.tkey").alias("of_key")), "sig")
+    texts = rows.join(wanted, F.col("doc_id").eqNullSafe(F.col("of_id")) & (F.col("tkey") == F.col("of_key"))).select("sig", "data")
+    sets = written(texts.mapInArrow(_set_rows, "sig binary, shingles array<long>").dropDuplicates(["sig"]), "similar_sets")
+    both = pairs.join(sets, "sig").join(sets.select(F.col("sig").alias("hub"), F.col("shingles").alias("hub_shingles")), "hub")
+    return both.where(F.pandas_udf(_jaccard, "double")("shingles", "hub_shingles") >= similarity).select("sig", "hub")
+
+
 def similar_groups(docs: DataFrame, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, tkey (hash of the text), group (smallest document of its group of similar ones, as doc_id, tkey), rows like it.
+    """doc_id, tkey (hash of the text), group (smallest document of its group of similar ones, as doc_id, tkey).
 
     Equal sets of five-word shingles are one class.  Classes meet where their whole fingerprints are linked by the grid, or
     where one of BANDS sub-fingerprints (SimHash of ROWS sampled shingles) is equal.  Of the classes that meet in one place the one
-    that meets most others is the hub; every other is compared with it, and linked if the sampled features agree for
-    ``similarity`` less ALLOWANCE.  So a group of thousands of near copies costs one comparison per member and place, not all pairs.
+    that meets most others is the hub; every other is compared with it, first by the sampled features, then exactly by
+    the sets.  So a group of thousands of near copies costs one comparison per member and place, not all pairs.
     """
     key = F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), key.alias("tkey"), F.col(text_col).cast("binary").alias("data"))
@@ -246,12 +273,14 @@ def similar_groups(docs: DataFrame, similarity: float = SIMILARITY, id_col: str
     tried = met.join(hubs, ["place", "part"]).where("sig != hub").select("sig", "hub").distinct()
     low = classes.select("sig", "low")
     compared = tried.join(low, "sig").join(low.select(F.col("sig").alias("hub"), F.col("low").alias("hub_low")), "hub")
-    agree = F.pandas_udf(_agreement, "double")
-    linked = components(compared.where(agree("low", "hub_low") >= similarity - ALLOWANCE).select("sig", "hub"), "sig", "hub")
-    rooted = classes.join(linked, classes["sig"] == linked["node"], "left").select("sig", "first", F.coalesce("root", "sig").alias("root"))
+    close = compared.where(F.pandas_udf(_agreement, "double")("low", "hub_low") >= similarity - ALLOWANCE).select("sig", "hub")
+    linked = components(verified(close, rows, classes, similarity), "sig", "hub")
+    # only classes with a relative are dealt by their root
+    rooted = linked.join(classes.select(F.col("sig").alias("node"), "first"), "node")
     owner = rooted.groupBy("root").agg(F.min("first").alias("group"))
-    grouped = rooted.join(owner, "root").select("sig", "group")
-    return marked.select("doc_id", "tkey", "sig").join(grouped, "sig").select("doc_id", "tkey", "group")
+    grouped = linked.join(owner, "root").select(F.col("node").alias("sig"), "group")
+    final = classes.select("sig", "first").join(grouped, "sig", "left").select("sig", F.coalesce("group", "first").alias("group"))
+    return marked.select("doc_id", "tkey", "sig").join(final, "sig").select("doc_id", "tkey", "group")
 
 
 def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
