@@ -115,3 +115,37 @@ def recovery(spark, d):
     design = synth.planted_regression(regression4(spark, d).select("id", "q", "r"), {0: 3, 2: -2})
     b = baselines.ols(linalg.regression_data(design, 4))
     return spark.createDataFrame([(j, int(round(v))) for j, v in enumerate(b)], "j int, b int")
+
+
+@query("measure_weak_scaling")
+def measure_weak_scaling(spark, d):
+    """Mixture sweeps on 1, 2 and 4 times the points (times differ from run to run)."""
+    from chainframe.plans.scaling import weak_scaling
+
+    return weak_scaling(points(spark, d, 4), lambda p: fits.fit_gmm(p, gmm.Spec(3, 4, rng="xx"), "superblock", n_iter=1), (1, 2, 4))
+
+
+@query("relational_chain")
+def relational_chain(spark, d):
+    """Named random tables over sweeps: proportions from counts, members from proportions (three categories of customers)."""
+    from chainframe.functions import rng
+    from chainframe.sources.tables import load
+    from chainframe.styles.relational import RelationalChain
+
+    base = load(spark, d, "customer").select(F.col("c_custkey").alias("id"))
+    chain = RelationalChain(spark)
+
+    def probs(p, i):
+        n = p["member"].groupBy("k").agg(F.count(F.lit(1)).alias("n"))
+        grid = spark.range(3).select(F.col("id").cast("int").alias("k")).join(n, "k", "left")
+        g = grid.select("k", rng.gamma(F.coalesce("n", F.lit(0)) + 1.0, "rc", i, "p", F.col("k")).alias("g"))
+        return g.crossJoin(F.broadcast(g.agg(F.sum("g").alias("t")))).select("k", (F.col("g") / F.col("t")).alias("p"))
+
+    def member(p, i):
+        w = p["probs"].agg(F.transform(F.sort_array(F.collect_list(F.struct("k", "p"))), lambda s: s["p"]).alias("w"))
+        return base.crossJoin(F.broadcast(w)).select("id", rng.categorical_cdf(F.col("w"), "rc", i, "c", F.col("id")).alias("k"))
+
+    chain.define("probs", {"member": 1}, probs)
+    chain.define("member", {"probs": 0}, member)
+    last = chain.run({"member": base.select("id", F.pmod("id", F.lit(3)).cast("int").alias("k"))}, 2)
+    return last["member"].groupBy("k").agg(F.count(F.lit(1)).alias("n"))

@@ -179,3 +179,14 @@ def session(spark, d):
 @query("stream_clean", "select count(*)::bigint as n from (select distinct event_id from events)")
 def cleaned(spark, d):
     return streams.clean(_events(spark, d)).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("src_text")
+def src_text(spark, d):
+    """Points written as lines of text and parsed again, through the shared folder."""
+    from chainframe.sources.tables import number_line, read_lines
+    from chainframe.sources.versioned import state_dir
+
+    path = f"{state_dir(spark)}/src-text"
+    points(spark, d, 4).select(F.array_join(F.transform("q", lambda v: v.cast("string")), " ").alias("value")).write.mode("overwrite").text(path)
+    return read_lines(spark, path, number_line)

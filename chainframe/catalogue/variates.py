@@ -95,3 +95,19 @@ def inv_wishart(spark, d):
         return pd.DataFrame(rows, columns=["c_custkey", "i", "j", "v"])
 
     return _customers(spark, d).select("c_custkey", F.pmod(key(), F.lit(8)).alias("g")).groupBy("g").applyInPandas(draw, "c_custkey long, i int, j int, v double")
+
+
+# --- random table functions ------------------------------------------------------------------------------------------
+
+
+def _table(name: str, params, by: str, out, sql: str) -> None:
+    from chainframe.functions import tablefuncs
+
+    add(f"vg_{name}", lambda spark, d: out(tablefuncs.draw(params(_customers(spark, d)), f"chainframe_{name}", by)), sql)
+
+
+_table("normal", lambda c: c.select(F.lit("tf1").alias("prefix"), key().alias("id"), F.lit(1.0).alias("mean"), F.lit(2.0).alias("sd")), "id", lambda t: t.select("id", small(F.col("v")).alias("v")), f"select c_custkey as id, {cents('1.0::double + 2.0::double * ' + normal('tf1', K))} as v {FROM}")
+_table("gamma", lambda c: c.select(F.lit("tf2").alias("prefix"), key().alias("id"), shape().alias("shape"), F.lit(2.0).alias("scale")), "id", lambda t: t.select("id", small(F.col("v")).alias("v")), f"select c_custkey as id, {cents('2.0::double * ' + gamma(SHAPE_SQL, 'tf2', K))} as v {FROM}")
+_table("inv_gaussian", lambda c: c.select(F.lit("tf3").alias("prefix"), key().alias("id"), (F.lit(0.5) + F.pmod(key(), F.lit(5)).cast("double")).alias("mean"), F.lit(1.5).alias("shape")), "id", lambda t: t.select(F.col("id").alias("c_custkey"), small(F.col("v")).alias("v")), _IG.replace("concat_ws('|', 'v', '10'", "concat_ws('|', 'tf3'"))
+_table("dirichlet", lambda c: c.select(F.lit("tf4").alias("prefix"), key().alias("key"), F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.lit(0.5 * (k + 1)).alias("alpha")) for k in range(3)])).alias("a")).select("prefix", "key", "a.k", "a.alpha"), "key", lambda t: t.select("key", "k", small(F.col("p")).alias("p")), f"with g as (select c_custkey as key, k, {gamma('(k + 1)::double * 0.5::double', 'tf4', K, '=k')} as g {FROM}, (select unnest(range(3)) as k)) select key, k::int as k, {cents('g / sum(g) over (partition by key)')} as p from g")
+_table("categorical", lambda c: c.select(F.lit("tf5").alias("prefix"), key().alias("key"), F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.lit(float(k + 1)).alias("weight")) for k in range(3)])).alias("a")).select("prefix", "key", "a.k", "a.weight"), "key", lambda t: t, f"select c_custkey as key, (case when g < 1 then 0 when g < 3 then 1 else 2 end)::int as k from (select c_custkey, ({u('tf5', K)}) * 6.0::double as g {FROM})")
