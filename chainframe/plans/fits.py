@@ -59,7 +59,11 @@ def fit_gmm(points: DataFrame, spec: gmm.Spec, style: str = "dataflow", runtime:
         return gmm.draw_params(gmm.collect_stats(stats, spec), model, held["h"], spec, i)
 
     save = lambda m: [m.pi.tolist(), m.mu.tolist(), m.sigma.tolist()]
-    return ChainRunner(begin, sweep, lambda m, i: gmm.trace_rows(m, spec, i), n_iter, save=save, load=lambda s: gmm.Model(*map(np.array, s)), **runner).run()
+    try:
+        return ChainRunner(begin, sweep, lambda m, i: gmm.trace_rows(m, spec, i), n_iter, save=save, load=lambda s: gmm.Model(*map(np.array, s)), **runner).run()
+    finally:
+        if style == "superblock" and "data" in held:
+            held["data"].unpersist()
 
 
 # --- Lasso -----------------------------------------------------------------------------------------------------------

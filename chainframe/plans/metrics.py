@@ -184,6 +184,24 @@ def coverage(trace: DataFrame, truth: DataFrame, level: float = 0.9) -> float:
     return float(q.join(truth.withColumnRenamed("value", "true"), ["param", "idx"]).agg(F.avg(F.when(F.col("true").between(F.col("lo"), F.col("hi")), 1.0).otherwise(0.0))).first()[0])
 
 
+def mixture_log_likelihood(points: DataFrame, model, bits: int) -> DataFrame:
+    """One row: n and the log likelihood of the points under a mixture, members summed out."""
+    from chainframe.models import gmm
+    from chainframe.operators.ops import logsumexp
+    from chainframe.styles.dataflow import gmm_log_weights
+
+    d = model.mu.shape[1]
+    both = points.crossJoin(F.broadcast(gmm.model_table(points.sparkSession, model)))  # one row: the model
+    each = both.select(logsumexp(gmm_log_weights(F.col("w"), F.col("q"), bits)).alias("l"))
+    return each.agg(F.count(F.lit(1)).alias("n"), (F.sum("l") - F.count(F.lit(1)) * F.lit(0.5 * d * math.log(2 * math.pi))).alias("log_likelihood"))
+
+
+def log_prior_mixture(model, h, alpha: float = 1.0) -> float:
+    """Log prior density of a mixture's proportions and means, up to a constant; with the likelihood, a chain's log joint to watch."""
+    means = -0.5 * float((((model.mu - h.mean) ** 2) / h.var).sum())
+    return means + (alpha - 1.0) * float(np.log(model.pi).sum())
+
+
 def perplexity(log_likelihood: float, tokens: int) -> float:
     return math.exp(-log_likelihood / max(1, tokens))
 

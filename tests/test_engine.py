@@ -24,7 +24,7 @@ def test_plans_have_no_product_and_one_exchange(spark, sf):
     assert "CartesianProduct" not in plan_of(sweep)
     assert metrics.shuffles(sweep) == 1 and "partial_sum" in plan_of(sweep)
     later = dataflow.gmm_sweep(p, m, spec, 400)
-    assert abs(len(plan_of(sweep)) - len(plan_of(later))) < 400  # does not grow with the sweep
+    assert abs(plan_of(sweep).count("\n") - plan_of(later).count("\n")) <= 1  # does not grow with the sweep
     assert "ReadSchema: struct<vec_id:bigint,embedding:array<float>>" in plan_of(sweep)
 
 
@@ -96,6 +96,21 @@ def test_measures(spark):
     assert mean > 0.009 and sd >= 0
 
 
+def test_likelihood_and_library_cross_checks(spark, sf):
+    from chainframe.operators import baselines
+
+    p = tables.points(spark, sf, 2).persist()
+    m = gmm.fixed_model(2, 2)
+    got = metrics.mixture_log_likelihood(p, m, 20).first()
+    x = np.array([r["q"] for r in p.collect()]) / (1 << 20)
+    dens = sum(m.pi[k] * np.exp(-0.5 * np.einsum("ni,ij,nj->n", x - m.mu[k], np.linalg.inv(m.sigma[k]), x - m.mu[k])) / (2 * np.pi * np.sqrt(np.linalg.det(m.sigma[k]))) for k in range(2))
+    assert got["n"] == len(x) and np.isclose(got["log_likelihood"], np.log(dens).sum(), rtol=1e-9)
+    assert np.isfinite(metrics.log_prior_mixture(m, gmm.hyper(p, gmm.Spec(2, 2))))
+    assert len(baselines.library_mixture(p, 2, 20).weights) == 2
+    docs = spark.createDataFrame([(i, ([1, 2] if i % 2 else [3, 4]) * 5) for i in range(20)], "doc_id long, words array<int>")
+    assert baselines.library_topics(docs, 2, 4).vocabSize() == 4
+
+
 def test_vectors_round_trip(spark):
     df = spark.createDataFrame([(1, [1, -2, 3]), (2, [4, 5, 6])], "id long, q array<long>")
     assert sorted(map(tuple, vectors.implode_vector(vectors.explode_vector(df, "id", "q")).collect())) == sorted(map(tuple, df.collect()))
