@@ -29,13 +29,14 @@ def clean(events: DataFrame, delay: str = "10 minutes", key: str = "event_id", t
     return events.withWatermark(ts, delay).dropDuplicatesWithinWatermark([key])
 
 
-def windowed_stats(events: DataFrame, kind: str = "tumbling", size: str = "1 hour", slide: str = "30 minutes", gap: str = "10 minutes", delay: str = "10 minutes", value: str = "value", ts: str = "ts") -> DataFrame:
+def windowed_stats(events: DataFrame, kind: str = "tumbling", size: str = "1 hour", slide: str = "30 minutes", gap: str = "10 minutes", delay: str | None = "10 minutes", value: str = "value", ts: str = "ts") -> DataFrame:
     """(start, end, n, s, ss) per tumbling, sliding or session window; values in hundredths, so sums are exact.
 
-    Session windows are kept per user.
+    Session windows are kept per user.  ``delay`` is None where the stream has its watermark already (after ``clean``).
     """
-    events = events.withColumn(ts, F.col(ts).cast("timestamp"))
-    base = events.withWatermark(ts, delay) if events.isStreaming else events
+    if dict(events.dtypes)[ts] != "timestamp":
+        events = events.withColumn(ts, F.col(ts).cast("timestamp"))
+    base = events.withWatermark(ts, delay) if events.isStreaming and delay else events
     v = F.floor(F.col(value) * 100.0 + 0.5).cast("long")
     keys = [F.window(ts, size)] if kind == "tumbling" else [F.window(ts, size, slide)] if kind == "sliding" else [F.session_window(ts, gap).alias("window"), F.col("user_id")]
     sums = base.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), F.sum(v).alias("s"), F.sum(v * v).alias("ss"))
@@ -43,10 +44,11 @@ def windowed_stats(events: DataFrame, kind: str = "tumbling", size: str = "1 hou
     return sums.select(F.col("window.start").alias("start"), F.col("window.end").alias("end"), *extra, "n", "s", "ss")
 
 
-def hmm_filter(symbols: DataFrame, emit: np.ndarray, trans: np.ndarray, start: np.ndarray) -> DataFrame:
+def hmm_filter(symbols: DataFrame, emit: np.ndarray, trans: np.ndarray, start: np.ndarray, idle_ms: int | None = None) -> DataFrame:
     """Stateful forward filter per user with a fixed model: (user_id, n, probs) after each batch.
 
-    ``symbols`` (user_id, ts, event_id, w); the state is the filtered distribution, K numbers per user, dropped after a day without events.
+    ``symbols`` (user_id, ts, event_id, w); the state is the filtered distribution, K numbers per user; with ``idle_ms`` it is dropped
+    after that time without events (for continuous triggers: a run over what is available would wait for the time-outs).
     """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -61,11 +63,12 @@ def hmm_filter(symbols: DataFrame, emit: np.ndarray, trans: np.ndarray, start: n
             p = (start if p is None else p @ trans) * emit[:, int(w) - 1]
             p, n = p / p.sum(), n + 1
         state.update((n, p.tolist()))
-        state.setTimeoutDuration(24 * 3600 * 1000)
+        if idle_ms:
+            state.setTimeoutDuration(idle_ms)
         yield pd.DataFrame([{"user_id": key[0], "n": n, "probs": p.tolist()}])
 
     out = "user_id long, n long, probs array<double>"
-    return symbols.groupBy("user_id").applyInPandasWithState(run, out, "n long, p array<double>", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    return symbols.groupBy("user_id").applyInPandasWithState(run, out, "n long, p array<double>", "update", GroupStateTimeout.ProcessingTimeTimeout if idle_ms else GroupStateTimeout.NoTimeout)
 
 
 def online_chain(points: DataFrame, spec: gmm.Spec, h: gmm.Hyper, model: gmm.Model, on_model: Callable[[gmm.Model, int], None], checkpoint: str):

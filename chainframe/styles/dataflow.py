@@ -5,11 +5,14 @@ Runtimes: ``native`` (expressions), ``arrow`` (vectorized), ``python`` (row at a
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from chainframe.functions import rng
 from chainframe.functions.rng import let, pick_cdf
@@ -17,6 +20,8 @@ from chainframe.functions.vectors import dot, exact_sum, outer_packed, sum_array
 from chainframe.models import blasso, gmm, hmm, impute, lda
 from chainframe.styles import kernels
 
+#: Terms of all clusters' densities up to which they are written out as column arithmetic.
+UNROLLED_TERMS = 1500
 #: Dimensions up to which the moments are one wide aggregate with a column for each.
 WIDE_AGGREGATE = 16
 
@@ -31,8 +36,34 @@ def gmm_log_weights(w: Column, q: Column, bits: int) -> Column:
     return let(gmm_features(q, bits), lambda z: F.transform(w, lambda row: dot(row, z)))
 
 
+def _assign_unrolled(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    """``points`` with k, by plain arithmetic on columns: compiled code instead of functions over arrays.
+
+    The model is one row of non-null numbers, so the generated code does not depend on the sweep.  Terms are added in the order of the features.
+    """
+    d, w = spec.d, model.weights()
+    names = [[f"w{k}_{f}" for f in range(w.shape[1])] for k in range(len(w))]
+    schema = T.StructType([T.StructField(n, T.DoubleType(), False) for row in names for n in row])
+    row = points.sparkSession.createDataFrame([tuple(float(v) for v in w.ravel())], schema)
+    kept = points.columns
+    x = points.select("*", *[(F.col("q")[i].cast("double") / float(1 << spec.bits)).alias(f"x{i}") for i in range(d)]).crossJoin(F.broadcast(row))
+    factors = [F.col(f"x{i}") * F.col(f"x{j}") for i, j in gmm.triangle(d)] + [F.col(f"x{i}") for i in range(d)] + [F.lit(1.0)]
+    scores = x.select(*kept, *[reduce(lambda a, b: a + b, [F.col(n) * z for n, z in zip(row_names, factors, strict=True)]).alias(f"s{k}") for k, row_names in enumerate(names)])
+    n = len(w)
+    top = F.greatest(*[F.col(f"s{k}") for k in range(n)]) if n > 1 else F.col("s0")
+    weights = scores.withColumn("top", top).select(*kept, *[F.exp(F.col(f"s{k}") - F.col("top")).alias(f"e{k}") for k in range(n)])
+    sums = weights
+    for k in range(n):
+        sums = sums.withColumn(f"c{k}", F.col(f"e{k}") + (F.col(f"c{k - 1}") if k else F.lit(0.0)))
+    goal = sums.withColumn("goal", rng.uniform(*spec.prefix(it, "c"), F.col("id"), rng=spec.rng) * F.col(f"c{n - 1}"))
+    passed = reduce(lambda a, b: a + b, [F.when(F.col(f"c{k}") <= F.col("goal"), 1).otherwise(0) for k in range(n)])
+    return goal.select(*kept, F.least(passed, F.lit(n - 1)).alias("k"))
+
+
 def gmm_assign(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int, runtime: str = "native") -> DataFrame:
     """``points`` with k, the member drawn for each."""
+    if runtime == "native" and len(model.pi) * (spec.d + 1) * (spec.d + 2) // 2 <= UNROLLED_TERMS:
+        return _assign_unrolled(points, model, spec, it)
     if runtime == "native":
         # one row: the model
         both = points.crossJoin(F.broadcast(gmm.model_table(points.sparkSession, model)))

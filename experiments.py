@@ -32,7 +32,7 @@ def grid(spark, sf: str, limit: float) -> list[tuple[str, str, str, float | None
         out.append((figure, code, g.status if g.status == "ok" else f"fail ({g.cause})", init, sweep))
         print(figure, code, out[-1][2:], flush=True)
 
-    points = synth.planted_mixture(synth.line_ids(spark, sf)).select("id", "q").persist()
+    points = synth.planted_mixture(synth.line_ids(spark, sf)).select("id", "q").repartition(16).persist()
     points.count()
     s10 = gmm.Spec(10, 10, bits=synth.PLANT_BITS, rng="xx")
     for style in fits.STYLES:

@@ -155,7 +155,7 @@ def test_stream_equals_table(spark, sf, tmp_path):
     events = tables.load(spark, sf, "events")
     events.repartition(3).write.parquet(src)
     out = str(tmp_path / "out")
-    q = streams.windowed_stats(streams.clean(streams.read_events(spark, src, 10))).writeStream.format("memory").queryName("win").outputMode("complete").trigger(availableNow=True).option("checkpointLocation", out).start()
+    q = streams.windowed_stats(streams.clean(streams.read_events(spark, src, 10)), delay=None).writeStream.format("memory").queryName("win").outputMode("complete").trigger(availableNow=True).option("checkpointLocation", out).start()
     q.awaitTermination()
     want = sorted(map(tuple, streams.windowed_stats(events).collect()))
     assert sorted(map(tuple, spark.table("win").collect())) == want
