@@ -113,7 +113,7 @@ def measure_times(spark, d):
 def recovery(spark, d):
     """Least squares on a planted sparse response: the planted coefficients, rounded."""
     design = synth.planted_regression(regression4(spark, d).select("id", "q", "r"), {0: 3, 2: -2})
-    b = baselines.ols(linalg.regression_data(design, 4))
+    b = baselines.ols(linalg.regression_data(design, 4, center_x=True))
     return spark.createDataFrame([(j, int(round(v))) for j, v in enumerate(b)], "j int, b int")
 
 

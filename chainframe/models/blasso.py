@@ -29,7 +29,10 @@ class Spec:
 
 @dataclass
 class Data:
-    """Exact integers: rows, sum of responses, X'X, X'r, column sums, r'r; derived reals with the response centred."""
+    """Exact integers: rows, sum of responses, X'X, X'r, column sums, r'r; derived reals with the response centred.
+
+    The reference centres the response only; ``center_x`` centres the regressors too (then residuals come from the Gram matrix).
+    """
 
     n: int
     sum_r: int
@@ -37,10 +40,11 @@ class Data:
     xr_int: list[int]
     colsum: list[int]
     rr: int
+    center_x: bool = False
 
     def __post_init__(self):
         self.mean = self.sum_r / self.n
-        self.gram = np.array([[float(v) for v in row] for row in self.gram_int])
+        self.gram = np.array([[float(self.n * v - self.colsum[i] * self.colsum[j]) / self.n if self.center_x else float(v) for j, v in enumerate(row)] for i, row in enumerate(self.gram_int)])
         # X'(r - mean) and the centred r'r from exact integers over n
         self.xty = np.array([float(self.n * x - c * self.sum_r) / self.n for x, c in zip(self.xr_int, self.colsum, strict=True)])
         self.yty = float(self.n * self.rr - self.sum_r * self.sum_r) / self.n

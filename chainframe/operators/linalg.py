@@ -96,14 +96,14 @@ def gram(df: DataFrame, p: int, method: str = "blocked") -> DataFrame:
     return GRAMS[method](df, p)
 
 
-def regression_data(df: DataFrame, p: int, method: str = "blocked"):
+def regression_data(df: DataFrame, p: int, method: str = "blocked", center_x: bool = False):
     """The exact integers of a regression, in one pass over (id, q, r)."""
     from chainframe.models.blasso import Data
 
     full = np.zeros((p + 2, p + 2), object)
     for r in gram(augmented(df), p + 2, method).collect():  # (p + 2)^2 / 2 rows
         full[r["i"] - 1, r["j"] - 1] = full[r["j"] - 1, r["i"] - 1] = int(r["v"])
-    return Data(int(full[p + 1, p + 1]), int(full[p, p + 1]), full[:p, :p].tolist(), full[:p, p].tolist(), full[:p, p + 1].tolist(), int(full[p, p]))
+    return Data(int(full[p + 1, p + 1]), int(full[p, p + 1]), full[:p, :p].tolist(), full[:p, p].tolist(), full[:p, p + 1].tolist(), int(full[p, p]), center_x)
 
 
 def column_moments(df: DataFrame) -> DataFrame:
