@@ -55,9 +55,8 @@ add("gmm_fit_1d", lambda spark, d: flat(fits.fit_gmm(balances(spark, d), gmm.Spe
 
 @query("lda_collapsed_stale")
 def collapsed(spark, d):
-    """The inexact parallel short cut, on a bounded table of user sequences: counts of topic and word."""
-    docs = [(r["doc_id"], r["words"]) for r in user_sequences(spark, d).orderBy("doc_id").limit(500).collect()]
-    g = lda.fit_collapsed_stale(docs, lda.Spec(3, 5), 3)
+    """The inexact parallel short cut, on the sequences of all users: counts of topic and word."""
+    g = fits.fit_lda_collapsed_stale(user_sequences(spark, d), lda.Spec(3, 5), 3)
     return spark.createDataFrame([(t, w + 1, int(g[t, w])) for t in range(3) for w in range(5)], "t int, word int, n long")
 
 

@@ -122,8 +122,28 @@ def log_likelihood_block(words: list, theta: np.ndarray, phi: np.ndarray) -> tup
     return total, n
 
 
+def collapsed_block(ids: list, words: list, z: list | None, g: np.ndarray | None, spec: Spec, it: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """New topics of all tokens of a block under frozen counts ``g``, their words and lengths of documents; without ``g``, the start."""
+    n = np.array([len(w) for w in words], np.int64)
+    w = np.fromiter((v for row in words for v in row), np.int64, n.sum())
+    u = spec.draws(it, "zs").uniforms([f"{i}|{p}" for i, m in zip(ids, n, strict=True) for p in range(1, m + 1)])
+    if g is None:
+        return (u * spec.t).astype(np.int64), w, n
+    old = np.fromiter((v for row in z for v in row), np.int64, len(w))
+    doc, total, new = np.repeat(np.arange(len(n)), n), g.sum(1), np.empty(len(w), np.int64)
+    f = np.bincount(doc * spec.t + old, minlength=len(n) * spec.t).reshape(len(n), spec.t)
+    for a in range(0, len(w), 16384):  # weights of a run of tokens at a time
+        s = slice(a, a + 16384)
+        own = np.eye(spec.t)[old[s]]
+        new[s] = pick_cdf((spec.alpha + f[doc[s]] - own) * (spec.beta + g[:, w[s] - 1].T - own) / (spec.beta * spec.v + total[None, :] - own), u[s])
+    return new, w, n
+
+
 def fit_collapsed_stale(docs: list[tuple[int, list[int]]], spec: Spec, n_iter: int) -> np.ndarray:
-    """Collapsed sampler with counts frozen during a sweep: the common parallel short cut.  Not exact as a chain."""
+    """Collapsed sampler with counts frozen during a sweep: the common parallel short cut.  Not exact as a chain.
+
+    The plain version over a list, with which tests compare ``fits.fit_lda_collapsed_stale``.
+    """
     z = {i: (spec.draws(0, "zs").uniforms([f"{i}|{p}" for p in range(1, len(w) + 1)]) * spec.t).astype(int) if w else np.empty(0, int) for i, w in docs}
     for it in range(1, n_iter + 1):
         g = np.zeros((spec.t, spec.v))

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from chainframe.models import blasso, gmm, hmm, impute, lda
 from chainframe.operators import linalg
 from chainframe.plans.chain import ChainResult, ChainRunner, Materializer, runtime_for
-from chainframe.styles import dataflow, pullgraph, pushgraph, relational, superblock
+from chainframe.styles import dataflow, kernels, pullgraph, pushgraph, relational, superblock
 
 STYLES = ("dataflow", "relational", "pullgraph", "pushgraph", "superblock")
 
@@ -172,6 +172,20 @@ def fit_lda(docs: DataFrame, spec: lda.Spec, style: str = "dataflow", granularit
     return ChainRunner(begin, sweep, rows, n_iter, **runner).run()
 
 
+def fit_lda_collapsed_stale(docs: DataFrame, spec: lda.Spec, n_iter: int = 3) -> np.ndarray:
+    """Counts (topic, word) that sweep ``n_iter`` of the collapsed sampler starts from, over all of ``docs`` (doc_id, words).
+
+    Counts are frozen during a sweep, so each block of documents is drawn by itself; the counts of tasks are summed between
+    sweeps.  Not exact as a chain.  State: the topics of tokens, one row per document.
+    """
+    keep = Materializer(docs.sparkSession, "lda_collapsed")
+    state, g = docs.select("doc_id", "words"), None
+    for i in range(n_iter):
+        tagged = keep.keep(state.mapInArrow(kernels.lda_collapsed(g, spec, i), kernels.LDA_COLLAPSED), i)
+        state, g = tagged.where("kind = 'd'").select("doc_id", "words", "z"), lda.collect_g(superblock.lda_counts_g(tagged), spec)
+    return g
+
+
 # --- imputation ------------------------------------------------------------------------------------------------------
 
 

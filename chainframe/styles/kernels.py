@@ -112,3 +112,28 @@ def lda_docs(phi: np.ndarray, spec: lda.Spec, it: int):
 
 
 LDA_TAGGED = "kind string, t int, word int, n long, doc_id long, words array<int>, theta array<double>"
+
+
+def lda_collapsed(g: np.ndarray | None, spec: lda.Spec, it: int):
+    """Arrow kernel: (kind, ...) rows, documents with new topics (d) and counts of (topic, word) of the task (g)."""
+    schema = pa.schema([("kind", pa.string()), ("t", pa.int32()), ("word", pa.int32()), ("n", pa.int64()), ("doc_id", pa.int64()), ("words", pa.list_(pa.int32())), ("z", pa.list_(pa.int32()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(spec.t * spec.v, np.int64)
+        for b in batches:
+            if not b.num_rows:
+                continue
+            old = None if g is None else b.column("z").to_pylist()
+            z, w, n = lda.collapsed_block(b.column("doc_id").to_pylist(), b.column("words").to_pylist(), old, g, spec, it)
+            counts += np.bincount(z * spec.v + w - 1, minlength=len(counts))
+            none = pa.nulls(b.num_rows)
+            new = pa.array([x.astype(np.int32) for x in np.split(z, np.cumsum(n)[:-1])], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array(["d"] * b.num_rows), none.cast(pa.int32()), none.cast(pa.int32()), none.cast(pa.int64()), b.column("doc_id").cast(pa.int64()), b.column("words"), new], schema=schema)
+        at = np.flatnonzero(counts)
+        none = pa.nulls(len(at))
+        yield pa.RecordBatch.from_arrays([pa.array(["g"] * len(at), pa.string()), pa.array((at // spec.v).astype(np.int32)), pa.array((at % spec.v + 1).astype(np.int32)), pa.array(counts[at]), none.cast(pa.int64()), none.cast(pa.list_(pa.int32())), none.cast(pa.list_(pa.int32()))], schema=schema)
+
+    return run
+
+
+LDA_COLLAPSED = "kind string, t int, word int, n long, doc_id long, words array<int>, z array<int>"

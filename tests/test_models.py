@@ -217,3 +217,21 @@ def test_contract_errors(spark):
         chain.define("a", {"b": 0}, lambda p, i: p["b"])
     chain.define("b", {"b": 1}, lambda p, i: p["b"].select((F.col("v") + i).alias("v")))
     assert chain.run({"b": spark.range(1).select(F.col("id").alias("v"))}, 3)["b"].first()["v"] == 6
+
+
+def test_collapsed_topics_take_every_sequence(spark, tmp_path):
+    from datetime import datetime, timedelta
+
+    from chainframe import catalogue
+
+    kinds = ("click", "view", "purchase", "signup", "error")
+    rows = [(k, k % 700, kinds[(k * 7 + k // 700) % 5], datetime(2024, 1, 1) + timedelta(seconds=k)) for k in range(3500)]
+    spark.createDataFrame(rows, "event_id long, user_id long, event_type string, ts timestamp").write.parquet(str(tmp_path / "events.parquet"))
+    docs = tables.user_sequences(spark, str(tmp_path))
+    want = lda.fit_collapsed_stale([(r["doc_id"], r["words"]) for r in docs.collect()], lda.Spec(3, 5), 3)
+    got = catalogue.queries()["lda_collapsed_stale"](spark, str(tmp_path)).collect()
+    assert sum(r["n"] for r in got) == 3500  # 700 users, five events each
+    assert all(r["n"] == want[r["t"], r["word"] - 1] for r in got)
+    odd = spark.createDataFrame([(1, [1, 2, 5]), (2, []), (3, [4])], "doc_id long, words array<int>")
+    assert (fits.fit_lda_collapsed_stale(odd, lda.Spec(3, 5), 3) == lda.fit_collapsed_stale([(1, [1, 2, 5]), (2, []), (3, [4])], lda.Spec(3, 5), 3)).all()
+    assert not fits.fit_lda_collapsed_stale(odd.limit(0), lda.Spec(3, 5), 2).any()
