@@ -1,13 +1,11 @@
-"""Benchmark decontamination by rare seeds and local alignment.
+"""Benchmark decontamination by seeds and local alignment.
 
-Test items are cut in word n-grams.  One pass over the corpus counts in how many documents each of the items' n-grams
-occurs; the rarer ones of each item become its seeds.  A second pass joins documents to items by seeds and scores each
-place where seeds gather by a Smith-Waterman alignment of words, so edited and paraphrased copies are found as well, if
-they keep one run of NGRAM words.
+Test items are cut in word n-grams; all of them are seeds, however many documents hold them.  One pass joins documents to items
+by seeds and scores each place where seeds gather by a Smith-Waterman alignment of words, so edited and paraphrased copies
+are found as well, if they keep one run of NGRAM words.  An exact bound spares the alignment of places that cannot reach the score.
 
-The item side is the only thing sent to the executors: it goes in blocks of at most ``BLOCK_CHARS`` characters of item text, one pair of
-passes per block, so it has a bound whatever the size of the benchmark.  The corpus side is never shuffled; the counts are combined
-per task and hold one row per n-gram of the items.
+The item side is the only thing sent to the executors: it goes in blocks of at most ``BLOCK_CHARS`` characters of item text, one
+pass per block, so it has a bound whatever the size of the benchmark.  The corpus side is never shuffled.
 
 Defined results: null or empty texts match nothing, nor do items of fewer than ``MIN_ITEM_WORDS`` words; words are compared in
 lower case without punctuation; equal items are found under each of their ids; of equal scores the smallest item id
@@ -28,8 +26,6 @@ from pyspark.sql import functions as F
 
 NGRAM = 3
 MIN_ITEM_WORDS = 5
-#: Seeds of an item: every n-gram in at most RARE_DOCS documents, and its rarer half, MIN_SEEDS at least.
-RARE_DOCS, MIN_SEEDS = 50, 8
 #: Score (share of the best possible) from which an alignment counts.
 MIN_SCORE = 0.5
 BLOCK_CHARS = 16_000_000
@@ -82,20 +78,6 @@ class Seeds:
         hit = self.sorted[np.minimum(k, len(self.sorted) - 1)] == g[at]
         return at[hit], g[at][hit]
 
-    def keep_rare(self, n_docs: dict[int, int]) -> None:
-        """From now on only the seeds count."""
-        rare: set[tuple[int, int]] = set()
-        by_item: dict[int, set[int]] = defaultdict(set)
-        for g, where in self.places.items():
-            for i, _ in where:
-                by_item[i].add(g)
-        for i, gs in by_item.items():
-            order = sorted(gs, key=lambda g: (n_docs.get(g, 0), g))
-            most = n_docs.get(order[min(len(order), max(MIN_SEEDS, (len(order) + 1) // 2)) - 1], 0)
-            rare |= {(g, i) for g in gs if n_docs.get(g, 0) <= max(most, RARE_DOCS)}
-        self.places = {g: kept for g, where in self.places.items() if (kept := [(i, k) for i, k in where if (g, i) in rare])}
-        self.sorted = np.array(sorted(self.places), np.int64)
-
 
 def align(item: list[bytes], window: list[bytes]) -> tuple[int, int, int]:
     """Best local alignment of words: score, and first and last place (exclusive) in the window."""
@@ -153,20 +135,6 @@ def blocks(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "text"
         yield [(r["i"], r["t"]) for r in items.where(F.pmod(F.xxhash64("i", "t"), F.lit(n)) == k).orderBy("i", "t").collect()]
 
 
-def document_counts(docs: DataFrame, seeds: Seeds, text_col: str = "text") -> dict[int, int]:
-    """In how many documents each n-gram of the items occurs, over all documents."""
-
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        n: Counter = Counter()
-        for b in batches:
-            for t in b.column("text"):
-                n.update(np.unique(seeds.found(normal_words(t.as_py()))[1]).tolist())
-        yield pa.RecordBatch.from_arrays([pa.array(list(n), pa.int64()), pa.array(list(n.values()), pa.int64())], names=["gram", "n"])
-
-    found = docs.select(F.col(text_col).alias("text")).mapInArrow(rows, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n"))
-    return {r["gram"]: r["n"] for r in found.collect()}  # one row per n-gram of the block's items at most
-
-
 MATCHES = "array<struct<item_id:long,score:double,first_word:int,last_word:int>>"
 
 
@@ -182,7 +150,6 @@ def with_matches(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
     out = docs.withColumn("leaks", F.array().cast(MATCHES))
     for items in blocks(benchmark):
         seeds = Seeds(items)
-        seeds.keep_rare(document_counts(docs, seeds, text_col))
         out = out.withColumn("leaks", F.concat("leaks", _matcher(seeds, min_score)(F.col(text_col))))
     return out
 

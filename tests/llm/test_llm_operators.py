@@ -155,6 +155,17 @@ def test_decontamination_equals_brute_force(spark):
         assert set(w[m["first_word"] : m["last_word"]]) & set(decontaminate.normal_words(dict(items)[m["item_id"]]))
 
 
+def test_passages_of_many_documents_are_found(spark):
+    words = [f"q{k}" for k in range(20)]
+    whole, part = " ".join(words), " ".join(words[:11])  # 11 of 20 words: 22 of 40
+    docs = [(i, f"lead{i} {whole if i < 30 else part} tail{i}") for i in range(130)] + [(200 + i, f"other{i} words q3 q4") for i in range(20)]
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    b = spark.createDataFrame([(1, whole)], "item_id long, text string")
+    found = {r["doc_id"]: r["score"] for r in decontaminate.contaminated(d, b).collect()}
+    assert found == {i: 1.0 if i < 30 else 0.55 for i in range(130)}
+    assert sorted(r["doc_id"] for r in decontaminate.clean(d, b).collect()) == list(range(200, 220))
+
+
 def test_blocks_of_items_give_the_same(spark, monkeypatch):
     items = [(i, f"alpha{i} beta gamma{i} delta epsilon{i} zeta") for i in range(6)]
     d = spark.createDataFrame([(i, "lead " + t + " tail") for i, t in items], "doc_id long, text string")
