@@ -174,6 +174,8 @@ STAGE_SHINGLE, N_SAMPLES, ROWS, BANDS = 5, 128, 4, 24
 #: Similarity (Jaccard, of the sets of five-word shingles) from which documents count as near copies.  Pairs whose estimate from N_SAMPLES
 #: features lies more than ALLOWANCE (five standard errors) below it are not compared exactly.
 SIMILARITY, ALLOWANCE = 0.8, 0.18
+#: Classes in a place up to which all of its unlinked pairs are tried; beyond, an exact join of the rarest shingles finds them.
+PLACE_LIMIT = 48
 
 
 @functools.cache
@@ -239,23 +241,72 @@ def _jaccard(a, b):
     return pd.Series(out, dtype="float64")
 
 
+def shingle_sets(wanted: DataFrame, rows: DataFrame, classes: DataFrame) -> DataFrame:
+    """(sig, shingles) of the classes in ``wanted`` (sig), from the text of one document of each."""
+    of = wanted.join(classes.select("sig", F.col("first.doc_id").alias("of_id"), F.col("first.tkey").alias("of_key")), "sig")
+    texts = rows.join(of, F.col("doc_id").eqNullSafe(F.col("of_id")) & (F.col("tkey") == F.col("of_key"))).select("sig", "data")
+    return written(texts.mapInArrow(_set_rows, "sig binary, shingles array<long>").dropDuplicates(["sig"]), "similar_sets")
+
+
 def verified(pairs: DataFrame, rows: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
     """The ``pairs`` (sig, hub) of classes whose sets of shingles are at least ``similarity`` alike, by the sets of one document of each."""
     pairs = written(pairs, "similar_candidates")
-    wanted = pairs.select("sig").union(pairs.select("hub")).distinct().join(classes.select("sig", F.col("first.doc_id").alias("of_id"), F.col("first.tkey").alias("of_key")), "sig")
-    texts = rows.join(wanted, F.col("doc_id").eqNullSafe(F.col("of_id")) & (F.col("tkey") == F.col("of_key"))).select("sig", "data")
-    sets = written(texts.mapInArrow(_set_rows, "sig binary, shingles array<long>").dropDuplicates(["sig"]), "similar_sets")
+    sets = shingle_sets(pairs.select("sig").union(pairs.select("hub")).distinct(), rows, classes)
     both = pairs.join(sets, "sig").join(sets.select(F.col("sig").alias("hub"), F.col("shingles").alias("hub_shingles")), "hub")
     return both.where(F.pandas_udf(_jaccard, "double")("shingles", "hub_shingles") >= similarity).select("sig", "hub")
 
 
+def promising(pairs: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
+    """The ``pairs`` (sig, hub) that the sampled features do not rule out."""
+    low = classes.select("sig", "low")
+    compared = pairs.join(low, "sig").join(low.select(F.col("sig").alias("hub"), F.col("low").alias("hub_low")), "hub")
+    return compared.where(F.pandas_udf(_agreement, "double")("low", "hub_low") >= similarity - ALLOWANCE).select("sig", "hub")
+
+
+def prefix_pairs(sets: DataFrame, similarity: float) -> DataFrame:
+    """Pairs (sig, hub) of ``sets`` (sig, comp, shingles) in different components that may be ``similarity`` alike; none that is, is left out.
+
+    The shingles of a set are ordered from the rarest.  Of two sets that are alike the first common shingle stands so early in both that as
+    many can still follow as the similarity asks for; so only the head of a set is joined, a shorter one of the smaller set.
+    """
+    each = sets.select("sig", "comp", F.size("shingles").alias("size"), F.explode("shingles").alias("token"))
+    counted = each.join(each.groupBy("token").agg(F.count(F.lit(1)).alias("n")), "token")
+    ordered = counted.groupBy("sig").agg(F.first("comp").alias("comp"), F.first("size").alias("size"), F.sort_array(F.collect_list(F.struct("n", "token"))).alias("s"))
+    need = lambda share, size: F.ceil(F.lit(share) * size - 1e-6)
+    heads = ordered.select("sig", "comp", "size", F.posexplode(F.slice("s", F.lit(1), (F.col("size") - need(similarity, F.col("size")) + 1).cast("int"))).alias("at", "x"))
+    heads = written(heads.where("x.n > 1").select("sig", "comp", "size", "at", "x.token"), "similar_heads")
+    small = heads.where(F.col("at") <= F.col("size") - need(2 * similarity / (1 + similarity), F.col("size"))).select("token", *[F.col(c).alias(f"of_{c}") for c in ("sig", "comp", "size", "at")])
+    larger = (F.col("size") > F.col("of_size")) | ((F.col("size") == F.col("of_size")) & (F.col("sig") > F.col("of_sig")))
+    enough = F.least(F.col("size") - F.col("at"), F.col("of_size") - F.col("of_at")) >= need(similarity / (1 + similarity), F.col("size") + F.col("of_size"))
+    met = heads.join(small, "token").where(larger & (F.col("comp") != F.col("of_comp")) & (F.col("of_size") >= need(similarity, F.col("size"))) & enough)
+    return met.select("sig", F.col("of_sig").alias("hub")).distinct()
+
+
+def unlinked_pairs(met: DataFrame, linked: DataFrame, rows: DataFrame, classes: DataFrame, similarity: float, place_limit: int | None = None) -> DataFrame:
+    """Pairs (sig, hub) that no hub has decided: both meet in a place, and are in different components of ``linked``.
+
+    In places of up to ``place_limit`` classes every such pair; the classes of fuller ones go through ``prefix_pairs``.
+    """
+    place_limit = PLACE_LIMIT if place_limit is None else place_limit
+    comp = classes.select("sig").join(linked, F.col("sig") == F.col("node"), "left").select("sig", F.coalesce("root", "sig").alias("comp"))
+    at = met.where("met > 2").select("place", "part", "met", "sig").join(comp, "sig")
+    mixed = at.groupBy("place", "part").agg(F.min("comp").alias("c"), F.max("comp").alias("d")).where("c != d").select("place", "part")
+    at = written(at.join(mixed, ["place", "part"]), "unlinked_places")
+    some = at.where(F.col("met") <= place_limit).groupBy("place", "part").agg(F.collect_list(F.struct("sig", "comp")).alias("all"))
+    near = some.select(F.explode("all").alias("a"), "all").select("a", F.explode(F.filter("all", lambda b: (b["sig"] < F.col("a.sig")) & (b["comp"] != F.col("a.comp")))).alias("b"))
+    full = at.where(F.col("met") > place_limit).select("sig", "comp").distinct()
+    sets = shingle_sets(full.select("sig"), rows, classes).join(full, "sig")
+    return near.select(F.col("a.sig").alias("sig"), F.col("b.sig").alias("hub")).union(prefix_pairs(sets, similarity)).distinct()
+
+
 def similar_groups(docs: DataFrame, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, tkey (hash of the text), group (smallest document of its group of similar ones, as doc_id, tkey).
 
     Equal sets of five-word shingles are one class.  Classes meet where their whole fingerprints are linked by the grid, or
     where one of BANDS sub-fingerprints (SimHash of ROWS sampled shingles) is equal.  Of the classes that meet in one place the one
     that meets most others is the hub; every other is compared with it, first by the sampled features, then exactly by
-    the sets.  So a group of thousands of near copies costs one comparison per member and place, not all pairs.
+    the sets.  So a group of thousands of near copies costs one comparison per member and place, not all pairs.  Members of a
+    place that their hub leaves in different components are then compared with each other in the same way.
     """
     key = F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), key.alias("tkey"), F.col(text_col).cast("binary").alias("data"))
@@ -271,10 +322,9 @@ def similar_groups(docs: DataFrame, similarity: float = SIMILARITY, id_col: str
     ranked = met.join(degree, "sig").select("place", "part", "sig", F.struct("degree", "n", "sig").alias("rank"))
     hubs = ranked.groupBy("place", "part").agg(F.max("rank").alias("hub")).select("place", "part", F.col("hub.sig").alias("hub"))
     tried = met.join(hubs, ["place", "part"]).where("sig != hub").select("sig", "hub").distinct()
-    low = classes.select("sig", "low")
-    compared = tried.join(low, "sig").join(low.select(F.col("sig").alias("hub"), F.col("low").alias("hub_low")), "hub")
-    close = compared.where(F.pandas_udf(_agreement, "double")("low", "hub_low") >= similarity - ALLOWANCE).select("sig", "hub")
-    linked = components(verified(close, rows, classes, similarity), "sig", "hub")
+    by_hub = written(verified(promising(tried, classes, similarity), rows, classes, similarity), "hub_links")
+    rest = unlinked_pairs(met, components(by_hub, "sig", "hub"), rows, classes, similarity)
+    linked = components(by_hub.union(verified(promising(rest, classes, similarity), rows, classes, similarity)), "sig", "hub")
     # only classes with a relative are dealt by their root
     rooted = linked.join(classes.select(F.col("sig").alias("node"), "first"), "node")
     owner = rooted.groupBy("root").agg(F.min("first").alias("group"))

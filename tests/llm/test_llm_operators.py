@@ -441,3 +441,21 @@ def test_one_of_each_group(spark):
     rows.append(rows[0])  # a repeated row
     kept = [x["doc_id"] for x in simhash.one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
     assert sorted(kept) == [g * 100 for g in range(30)]
+
+
+@pytest.mark.parametrize("limit", [48, 2, 1000])
+def test_pairs_that_their_hub_does_not_link_are_found(spark, monkeypatch, limit):
+    r = random.Random(11)
+    fresh = (f"u{k}" for k in range(10**9))
+    passage = [f"p{k}" for k in range(880)]
+    docs = []
+    for g in range(40):  # a family just below the similarity, and in it pairs above it
+        own = [next(fresh) for _ in range(124)]
+        docs += [passage + own, passage + own[:30] + [next(fresh) for _ in range(94)]]
+    r.shuffle(docs)
+    sets = [{tuple(w[k : k + 5]) for k in range(len(w) - 4)} for w in docs]
+    near = [(i, j) for i in range(80) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    assert len(near) == 40
+    monkeypatch.setattr(simhash, "PLACE_LIMIT", limit)
+    kept = [x["doc_id"] for x in simhash.one_of_each(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(docs)], "doc_id long, text string")).collect()]
+    assert sorted(kept) == sorted(set(range(80)) - {i for i, _ in near})
