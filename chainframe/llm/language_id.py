@@ -25,6 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chainframe.llm.common import written
+from chainframe.sources.corpus import strip_html
 
 SAMPLE_DOCS = 3000
 BUCKETS = 1 << 14
@@ -150,3 +151,17 @@ def identify(docs: DataFrame, text_col: str = "text", declared_col: str | None =
     sure = F.coalesce(confidence, F.lit(0.0))
     judged = both.withColumn("identified", F.struct(language.alias("language"), F.round(sure, 6).alias("confidence"), ((language != UNDETERMINED) & (sure >= min_confidence)).alias("kept")))
     return judged.select("row.*", "identified")
+
+
+def page_evidence(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> DataFrame:
+    """``pages`` with page_text, page_lang (of the markup), page_host and page_suffix (of the address); null where there is none."""
+    found = lambda c, pattern: F.nullif(F.lower(F.regexp_extract(c, pattern, 1)), F.lit(""))
+    out = pages.withColumn("page_text", strip_html(F.col(html_col))).withColumn("page_lang", found(F.col(html_col), r"(?is)<html\b[^>]*?\slang\s*=\s*[\"']?([a-z]{2,3})\b"))
+    out = out.withColumn("page_host", found(F.col(url_col), r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:@]+)"))
+    return out.withColumn("page_suffix", found(F.col("page_host"), r"\.([a-z][a-z0-9-]*)$"))
+
+
+def identify_pages(pages: DataFrame) -> DataFrame:
+    """``pages`` with ``identified``, by all four kinds of evidence."""
+    judged = identify(page_evidence(pages), "page_text", "page_lang", "page_host", "page_suffix")
+    return judged.select(*pages.columns, "identified")

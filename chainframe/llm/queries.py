@@ -82,13 +82,20 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op.identify(_table(spark, sf_dir, "documents")).select("doc_id", "identified.language", "identified.confidence", "identified.kept")
 
 
+def op9_language_id_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per page: the same with the language of the markup, and host and suffix of the address."""
+    from chainframe.llm import language_id as op
+
+    return op.identify_pages(_table(spark, sf_dir, "pages")).select("page_id", "identified.language", "identified.confidence", "identified.kept")
+
+
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     import corpus_pipeline
 
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES = {f.__name__: f for f in (op1_pii, op2_decontamination, op3_host_quality, op4_toxicity, op5_mixing, op6_chat_format, op7_secret_scan, op8_warc, op9_language_id, op10_simhash, pipeline)}
+QUERIES = {f.__name__: f for f in (op1_pii, op2_decontamination, op3_host_quality, op4_toxicity, op5_mixing, op6_chat_format, op7_secret_scan, op8_warc, op9_language_id, op9_language_id_pages, op10_simhash, pipeline)}
 
 _WORD = r"[^\x20\x09-\x0D]+"
 

@@ -359,6 +359,18 @@ def test_host_priors_are_smoothed_by_level(spark):
     assert np.allclose(p["x", "b"], (np.array([0, 10]) + 20 * x) / 30, atol=1e-9)
 
 
+def test_pages_use_markup_and_suffix(spark, sf):
+    pages = spark.createDataFrame([(1, "http://u:p@A.Example.FR:80/x?y", "<!doctype html><HTML class=a LANG='fr-CA'><p>le mot</p>"), (2, "http://10.0.0.1/", "<html><p>x</p>"), (3, None, None)], "page_id long, url string, html string")
+    got = {r["page_id"]: (r["page_lang"], r["page_host"], r["page_suffix"]) for r in language_id.page_evidence(pages).collect()}
+    assert got == {1: ("fr", "a.example.fr", "fr"), 2: (None, "10.0.0.1", None), 3: (None, None, None)}
+    text = {"en": "the cat and the dog of this house", "fr": "le chat et le chien de cette maison"}
+    rows = [(k, f"http://h{k % 7}.{'com' if k % 2 else 'fr'}/{k}", f"<html lang={'en' if k % 2 else 'fr'}>{text['en' if k % 2 else 'fr']} {k}") for k in range(80)]
+    rows += [(900, "http://new.fr/", "<html>c"), (901, "http://new.com/", "<html>c")]  # the suffix alone tells
+    out = {r["page_id"]: r["identified"] for r in language_id.identify_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert out[900]["language"] == "fr" and out[901]["language"] == "en" and len(out) == 82
+    assert queries.QUERIES["op9_language_id_pages"](spark, sf).where("kept").count() >= 48
+
+
 # --- op10 ------------------------------------------------------------------------------------------------------------
 
 
