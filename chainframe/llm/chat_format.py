@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from chainframe.llm.common import let
+from chainframe.llm.common import blocks_of, let, starts
 
 START, SEP, END, NL = "<|im_start|>", "<|im_sep|>", "<|im_end|>\n", "<|nl|>"
 TRAINED = "assistant"
@@ -71,16 +71,32 @@ def read_back(formatted: Column) -> Column:
     return F.flatten(F.transform(blocks, turns))
 
 
+def cut_runs(formatted: Column, runs: Column) -> Column:
+    """The pieces of a formatted string under its runs, as an array of (piece, trained).
+
+    Blocks of runs are cut out first, then the runs of each block, so that a long conversation is not walked from its start for every run.
+    """
+    size = lambda g: F.aggregate(g, F.lit(0).cast("long"), lambda a, r: a + r["length"])
+
+    def inside(block, g):
+        return let(starts(F.transform(g, lambda r: r["length"])), lambda at: F.transform(g, lambda r, i: F.struct(F.substring(block, (F.get(at, i) + 1).cast("int"), r["length"].cast("int")).alias("piece"), r["trained"].alias("trained"))))
+
+    def blocks(groups):
+        return let(starts(F.transform(groups, size)), lambda at: F.flatten(F.transform(groups, lambda g, b: let(F.substring(formatted, (F.get(at, b) + 1).cast("int"), size(g).cast("int")), lambda block: inside(block, g)))))
+
+    return let(blocks_of(runs), blocks)
+
+
 def digests(formatted: DataFrame) -> DataFrame:
-    """Counts and digests of what is read back from the formatted strings."""
-    back = formatted.select("conv_id", "formatted", read_back(F.col("formatted")).alias("turns"))
+    """Counts and digests of what is read back from the formatted strings, and of what their loss mask covers (unescaped)."""
+    masked = F.transform(F.filter(cut_runs(F.col("formatted"), F.col("runs")), lambda r: r["trained"]), lambda r: unescape(r["piece"]))
+    back = formatted.select("conv_id", "formatted", read_back(F.col("formatted")).alias("turns"), F.array_join(masked, "").alias("masked"))
     said = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    trained = F.array_join(F.transform(F.filter("turns", lambda t: t["role"] == TRAINED), lambda t: t["text"]), "")
     return back.select(
         "conv_id",
         F.size("turns").cast("long").alias("n_turns"),
         F.sha2(said, 256).alias("turns_sha256"),
-        F.length(trained).cast("long").alias("loss_chars"),
-        F.sha2(trained, 256).alias("loss_sha256"),
+        F.length("masked").cast("long").alias("loss_chars"),
+        F.sha2("masked", 256).alias("loss_sha256"),
         F.length("formatted").cast("long").alias("formatted_chars"),
     )

@@ -2,7 +2,7 @@
 
 Four kinds of evidence are added as logarithms: the likelihood of the text under byte-trigram models, the declared markup language, and
 the prior of the host, which is smoothed towards the prior of its address suffix and that towards the overall one.
-The trigram models are fitted to a bounded sample of rows with a declared language (``SAMPLE_DOCS``); the priors come
+The trigram models are fitted to a bounded sample of the rows of each declared language (``SAMPLE_DOCS``); the priors come
 from grouped counts over all rows, by the languages that the texts alone point to.  ``und`` (undetermined) is a class with a flat
 trigram model, so that text in none of the languages falls to it.
 
@@ -11,7 +11,7 @@ join back is broadcast up to a checked size; beyond it both sides are dealt by h
 
 Defined results: a text without letters (null, empty, digits) is ``und`` and rejected; null declared language, host or suffix
 gives no evidence beyond the level above (null is a host of its own); repeated rows count one by one; an empty table
-gives an empty result; other columns stay as they are.
+gives an empty result; other columns stay as they are, whatever their names.
 """
 
 from __future__ import annotations
@@ -27,7 +27,8 @@ from pyspark.sql import functions as F
 from chainframe.llm.common import written
 from chainframe.sources.corpus import strip_html
 
-SAMPLE_DOCS = 3000
+#: Texts of each declared language that its model is fitted to, about.
+SAMPLE_DOCS = 1000
 BUCKETS = 1 << 14
 #: Trigrams that a text's evidence counts as at most: neighbouring trigrams are not independent.
 EFFECTIVE_TRIGRAMS = 60
@@ -36,8 +37,6 @@ SMOOTHING = 20.0
 DECLARED_RIGHT = 0.9
 UNDETERMINED, UNDETERMINED_PRIOR = "und", 0.01
 MIN_CONFIDENCE = 0.5
-#: Languages that the models can hold, so that the counts brought to the driver have a bound.
-MAX_LANGUAGES = 64
 #: Numbers in the table of host priors up to which it is broadcast (8 MB).
 MAX_BROADCAST_NUMBERS = 1_000_000
 
@@ -65,21 +64,31 @@ def _count_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array([lang] * len(at), pa.string()), pa.array(at, pa.int64()), pa.array(n[at], pa.int64())], names=["lang", "bucket", "n"])
 
 
+def sampled(told: DataFrame, sample_docs: int) -> DataFrame:
+    """Of (declared, text): about ``sample_docs`` texts of each language, those of smallest hash; one of each set of copies.
+
+    The share of a language's rows that enters follows from its count, so no language is left out and none is ranked in one task.
+    """
+    counts = told.groupBy(F.col("declared").alias("of_declared")).agg(F.count(F.lit(1)).alias("n"))
+    share = counts.select("of_declared", F.least(F.lit(1.0), F.lit(float(sample_docs)) / F.col("n")).alias("share"))
+    place = F.shiftrightunsigned(F.xxhash64("text", "declared"), 11).cast("double") / float(1 << 53)
+    # one row per language
+    chosen = told.join(F.broadcast(share), F.col("declared") == F.col("of_declared")).where(place < F.col("share"))
+    return chosen.groupBy("declared", F.xxhash64("text", "declared").alias("h")).agg(F.first("text").alias("text")).select("declared", "text")
+
+
 def fit(rows: DataFrame, sample_docs: int = SAMPLE_DOCS) -> tuple[list[str], np.ndarray]:
     """Languages and the log ratios (bucket by language) of their trigram models to the flat one.
 
-    From the ``sample_docs`` distinct texts of smallest hash that declare a language: the hashes are ranked without the texts, and
-    at most MAX_LANGUAGES times BUCKETS counts come to the driver.
+    From about ``sample_docs`` distinct texts of every declared language.  For each declared language at most BUCKETS counts come to the driver.
     """
-    told = rows.where(F.col("declared").isNotNull() & F.col("text").isNotNull()).select("declared", "text", F.xxhash64("text", "declared").alias("h"))
-    chosen = told.select("h").distinct().orderBy("h").limit(sample_docs).agg(F.max("h").alias("h")).first()["h"]
-    if chosen is None:
-        return [], np.zeros((BUCKETS, 0), np.float32)
-    sample = told.where(F.col("h") <= F.lit(chosen)).dropDuplicates(["h"]).select("declared", "text")  # one of each set of copies
+    told = rows.where(F.col("declared").isNotNull() & F.col("text").isNotNull()).select("declared", "text")
+    sample = sampled(told, sample_docs)
     counts = sample.mapInArrow(_count_rows, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     found = counts.toPandas()
-    by_size = found.groupby("lang")["n"].sum().sort_values(ascending=False)
-    langs = sorted(by_size.index[:MAX_LANGUAGES])
+    langs = sorted(set(found["lang"]))
+    if not langs:
+        return [], np.zeros((BUCKETS, 0), np.float32)
     model = np.zeros((BUCKETS, len(langs)))
     for k, lang in enumerate(langs):
         own = found[found["lang"] == lang]
@@ -127,7 +136,17 @@ def priors(scored: DataFrame, n: int) -> DataFrame:
 
 
 def identify(docs: DataFrame, text_col: str = "text", declared_col: str | None = "lang", host_col: str | None = "source", suffix_col: str | None = None, sample_docs: int = SAMPLE_DOCS, min_confidence: float = MIN_CONFIDENCE) -> DataFrame:
-    """``docs`` with ``identified`` (language, confidence, kept)."""
+    """``docs`` with ``identified`` (language, confidence, kept), which replaces a column of that name."""
+    return judged(docs, text_col, declared_col, host_col, suffix_col, sample_docs, min_confidence).select(*[f"row.`{c}`" for c in docs.columns if c.lower() != "identified"], "identified")
+
+
+def kept_only(docs: DataFrame, **how) -> DataFrame:
+    """Those of ``docs`` whose language the evidence determines; every column stays as it is."""
+    return judged(docs, **how).where("identified.kept").select("row.*")
+
+
+def judged(docs: DataFrame, text_col: str = "text", declared_col: str | None = "lang", host_col: str | None = "source", suffix_col: str | None = None, sample_docs: int = SAMPLE_DOCS, min_confidence: float = MIN_CONFIDENCE) -> DataFrame:
+    """(row, identified): the rows of ``docs`` as structs, and language, confidence and verdict."""
     pick = lambda c: F.col(c).cast("string") if c else F.lit(None).cast("string")
     base = F.struct(*[F.col(c) for c in docs.columns]).alias("row")
     rows = docs.select(base, F.col(text_col).alias("text"), pick(declared_col).alias("declared"), pick(host_col).alias("host"), pick(suffix_col).alias("suffix"))
@@ -135,7 +154,7 @@ def identify(docs: DataFrame, text_col: str = "text", declared_col: str | None =
     n = len(langs)
     if not n:
         none = F.struct(F.lit(UNDETERMINED).alias("language"), F.lit(0.0).alias("confidence"), F.lit(False).alias("kept"))
-        return docs.withColumn("identified", none)
+        return docs.select(base, none.alias("identified"))
     scored = rows.withColumn("ll", scorer(model)("text"))
     by_host = written(priors(scored.select("host", "suffix", _best(F.col("ll")).alias("text_best")), n), "host_priors")
     # written first, so its size is known: small, it goes to the texts; beyond the bound both sides are dealt by host and hot hosts split
@@ -149,8 +168,7 @@ def identify(docs: DataFrame, text_col: str = "text", declared_col: str | None =
     confidence = F.lit(1.0) / F.aggregate("logs", F.lit(0.0), lambda a, x: a + F.exp(x - F.col("top")))
     language = F.coalesce(F.get(F.array(*[F.lit(x) for x in [*langs, UNDETERMINED]]), _best(F.col("logs"))), F.lit(UNDETERMINED))
     sure = F.coalesce(confidence, F.lit(0.0))
-    judged = both.withColumn("identified", F.struct(language.alias("language"), F.round(sure, 6).alias("confidence"), ((language != UNDETERMINED) & (sure >= min_confidence)).alias("kept")))
-    return judged.select("row.*", "identified")
+    return both.select("row", F.struct(language.alias("language"), F.round(sure, 6).alias("confidence"), ((language != UNDETERMINED) & (sure >= min_confidence)).alias("kept")).alias("identified"))
 
 
 def page_evidence(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> DataFrame:
@@ -163,5 +181,4 @@ def page_evidence(pages: DataFrame, url_col: str = "url", html_col: str = "html"
 
 def identify_pages(pages: DataFrame) -> DataFrame:
     """``pages`` with ``identified``, by all four kinds of evidence."""
-    judged = identify(page_evidence(pages), "page_text", "page_lang", "page_host", "page_suffix")
-    return judged.select(*pages.columns, "identified")
+    return identify(page_evidence(pages), "page_text", "page_lang", "page_host", "page_suffix").select(*[c for c in pages.columns if c.lower() != "identified"], "identified")

@@ -11,7 +11,7 @@ bounded share of rows even for a source with a third of them.
 
 Defined results: a null text has size 0; a null source is a source of its own, last in order; rows that are equal in id and text
 share a key, and where the cut falls on them they share the words left evenly, rounded down; an empty table gives an
-empty result; other columns are ignored (or carried on request).
+empty result; other columns are ignored by ``mix_documents`` and kept by ``mixed_texts``.
 """
 
 from __future__ import annotations
@@ -31,8 +31,8 @@ SEED = "mix-1"
 ROWS_PER_RANGE = 2000
 
 
-def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = SEED, carry: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, source, size in words, hash-random key (and the columns to carry)."""
+def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = SEED, carry: tuple[Column, ...] = ()) -> DataFrame:
+    """doc_id, source, size in words, hash-random key (and what is carried along)."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     key = F.md5(F.concat_ws("|", F.lit(seed), F.coalesce(F.col(id_col).cast("string"), F.lit("")), F.md5(text)))
     return docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), n_words(F.col(text_col)).alias("size"), key.alias("key"), *carry)
@@ -102,7 +102,8 @@ def mix_documents(docs: DataFrame, **how) -> DataFrame:
 
 
 def mixed_texts(docs: DataFrame, **how) -> DataFrame:
-    """Whole rows of ``docs`` that the mix takes from, with size, source_size, target and taken."""
+    """Whole rows of ``docs`` that the mix takes from, with size, source_size, target and taken (which replace columns of these names)."""
     cut = written(cuts(written(keyed(docs), "mix_keys"), **how), "mix_cuts")
-    carried = tuple(c for c in docs.columns if c not in ("doc_id", "source", "size", "source_size", "target", "taken", "key"))
-    return taken(keyed(docs, carry=carried), cut).drop("key").where(F.col("taken") > 0)
+    own = ("size", "source_size", "target", "taken")
+    row = F.struct(*[F.col(c) for c in docs.columns if c.lower() not in own]).alias("row")
+    return taken(keyed(docs, carry=(row,)), cut).where(F.col("taken") > 0).select("row.*", *own)

@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chainframe.llm.common import let
+from chainframe.llm.common import let, starts
 
 #: What can be a secret, by form.
 KEY_RUN = r"(?<![A-Za-z0-9_+/.\-])(?=[A-Za-z_+/.\-]*[0-9])[A-Za-z0-9_+/.\-]{16,}={0,2}"
@@ -151,13 +151,14 @@ def findings(text: Column, trees: tuple, threshold: float = THRESHOLD) -> Column
     def judged(p):
         gaps, values = p["gaps"], p["values"]
 
-        def one(v, k):
+        def one(v, k, at):
             before, after = F.right(F.get(gaps, k), F.lit(BEFORE)), F.left(F.get(gaps, k + 1), F.lit(AFTER))
-            start = F.aggregate(F.slice(gaps, 1, k + 1), F.lit(0).cast("long"), lambda a, g: a + F.length(g)) + F.aggregate(F.slice(values, 1, k), F.lit(0).cast("long"), lambda a, g: a + F.length(g))
+            start = F.get(at, k) + F.length(F.get(gaps, k))
             vote = let(features(v, before, after), lambda f: score(trees, f))
             return F.struct(v.alias("value"), start.alias("start"), (start + F.length(v)).alias("end"), vote.alias("score"), (vote >= threshold).alias("secret"))
 
-        return F.struct(gaps.alias("gaps"), F.transform(values, one).alias("found"))
+        lengths = F.transform(values, lambda v, k: (F.length(F.get(gaps, k)) + F.length(v)).cast("long"))
+        return F.struct(gaps.alias("gaps"), let(starts(lengths), lambda at: F.transform(values, lambda v, k: one(v, k, at))).alias("found"))
 
     return let(cut, judged)
 

@@ -2,15 +2,16 @@
 
 A fingerprint of 64 bits is cut in 32 segments of two bits; the vector of the segments' bit counts is its embedding, packed in
 one long.  The Manhattan distance of two embeddings is a lower bound of the Hamming distance, so links of at most ``radius`` bits
-are a range join on a grid: with ``radius + 2`` blocks of segments at least two blocks of a linked pair are equal, so
-a pair of blocks with its place is a cell of the grid and a fingerprint enters a fixed number of cells.  Candidates of a cell
-pass the Manhattan bound, then the exact Hamming distance.
+are a range join on a grid: of any number of blocks of segments all but ``radius`` are equal in a linked pair, so every choice of that
+many blocks, with its place, is a cell of the grid, and a fingerprint enters a fixed number of cells.  Candidates of a cell pass the
+Manhattan bound, then the exact Hamming distance.  The number of blocks grows with the number of fingerprints (``blocks_for``): more
+blocks make finer cells, so that a cell holds a few fingerprints at any size.
 
 Documents fold to distinct fingerprints before anything else (a group of copies is one fingerprint).  A cell that holds
-more than ``CELL_LIMIT`` distinct fingerprints is not paired up: its fingerprints are written with all their one-bit variants, and
-those that share a variant are within two bits of each other.  At most 65 fingerprints share a variant, so that way is
-bounded and exact too.  Links between fingerprints are joined into components by alternating large-star and small-star steps,
-each written to the shared folder.
+more than ``CELL_LIMIT`` distinct fingerprints all the same, as a crowd of near copies does, is not paired up: its fingerprints are
+written with all their one-bit variants, and those that share a variant are within two bits of each other.  At most 65 fingerprints
+share a variant, so that way is bounded and exact too.  Links between fingerprints are joined into components by alternating
+large-star and small-star steps, each written to the shared folder; hubs are split in their joins.
 
 Defined results: a null text is empty; texts without a word have fingerprint zero and link like any other; a text with fewer
 words than the shingle is one shingle; repeated rows and null ids get their component like any row (its id is the smallest
@@ -29,13 +30,15 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from chainframe.llm.common import written
+from chainframe.llm.common import even_join, written
 
 HASH_SEED = 42
 SHINGLE = 3
 RADIUS = 2
 #: Distinct fingerprints in a grid cell up to which its candidates are paired; beyond, the one-bit variants decide.
 CELL_LIMIT = 48
+#: Fingerprints that a cell should hold on average, and bits of information in the bit count of a segment of a random fingerprint.
+CELL_MEAN, SEGMENT_BITS = 4, 1.5
 #: Fixed value: the low bit of each two-bit segment.
 LOW_BITS = 0x5555555555555555
 
@@ -97,15 +100,19 @@ def manhattan(a: Column, b: Column) -> Column:
     return F.bit_count(x.bitwiseAND(low)) + F.lit(2) * F.bit_count(F.shiftrightunsigned(x, 1).bitwiseAND(low).bitwiseAND(F.bitwise_not(x)))
 
 
-def cells(vec: Column, radius: int) -> Column:
-    """Cells of the grid that an embedding enters: every pair of blocks with its place and its counts."""
-    n = radius + 2
-    edges = [2 * (32 * i // n) for i in range(n + 1)]
-    masks = [((1 << edges[i + 1]) - 1) ^ ((1 << edges[i]) - 1) for i in range(n)]
-    return F.array(*[F.struct(F.lit(k).alias("place"), vec.bitwiseAND(F.lit(_signed(masks[i] | masks[j]))).alias("part")) for k, (i, j) in enumerate(combinations(range(n), 2))])
+def blocks_for(n: int, radius: int) -> int:
+    """Blocks of segments for ``n`` fingerprints: as few as keep the mean cell of random fingerprints below CELL_MEAN."""
+    return next((m for m in range(radius + 2, 13) if n <= CELL_MEAN * 2 ** (SEGMENT_BITS * 32 * (m - radius) / m)), 13)
 
 
-def links(fps: DataFrame, radius: int = RADIUS, cell_limit: int = CELL_LIMIT) -> DataFrame:
+def cells(vec: Column, radius: int, n_blocks: int) -> Column:
+    """Cells of the grid that an embedding enters: all choices of ``n_blocks - radius`` blocks with their place and their counts."""
+    edges = [2 * (32 * i // n_blocks) for i in range(n_blocks + 1)]
+    masks = [((1 << edges[i + 1]) - 1) ^ ((1 << edges[i]) - 1) for i in range(n_blocks)]
+    return F.array(*[F.struct(F.lit(k).alias("place"), vec.bitwiseAND(F.lit(_signed(sum(masks[i] for i in chosen)))).alias("part")) for k, chosen in enumerate(combinations(range(n_blocks), n_blocks - radius))])
+
+
+def links(fps: DataFrame, radius: int = RADIUS, cell_limit: int = CELL_LIMIT, n_blocks: int | None = None) -> DataFrame:
     """Links (a, b) between distinct fingerprints of ``fps`` (column fp) that join all within ``radius`` bits.
 
     From cells up to ``cell_limit``: every pair within ``radius``.  From fuller ones: for each one-bit variant, its smallest
@@ -113,7 +120,8 @@ def links(fps: DataFrame, radius: int = RADIUS, cell_limit: int = CELL_LIMIT) ->
     """
     if not 0 <= radius <= 2:
         raise ValueError("radius is 0, 1 or 2")
-    placed = fps.select("fp", F.explode(cells(embedding(F.col("fp")), radius)).alias("c")).select("fp", "c.place", "c.part")
+    n_blocks = n_blocks or blocks_for(fps.count(), radius)
+    placed = fps.select("fp", F.explode(cells(embedding(F.col("fp")), radius, n_blocks)).alias("c")).select("fp", "c.place", "c.part")
     counts = placed.groupBy("place", "part").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     met = written(placed.join(counts, ["place", "part"]), "simhash_cells")
     near = lambda a, b: (b > a) & (manhattan(embedding(a), embedding(b)) <= radius) & (F.bit_count(a.bitwiseXOR(b)) <= radius)
@@ -136,18 +144,18 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, root) for every node of ``edges``, root the smallest node reachable.
 
     Alternating large-star and small-star steps until nothing changes; each step's edges are written to the shared folder.
-    Works on any orderable node type; a hub costs one partial row per task in the minimum and is split in the join.
+    Works on any orderable node type; a hub costs one partial row per task in the minimum and is dealt in parts in the join.
     """
     x, y = F.col(a), F.col(b)
     e = written(edges.where(x != y).select(F.greatest(x, y).alias("a"), F.least(x, y).alias("b")).distinct(), "components")
     mark = lambda d: d.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()  # noqa: E731  one row
     before = mark(e)
-    while before[0]:
+    while n := before[0]:
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        large = even_join(both.where("b > a"), least, ["a"], n, F.col("b")).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         least = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(least, "a").select(F.explode(F.array(F.struct(F.col("b").alias("a"), F.col("m").alias("b")), F.struct(F.col("a").alias("a"), F.col("m").alias("b")))).alias("e")).select("e.a", "e.b")
+        small = even_join(large, least, ["a"], n, F.col("b")).select(F.explode(F.array(F.struct(F.col("b").alias("a"), F.col("m").alias("b")), F.struct(F.col("a").alias("a"), F.col("m").alias("b")))).alias("e")).select("e.a", "e.b")
         e = written(small.where("a != b").distinct(), "components")
         now = mark(e)
         if now == before:
@@ -174,8 +182,9 @@ STAGE_SHINGLE, N_SAMPLES, ROWS, BANDS = 5, 128, 4, 24
 #: Similarity (Jaccard, of the sets of five-word shingles) from which documents count as near copies.  Pairs whose estimate from N_SAMPLES
 #: features lies more than ALLOWANCE (five standard errors) below it are not compared exactly.
 SIMILARITY, ALLOWANCE = 0.8, 0.18
-#: Classes in a place up to which all of its unlinked pairs are tried; beyond, an exact join of the rarest shingles finds them.
-PLACE_LIMIT = 48
+#: Classes in a place up to which its unlinked pairs are looked for in one piece, by sampled features; fuller places are cut in blocks of about
+#: BLOCK_CLASSES classes or BLOCK_SHINGLES shingles, and every pair of blocks is compared by the sets themselves.
+PLACE_LIMIT, BLOCK_CLASSES, BLOCK_SHINGLES = 64, 256, 100_000
 
 
 @functools.cache
@@ -252,51 +261,121 @@ def verified(pairs: DataFrame, rows: DataFrame, classes: DataFrame, similarity:
     """The ``pairs`` (sig, hub) of classes whose sets of shingles are at least ``similarity`` alike, by the sets of one document of each."""
     pairs = written(pairs, "similar_candidates")
     sets = shingle_sets(pairs.select("sig").union(pairs.select("hub")).distinct(), rows, classes)
-    both = pairs.join(sets, "sig").join(sets.select(F.col("sig").alias("hub"), F.col("shingles").alias("hub_shingles")), "hub")
+    # the narrow pairs are dealt by hub first, so that a hub's set goes once to each part of its pairs; sets of members are met last
+    both = even_join(pairs, sets.select(F.col("sig").alias("hub"), F.col("shingles").alias("hub_shingles")), ["hub"], pairs.count(), F.col("sig")).join(sets, "sig")
     return both.where(F.pandas_udf(_jaccard, "double")("shingles", "hub_shingles") >= similarity).select("sig", "hub")
 
 
 def promising(pairs: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
     """The ``pairs`` (sig, hub) that the sampled features do not rule out."""
     low = classes.select("sig", "low")
-    compared = pairs.join(low, "sig").join(low.select(F.col("sig").alias("hub"), F.col("low").alias("hub_low")), "hub")
+    pairs = written(pairs, "similar_pairs")
+    compared = even_join(pairs.join(low, "sig"), low.select(F.col("sig").alias("hub"), F.col("low").alias("hub_low")), ["hub"], pairs.count(), F.col("sig"))
     return compared.where(F.pandas_udf(_agreement, "double")("low", "hub_low") >= similarity - ALLOWANCE).select("sig", "hub")
 
 
-def prefix_pairs(sets: DataFrame, similarity: float) -> DataFrame:
-    """Pairs (sig, hub) of ``sets`` (sig, comp, shingles) in different components that may be ``similarity`` alike; none that is, is left out.
+def candidates(place: int, a: list[dict], b: list[dict], similarity: float, same: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Places in ``a`` and ``b`` of pairs that the sampled features do not rule out, likeliest first.
 
-    The shingles of a set are ordered from the rarest.  Of two sets that are alike the first common shingle stands so early in both that as
-    many can still follow as the similarity asks for; so only the head of a set is joined, a shorter one of the smaller set.
+    Only pairs of different components, and those whose first common place is this one, so that no pair is tried in two places.
     """
-    each = sets.select("sig", "comp", F.size("shingles").alias("size"), F.explode("shingles").alias("token"))
-    counted = each.join(each.groupBy("token").agg(F.count(F.lit(1)).alias("n")), "token")
-    ordered = counted.groupBy("sig").agg(F.first("comp").alias("comp"), F.first("size").alias("size"), F.sort_array(F.collect_list(F.struct("n", "token"))).alias("s"))
-    need = lambda share, size: F.ceil(F.lit(share) * size - 1e-6)
-    heads = ordered.select("sig", "comp", "size", F.posexplode(F.slice("s", F.lit(1), (F.col("size") - need(similarity, F.col("size")) + 1).cast("int"))).alias("at", "x"))
-    heads = written(heads.where("x.n > 1").select("sig", "comp", "size", "at", "x.token"), "similar_heads")
-    small = heads.where(F.col("at") <= F.col("size") - need(2 * similarity / (1 + similarity), F.col("size"))).select("token", *[F.col(c).alias(f"of_{c}") for c in ("sig", "comp", "size", "at")])
-    larger = (F.col("size") > F.col("of_size")) | ((F.col("size") == F.col("of_size")) & (F.col("sig") > F.col("of_sig")))
-    enough = F.least(F.col("size") - F.col("at"), F.col("of_size") - F.col("of_at")) >= need(similarity / (1 + similarity), F.col("size") + F.col("of_size"))
-    met = heads.join(small, "token").where(larger & (F.col("comp") != F.col("of_comp")) & (F.col("of_size") >= need(similarity, F.col("size"))) & enough)
-    return met.select("sig", F.col("of_sig").alias("hub")).distinct()
-
-
-def unlinked_pairs(met: DataFrame, linked: DataFrame, rows: DataFrame, classes: DataFrame, similarity: float, place_limit: int | None = None) -> DataFrame:
-    """Pairs (sig, hub) that no hub has decided: both meet in a place, and are in different components of ``linked``.
-
-    In places of up to ``place_limit`` classes every such pair; the classes of fuller ones go through ``prefix_pairs``.
+    low = [np.frombuffer(b"".join(m["low"] for m in x), "<u2").reshape(len(x), -1) for x in (a, b)]
+    parts = [np.array([m["parts"] for m in x], np.int64) for x in (a, b)]
+    names = {c: k for k, c in enumerate({m["comp"] for m in (*a, *b)})}
+    comp = [np.array([names[m["comp"]] for m in x]) for x in (a, b)]
+    found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    for at in range(0, len(a), 64):
+        rows = slice(at, at + 64)
+        first = (parts[0][rows, None, :] == parts[1][None, :, :]).argmax(2) == place + 1
+        agreement = (low[0][rows, None, :] == low[1][None, :, :]).mean(2, dtype=np.float32)
+        some = first & (agreement >= similarity - ALLOWANCE) & (comp[0][rows, None] != comp[1][None, :])
+        i, j = np.nonzero(some)
+        i += at
+        keep = i > j if same else np.ones(len(i), bool)
+        found.append((i[keep], j[keep], agreement[i[keep] - at, j[keep]]))
+    i, j, agreement = (np.concatenate(x) for x in zip(*found, strict=True))
+    order = np.argsort(-agreement, kind="stable")
+    return i[order], j[order]
+
+
+LINKS = pa.schema([("sig", pa.binary()), ("hub", pa.binary())])
+
+
+def _place_rows(similarity: float):
+    """Pairs of each small place (place, all) that the sampled features do not rule out."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[list[bytes]] = [[], []]
+            for place, members in zip(batch.column("place").to_pylist(), batch.column("all"), strict=True):
+                m = members.as_py()
+                i, j = candidates(place, m, m, similarity, True)
+                out[0] += [m[k]["sig"] for k in i]
+                out[1] += [m[k]["sig"] for k in j]
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.binary()), pa.array(out[1], pa.binary())], schema=LINKS)
+
+    return rows
+
+
+def _block_rows(similarity: float):
+    """Links of each pair of blocks (place, lo, hi, all), by the sets of shingles; of pairs that links found before join already, none is tried."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[list[bytes]] = [[], []]
+            for place, lo, hi, members in zip(batch.column("place").to_pylist(), batch.column("lo").to_pylist(), batch.column("hi").to_pylist(), batch.column("all"), strict=True):
+                every = members.as_py()
+                a, b = ([m for m in every if m["block"] == x] for x in (lo, hi))
+                root = {m["comp"]: m["comp"] for m in every}
+
+                def top(c: bytes, root: dict[bytes, bytes] = root) -> bytes:
+                    while root[c] != c:
+                        root[c] = root[root[c]]
+                        c = root[c]
+                    return c
+
+                sets = [[np.array(m["shingles"], np.int64) for m in x] for x in (a, b)]
+                for i, j in zip(*candidates(place, a, b, similarity, lo == hi), strict=True):
+                    u, v = top(a[i]["comp"]), top(b[j]["comp"])
+                    if u == v:
+                        continue
+                    x, y = sets[0][i], sets[1][j]
+                    if min(len(x), len(y)) < similarity * max(len(x), len(y)):
+                        continue
+                    both = len(np.intersect1d(x, y, assume_unique=True))
+                    if both >= similarity * max(1, len(x) + len(y) - both):
+                        root[u] = v
+                        out[0].append(a[i]["sig"])
+                        out[1].append(b[j]["sig"])
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.binary()), pa.array(out[1], pa.binary())], schema=LINKS)
+
+    return rows
+
+
+def unlinked_links(met: DataFrame, linked: DataFrame, rows: DataFrame, classes: DataFrame, similarity: float, place_limit: int | None = None) -> DataFrame:
+    """Links (sig, hub) that no hub has found: of classes that meet in a place and are in different components of ``linked``.
+
+    In places of up to ``place_limit`` classes the sampled features of all are compared in one piece and what they leave is verified.
+    Fuller places are cut in blocks; each pair of blocks is one row with the sets of both, so no task holds more than two blocks and no pair is
+    written that is not a link.  That work grows with the square of the classes of a place whose hub does not link them, and only of those.
     """
     place_limit = PLACE_LIMIT if place_limit is None else place_limit
-    comp = classes.select("sig").join(linked, F.col("sig") == F.col("node"), "left").select("sig", F.coalesce("root", "sig").alias("comp"))
-    at = met.where("met > 2").select("place", "part", "met", "sig").join(comp, "sig")
+    n_met = met.count()
+    comp = classes.select("sig", "low", "parts").join(linked, F.col("sig") == F.col("node"), "left").select("sig", "low", "parts", F.coalesce("root", "sig").alias("comp"))
+    at = met.where("met > 2").select("place", "part", "met", "sig").join(comp.select("sig", "comp"), "sig")
     mixed = at.groupBy("place", "part").agg(F.min("comp").alias("c"), F.max("comp").alias("d")).where("c != d").select("place", "part")
-    at = written(at.join(mixed, ["place", "part"]), "unlinked_places")
-    some = at.where(F.col("met") <= place_limit).groupBy("place", "part").agg(F.collect_list(F.struct("sig", "comp")).alias("all"))
-    near = some.select(F.explode("all").alias("a"), "all").select("a", F.explode(F.filter("all", lambda b: (b["sig"] < F.col("a.sig")) & (b["comp"] != F.col("a.comp")))).alias("b"))
-    full = at.where(F.col("met") > place_limit).select("sig", "comp").distinct()
-    sets = shingle_sets(full.select("sig"), rows, classes).join(full, "sig")
-    return near.select(F.col("a.sig").alias("sig"), F.col("b.sig").alias("hub")).union(prefix_pairs(sets, similarity)).distinct()
+    at = written(even_join(at, mixed, ["place", "part"], n_met, F.col("sig")).select("place", "part", "met", "sig"), "unlinked_places")
+    some = at.where(F.col("met") <= place_limit).join(comp, "sig").groupBy("place", "part").agg(F.collect_list(F.struct("sig", "comp", "low", "parts")).alias("all"))
+    near = some.select("place", "all").mapInArrow(_place_rows(similarity), "sig binary, hub binary")
+    full = at.where(F.col("met") > place_limit)
+    sets = shingle_sets(full.select("sig").distinct(), rows, classes)
+    size = sets.select("sig", F.size("shingles").alias("size"))
+    pieces = full.join(size, "sig").groupBy("place", "part").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_CLASSES), F.ceil(F.sum("size") / BLOCK_SHINGLES)).cast("int").alias("n"))
+    dealt = even_join(full, pieces, ["place", "part"], n_met, F.col("sig")).withColumn("block", F.pmod(F.xxhash64("sig"), F.col("n")).cast("int"))
+    paired = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("n") - 1))).select("place", "part", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "sig")
+    held = paired.join(sets.join(comp, "sig"), "sig").groupBy("place", "part", "lo", "hi").agg(F.collect_list(F.struct("block", "sig", "comp", "low", "parts", "shingles")).alias("all"))
+    by_block = held.select("place", "lo", "hi", "all").mapInArrow(_block_rows(similarity), "sig binary, hub binary")
+    return verified(near, rows, classes, similarity).union(written(by_block, "block_links"))
 
 
 def similar_groups(docs: DataFrame, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -305,26 +384,25 @@ def similar_groups(docs: DataFrame, similarity: float = SIMILARITY, id_col: str
     Equal sets of five-word shingles are one class.  Classes meet where their whole fingerprints are linked by the grid, or
     where one of BANDS sub-fingerprints (SimHash of ROWS sampled shingles) is equal.  Of the classes that meet in one place the one
     that meets most others is the hub; every other is compared with it, first by the sampled features, then exactly by
-    the sets.  So a group of thousands of near copies costs one comparison per member and place, not all pairs.  Members of a
-    place that their hub leaves in different components are then compared with each other in the same way.
+    the sets.  So a group of thousands of near copies costs one comparison per member and place.  Members of a place that their hub
+    leaves in different components are then compared with each other (``unlinked_links``).
     """
     key = F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), key.alias("tkey"), F.col(text_col).cast("binary").alias("data"))
     marked = written(rows.mapInArrow(_sketch_rows, "doc_id long, tkey long, sig binary, fp long, bands array<long>, low binary"), "sketches")
     classes = written(marked.groupBy("sig").agg(F.min(F.struct("doc_id", "tkey")).alias("first"), F.count(F.lit(1)).alias("n"), F.min("fp").alias("fp"), F.first("bands").alias("bands"), F.first("low").alias("low")), "sketch_classes")
     whole = components(links(classes.select("fp").distinct()))
-    at_fp = classes.select("sig", "n", "fp").join(whole, F.col("fp") == F.col("node"), "left").select("sig", "n", F.lit(-1).alias("place"), F.coalesce("root", "fp").alias("part"))
-    at_band = classes.select("sig", "n", F.posexplode("bands").alias("place", "part"))
-    places = at_fp.union(at_band)
+    classes = written(classes.join(whole, F.col("fp") == F.col("node"), "left").select("sig", "first", "n", "low", F.concat(F.array(F.coalesce("root", "fp")), "bands").alias("parts")), "placed_classes")
+    places = classes.select("sig", "n", F.posexplode("parts").alias("place", "part")).withColumn("place", F.col("place") - 1)
     counts = places.groupBy("place", "part").agg(F.count(F.lit(1)).alias("met")).where("met > 1")
-    met = written(places.join(counts, ["place", "part"]), "sketch_places")
+    met = written(even_join(places, counts, ["place", "part"], classes.count() * (BANDS + 1), F.col("sig")), "sketch_places")
     degree = met.groupBy("sig").agg(F.sum("met").alias("degree"))
     ranked = met.join(degree, "sig").select("place", "part", "sig", F.struct("degree", "n", "sig").alias("rank"))
     hubs = ranked.groupBy("place", "part").agg(F.max("rank").alias("hub")).select("place", "part", F.col("hub.sig").alias("hub"))
-    tried = met.join(hubs, ["place", "part"]).where("sig != hub").select("sig", "hub").distinct()
+    tried = even_join(met, hubs, ["place", "part"], met.count(), F.col("sig")).where("sig != hub").select("sig", "hub").distinct()
     by_hub = written(verified(promising(tried, classes, similarity), rows, classes, similarity), "hub_links")
-    rest = unlinked_pairs(met, components(by_hub, "sig", "hub"), rows, classes, similarity)
-    linked = components(by_hub.union(verified(promising(rest, classes, similarity), rows, classes, similarity)), "sig", "hub")
+    rest = unlinked_links(met, components(by_hub, "sig", "hub"), rows, classes, similarity)
+    linked = components(by_hub.union(rest), "sig", "hub")
     # only classes with a relative are dealt by their root
     rooted = linked.join(classes.select(F.col("sig").alias("node"), "first"), "node")
     owner = rooted.groupBy("root").agg(F.min("first").alias("group"))
@@ -340,8 +418,9 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """
     kept = similar_groups(docs, similarity).where((F.col("group.doc_id").eqNullSafe(F.col("doc_id"))) & (F.col("group.tkey") == F.col("tkey")))
     kept = kept.groupBy(F.col("doc_id").alias("kept_id"), F.col("tkey").alias("kept_key")).agg(F.count(F.lit(1)).alias("kept_rows"))
-    keyed = docs.withColumn("kept_text_key", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    chosen = keyed.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")) & (F.col("kept_text_key") == F.col("kept_key")))
-    single = chosen.where("kept_rows = 1").select(*docs.columns)
-    repeated = chosen.where("kept_rows > 1").dropDuplicates(["kept_id", "kept_key"]).select(*docs.columns)
+    rows = docs.select(F.struct("*").alias("row"), F.col("doc_id").cast("long").alias("row_id"), F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).alias("row_key"))
+    chosen = rows.join(kept, F.col("row_id").eqNullSafe(F.col("kept_id")) & (F.col("row_key") == F.col("kept_key")))
+    single = chosen.where("kept_rows = 1").select("row.*")
+    # rows that repeat in id and text: one of them, counted along with its like in each task first
+    repeated = chosen.where("kept_rows > 1").groupBy("kept_id", "kept_key").agg(F.first("row").alias("row")).select("row.*")
     return single.union(repeated)

@@ -27,8 +27,8 @@ from pyspark.sql import functions as F
 from chainframe.llm.common import written
 
 SAMPLE_DOCS = 20_000
-#: Words learned from the labels, at most; share of toxic documents that must hold one; log odds from which one counts.
-MAX_LEARNED, MIN_SHARE, MIN_DOCS, MIN_LOG_ODDS = 300, 0.02, 5, 3.0
+#: Share and number of the toxic documents that must hold a learned word; log odds from which one counts.
+MIN_SHARE, MIN_DOCS, MIN_LOG_ODDS = 0.02, 5, 3.0
 #: Letters from which a term may be misspelled by one edit.
 FUZZY_FROM = 5
 #: Words looked at on each side of a hit.
@@ -180,8 +180,8 @@ def learned_terms(rows: DataFrame) -> dict[str, float]:
     words = F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce("text", F.lit(""))), F.lit(r"([\p{L}]{3,})"), 1))
     counts = rows.select("y", F.explode(words).alias("w")).groupBy("w").agg(F.count(F.when(F.col("y") == 1, 1)).alias("t"), F.count(F.when(F.col("y") == 0, 1)).alias("o"))
     odds = F.log((F.col("t") + 0.5) / (n["toxic"] + 1.0)) - F.log((F.col("o") + 0.5) / (n["other"] + 1.0))
-    top = counts.where((F.col("t") >= max(MIN_DOCS, int(MIN_SHARE * n["toxic"]))) & (odds >= MIN_LOG_ODDS)).orderBy(odds.desc(), "w").limit(MAX_LEARNED)
-    return {r["w"]: 1.0 for r in top.select("w").collect()}
+    # no cap: a word that counts stands in MIN_SHARE of the toxic texts of the sample, so there are few
+    return {r["w"]: 1.0 for r in counts.where((F.col("t") >= max(MIN_DOCS, int(MIN_SHARE * n["toxic"]))) & (odds >= MIN_LOG_ODDS)).select("w").collect()}
 
 
 def _figure_rows(terms: dict[str, float], weights: np.ndarray | None):
