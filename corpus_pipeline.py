@@ -16,7 +16,7 @@ from chainframe.llm.common import written
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language the evidence determines."""
-    return language_id.identify(docs).where(F.col("identified.kept")).drop("identified")
+    return language_id.kept_only(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
