@@ -4,13 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from chainframe.catalogue.corpora import encoded
-from chainframe.catalogue.registry import add, query
+from chainframe.catalogue import unrolled
+from chainframe.catalogue.corpora import V, encoded
+from chainframe.catalogue.registry import add, query, u
 from chainframe.models import blasso, gmm, hmm, lda
 from chainframe.operators import baselines, linalg
 from chainframe.plans import fits, metrics
 from chainframe.sources import synth
-from chainframe.sources.tables import balances, points, regression4, user_sequences
+from chainframe.sources.tables import EMBEDDING_BITS, balances, points, regression4, user_sequences
 
 
 def flat(trace):
@@ -34,23 +35,48 @@ add("gmm_embed10_model", flagship)
 def embed64(spark, d):
     """The 64-dimensional workload, one sweep of super-blocks."""
     p = points(spark, d, 64)
-    spec = gmm.Spec(10, 64, rng="xx")
+    spec = gmm.Spec(10, 64, rng="counter")
     return flat(fits.fit_gmm(p, spec, "superblock", n_iter=1).trace(spark)).where("param <> 'sigma'")
 
 
-for _s in fits.STYLES:
-    add(f"gmm_fit_{_s}", lambda spark, d, s=_s: flat(fits.fit_gmm(points(spark, d, 4), gmm.Spec(3, 4), s, n_iter=2).trace(spark)))
-    add(f"blasso_fit_{_s}", lambda spark, d, s=_s: flat(fits.fit_blasso(regression4(spark, d), blasso.Spec(4), s, n_iter=3).trace(spark)))
-    add(f"hmm_fit_{_s}", lambda spark, d, s=_s: flat(fits.fit_hmm(user_sequences(spark, d), hmm.Spec(3, 5), s, n_iter=2).trace(spark)))
-    add(f"lda_fit_{_s}", lambda spark, d, s=_s: flat(fits.fit_lda(user_sequences(spark, d), lda.Spec(3, 5), s, n_iter=2).trace(spark)))
-    add(f"impute_fit_{_s}", lambda spark, d, s=_s: flat(fits.fit_impute(synth.censor(points(spark, d, 4)), gmm.Spec(3, 4), s, n_iter=2).trace(spark)))
+def rounded(trace):
+    """The trace in the form that SQL is compared with."""
+    return flat(trace).withColumn("value", F.round("value", unrolled.PLACES))
 
-add("hmm_fit_element", lambda spark, d: flat(fits.fit_hmm(user_sequences(spark, d), hmm.Spec(3, 5), "dataflow", "element", n_iter=2).trace(spark)))
-add("lda_fit_element", lambda spark, d: flat(fits.fit_lda(user_sequences(spark, d), lda.Spec(3, 5), "dataflow", "element", n_iter=2).trace(spark)))
-add("hmm_docs_block", lambda spark, d: flat(fits.fit_hmm(encoded(spark, d), hmm.Spec(5, 200), "superblock", n_iter=2).trace(spark)))
-add("lda_docs_block", lambda spark, d: flat(fits.fit_lda(encoded(spark, d), lda.Spec(5, 200), "superblock", n_iter=2).trace(spark)))
-add("blasso_fit_gram", lambda spark, d: flat(fits.fit_blasso(regression4(spark, d), blasso.Spec(4), "superblock", "gram", n_iter=3).trace(spark)))
-add("gmm_fit_1d", lambda spark, d: flat(fits.fit_gmm(balances(spark, d), gmm.Spec(3, 1, bits=10), n_iter=3).trace(spark)))
+
+BALANCES_SQL = "select c_custkey as id, floor(c_acctbal * 100.0::double + 0.5::double)::bigint as q from customer"
+LINES_SQL = """select floor(l_quantity + 0.5::double)::bigint as x1, floor(l_discount * 100.0::double + 0.5::double)::bigint as x2, floor(l_extendedprice * 0.01::double + 0.5::double)::bigint as r
+from lineitem join orders on l_orderkey = o_orderkey"""
+EVENTS_SQL = "select user_id as doc_id, row_number() over (partition by user_id order by ts, event_id) as pos, coalesce(list_position(['click', 'view', 'purchase', 'signup', 'error'], event_type), 5) as word from events"
+HIDDEN_SQL = f"""select id, sum(case when h then 1 << i else 0 end)::int as mask, max(case when i = 0 and not h then v end) as x0, max(case when i = 1 and not h then v end) as x1 from (
+select vec_id as id, i, floor(embedding[i + 1]::double * 1048576::double + 0.5::double)::bigint as v, ({u(4, 'c', '=vec_id', '=i')}) < ({u(4, 'p', '=vec_id')}) as h from embeddings, (select unnest(range(2)) as i)) group by id"""
+
+CHAIN_SQL = {
+    "gmm": unrolled.mixture_1d(BALANCES_SQL, 3, 10, 2), "blasso": unrolled.lasso_2(LINES_SQL, 3), "hmm": unrolled.hidden_markov(EVENTS_SQL, 3, 5, 2),
+    "lda": unrolled.topics(EVENTS_SQL, 3, 5, 2), "impute": unrolled.imputation_2d(HIDDEN_SQL, EMBEDDING_BITS, 2),
+}
+
+
+def two_regressors(spark, d):
+    return regression4(spark, d).select("id", F.slice("q", 1, 2).alias("q"), "r")
+
+
+RUNS = {
+    "gmm": lambda spark, d, s, g: fits.fit_gmm(balances(spark, d), gmm.Spec(3, 1, bits=10), s, granularity=g, n_iter=2),
+    "blasso": lambda spark, d, s, g: fits.fit_blasso(two_regressors(spark, d), blasso.Spec(2), s, granularity=g, n_iter=3),
+    "hmm": lambda spark, d, s, g: fits.fit_hmm(user_sequences(spark, d), hmm.Spec(3, 5), s, g, n_iter=2),
+    "lda": lambda spark, d, s, g: fits.fit_lda(user_sequences(spark, d), lda.Spec(3, 5), s, g, n_iter=2),
+    "impute": lambda spark, d, s, g: fits.fit_impute(synth.censor(points(spark, d, 2)).select("id", "q"), gmm.Spec(2, 2), s, granularity=g, n_iter=2),
+}
+for _m, _run in RUNS.items():
+    for _s, _forms in fits.FORMS[_m].items():
+        for _g in _forms:
+            _name = f"{_m}_fit_{_s}" + ("" if _g == _forms[0] else f"_{_g}")
+            add(_name, lambda spark, d, run=_run, s=_s, g=_g: rounded(run(spark, d, s, g).trace(spark)), CHAIN_SQL[_m])
+
+add("blasso_fit_gram", lambda spark, d: rounded(fits.fit_blasso(two_regressors(spark, d), blasso.Spec(2), "superblock", "gram", n_iter=3).trace(spark)), CHAIN_SQL["blasso"])
+add("hmm_docs_block", lambda spark, d: flat(fits.fit_hmm(encoded(spark, d), hmm.Spec(20, V, rng="counter"), "superblock", n_iter=1).trace(spark)))
+add("lda_docs_block", lambda spark, d: flat(fits.fit_lda(encoded(spark, d), lda.Spec(100, V, rng="counter"), "superblock", n_iter=1).trace(spark)))
 
 
 @query("lda_collapsed_stale")
@@ -62,12 +88,12 @@ def collapsed(spark, d):
 
 @query("kmeans_fit")
 def kmeans(spark, d):
-    centres = baselines.kmeans(points(spark, d, 4), 4, 5)
+    centres = baselines.kmeans(points(spark, d, 64), 4, 5)
     return spark.createDataFrame([(k, i, int(v)) for k, c in enumerate(centres) for i, v in enumerate(c)], "k int, i int, v long")
 
 
 def _trace(spark, d):
-    return fits.fit_gmm(points(spark, d, 3), gmm.Spec(2, 3), "superblock", n_iter=8).trace(spark).where("param <> 'sigma'")
+    return fits.fit_gmm(points(spark, d, 64), gmm.Spec(2, 64, rng="counter"), "superblock", n_iter=8).trace(spark).where("param <> 'sigma'")
 
 
 @query("chain_trace")
@@ -118,10 +144,10 @@ def recovery(spark, d):
 
 @query("measure_weak_scaling")
 def measure_weak_scaling(spark, d):
-    """Mixture sweeps on 1, 2 and 4 times the points (times differ from run to run)."""
+    """Mixture sweeps on 1, 4 and 20 times the points, the steps of the reference (times differ from run to run)."""
     from chainframe.plans.scaling import weak_scaling
 
-    return weak_scaling(points(spark, d, 4), lambda p: fits.fit_gmm(p, gmm.Spec(3, 4, rng="xx"), "superblock", n_iter=1), (1, 2, 4))
+    return weak_scaling(points(spark, d, 64), lambda p: fits.fit_gmm(p, gmm.Spec(3, 64, rng="counter"), "superblock", n_iter=1), (1, 4, 20))
 
 
 @query("relational_chain")

@@ -9,10 +9,20 @@ from chainframe.operators import ops
 from chainframe.sources import corpus
 from chainframe.sources.tables import load
 
-V = 200
+#: Words of the dictionary: the size that the method is run at.  The naive forms, which copy the model for each document, take SMALL_V words.
+V, SMALL_V = 10_000, 200
 TOKENS_SQL = "t as (select doc_id, unnest(l) as word, unnest(range(1, len(l) + 1)) as nth from (select doc_id, regexp_extract_all(lower(text), '[a-z]+') as l from documents))"
-VOCAB_SQL = f"{TOKENS_SQL}, voc as (select row_number() over (order by n desc, word) as w, word, n from (select word, count(*) as n from t group by word) order by n desc, word limit {V})"
-ENCODED_SQL = f"{VOCAB_SQL}, tok as (select doc_id, row_number() over (partition by doc_id order by nth) as pos, w as word from t join voc using (word))"
+
+
+def vocab_sql(v: int) -> str:
+    return f"{TOKENS_SQL}, voc as (select row_number() over (order by n desc, word) as w, word, n from (select word, count(*) as n from t group by word) order by n desc, word limit {v})"
+
+
+def encoded_sql(v: int) -> str:
+    return f"{vocab_sql(v)}, tok as (select doc_id, row_number() over (partition by doc_id order by nth) as pos, w as word from t join voc using (word))"
+
+
+VOCAB_SQL, ENCODED_SQL = vocab_sql(V), encoded_sql(V)
 
 
 def docs(spark, d):

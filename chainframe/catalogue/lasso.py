@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import functions as F
 
-from chainframe.catalogue.registry import add, cents, normal, query, u
+from chainframe.catalogue.registry import add, cents, gamma, normal, query, u
 from chainframe.catalogue.variates import small
 from chainframe.models import blasso
 from chainframe.operators import baselines, linalg
@@ -57,6 +57,23 @@ for _n, _f in {"pass": dataflow, "relational": relational, "pullgraph": pullgrap
     add(f"blasso_sse_{_n}", _sse, SSE_SQL)
 
 
+for _n, _f in {"dataflow": dataflow, "relational": relational, "pullgraph": pullgraph, "pushgraph": pushgraph}.items():
+
+    def _block_sse(spark, d, f=_f):
+        design = regression4(spark, d)
+        data = linalg.regression_data(design, P)
+        return f.blasso_sse_blocks(superblock.pack_design(design), data, BETA).select(small(F.col("sse") / float(data.n), 1e2).alias("mse"))
+
+    add(f"blasso_sse_{_n}_block", _block_sse, SSE_SQL)
+
+
+@query("blasso_sse_python", SSE_SQL)
+def sse_python(spark, d):
+    design = regression4(spark, d)
+    data = linalg.regression_data(design, P)
+    return dataflow.blasso_sse(design, data, BETA, "python").select(small(F.col("sse") / float(data.n), 1e2).alias("mse"))
+
+
 @query("blasso_sse_gram", SSE_SQL)
 def sse_gram(spark, d):
     data = linalg.regression_data(regression4(spark, d), P)
@@ -77,11 +94,18 @@ def inv_tau2(spark, d):
     return spark.createDataFrame([(j, float(x)) for j, x in enumerate(v)], "j int, v double").select("j", small(F.col("v")).alias("v"))
 
 
-@query("blasso_sigma2")
+_SHAPE = f"({SPEC.a0}::double + (n + {P}.0::double) / 2.0::double)"
+_SIGMA2 = f"""with {DESIGN_SQL}, m as (select sum(r)::double / count(*) as m, count(*)::double as n from d),
+e as (select sum(pow(r - m - ({_FIT}), 2)) as sse, any_value(n) as n from d, m)
+select {cents(f"({SPEC.b0}::double + (sse + {float((BETA**2).sum())!r}::double) / 2.0::double) / {gamma(_SHAPE, 'blasso', 7, 0, 1, 'sigma', 's')}", '1e2')} as sigma2 from e"""
+
+
+@query("blasso_sigma2", _SIGMA2)
 def sigma2(spark, d):
+    """Variance draw for given coefficients and unit auxiliary values."""
     data = linalg.regression_data(regression4(spark, d), P)
     s = blasso.draw_sigma2(data, BETA, np.ones(P), blasso.sse_gram(data, BETA), SPEC, 1)
-    return spark.createDataFrame([(float(s),)], "sigma2 double")
+    return spark.createDataFrame([(float(s),)], "sigma2 double").select(small(F.col("sigma2"), 1e2).alias("sigma2"))
 
 
 _TWO = f"""with {DESIGN_SQL},

@@ -5,18 +5,20 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import functions as F
 
+from chainframe.catalogue import unrolled
 from chainframe.catalogue.registry import add, cents, gamma, normal, query, u
 from chainframe.catalogue.variates import small
 from chainframe.functions import rng
 from chainframe.functions.vectors import explode_vector, pack_blocks, unpack_blocks
 from chainframe.models import gmm, impute
 from chainframe.operators import baselines, linalg, ops
+from chainframe.plans import fits
 from chainframe.sources import synth
-from chainframe.sources.tables import balances, load, points
+from chainframe.sources.tables import EMBEDDING_BITS, balances, load, points
 from chainframe.styles import dataflow, pullgraph, pushgraph, relational, superblock
 
 D, K = 10, 5
-SPEC = gmm.Spec(K, D)
+SPEC, WIDE = gmm.Spec(K, D), gmm.Spec(K, D, wide=True)
 MODEL = gmm.fixed_model(K, D)
 
 LONG_SQL = f"""
@@ -55,6 +57,13 @@ STYLES = {
     "pushgraph_no_combiner": lambda p: pushgraph.gmm_sweep(p, MODEL, SPEC, 1, combiner=False),
     "superblock": lambda p: superblock.gmm_sweep(superblock.pack(p), MODEL, SPEC, 1),
     "superblock_arrow": lambda p: superblock.gmm_sweep(p, MODEL, SPEC, 1, "arrow"),
+    "dataflow_block": lambda p: dataflow.gmm_sweep_blocks(superblock.pack(p), MODEL, SPEC, 1),
+    "relational_block": lambda p: relational.gmm_sweep_blocks(superblock.pack(p), MODEL, SPEC, 1),
+    "pullgraph_block": lambda p: pullgraph.gmm_sweep_blocks(superblock.pack(p), MODEL, SPEC, 1),
+    "pushgraph_block": lambda p: pushgraph.gmm_sweep_blocks(superblock.pack(p), MODEL, SPEC, 1),
+    "dataflow_wide": lambda p: dataflow.gmm_sweep(p, MODEL, WIDE, 1, "native"),
+    "superblock_wide": lambda p: superblock.gmm_sweep(superblock.pack(p), MODEL, WIDE, 1),
+    "pullgraph_stale": lambda p: pullgraph.gmm_sweep_stale(p, [MODEL, MODEL], SPEC, 1, 1),
 }
 for _name, _f in STYLES.items():
     add(f"gmm_suffstats_{_name}", lambda spark, d, f=_f: gmm.flat_stats(f(points(spark, d, D)), D), STATS_SQL)
@@ -172,7 +181,25 @@ def kmeans_step(spark, d):
     return baselines.kmeans_step(p, centres).select("k", "n", F.get("s", F.lit(0)).cast("long").alias("s1"))
 
 
-@query("planted_mixture")
+_LINE = "concat_ws('-', l_orderkey::varchar, l_partkey::varchar, l_suppkey::varchar, l_linenumber::varchar, strftime(l_shipdate, '%Y-%m-%d %H:%M:%S'))"
+_PLANTED = f"""
+with l as (select {_LINE} as id from lineitem), k as (select id, floor(({u(1, 'k', '=id')}) * 10.0::double)::int as k from l),
+x as (select k, floor(((floor(({u(1, 'mean', '=k', 0)}) * 5.0::double) - 2.0::double) * 6.0::double + {normal(1, 'x', '=id', 0)}) * 4096.0::double + 0.5::double)::bigint as q from k)
+select k as true_k, count(*)::bigint as n, sum(q)::bigint as s from x group by k"""
+
+
+@query("gmm_init_membership", f"with {MEMBER_SQL.replace(u('gmm', 7, 0, 1, 'c', '=id'), u('gmm', 7, 0, 0, 'c', '=id'))} select id, k::int as k from m")
+def init_membership(spark, d):
+    """The clusters that points of the graph styles start from."""
+    return pullgraph.init_membership(points(spark, d, D), MODEL, SPEC).select("id", "k")
+
+
+@query("gmm_init_membership_uniform", f"select vec_id as id, floor(({u('gmm', 7, 0, 0, 'c0', '=vec_id')}) * {K}.0::double)::int as k from embeddings")
+def init_membership_uniform(spark, d):
+    return pullgraph.init_membership(points(spark, d, D), MODEL, SPEC, "uniform").select("id", "k")
+
+
+@query("planted_mixture", _PLANTED)
 def planted(spark, d):
     """Planted points of lineitem rows: their count by cluster and first coordinate's sum."""
     m = synth.planted_mixture(synth.line_ids(spark, d))
@@ -208,25 +235,39 @@ def column_means(spark, d):
     return explode_vector(f.select("id", F.col("f").alias("q")), "id", "q")
 
 
-IMPUTE_D, IMPUTE_K = 4, 3
+IMPUTE_SPEC, IMPUTE_MODEL = gmm.Spec(2, 2), gmm.fixed_model(2, 2)
+_CENSORED = f"""select id, sum(case when h then 1 << i else 0 end)::int as mask, max(case when i = 0 and not h then v end) as x0, max(case when i = 1 and not h then v end) as x1 from (
+select vec_id as id, i, floor(embedding[i + 1]::double * 1048576::double + 0.5::double)::bigint as v, ({u(4, 'c', '=vec_id', '=i')}) < ({u(4, 'p', '=vec_id')}) as h from embeddings, (select unnest(range(2)) as i)) group by id"""
+_MODEL_ROWS = ", ".join(f"({k}, " + ", ".join(f"{float(v)!r}::double" for v in (IMPUTE_MODEL.pi[k], *IMPUTE_MODEL.mu[k], IMPUTE_MODEL.sigma[k, 0, 0], IMPUTE_MODEL.sigma[k, 0, 1], IMPUTE_MODEL.sigma[k, 1, 1])) + ")" for k in range(2))
+_MEAN = lambda c: f"floor(sum({c})::double / count({c}) / 1048576.0::double * 1048576.0::double + 0.5::double)::bigint"
+_FILL_TABLES = [
+    ("ce", _CENSORED), ("mo", f"select * from (values {_MODEL_ROWS}) x(k, pi, m0, m1, s00, s01, s11)"),
+    ("st", f"select id, mask, coalesce(x0, (select {_MEAN('x0')} from ce)) as f0, coalesce(x1, (select {_MEAN('x1')} from ce)) as f1, floor(({u('gmm', 7, 0, 0, 'c0', '=id')}) * 2.0::double)::int as c from ce"),
+    *unrolled.fill_and_draw("st", "mo", 1, EMBEDDING_BITS, "n"),
+]
+FILL_SQL = "with " + ", ".join(f"{n} as materialized ({b})" for n, b in _FILL_TABLES) + " select id, c::int as c, mask::bigint as mask, f0, f1 from nk"
+SUMS_SQL = FILL_SQL.replace(" select id, c::int as c, mask::bigint as mask, f0, f1 from nk", " select c::int as k, 0::int as i, 0::int as j, count(*)::bigint as v from nk group by c") + "".join(f" union all select c::int, {i}::int, {j}::int, sum({e})::bigint from nk group by c" for i, j, e in ((1, 0, "f0"), (2, 0, "f1"), (1, 1, "f0 * f0"), (1, 2, "f0 * f1"), (2, 2, "f1 * f1")))
+
+
+def _impute_start(spark, d):
+    c = synth.censor(points(spark, d, 2))
+    return impute.start(c, impute.hyper_observed(c, IMPUTE_SPEC), IMPUTE_SPEC)
+
 
+def _shown(df):
+    return df.select("id", "c", "mask", F.get("f", F.lit(0)).alias("f0"), F.get("f", F.lit(1)).alias("f1"))
 
-def _imputed(style: str):
-    def run(spark, d):
-        spec, model = gmm.Spec(IMPUTE_K, IMPUTE_D), gmm.fixed_model(IMPUTE_K, IMPUTE_D)
-        c = synth.censor(points(spark, d, IMPUTE_D))
-        state = impute.start(c, impute.hyper_observed(c, spec), spec)
-        new = {
-            "dataflow": lambda: dataflow.impute_sweep(state, model, spec, 1),
-            "relational": lambda: relational.impute_sweep(state, model, spec, 1),
-            "pullgraph": lambda: pullgraph.impute_sweep(state, model, spec, 1),
-            "pushgraph": lambda: pushgraph.impute_stats(state, model, spec, 1)[0],
-            "superblock": lambda: superblock.impute_sweep(state, model, spec, 1),
-        }[style]()
-        return new.select("id", "c", "mask", F.get("f", F.lit(0)).alias("f0"), F.get("f", F.lit(1)).alias("f1"))
 
-    return run
+for _style in fits.STYLES:
+    for _form in fits.FORMS["impute"][_style]:
+        _packed = _form == "block" and _style != "superblock"
+        _tag = f"{_style}" + ("_block" if _packed else "")
 
+        def _moved(spark, d, s=_style, g=_form, packed=_packed):
+            state = _impute_start(spark, d)
+            return fits.impute_step(s, g, superblock.pack_state(state) if packed else state, IMPUTE_MODEL, IMPUTE_SPEC, 1)
 
-for _style in ("dataflow", "relational", "pullgraph", "pushgraph", "superblock"):
-    add(f"impute_fill_{_style}", _imputed(_style))
+        add(f"impute_fill_{_tag}", lambda spark, d, f=_moved, packed=_packed: _shown(superblock.unpack_state(f(spark, d)) if packed else f(spark, d)), FILL_SQL)
+        add(f"impute_stats_{_tag}", lambda spark, d, f=_moved, s=_style, g=_form: gmm.flat_stats(fits.impute_stats(s, g, f(spark, d), IMPUTE_SPEC), 2), SUMS_SQL)
+for _runtime in ("arrow", "python"):
+    add(f"impute_fill_dataflow_{_runtime}", lambda spark, d, r=_runtime: _shown(dataflow.impute_sweep(_impute_start(spark, d), IMPUTE_MODEL, IMPUTE_SPEC, 1, r)), FILL_SQL)

@@ -4,18 +4,25 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from chainframe.catalogue.corpora import ENCODED_SQL, V, encoded
+from chainframe.catalogue.corpora import SMALL_V, V, encoded, encoded_sql
 from chainframe.catalogue.registry import add, cents, gamma, query, u
 from chainframe.catalogue.variates import small
 from chainframe.functions import rng
 from chainframe.models import hmm, lda
 from chainframe.operators import ops
 from chainframe.sources.tables import role_sequences, user_sequences
-from chainframe.styles import dataflow, pullgraph, pushgraph, relational, superblock
+from chainframe.styles import dataflow, kernels, pullgraph, pushgraph, relational, superblock
 
-K = 5
+K = 20
 SPEC, MODEL = hmm.Spec(K, V), hmm.fixed_model(K, V)
-START_SQL = f"{ENCODED_SQL}, st as (select *, floor(({u('hmm', 7, 0, 0, 'y', '=doc_id', '=pos')}) * {K}.0::double)::int as s0 from tok)"
+NAIVE_SPEC, NAIVE_MODEL = hmm.Spec(K, SMALL_V), hmm.fixed_model(K, SMALL_V)
+
+
+def start_sql(v: int) -> str:
+    return f"{encoded_sql(v)}, st as (select *, floor(({u('hmm', 7, 0, 0, 'y', '=doc_id', '=pos')}) * {K}.0::double)::int as s0 from tok)"
+
+
+START_SQL = start_sql(V)
 
 
 def _step_sql(base: str, k: int) -> str:
@@ -49,8 +56,14 @@ STEP_SQL = f"with {_step_sql(START_SQL, K)} {_counts_sql('nw', 's')}"
 TYPED = ("kind", "a", "b", "n")
 
 
-def _started(spark, d):
-    return hmm.init_states(encoded(spark, d), SPEC)
+def _started(spark, d, v=V):
+    return hmm.init_states(encoded(spark, d, v), SPEC)
+
+
+def _block_counts(docs):
+    """Counts of states as they are, block by block."""
+    cells = kernels.block_udf(lambda words, states: kernels.count_rows(words, states, SPEC), "array<struct<kind:string,a:int,b:int,n:bigint>>")
+    return dataflow.hmm_counts_blocks(superblock.pack_docs(docs).select(cells("words", "states").alias("counts")))
 
 
 def _flat(df):
@@ -66,13 +79,22 @@ STEPS = {
     "relational_stored": lambda s: dataflow.hmm_counts_word(relational.hmm_step(dataflow.hmm_tokens(s), MODEL, SPEC, 1, "stored")),
     "relational_arith": lambda s: dataflow.hmm_counts_word(relational.hmm_step(dataflow.hmm_tokens(s), MODEL, SPEC, 1, "arith")),
     "relational_window": lambda s: dataflow.hmm_counts_word(relational.hmm_step(dataflow.hmm_tokens(s), MODEL, SPEC, 1, "window")),
-    "pull": lambda s: dataflow.hmm_counts(pullgraph.hmm_step(s, MODEL, SPEC, 1)),
+    "doc_python": lambda s: dataflow.hmm_counts(dataflow.hmm_step(s, MODEL, SPEC, 1, "python")),
+    "relational_doc": lambda s: relational.hmm_counts(relational.hmm_step_docs(dataflow.hmm_tokens(s), MODEL, SPEC, 1)),
+    "push_doc": lambda s: pushgraph.hmm_counts_docs(pushgraph.hmm_step_docs(s, MODEL, SPEC, 1), SPEC),
+    "dataflow_block": lambda s: dataflow.hmm_counts_blocks(dataflow.hmm_step_blocks(superblock.pack_docs(s), MODEL, SPEC, 1)),
+    "relational_block": lambda s: relational.hmm_counts_blocks(relational.hmm_step_blocks(superblock.pack_docs(s), MODEL, SPEC, 1)),
+    "pull_block": lambda s: pullgraph.hmm_counts_blocks(pullgraph.hmm_step_blocks(superblock.pack_docs(s), MODEL, SPEC, 1)),
+    "push_block": lambda s: pushgraph.hmm_counts_blocks(pushgraph.hmm_step_blocks(superblock.pack_docs(s), MODEL, SPEC, 1)),
     "push": lambda s: pushgraph.hmm_counts(pushgraph.hmm_step(dataflow.hmm_tokens(s), MODEL, SPEC, 1)),
     "push_no_combiner": lambda s: pushgraph.hmm_counts(pushgraph.hmm_step(dataflow.hmm_tokens(s), MODEL, SPEC, 1), combiner=False),
 }
 for _n, _f in STEPS.items():
     add(f"hmm_step_{_n}", lambda spark, d, f=_f: _flat(f(_started(spark, d))), STEP_SQL)
 
+# one copy of the model for each document: kept as the baseline that fails, over a small dictionary
+add("hmm_step_pull", lambda spark, d: _flat(pullgraph.hmm_counts(pullgraph.hmm_step(_started(spark, d, SMALL_V), NAIVE_MODEL, NAIVE_SPEC, 1), NAIVE_SPEC)), f"with {_step_sql(start_sql(SMALL_V), K)} {_counts_sql('nw', 's')}")
+
 
 @query("hmm_init_states", f"with {START_SQL} select doc_id, pos::int as pos, s0 as state from st")
 def init_states(spark, d):
@@ -81,6 +103,10 @@ def init_states(spark, d):
 
 add("hmm_counts_doc", lambda spark, d: _flat(dataflow.hmm_counts(_started(spark, d))), COUNTS_SQL)
 add("hmm_counts_word", lambda spark, d: _flat(dataflow.hmm_counts_word(dataflow.hmm_tokens(_started(spark, d)))), COUNTS_SQL)
+add("hmm_counts_block", lambda spark, d: _flat(_block_counts(_started(spark, d))), COUNTS_SQL)
+add("hmm_counts_relational", lambda spark, d: _flat(relational.hmm_counts(dataflow.hmm_tokens(_started(spark, d)))), COUNTS_SQL)
+add("hmm_counts_pull", lambda spark, d: _flat(pullgraph.hmm_counts(_started(spark, d), SPEC)), COUNTS_SQL)
+add("hmm_counts_push_doc", lambda spark, d: _flat(pushgraph.hmm_counts_docs(_started(spark, d), SPEC)), COUNTS_SQL)
 add("hmm_counts_push", lambda spark, d: _flat(pushgraph.hmm_counts(dataflow.hmm_tokens(_started(spark, d)))), COUNTS_SQL)
 
 
@@ -132,25 +158,39 @@ def roles_step(spark, d):
 
 # --- topics ----------------------------------------------------------------------------------------------------------
 
-T = 5
+T = 20
 LSPEC, PHI = lda.Spec(T, V), lda.fixed_phi(T, V)
+NAIVE_LSPEC, NAIVE_PHI = lda.Spec(T, SMALL_V), lda.fixed_phi(T, SMALL_V)
 
 
-def _weighted(spark, d):
-    return encoded(spark, d).withColumn("theta", lda.fixed_theta(F.col("doc_id"), T))
+def _weighted(spark, d, v=V):
+    return encoded(spark, d, v).withColumn("theta", lda.fixed_theta(F.col("doc_id"), T))
 
 
 _LW = ", ".join(f"(((doc_id * 5 + {t} * 3) % 9 + 1) / 16.0::double) * ((({t} * 11 + word * 7) % 13 + 1) / 16.0::double) as p{t}" for t in range(T))
 _LC = " ".join(f"when {' + '.join(f'p{s}' for s in range(t + 1))} > g then {t}" for t in range(T - 1))
-Z_SQL = f"""{ENCODED_SQL}, wt as (select doc_id, pos, word, {_LW}, {u('lda', 7, 0, 1, 'z', '=doc_id', '=pos')} as u from tok),
+
+
+def z_sql(v: int) -> str:
+    return f"""{encoded_sql(v)}, wt as (select doc_id, pos, word, {_LW}, {u('lda', 7, 0, 1, 'z', '=doc_id', '=pos')} as u from tok),
 gl as (select *, u * ({' + '.join(f'p{t}' for t in range(T))}) as g from wt), z as (select doc_id, pos, word, (case {_LC} else {T - 1} end)::int as z from gl)"""
-G_SQL = f"with {Z_SQL} select z as t, word::int as word, count(*)::bigint as n from z group by all"
+
+
+def g_sql(v: int) -> str:
+    return f"with {z_sql(v)} select z as t, word::int as word, count(*)::bigint as n from z group by all"
+
+
+Z_SQL, G_SQL = z_sql(V), g_sql(V)
 
 
 def _pairs(z):
     return z.groupBy(F.col("z").alias("t"), F.col("word").cast("int").alias("word")).agg(F.count(F.lit(1)).alias("n"))
 
 
+def _typed(df):
+    return df.select("t", F.col("word").cast("int").alias("word"), F.col("n").cast("long").alias("n"))
+
+
 def _tokens(df):
     return df.select("doc_id", F.posexplode("words").alias("p", "word")).select("doc_id", (F.col("p") + 1).alias("pos"), "word")
 
@@ -160,11 +200,21 @@ TOPICS = {
     "word": lambda w: _pairs(dataflow.lda_topics_word(_tokens(w), w, PHI, LSPEC, 1)),
     "block": lambda w: superblock.lda_counts_g(superblock.lda_step(w, PHI, LSPEC, 1)),
     "relational": lambda w: _pairs(relational.lda_topics(_tokens(w), w.select("doc_id", F.posexplode("theta").alias("t", "p")), PHI, LSPEC, 1)),
-    "pull": lambda w: dataflow.lda_counts_g(pullgraph.lda_topics(w, PHI, LSPEC, 1)),
-    "push": lambda w: pushgraph.lda_counts_g(w, PHI, LSPEC, 1),
+    "doc_python": lambda w: dataflow.lda_counts_g(dataflow.lda_topics(w, PHI, LSPEC, 1, "python")),
+    "relational_doc": lambda w: relational.lda_counts_g(relational.lda_topics_docs(_tokens(w), w.select("doc_id", F.posexplode("theta").alias("t", "p")), PHI, LSPEC, 1)),
+    "push": lambda w: pushgraph.lda_counts_g(pushgraph.lda_step_docs(w, PHI, LSPEC, 1), LSPEC),
+    "push_word": lambda w: pushgraph.lda_counts_word(pushgraph.lda_topics_word(_tokens(w), w, PHI, LSPEC, 1), LSPEC),
+    "dataflow_block": lambda w: dataflow.lda_counts_blocks(dataflow.lda_step_blocks(superblock.pack_docs(w), PHI, LSPEC, 1)),
+    "relational_block": lambda w: relational.lda_counts_blocks(relational.lda_step_blocks(superblock.pack_docs(w), PHI, LSPEC, 1)),
+    "pull_block": lambda w: pullgraph.lda_counts_blocks(pullgraph.lda_step_blocks(superblock.pack_docs(w), PHI, LSPEC, 1)),
+    "push_block": lambda w: pushgraph.lda_counts_blocks(pushgraph.lda_step_blocks(superblock.pack_docs(w), PHI, LSPEC, 1), LSPEC),
 }
 for _n, _f in TOPICS.items():
-    add(f"lda_topics_{_n}", lambda spark, d, f=_f: f(_weighted(spark, d)), G_SQL)
+    add(f"lda_topics_{_n}", lambda spark, d, f=_f: _typed(f(_weighted(spark, d))), G_SQL)
+
+# one copy of the model for each document: kept as the baseline that fails, over a small dictionary
+add("lda_topics_pull", lambda spark, d: _typed(pullgraph.lda_counts_g(pullgraph.lda_topics(_weighted(spark, d, SMALL_V), NAIVE_PHI, NAIVE_LSPEC, 1))), g_sql(SMALL_V))
+add("lda_counts_g", lambda spark, d: _typed(dataflow.lda_counts_g(dataflow.lda_topics(_weighted(spark, d), PHI, LSPEC, 1))), G_SQL)
 
 
 @query("lda_init", f"with g as (select doc_id, t, {gamma('1.0::double', 'lda', 7, 0, 0, 'theta', '=doc_id', '=t')} as g from documents, (select unnest(range({T})) as t)) select doc_id, t::int as t, {cents('g / sum(g) over (partition by doc_id)')} as p from g")

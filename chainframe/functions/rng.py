@@ -2,22 +2,31 @@
 
 A draw is a pure function of its address (seed, chain, sweep, site, key, slot): it does not depend on partitioning, order
 or retries, so a lost executor recomputes the same chain.  Every variate comes as a column expression and as a numpy twin
-(class ``Draws``) of the same value.  Two generators: ``md5`` (portable, same in other SQL engines) and ``xx`` (fast).
+(class ``Draws``) of the same value.  Three generators: ``md5`` (portable, same in other SQL engines), ``xx`` (a hash of the address as text)
+and ``counter`` (a chain of hashes of whole numbers: no text is made, and the numpy twin works on whole arrays).
+
+Under ``counter`` the leading constants of an address are folded into one number; strings stand for their hash; columns must hold whole
+numbers (string keys are hashed by the caller first, as ``fits`` does).
 """
 
 from __future__ import annotations
 
 import hashlib
 import math
-from functools import reduce
 
 import numpy as np
 import xxhash
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-#: Attempts of the gamma sampler; the first accepted one counts, the last stands if none is (chance below 1e-10).
-ATTEMPTS = 8
+#: Attempts of the gamma sampler as a column: the first accepted one counts.  Each fails with a chance below 0.05; if all do, the query fails rather
+#: than give a value that was not accepted.  The numpy twin tries as long as it takes.
+ATTEMPTS = 64
+#: Attempts that are written out; later ones are walked only by rows that need them.
+WRITTEN_OUT = 2
+MASK64 = (1 << 64) - 1
+#: The primes of the 64-bit hash.
+P1, P2, P3, P4, P5 = 0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5
 
 
 def let(value: Column, body) -> Column:
@@ -31,8 +40,46 @@ def address(*parts) -> Column:
     return F.concat_ws("|", *as_text)
 
 
+def chain_hash(x, seed):
+    """The engine's 64-bit hash of whole numbers under seeds; numpy arrays of unsigned numbers."""
+    with np.errstate(over="ignore"):
+        turn = lambda v, k: (v << np.uint64(k)) | (v >> np.uint64(64 - k))
+        h = seed + np.uint64(P5 + 8 & MASK64)
+        h = h ^ turn(x * np.uint64(P2), 31) * np.uint64(P1)
+        h = turn(h, 27) * np.uint64(P1) + np.uint64(P4)
+        h = (h ^ h >> np.uint64(33)) * np.uint64(P2)
+        h = (h ^ h >> np.uint64(29)) * np.uint64(P3)
+        return h ^ h >> np.uint64(32)
+
+
+def _number(part) -> int:
+    """A constant part as an unsigned number: whole numbers themselves, anything else by the hash of its text."""
+    return int(part) & MASK64 if isinstance(part, (int, np.integer)) and not isinstance(part, bool) else xxhash.xxh64_intdigest(str(part), 42)
+
+
+def folded(parts) -> int:
+    """Constant parts as one unsigned number."""
+    h = np.uint64(42)
+    for p in parts:
+        h = chain_hash(np.array([_number(p)], np.uint64), h)[0]
+    return int(h)
+
+
+def _signed(x: int) -> int:
+    return x - (1 << 64) if x >> 63 else x
+
+
+def numbers(*parts) -> list[Column]:
+    """An address as columns of whole numbers: the leading constants folded into one, then part by part."""
+    first = next((k for k, p in enumerate(parts) if isinstance(p, Column)), len(parts))
+    tail = [p.cast("long") if isinstance(p, Column) else F.lit(_signed(_number(p))).cast("long") for p in parts[first:]]
+    return [F.lit(_signed(folded(parts[:first]))).cast("long"), *tail]
+
+
 def uniform(*parts, rng: str = "md5") -> Column:
     """Uniform on (0, 1), never 0 or 1."""
+    if rng == "counter":
+        return (F.shiftrightunsigned(F.xxhash64(*numbers(*parts)), 12).cast("double") + 0.5) / float(1 << 52)
     a = address(*parts)
     if rng == "xx":
         return (F.shiftrightunsigned(F.xxhash64(a), 12).cast("double") + 0.5) / float(1 << 52)
@@ -69,8 +116,10 @@ def gamma(shape, *parts, rng: str = "md5") -> Column:
 
     # nested choices: a later attempt is evaluated only where the earlier ones failed
     def chosen(t):
-        tried = attempt(t)
-        return tried["g"] if t == ATTEMPTS - 1 else let(tried, lambda x: F.when(x["ok"], x["g"]).otherwise(chosen(t + 1)))
+        if t == WRITTEN_OUT:
+            later = F.aggregate(F.sequence(F.lit(t), F.lit(ATTEMPTS - 1)), F.lit(None).cast("double"), lambda got, k: F.when(got.isNotNull(), got).otherwise(let(attempt(k), lambda x: F.when(x["ok"], x["g"]))))
+            return F.coalesce(later, F.raise_error(F.lit("no attempt of the gamma sampler was accepted")).cast("double"))
+        return let(attempt(t), lambda x: F.when(x["ok"], x["g"]).otherwise(chosen(t + 1)))
 
     return chosen(0) * F.when(a < 1.0, F.pow(uniform(*parts, "b", rng=rng), 1.0 / a)).otherwise(F.lit(1.0))
 
@@ -134,85 +183,136 @@ def dirichlet(alphas: Column, *parts, rng: str = "md5") -> Column:
 # --- numpy twins -----------------------------------------------------------------------------------------------------
 
 
+def _is_array(p) -> bool:
+    return isinstance(p, (list, np.ndarray))
+
+
+def _taken(p, at: np.ndarray):
+    return p[at] if isinstance(p, np.ndarray) else [p[k] for k in at]
+
+
+def _numbers_of(p) -> np.ndarray:
+    """An array part as unsigned numbers; strings by their hash."""
+    x = np.asarray(p)
+    return x.astype(np.int64).view(np.uint64) if x.dtype.kind in "iu" else np.array([_number(v) for v in x.tolist()], np.uint64)
+
+
 class Draws:
     """The same variates on the driver or inside an Arrow kernel, from the same addresses."""
 
     def __init__(self, *prefix, rng: str = "md5"):
-        self.prefix, self.rng = "|".join(map(str, prefix)), rng
-
-    def uniforms(self, addresses: list[str]) -> np.ndarray:
-        """Uniforms of addresses that follow the prefix."""
+        self.parts, self.prefix, self.rng = prefix, "|".join(map(str, prefix)), rng
+
+    def uniforms(self, *parts) -> np.ndarray:
+        """Uniforms of addresses that follow the prefix; parts are arrays (or lists) of one length, or constants for all."""
+        n = next((len(p) for p in parts if _is_array(p)), 1)
+        if self.rng == "counter":
+            first = next((k for k, p in enumerate(parts) if _is_array(p)), len(parts))
+            h = chain_hash(np.array([folded([*self.parts, *parts[:first]])], np.uint64), np.uint64(42))
+            for p in parts[first:]:
+                h = chain_hash(_numbers_of(p) if _is_array(p) else np.array([_number(p)], np.uint64), h)
+            h = np.broadcast_to(h, (n,))
+            return ((h >> np.uint64(12)).astype(np.float64) + 0.5) / float(1 << 52)
+        columns = [map(str, p.tolist() if isinstance(p, np.ndarray) else p) if _is_array(p) else [str(p)] * n for p in parts]
+        texts = map("|".join, zip(*columns, strict=True))
         p = self.prefix
         if self.rng == "xx":
-            h = np.fromiter((xxhash.xxh64_intdigest(f"{p}|{a}", 42) for a in addresses), np.uint64, len(addresses))
+            h = np.fromiter((xxhash.xxh64_intdigest(f"{p}|{a}", 42) for a in texts), np.uint64, n)
             return ((h >> np.uint64(12)).astype(np.float64) + 0.5) / float(1 << 52)
         md5 = hashlib.md5
-        return (np.fromiter((int(md5(f"{p}|{a}".encode()).hexdigest()[:13], 16) for a in addresses), np.float64, len(addresses)) + 0.5) / float(1 << 52)
+        return (np.fromiter((int(md5(f"{p}|{a}".encode()).hexdigest()[:13], 16) for a in texts), np.float64, n) + 0.5) / float(1 << 52)
 
-    def normals(self, addresses: list[str]) -> np.ndarray:
-        r, a = self.uniforms([f"{x}|r" for x in addresses]), self.uniforms([f"{x}|a" for x in addresses])
-        return np.sqrt(-2.0 * np.log(r)) * np.cos(2.0 * math.pi * a)
+    def normals(self, *parts) -> np.ndarray:
+        return np.sqrt(-2.0 * np.log(self.uniforms(*parts, "r"))) * np.cos(2.0 * math.pi * self.uniforms(*parts, "a"))
 
-    def gammas(self, shapes: np.ndarray, addresses: list[str]) -> np.ndarray:
+    def gammas(self, shapes: np.ndarray, *parts) -> np.ndarray:
         a = np.asarray(shapes, float)
         d = np.where(a < 1, a + 1, a) - 1.0 / 3.0
-        out, open_ = np.zeros(len(a)), np.arange(len(a))
-        for t in range(ATTEMPTS):
-            if not len(open_):
-                break
-            at = [addresses[k] for k in open_]
-            z, u = self.normals([f"{x}|n|{t}" for x in at]), self.uniforms([f"{x}|u|{t}" for x in at])
+        out, open_, t = np.zeros(len(a)), np.arange(len(a)), 0
+        some = lambda at: [_taken(p, at) if _is_array(p) else p for p in parts]
+        while len(open_):
+            z, u = self.normals(*some(open_), "n", t), self.uniforms(*some(open_), "u", t)
             dd = d[open_]
             v = (1.0 + z / np.sqrt(9.0 * dd)) ** 3.0
             ok = (v > 0) & (np.log(u) < 0.5 * z * z + dd - dd * v + dd * np.log(np.where(v > 0, v, 1.0)))
-            take = ok | (t == ATTEMPTS - 1)
-            out[open_[take]] = (dd * v)[take]
-            open_ = open_[~take]
+            out[open_[ok]] = (dd * v)[ok]
+            open_, t = open_[~ok], t + 1
         small = np.flatnonzero(a < 1)
         if len(small):
-            out[small] *= self.uniforms([f"{addresses[k]}|b" for k in small]) ** (1.0 / a[small])
+            out[small] *= self.uniforms(*some(small), "b") ** (1.0 / a[small])
         return out
 
-    def dirichlets(self, alphas: np.ndarray, key) -> np.ndarray:
-        """One Dirichlet per row of ``alphas``; address (key, row, column)."""
+    def dirichlets(self, alphas: np.ndarray, key, rows: np.ndarray | None = None) -> np.ndarray:
+        """One Dirichlet per row of ``alphas``; address (key, row, column); rows are numbered from 0 unless ``rows`` names them."""
         alphas = np.atleast_2d(alphas)
-        g = self.gammas(alphas.ravel(), [f"{key}|{r}|{c}" for r in range(alphas.shape[0]) for c in range(alphas.shape[1])]).reshape(alphas.shape)
-        return g / np.array([[reduce(lambda x, y: x + y, row.tolist(), 0.0)] for row in g])
+        r, c = alphas.shape
+        g = self.gammas(alphas.ravel(), key, np.repeat(np.arange(r) if rows is None else rows, c), np.tile(np.arange(c), r)).reshape(r, c)
+        return g / np.cumsum(g, axis=1)[:, -1:]  # summed in order
 
     def mvn(self, mean: np.ndarray, chol: np.ndarray, key) -> np.ndarray:
         """Normal of covariance chol chol'."""
-        return mean + chol @ self.normals([f"{key}|{k}" for k in range(len(mean))])
+        return mean + chol @ self.normals(key, np.arange(len(mean)))
 
     def mvn_precision(self, precision: np.ndarray, b: np.ndarray, scale: float, key) -> np.ndarray:
         """Normal of mean precision^-1 b and covariance scale^2 precision^-1."""
         c = np.linalg.cholesky(precision)
-        z = self.normals([f"{key}|{k}" for k in range(len(b))])
+        z = self.normals(key, np.arange(len(b)))
         return np.linalg.solve(c.T, np.linalg.solve(c, b) + scale * z)
 
     def inv_wishart(self, nu: float, psi: np.ndarray, key) -> np.ndarray:
         """Inverse Wishart from the lower factor of a unit Wishart."""
         d = len(psi)
         t = np.zeros((d, d))
-        t[np.diag_indices(d)] = np.sqrt(2.0 * self.gammas(np.array([(nu - i) / 2.0 for i in range(d)]), [f"{key}|d|{i}" for i in range(d)]))
+        t[np.diag_indices(d)] = np.sqrt(2.0 * self.gammas(np.array([(nu - i) / 2.0 for i in range(d)]), key, "d", np.arange(d)))
         lower = [(i, j) for i in range(d) for j in range(i)]
         if lower:
-            t[tuple(np.array(lower).T)] = self.normals([f"{key}|l|{i}|{j}" for i, j in lower])
+            i, j = np.array(lower).T
+            t[i, j] = self.normals(key, "l", i, j)
         m = np.linalg.solve(t, np.linalg.cholesky(psi).T).T
         return m @ m.T
 
     def inv_gamma(self, shape: float, scale: float, key) -> float:
-        return float(scale / self.gammas(np.array([shape]), [str(key)])[0])
+        return float(scale / self.gammas(np.array([shape]), key)[0])
 
-    def inv_gaussians(self, means: np.ndarray, shape: float, addresses: list[str]) -> np.ndarray:
+    def inv_gaussians(self, means: np.ndarray, shape: float, *parts) -> np.ndarray:
         """An infinite mean gives the limit, shape over a squared normal."""
-        y = self.normals([f"{a}|n" for a in addresses]) ** 2.0
-        u = self.uniforms([f"{a}|u" for a in addresses])
+        y = self.normals(*parts, "n") ** 2.0
+        u = self.uniforms(*parts, "u")
         m = np.where(np.isfinite(means), means, 1.0)
         w = m * y / (2.0 * shape)
         x = m / (1.0 + w + np.sqrt(w * (w + 2.0)))
         return np.where(np.isfinite(means), np.where(u <= m / (m + x), x, m * m / x), shape / y)
 
 
+def dirichlet_rows(counts, rows: int, width: int, prior: float, draws: Draws, key: str) -> np.ndarray:
+    """One Dirichlet per row of a table of counts (r, c, n), c from 0: the same draws as ``Draws.dirichlets``, each row in a task of its own.
+
+    Counts never come to the driver one by one; what comes back is the drawn rows, ``rows`` times ``width`` numbers.
+    """
+    import pyarrow as pa
+
+    def drawn(batches):
+        for b in batches:
+            for r, cells in zip(b.column("r").to_pylist(), b.column("cells").to_pylist(), strict=True):
+                alpha = np.full(width, prior)
+                for c in cells or ():
+                    alpha[c["c"]] += c["n"]
+                p = draws.dirichlets(alpha[None, :], key, np.array([r]))[0]
+                yield pa.RecordBatch.from_arrays([pa.array([r], pa.int64()), pa.array([p], pa.list_(pa.float64()))], names=["r", "p"])
+
+    packed = counts.groupBy(F.col("r").alias("of")).agg(F.collect_list(F.struct("c", "n")).alias("cells"))  # a row's cells: ``width`` at most
+    grid = counts.sparkSession.range(0, rows, 1, rows).select(F.col("id").alias("r"))
+    found = grid.join(packed, F.col("r") == F.col("of"), "left").select("r", "cells").mapInArrow(drawn, "r long, p array<double>").collect()
+    out = np.empty((rows, width))
+    for x in found:
+        out[x["r"]] = x["p"]
+    return out
+
+
+#: Cells of a table of parameters up to which the driver draws them; larger tables are drawn row by row on the executors.
+DRIVER_CELLS = 50_000
+
+
 def pick_cdf(weights: np.ndarray, u: np.ndarray) -> np.ndarray:
     """Places drawn with the rows of ``weights``; running sums in order, as in ``categorical_cdf``."""
     c = np.cumsum(weights, axis=1)

@@ -18,7 +18,7 @@ class NormalTable:
     """Rows (prefix, id, mean, sd): one normal each."""
 
     def eval(self, row):
-        yield row["id"], float(row["mean"] + row["sd"] * Draws(row["prefix"]).normals([str(row["id"])])[0])
+        yield row["id"], float(row["mean"] + row["sd"] * Draws(row["prefix"]).normals([row["id"]])[0])
 
 
 @udtf(returnType="id: bigint, v: double")
@@ -26,7 +26,7 @@ class GammaTable:
     """Rows (prefix, id, shape, scale): one gamma each."""
 
     def eval(self, row):
-        yield row["id"], float(row["scale"] * Draws(row["prefix"]).gammas(np.array([row["shape"]]), [str(row["id"])])[0])
+        yield row["id"], float(row["scale"] * Draws(row["prefix"]).gammas(np.array([row["shape"]]), [row["id"]])[0])
 
 
 @udtf(returnType="id: bigint, v: double")
@@ -34,7 +34,7 @@ class InvGaussianTable:
     """Rows (prefix, id, mean, shape): one inverse Gaussian each."""
 
     def eval(self, row):
-        yield row["id"], float(Draws(row["prefix"]).inv_gaussians(np.array([row["mean"]]), row["shape"], [str(row["id"])])[0])
+        yield row["id"], float(Draws(row["prefix"]).inv_gaussians(np.array([row["mean"]]), row["shape"], [row["id"]])[0])
 
 
 @udtf(returnType="key: bigint, k: int, p: double")
@@ -50,7 +50,7 @@ class DirichletTable:
     def terminate(self):
         rows = sorted(self.rows, key=lambda r: r[2])
         if rows:
-            g = Draws(rows[0][0]).gammas(np.array([r[3] for r in rows]), [f"{key}|{k}" for _, key, k, _ in rows])
+            g = Draws(rows[0][0]).gammas(np.array([r[3] for r in rows]), [key for _, key, _, _ in rows], [k for _, _, k, _ in rows])
             for (_, key, k, _), v in zip(rows, g / np.cumsum(g)[-1], strict=True):
                 yield key, k, float(v)
 
@@ -68,7 +68,7 @@ class CategoricalTable:
     def terminate(self):
         rows = sorted(self.rows, key=lambda r: r[2])
         if rows:
-            at = pick_cdf(np.array([[r[3] for r in rows]]), Draws(rows[0][0]).uniforms([str(rows[0][1])]))[0]
+            at = pick_cdf(np.array([[r[3] for r in rows]]), Draws(rows[0][0]).uniforms([rows[0][1]]))[0]
             yield rows[0][1], rows[int(at)][2]
 
 

@@ -37,6 +37,11 @@ def axpy(a: Column, x: Column, y: Column) -> Column:
     return F.zip_with(x, y, lambda p, q: a * p + q)
 
 
+def widened(x: Column, wide: bool = True) -> Column:
+    """An array of longs whose products cannot overflow: as decimals if ``wide``."""
+    return F.transform(x, lambda v: v.cast("decimal(19,0)")) if wide else x
+
+
 def outer_packed(x: Column) -> Column:
     """Upper triangle of x x', row by row."""
     return F.flatten(F.transform(x, lambda a, i: F.transform(F.slice(x, i + 1, F.size(x) - i), lambda b: a * b)))
@@ -68,11 +73,20 @@ def assemble(df: DataFrame, id_cols: list[str], x_cols: list[str]) -> DataFrame:
     return df.select(key.alias("id"), F.array(*[F.col(c).cast("double") for c in x_cols]).alias("x"))
 
 
-def pack_blocks(df: DataFrame, n_blocks: int, id_col: str = "id", x_col: str = "x") -> DataFrame:
+#: Rows in a block, about; as many blocks at least.
+ROWS_PER_BLOCK, MIN_BLOCKS = 50_000, 8
+
+
+def blocks_for(n_rows: int) -> int:
+    return max(MIN_BLOCKS, -(-n_rows // ROWS_PER_BLOCK))
+
+
+def pack_blocks(df: DataFrame, n_blocks: int | None, id_col: str = "id", x_col: str = "x") -> DataFrame:
     """Super-blocks: (block_id, ids, xs), rows dealt by the hash of their id and ordered by it.
 
-    Blocks are bounded by choosing ``n_blocks`` by the number of rows (10^5 rows or 64-256 MB a block at scale).
+    ``n_blocks`` follows from the number of rows where it is not given (``blocks_for``), so that a block has a bounded size at any scale.
     """
+    n_blocks = n_blocks or blocks_for(df.count())
     b = F.pmod(F.xxhash64(F.col(id_col).cast("string")), F.lit(n_blocks)).cast("int")
     packed = df.groupBy(b.alias("block_id")).agg(F.sort_array(F.collect_list(F.struct(F.col(id_col).alias("id"), F.col(x_col).alias("x")))).alias("p"))
     return packed.select("block_id", F.transform("p", lambda s: s["id"]).alias("ids"), F.transform("p", lambda s: s["x"]).alias("xs"))
@@ -82,7 +96,7 @@ def unpack_blocks(blocks: DataFrame) -> DataFrame:
     return blocks.select(F.explode(F.arrays_zip("ids", "xs")).alias("s")).select(F.col("s.ids").alias("id"), F.col("s.xs").alias("x"))
 
 
-def _field(name: str):
+def field(name: str):
     return lambda s: s[name]
 
 
@@ -91,7 +105,7 @@ def sum_arrays(df: DataFrame, keys: list[str], arrays: list[str], wide: bool = F
     places = df.select(*keys, F.posexplode(F.arrays_zip(*arrays)).alias("p", "s"))
     sums = places.groupBy(*keys, "p").agg(*[exact_sum(F.col(f"s.{a}"), wide).alias(a) for a in arrays])
     packed = sums.groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("p", *arrays))).alias("q"))
-    return packed.select(*keys, *[F.transform("q", _field(a)).alias(a) for a in arrays])
+    return packed.select(*keys, *[F.transform("q", field(a)).alias(a) for a in arrays])
 
 
 def sparse_add(a: Column, b: Column) -> Column:

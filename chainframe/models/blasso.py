@@ -66,7 +66,7 @@ def draw_inv_tau2(model: Model, spec: Spec, it: int) -> np.ndarray:
     """A zero coefficient has an infinite mean and draws from the limit."""
     with np.errstate(divide="ignore"):
         means = np.where(model.beta == 0, np.inf, spec.lam * np.sqrt(model.sigma2) / np.abs(np.where(model.beta == 0, 1.0, model.beta)))
-    return spec.draws(it, "tau").inv_gaussians(means, spec.lam**2, [str(j) for j in range(spec.p)])
+    return spec.draws(it, "tau").inv_gaussians(means, spec.lam**2, np.arange(spec.p))
 
 
 def draw_beta(data: Data, inv_tau2: np.ndarray, sigma2: float, spec: Spec, it: int) -> np.ndarray:
@@ -90,5 +90,13 @@ def sweep(data: Data, model: Model, spec: Spec, it: int, sse=None) -> Model:
     return Model(beta, draw_sigma2(data, beta, inv_tau2, residual, spec, it), inv_tau2)
 
 
+def save(m: Model) -> list:
+    return [m.beta.tolist(), float(m.sigma2), m.inv_tau2.tolist()]
+
+
+def load(s: list) -> Model:
+    return Model(np.array(s[0]), s[1], np.array(s[2]))
+
+
 def trace_rows(model: Model, spec: Spec, it: int) -> list[tuple]:
     return [(spec.chain, it, "beta", [j], float(v)) for j, v in enumerate(model.beta)] + [(spec.chain, it, "sigma2", [], float(model.sigma2))]

@@ -30,7 +30,7 @@ class Spec:
     chain: int = 0
     rng: str = "md5"
     nu0: float | None = None
-    #: Whether sums of products may exceed 63 bits.
+    #: Whether sums of products may exceed 63 bits; without it, data whose sums could are refused at the start of a chain.
     wide: bool = False
 
     def prefix(self, it: int, site: str) -> tuple:
@@ -45,6 +45,8 @@ class Hyper:
     n: int
     mean: np.ndarray
     var: np.ndarray
+    #: Largest fixed-point value in size.
+    top: int = 0
 
 
 @dataclass
@@ -85,16 +87,23 @@ def triangle(d: int) -> list[tuple[int, int]]:
 def hyper_table(points: DataFrame, d: int, bits: int) -> DataFrame:
     """(d, mean, var) of each dimension from exact sums; var is the population variance."""
     long = points.select(F.posexplode("q").alias("i", "v")).where(F.col("i") < d)
-    sums = long.groupBy("i").agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("s"), F.sum(F.col("v").cast("decimal(20,0)") * F.col("v")).alias("ss"))
+    sums = long.groupBy("i").agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("s"), F.sum(F.col("v").cast("decimal(19,0)") * F.col("v").cast("decimal(19,0)")).alias("ss"), F.max(F.abs("v")).alias("top"))
     unit = float(1 << bits)
     mean = F.col("s").cast("double") / F.col("n") / unit
     var = (F.col("ss").cast("double") - F.col("s").cast("double") * F.col("s").cast("double") / F.col("n")) / F.col("n") / (unit * unit)
-    return sums.select((F.col("i") + 1).alias("d"), "n", mean.alias("mean"), var.alias("var"))
+    return sums.select((F.col("i") + 1).alias("d"), "n", mean.alias("mean"), var.alias("var"), "top")
 
 
 def hyper(points: DataFrame, spec: Spec) -> Hyper:
     rows = sorted(hyper_table(points, spec.d, spec.bits).collect(), key=lambda r: r["d"])  # d rows
-    return Hyper(rows[0]["n"], np.array([r["mean"] for r in rows]), np.array([r["var"] for r in rows]))
+    return checked(Hyper(rows[0]["n"], np.array([r["mean"] for r in rows]), np.array([r["var"] for r in rows]), max(int(r["top"]) for r in rows)), spec)
+
+
+def checked(h: Hyper, spec: Spec) -> Hyper:
+    """``h``, unless sums of its data might not fit 63 bits and the spec is not ``wide``."""
+    if not spec.wide and h.n * h.top * h.top >= 1 << 63:
+        raise ValueError(f"{h.n} values of up to {h.top} may have sums beyond 63 bits: use Spec(wide=True)")
+    return h
 
 
 def init(h: Hyper, spec: Spec, pi: str = "uniform") -> Model:
@@ -109,7 +118,7 @@ def init(h: Hyper, spec: Spec, pi: str = "uniform") -> Model:
 def fixed_model(k: int, d: int, seed: int = 19) -> Model:
     """A model given by a rule, for one-step checks."""
     dr = Draws("fixed", seed)
-    mu = np.array([[v * 0.4 - 0.2 for v in dr.uniforms([f"mu|{c}|{i}" for i in range(d)])] for c in range(k)])
+    mu = np.array([[v * 0.4 - 0.2 for v in dr.uniforms("mu", c, np.arange(d))] for c in range(k)])
     pi = np.array([(c + 1) / (k * (k + 1) / 2) for c in range(k)])
     sigma = np.array([np.linalg.inv(np.array([[(40.0 + c) if i == j else 1.0 / (1 + abs(i - j)) for j in range(d)] for i in range(d)])) for c in range(k)])
     return Model(pi, mu, sigma)
@@ -126,19 +135,42 @@ def member_weights(x: np.ndarray, w: np.ndarray) -> np.ndarray:
     return np.exp(s - s.max(1, keepdims=True))
 
 
+#: Bits of the parts that large values are cut in, so that sums of products of parts stay whole numbers in doubles.
+LIMB = 21
+
+
+def exact_products(q: np.ndarray) -> np.ndarray:
+    """q'q as Python integers, by matrix products of doubles over runs of rows short enough that every sum is a whole number below 2^53.
+
+    Values beyond 2^22 are cut in parts of LIMB bits first; the products of parts are put together as integers of any size.
+    """
+    top = int(np.abs(q).max()) if q.size else 0
+    if top <= 1 << 22:
+        parts, run = [q.astype(np.float64)], int(min(8192, (1 << 53) // max(1, top * top)))
+    else:
+        low = (1 << LIMB) - 1
+        parts, run = [(q & low).astype(np.float64), (q >> LIMB & low).astype(np.float64), (q >> 2 * LIMB).astype(np.float64)], 1 << 53 - 2 * LIMB
+    out = np.zeros((q.shape[1], q.shape[1]), object)
+    for a in range(0, len(q), run):
+        for i, x in enumerate(parts):
+            for j, y in enumerate(parts):
+                out += (x[a : a + run].T @ y[a : a + run]).astype(np.int64).astype(object) << LIMB * (i + j)
+    return out
+
+
+def exact_sums(q: np.ndarray) -> np.ndarray:
+    """Column sums as Python integers."""
+    return ((q >> 32).sum(0).astype(object) << 32) + (q & 0xFFFFFFFF).sum(0).astype(object)
+
+
 def block_stats(q: np.ndarray, k: np.ndarray, n_clusters: int) -> Stats:
-    """Exact statistics of a block: rows of 4096 at a time, so that sums of products stay whole numbers in doubles."""
+    """Exact statistics of a block, as integers of any size."""
     d = q.shape[1]
-    at = triangle(d)
-    up = tuple(np.array(at).T)
-    out = Stats(np.zeros(n_clusters, np.int64), np.zeros((n_clusters, d), np.int64), np.zeros((n_clusters, len(at)), np.int64))
+    up = tuple(np.array(triangle(d)).T)
+    out = Stats(np.zeros(n_clusters, object), np.zeros((n_clusters, d), object), np.zeros((n_clusters, len(up[0])), object))
     for c in np.unique(k):
         own = q[k == c]
-        out.n[c] = len(own)
-        out.s1[c] = own.sum(0)
-        for a in range(0, len(own), 4096):
-            part = own[a : a + 4096].astype(np.float64)
-            out.s2[c] += (part.T @ part)[up].astype(np.int64)
+        out.n[c], out.s1[c], out.s2[c] = len(own), exact_sums(own), exact_products(own)[up]
     return out
 
 
@@ -175,6 +207,14 @@ def draw_params(s: Stats, model: Model, h: Hyper, spec: Spec, it: int) -> Model:
     return Model(pi, mu, sigma)
 
 
+def save(m: Model) -> list:
+    return [m.pi.tolist(), m.mu.tolist(), m.sigma.tolist()]
+
+
+def load(s: list) -> Model:
+    return Model(*map(np.array, s))
+
+
 def trace_rows(model: Model, spec: Spec, it: int) -> list[tuple]:
     out = [(spec.chain, it, "pi", [k], float(v)) for k, v in enumerate(model.pi)]
     out += [(spec.chain, it, "mu", [k, i], float(v)) for k, row in enumerate(model.mu) for i, v in enumerate(row)]

@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from chainframe.functions.rng import Draws, pick_cdf, uniform
+from chainframe.functions.rng import DRIVER_CELLS, Draws, dirichlet_rows, pick_cdf, uniform
 
 
 @dataclass(frozen=True)
@@ -87,8 +87,8 @@ def step_block(ids: list, words: list, states: list, m: Model, spec: Spec, it: i
     left = np.where((pos[at] == 1)[:, None], m.start[None, :], m.trans[y[np.maximum(at - 1, 0)]])
     right = np.where((pos[at] == n[at])[:, None], 1.0, m.trans.T[y[np.minimum(at + 1, len(y) - 1)]])
     weights = left * m.emit.T[w[at] - 1] * right
-    doc = np.repeat(np.array([str(i) for i in ids], object), [len(x) for x in words])
-    u = spec.draws(it, "y").uniforms([f"{doc[t]}|{pos[t]}" for t in at])
+    doc = np.repeat(np.asarray(ids), [len(x) for x in words])
+    u = spec.draws(it, "y").uniforms(doc[at], pos[at])
     out = y.copy()
     out[at] = pick_cdf(weights, u)
     return out
@@ -126,6 +126,18 @@ def collect_counts(counts: DataFrame, spec: Spec) -> dict[str, np.ndarray]:
     return out
 
 
+def next_params(counts: DataFrame, spec: Spec, it: int) -> Model:
+    """Parameters from the table of counts (kind, a, b, n); a large emission table is drawn on the executors."""
+    if spec.k * spec.v <= DRIVER_CELLS:
+        return draw_params(collect_counts(counts, spec), spec, it)
+    counts = counts.persist()
+    small = collect_counts(counts.where("kind <> 'f'"), spec)
+    dr = spec.draws(it, "p")
+    emit = dirichlet_rows(counts.where("kind = 'f'").select(F.col("a").alias("r"), (F.col("b") - 1).alias("c"), "n"), spec.k, spec.v, spec.beta, dr, "emit")
+    counts.unpersist()
+    return Model(emit, dr.dirichlets(spec.alpha + small["h"], "trans"), dr.dirichlets(spec.alpha + small["g"][None, :], "start")[0])
+
+
 def draw_params(c: dict[str, np.ndarray], spec: Spec, it: int) -> Model:
     dr = spec.draws(it, "p")
     return Model(dr.dirichlets(spec.beta + c["f"], "emit"), dr.dirichlets(spec.alpha + c["h"], "trans"), dr.dirichlets(spec.alpha + c["g"][None, :], "start")[0])

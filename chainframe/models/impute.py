@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from chainframe.functions.rng import pick_cdf
 from chainframe.models import gmm
 
-#: Pairs of cluster and missing set that the driver prepares; beyond, rows are filled by the Arrow kernel with factors made per batch.
+#: Pairs of cluster and missing set that the driver prepares; beyond, ``dataflow.impute_sweep`` takes the Arrow kernel, which makes factors batch by batch.
 MAX_FACTORS = 200_000
 
 
@@ -38,10 +38,11 @@ def start(censored: DataFrame, h: gmm.Hyper, spec: gmm.Spec) -> DataFrame:
 def hyper_observed(censored: DataFrame, spec: gmm.Spec) -> gmm.Hyper:
     """Means and variances of the observed values."""
     long = censored.select(F.posexplode("q").alias("i", "v")).where("v is not null")
-    sums = long.groupBy("i").agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("s"), F.sum(F.col("v").cast("decimal(20,0)") * F.col("v")).alias("ss")).orderBy("i").collect()
+    sums = long.groupBy("i").agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("s"), F.sum(F.col("v").cast("decimal(19,0)") * F.col("v").cast("decimal(19,0)")).alias("ss"), F.max(F.abs("v")).alias("top")).orderBy("i").collect()  # d rows
     unit = float(1 << spec.bits)
     mean = np.array([r["s"] / r["n"] / unit for r in sums])
-    return gmm.Hyper(max(r["n"] for r in sums), mean, np.array([float(r["ss"]) / r["n"] / unit**2 - m * m for r, m in zip(sums, mean, strict=True)]))
+    # filled values may lie beyond the observed ones: eight times their size is allowed for
+    return gmm.checked(gmm.Hyper(max(r["n"] for r in sums), mean, np.array([float(r["ss"]) / r["n"] / unit**2 - m * m for r, m in zip(sums, mean, strict=True)]), 8 * max(int(r["top"]) for r in sums)), spec)
 
 
 def factor(mu: np.ndarray, sigma: np.ndarray, mask: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -58,11 +59,11 @@ def fill_block(ids: list, f: np.ndarray, mask: np.ndarray, c: np.ndarray, model:
     """Filled points of a block, in fixed point; rows of one (cluster, mask) at a time."""
     unit = float(1 << spec.bits)
     out = f.copy()
-    names = np.array([str(i) for i in ids], object)
+    names = np.asarray(ids)
     for key in {(int(a), int(b)) for a, b in zip(c, mask, strict=True) if b}:
         rows = np.flatnonzero((c == key[0]) & (mask == key[1]))
         miss, seen, gain, chol = factor(model.mu[key[0]], model.sigma[key[0]], key[1])
-        z = spec.draws(it, "x").normals([f"{names[r]}|{i}" for r in rows for i in miss]).reshape(len(rows), len(miss))
+        z = spec.draws(it, "x").normals(np.repeat(names[rows], len(miss)), np.tile(miss, len(rows))).reshape(len(rows), len(miss))
         x = model.mu[key[0]][miss] + (f[np.ix_(rows, seen)] / unit - model.mu[key[0]][seen]) @ gain.T + z @ chol.T
         out[np.ix_(rows, miss)] = np.floor(x * unit + 0.5).astype(np.int64)
     return out
@@ -70,7 +71,7 @@ def fill_block(ids: list, f: np.ndarray, mask: np.ndarray, c: np.ndarray, model:
 
 def sweep_block(ids: list, f: np.ndarray, mask: np.ndarray, c: np.ndarray, model: gmm.Model, spec: gmm.Spec, it: int) -> tuple[np.ndarray, np.ndarray]:
     filled = fill_block(ids, f, mask, c, model, spec, it)
-    new = pick_cdf(gmm.member_weights(filled / float(1 << spec.bits), model.weights()), spec.draws(it, "c").uniforms([str(i) for i in ids]))
+    new = pick_cdf(gmm.member_weights(filled / float(1 << spec.bits), model.weights()), spec.draws(it, "c").uniforms(ids))
     return filled, new
 
 
@@ -92,15 +93,17 @@ def state_ddl(df: DataFrame) -> str:
     return f"id {dict(df.dtypes)['id']}, q array<long>, mask long, f array<long>, c int"
 
 
+def n_factors(state: DataFrame) -> int:
+    """Pairs of cluster and missing set that occur."""
+    return state.where("mask > 0").select("c", "mask").distinct().count()
+
+
 def factor_table(state: DataFrame, model: gmm.Model, spec: gmm.Spec) -> DataFrame:
     """(c, mask, terms): for each missing place i the constant, the gains over all places and the factor over missing places.
 
-    Only (cluster, set) pairs that occur; their number is checked.
+    Only (cluster, set) pairs that occur; callers check their number first (``n_factors``).
     """
     pairs = state.where("mask > 0").select("c", "mask").distinct()
-    n = pairs.count()
-    if n > MAX_FACTORS:
-        raise ValueError(f"{n} pairs of cluster and missing set; use the Arrow kernel")
     rows = []
     for r in pairs.collect():
         miss, seen, gain, chol = factor(model.mu[r["c"]], model.sigma[r["c"]], r["mask"])

@@ -13,7 +13,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chainframe.functions.rng import Draws, dirichlet, pick_cdf
+from chainframe.functions.rng import DRIVER_CELLS, Draws, dirichlet, dirichlet_rows, pick_cdf
 
 
 @dataclass(frozen=True)
@@ -61,6 +61,12 @@ def phi_row(spark: SparkSession, phi: np.ndarray) -> DataFrame:
 # --- numpy kernels ---------------------------------------------------------------------------------------------------
 
 
+def token_keys(ids: list, n) -> tuple[np.ndarray, np.ndarray]:
+    """Document and position (from 1) of every token of documents of these lengths."""
+    n = np.asarray(n, np.int64)
+    return np.repeat(np.asarray(ids), n), np.arange(1, n.sum() + 1) - np.repeat(np.cumsum(n) - n, n)
+
+
 def topics_block(ids: list, words: list, theta: np.ndarray, phi: np.ndarray, spec: Spec, it: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Topics of all tokens of a block, their words and the row of their document."""
     n = [len(w) for w in words]
@@ -68,7 +74,7 @@ def topics_block(ids: list, words: list, theta: np.ndarray, phi: np.ndarray, spe
     doc = np.repeat(np.arange(len(ids)), n)
     if not len(w):
         return w, w, doc
-    u = spec.draws(it, "z").uniforms([f"{i}|{p}" for i, m in zip(ids, n, strict=True) for p in range(1, m + 1)])
+    u = spec.draws(it, "z").uniforms(*token_keys(ids, n))
     z = np.empty(len(w), np.int64)
     for a in range(0, len(w), 16384):  # weights of a run of tokens at a time
         s = slice(a, a + 16384)
@@ -78,7 +84,7 @@ def topics_block(ids: list, words: list, theta: np.ndarray, phi: np.ndarray, spe
 
 def theta_block(ids: list, z: np.ndarray, doc: np.ndarray, spec: Spec, it: int) -> np.ndarray:
     f = np.bincount(doc * spec.t + z, minlength=len(ids) * spec.t).reshape(len(ids), spec.t)
-    g = spec.draws(it, "theta").gammas((spec.alpha + f).ravel(), [f"{i}|{k}" for i in ids for k in range(spec.t)]).reshape(f.shape)
+    g = spec.draws(it, "theta").gammas((spec.alpha + f).ravel(), np.repeat(np.asarray(ids), spec.t), np.tile(np.arange(spec.t), len(ids))).reshape(f.shape)
     return g / np.cumsum(g, axis=1)[:, -1:]
 
 
@@ -94,6 +100,13 @@ def draw_phi(g: np.ndarray, spec: Spec, it: int) -> np.ndarray:
     return spec.draws(it, "phi").dirichlets(spec.beta + g, "phi")
 
 
+def next_phi(counts: DataFrame, spec: Spec, it: int) -> np.ndarray:
+    """Word weights from the counts (t, word, n); a large table is drawn topic by topic on the executors."""
+    if spec.t * spec.v <= DRIVER_CELLS:
+        return draw_phi(collect_g(counts, spec), spec, it)
+    return dirichlet_rows(counts.select(F.col("t").alias("r"), (F.col("word") - 1).alias("c"), "n"), spec.t, spec.v, spec.beta, spec.draws(it, "phi"), "phi")
+
+
 def draw_phi_table(counts: DataFrame, spec: Spec, it: int) -> DataFrame:
     """(t, word, p): the same draw as a distributed table, for dictionaries beyond the driver: a gamma per cell, normalized by topic."""
     from pyspark.sql import Window as W
@@ -126,7 +139,7 @@ def collapsed_block(ids: list, words: list, z: list | None, g: np.ndarray | None
     """New topics of all tokens of a block under frozen counts ``g``, their words and lengths of documents; without ``g``, the start."""
     n = np.array([len(w) for w in words], np.int64)
     w = np.fromiter((v for row in words for v in row), np.int64, n.sum())
-    u = spec.draws(it, "zs").uniforms([f"{i}|{p}" for i, m in zip(ids, n, strict=True) for p in range(1, m + 1)])
+    u = spec.draws(it, "zs").uniforms(*token_keys(ids, n))
     if g is None:
         return (u * spec.t).astype(np.int64), w, n
     old = np.fromiter((v for row in z for v in row), np.int64, len(w))
@@ -144,7 +157,7 @@ def fit_collapsed_stale(docs: list[tuple[int, list[int]]], spec: Spec, n_iter: i
 
     The plain version over a list, with which tests compare ``fits.fit_lda_collapsed_stale``.
     """
-    z = {i: (spec.draws(0, "zs").uniforms([f"{i}|{p}" for p in range(1, len(w) + 1)]) * spec.t).astype(int) if w else np.empty(0, int) for i, w in docs}
+    z = {i: (spec.draws(0, "zs").uniforms(i, np.arange(1, len(w) + 1)) * spec.t).astype(int) if w else np.empty(0, int) for i, w in docs}
     for it in range(1, n_iter + 1):
         g = np.zeros((spec.t, spec.v))
         for i, w in docs:
@@ -157,5 +170,5 @@ def fit_collapsed_stale(docs: list[tuple[int, list[int]]], spec: Spec, n_iter: i
             f = np.bincount(z[i], minlength=spec.t)[None, :] - np.eye(spec.t)[z[i]]
             own = np.eye(spec.t)[z[i]]
             weights = (spec.alpha + f) * (spec.beta + g[:, a].T - own) / (spec.beta * spec.v + total[None, :] - own)
-            z[i] = pick_cdf(weights, spec.draws(it, "zs").uniforms([f"{i}|{p}" for p in range(1, len(w) + 1)]))
+            z[i] = pick_cdf(weights, spec.draws(it, "zs").uniforms(i, np.arange(1, len(w) + 1)))
     return g

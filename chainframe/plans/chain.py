@@ -6,10 +6,11 @@ import json
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
-from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
+from chainframe.sources.versioned import VersionedTable, read_text, write_text
+
 TRACE = "chain int, iter int, param string, idx array<int>, value double"
 
 
@@ -35,7 +36,8 @@ class ChainRunner:
     """``init() -> state``; ``sweep(state, i) -> state``; ``rows(state, i)`` gives trace rows.
 
     A sweep is one or two jobs over a plan whose shape does not depend on i.  ``stop(rows, i)`` may end the chain early.  ``save`` and
-    ``load`` (state to and from text) allow a stop and a resume with the same chain, as draws are addressed by sweep.
+    ``load`` (state to and from values that JSON holds) allow a stop and a resume with the same chain, as draws are addressed by sweep;
+    ``checkpoint`` is a path that Spark can write.
     """
 
     init: Callable[[], object]
@@ -54,8 +56,11 @@ class ChainRunner:
     def run(self) -> ChainResult:
         began = time.perf_counter()
         first, state, kept = 1, None, []
-        if self.checkpoint and self.load and Path(self.checkpoint).exists():
-            saved = json.loads(Path(self.checkpoint).read_text())
+        if self.checkpoint and not (self.save and self.load):
+            raise ValueError("this chain cannot be resumed: it has no form to save its state in")
+        saved = read_text(SparkSession.active(), self.checkpoint) if self.checkpoint else None
+        if saved:
+            saved = json.loads(saved)
             first, state, kept = saved["iter"] + 1, self.load(saved["state"]), [tuple(r) for r in saved["rows"]]
         else:
             state = self.init()
@@ -67,7 +72,7 @@ class ChainRunner:
             if i > self.burn and (i - self.burn - 1) % self.thin == 0:
                 kept += self.rows(state, i)
             if self.checkpoint and self.save and i % self.checkpoint_every == 0:
-                Path(self.checkpoint).write_text(json.dumps({"iter": i, "state": self.save(state), "rows": kept}))
+                write_text(SparkSession.active(), self.checkpoint, json.dumps({"iter": i, "state": self.save(state), "rows": kept}))
             if self.stop and self.stop(kept, i):
                 break
         return ChainResult(state, kept, self.timings)
@@ -82,8 +87,6 @@ class Materializer:
     """Keeps a state table between sweeps: cached, or as a versioned Parquet table on shared storage that cuts the plan."""
 
     def __init__(self, spark: SparkSession, name: str, mode: str = "parquet", every: int = 1):
-        from chainframe.sources.versioned import VersionedTable
-
         self.mode, self.every, self.table, self.held = mode, every, VersionedTable(spark, name), []
 
     def keep(self, df: DataFrame, i: int) -> DataFrame:

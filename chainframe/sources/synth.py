@@ -21,12 +21,12 @@ def planted_mean(k, i, seed: int = 1):
     return (F.floor(rng.uniform(seed, "mean", k, i) * 5.0) - 2.0) * 6.0
 
 
-def planted_mixture(ids: DataFrame, k: int = 10, d: int = 10, seed: int = 1, bits: int = PLANT_BITS) -> DataFrame:
+def planted_mixture(ids: DataFrame, k: int = 10, d: int = 10, seed: int = 1, bits: int = PLANT_BITS, rng_kind: str = "md5") -> DataFrame:
     """(id, q, true_k): unit normals about planted means, in fixed point."""
-    with_k = ids.select("id", F.floor(rng.uniform(seed, "k", F.col("id"), rng="xx") * float(k)).cast("int").alias("true_k"))
+    with_k = ids.select("id", F.floor(rng.uniform(seed, "k", F.col("id"), rng=rng_kind) * float(k)).cast("int").alias("true_k"))
     means = with_k.sparkSession.range(k).select(F.col("id").cast("int").alias("mk"), F.array(*[planted_mean(F.col("id"), i, seed) for i in range(d)]).alias("mean"))
     both = with_k.join(F.broadcast(means), F.col("true_k") == F.col("mk"))  # k rows
-    x = F.transform(F.col("mean"), lambda m, i: fixed(m + rng.normal(seed, "x", F.col("id"), i, rng="xx"), bits))
+    x = F.transform(F.col("mean"), lambda m, i: fixed(m + rng.normal(seed, "x", F.col("id"), i, rng=rng_kind), bits))
     return both.select("id", x.alias("q"), "true_k")
 
 

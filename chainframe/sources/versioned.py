@@ -10,9 +10,11 @@ from pyspark.sql import functions as F
 
 
 def state_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, as the cluster names it; one of our own only where none is named."""
+    """The folder that driver and executors share, as the cluster names it; one of our own only on a single machine where none is named."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="chainframe-state-"))
         named = spark.sparkContext.getCheckpointDir()
     return named.rstrip("/")
@@ -47,6 +49,32 @@ class VersionedTable:
         where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def _place(spark: SparkSession, path: str):
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), where
+
+
+def write_text(spark: SparkSession, path: str, text: str) -> None:
+    """A small file wherever Spark can write: written beside, then moved in place, so that a reader never sees half of it."""
+    files, where = _place(spark, path)
+    _, beside = _place(spark, f"{path}.new")
+    out = files.create(beside, True)
+    try:
+        out.write(bytearray(text.encode()))
+    finally:
+        out.close()
+    files.delete(where, False)
+    files.rename(beside, where)
+
+
+def read_text(spark: SparkSession, path: str) -> str | None:
+    """The text of a small file, nothing if there is none."""
+    files, where = _place(spark, path)
+    if not files.exists(where):
+        return None
+    return spark.read.option("wholetext", True).text(path).first()["value"]
+
+
 def write_trace(trace: DataFrame, path: str) -> None:
     """(chain, iter, param, idx, value) partitioned by chain and sweep."""
     trace.write.mode("append").partitionBy("chain", "iter").parquet(path)

@@ -16,7 +16,7 @@ from pyspark.sql import types as T
 
 from chainframe.functions import rng
 from chainframe.functions.rng import let, pick_cdf
-from chainframe.functions.vectors import dot, exact_sum, outer_packed, sum_arrays
+from chainframe.functions.vectors import dot, exact_sum, outer_packed, sum_arrays, widened
 from chainframe.models import blasso, gmm, hmm, impute, lda
 from chainframe.styles import kernels
 
@@ -79,17 +79,25 @@ def gmm_assign(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int, run
 
     def member(row_id, q):
         x = np.array(q, np.float64)[None, :] / float(1 << spec.bits)
-        return int(pick_cdf(gmm.member_weights(x, w), spec.draws(it, "c").uniforms([str(row_id)]))[0])
+        return int(pick_cdf(gmm.member_weights(x, w), spec.draws(it, "c").uniforms([row_id]))[0])
 
     return points.withColumn("k", F.udf(member, "int")("id", "q"))
 
 
+def moments_packed(q: Column, wide: bool = False) -> Column:
+    """1, the components and their products, as one array of longs (of decimals if ``wide``)."""
+    x = widened(q, wide)
+    return F.concat(F.array(F.lit(1).cast("decimal(19,0)" if wide else "long")), x, outer_packed(x))
+
+
 def moments(members: DataFrame, d: int, wide: bool = False) -> DataFrame:
     """(k, n, s1, s2) of points with k: partial sums per task, then one shuffle of K rows each."""
     if d > WIDE_AGGREGATE:
-        return sum_arrays(members.select("k", F.concat(F.array(F.lit(1).cast("long")), "q", outer_packed(F.col("q"))).alias("m")), ["k"], ["m"], wide).select("k", F.get("m", F.lit(0)).cast("long").alias("n"), F.slice("m", 2, d).alias("s1"), F.slice("m", d + 2, d * (d + 1) // 2).alias("s2"))
+        return sum_arrays(members.select("k", moments_packed(F.col("q"), wide).alias("m")), ["k"], ["m"], wide).select("k", F.get("m", F.lit(0)).cast("long").alias("n"), F.slice("m", 2, d).alias("s1"), F.slice("m", d + 2, d * (d + 1) // 2).alias("s2"))
     at = gmm.triangle(d)
     named = [F.col("q")[i].alias(f"q{i}") for i in range(d)]
+    if wide:
+        named = [F.col("q")[i].cast("decimal(19,0)").alias(f"q{i}") for i in range(d)]
     flat = members.select("k", *named)
     sums = flat.groupBy("k").agg(F.count(F.lit(1)).alias("n"), *[exact_sum(F.col(f"q{i}"), wide).alias(f"a{i}") for i in range(d)], *[exact_sum(F.col(f"q{i}") * F.col(f"q{j}"), wide).alias(f"b{i}_{j}") for i, j in at])
     return sums.select("k", "n", F.array(*[F.col(f"a{i}") for i in range(d)]).alias("s1"), F.array(*[F.col(f"b{i}_{j}") for i, j in at]).alias("s2"))
@@ -104,8 +112,10 @@ def residual(q: Column, r: Column, beta: list[float], mean: float) -> Column:
     return r.cast("double") - F.lit(mean) - dot(F.transform(q, lambda v: v.cast("double")), F.array(*[F.lit(float(b)) for b in beta]))
 
 
-def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFrame:
+def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray, runtime: str = "native") -> DataFrame:
     """One row: the residual sum of squares by a pass over the data."""
+    if runtime == "python":
+        return blasso_sse_python(design, data, beta)
     e = design.select(residual(F.col("q"), F.col("r"), beta.tolist(), data.mean).alias("e"))
     return e.agg(F.sum(F.col("e") * F.col("e")).alias("sse"))
 
@@ -124,6 +134,8 @@ def with_model(docs: DataFrame, row: DataFrame) -> DataFrame:
 
 def hmm_step(docs: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int, runtime: str = "native") -> DataFrame:
     """Document form (doc_id, words, states) after a sweep: nothing is shuffled."""
+    if runtime == "python":
+        return hmm_step_python(docs, m, spec, it)
     if runtime != "native":
         return docs.mapInArrow(kernels.hmm_docs(m, spec, it), "doc_id long, words array<int>, states array<int>")
     k, p = spec.k, spec.prefix(it, "y")
@@ -199,8 +211,10 @@ def hmm_counts_word(tokens: DataFrame) -> DataFrame:
 # --- topics ----------------------------------------------------------------------------------------------------------
 
 
-def lda_topics(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+def lda_topics(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int, runtime: str = "native") -> DataFrame:
     """(doc_id, words, theta, z): document form with the topics drawn, by expressions."""
+    if runtime == "python":
+        return lda_topics_python(docs, phi, spec, it)
     t, p = spec.t, spec.prefix(it, "z")
     z = F.transform("words", lambda w, i: rng.categorical_cdf(F.zip_with("theta", F.slice("phi", (w - 1) * t + 1, t), lambda a, b: a * b), *p, F.col("doc_id"), i + 1, rng=spec.rng))
     return with_model(docs, lda.phi_row(docs.sparkSession, phi)).select("doc_id", "words", "theta", z.alias("z"))
@@ -256,6 +270,10 @@ def impute_fill(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) ->
 
 def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int, runtime: str = "native") -> DataFrame:
     """(id, q, mask, f, c) after a sweep: filled, then the cluster drawn."""
+    if runtime == "python":
+        return impute_sweep_python(state, model, spec, it)
+    if runtime == "native" and impute.n_factors(state) > impute.MAX_FACTORS:
+        runtime = "arrow"  # the same rows, with the factors made batch by batch
     if runtime != "native":
         return state.select("id", "q", "mask", "f", "c").mapInArrow(impute.kernel(model, spec, it), impute.state_ddl(state))
     filled = impute_fill(state, model, spec, it).select("id", F.col("q").alias("seen"), "mask", F.col("f").alias("q"))
@@ -264,3 +282,108 @@ def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int, ru
 
 def impute_stats(state: DataFrame, spec: gmm.Spec) -> DataFrame:
     return moments(state.select(F.col("c").alias("k"), F.col("f").alias("q")), spec.d, spec.wide)
+
+
+# --- blocks: a map over blocks with the model in the closure, combined by key ------------------------------------------
+
+
+def gmm_sweep_blocks(blocks: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    w = model.weights()
+    mapped = kernels.block_udf(lambda ids, xs: kernels.gmm_cells(ids, xs, w, spec, it), kernels.cells_ddl(spec))
+    return kernels.unpacked_sums(sum_arrays(blocks.select(F.explode(mapped("ids", "xs")).alias("c")).select("c.k", "c.m"), ["k"], ["m"], spec.wide), spec.d)
+
+
+def blasso_sse_blocks(blocks: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFrame:
+    mean = data.mean
+    mapped = kernels.block_udf(lambda xs, rs: kernels.block_sse(xs, rs, beta, mean), "double")
+    return blocks.select(mapped("xs", "rs").alias("e")).agg(F.sum("e").alias("sse"))
+
+
+def hmm_step_blocks(blocks: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Blocks with new states, and ``counts`` of each block."""
+    mapped = kernels.block_udf(lambda ids, words, states: kernels.hmm_moved(ids, words, states, m, spec, it), kernels.HMM_MOVED)
+    return blocks.select("block_id", "ids", "words", mapped("ids", "words", "states").alias("new")).select("block_id", "ids", "words", "new.*")
+
+
+def hmm_counts_blocks(moved: DataFrame) -> DataFrame:
+    return moved.select(F.explode("counts").alias("c")).select("c.*").groupBy("kind", "a", "b").agg(F.sum("n").alias("n"))
+
+
+def lda_step_blocks(blocks: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """Blocks with new topic weights, and ``counts`` of each block."""
+    mapped = kernels.block_udf(lambda ids, words, theta: kernels.lda_moved(ids, words, theta, phi, spec, it), kernels.LDA_MOVED)
+    return blocks.select("block_id", "ids", "words", mapped("ids", "words", "theta").alias("new")).select("block_id", "ids", "words", "new.*")
+
+
+def lda_counts_blocks(moved: DataFrame) -> DataFrame:
+    return moved.select(F.explode("counts").alias("c")).select("c.*").groupBy("t", "word").agg(F.sum("n").alias("n"))
+
+
+def impute_sweep_blocks(blocks: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    """Blocks with new values and clusters, and ``cells`` of statistics."""
+    mapped = kernels.block_udf(lambda ids, masks, fs, cs: kernels.impute_moved(ids, masks, fs, cs, model, spec, it), kernels.impute_ddl(spec))
+    return blocks.select("block_id", "ids", "masks", mapped("ids", "masks", "fs", "cs").alias("new")).select("block_id", "ids", "masks", "new.*")
+
+
+def cells_sums(moved: DataFrame, spec: gmm.Spec) -> DataFrame:
+    return kernels.unpacked_sums(sum_arrays(moved.select(F.explode("cells").alias("c")).select("c.k", "c.m"), ["k"], ["m"], spec.wide), spec.d)
+
+
+# --- row at a time in Python -----------------------------------------------------------------------------------------
+
+
+def blasso_sse_python(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFrame:
+    b, mean = [float(v) for v in beta], data.mean
+
+    def square(q, r):
+        e = r - mean - sum(x * v for x, v in zip(q, b, strict=True))
+        return e * e
+
+    return design.select(F.udf(square, "double")("q", "r").alias("e")).agg(F.sum("e").alias("sse"))
+
+
+def _pick(weights: list[float], u: float) -> int:
+    total = 0.0
+    for w in weights:
+        total += w
+    goal, cum = u * total, 0.0
+    for k, w in enumerate(weights):
+        cum += w
+        if cum > goal:
+            return k
+    return len(weights) - 1
+
+
+def hmm_step_python(docs: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    emit, trans, start = m.emit.T.tolist(), m.trans.tolist(), m.start.tolist()
+
+    def step(doc_id, words, states):
+        new, draws = list(states), spec.draws(it, "y")
+        for i, w in enumerate(words):
+            if (i + 1) % 2 != it % 2:
+                continue
+            left = start if i == 0 else trans[states[i - 1]]
+            right = [1.0] * spec.k if i == len(words) - 1 else [trans[s][states[i + 1]] for s in range(spec.k)]
+            new[i] = _pick([a * e * c for a, e, c in zip(left, emit[w - 1], right, strict=True)], float(draws.uniforms(doc_id, i + 1)[0]))
+        return new
+
+    return docs.select("doc_id", "words", F.udf(step, "array<int>")("doc_id", "words", "states").alias("states"))
+
+
+def lda_topics_python(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    by_word = phi.T.tolist()
+
+    def topics(doc_id, words, theta):
+        draws = spec.draws(it, "z")
+        return [_pick([a * b for a, b in zip(theta, by_word[w - 1], strict=True)], float(draws.uniforms(doc_id, i + 1)[0])) for i, w in enumerate(words)]
+
+    return docs.select("doc_id", "words", "theta", F.udf(topics, "array<int>")("doc_id", "words", "theta").alias("z"))
+
+
+def impute_sweep_python(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    def sweep(row_id, f, mask, c):
+        filled, new = impute.sweep_block([row_id], np.array([f], np.int64), np.array([mask]), np.array([c]), model, spec, it)
+        return filled[0].tolist(), int(new[0])
+
+    new = F.udf(sweep, "struct<f:array<long>,c:int>")("id", "f", "mask", "c")
+    return state.select("id", "q", "mask", new.alias("new")).select("id", "q", "mask", "new.f", "new.c")

@@ -3,9 +3,12 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from decimal import Decimal
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
+from pyspark.sql import functions as F
 
 from chainframe.functions.rng import pick_cdf
 from chainframe.models import gmm, hmm, lda
@@ -17,18 +20,31 @@ def matrix(column: pa.ListArray, d: int) -> np.ndarray:
 
 def gmm_members(ids: list, q: np.ndarray, w: np.ndarray, spec: gmm.Spec, it: int) -> np.ndarray:
     x = q / float(1 << spec.bits)
-    return pick_cdf(gmm.member_weights(x, w), spec.draws(it, "c").uniforms([str(v) for v in ids]))
+    return pick_cdf(gmm.member_weights(x, w), spec.draws(it, "c").uniforms(ids))
 
 
-GMM_STATS = "k int, n long, s1 array<long>, s2 array<long>"
+def whole(spec: gmm.Spec) -> str:
+    """Type of sums: longs, or decimals where a spec is wide."""
+    return "decimal(38,0)" if spec.wide else "long"
 
 
-def stats_batch(s: gmm.Stats) -> pa.RecordBatch:
+def gmm_stats_ddl(spec: gmm.Spec) -> str:
+    return f"k int, n long, s1 array<{whole(spec)}>, s2 array<{whole(spec)}>"
+
+
+def sums_list(rows, spec: gmm.Spec) -> list[list]:
+    """Rows of Python integers in the form that their type takes; sums beyond 63 bits are refused unless the spec is wide."""
+    if spec.wide:
+        return [[Decimal(int(v)) for v in row] for row in rows]
+    if any(abs(int(v)) >= 1 << 63 for row in rows for v in row):
+        raise OverflowError("sums beyond 63 bits: use Spec(wide=True)")
+    return [[int(v) for v in row] for row in rows]
+
+
+def stats_batch(s: gmm.Stats, spec: gmm.Spec) -> pa.RecordBatch:
     at = np.flatnonzero(s.n)
-    return pa.RecordBatch.from_arrays(
-        [pa.array(at.astype(np.int32)), pa.array(s.n[at]), pa.array(list(s.s1[at]), pa.list_(pa.int64())), pa.array(list(s.s2[at]), pa.list_(pa.int64()))],
-        names=["k", "n", "s1", "s2"],
-    )
+    sums = pa.list_(pa.decimal128(38, 0) if spec.wide else pa.int64())
+    return pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array([int(v) for v in s.n[at]], pa.int64()), pa.array(sums_list(s.s1[at], spec), sums), pa.array(sums_list(s.s2[at], spec), sums)], names=["k", "n", "s1", "s2"])
 
 
 def gmm_partial(model: gmm.Model, spec: gmm.Spec, it: int, packed: bool):
@@ -45,7 +61,7 @@ def gmm_partial(model: gmm.Model, spec: gmm.Spec, it: int, packed: bool):
                 s = gmm.block_stats(q, gmm_members(ids, q, w, spec, it), spec.k)
                 total = s if total is None else gmm.Stats(total.n + s.n, total.s1 + s.s1, total.s2 + s.s2)
         if total is not None:
-            yield stats_batch(total)
+            yield stats_batch(total, spec)
 
     return run
 
@@ -137,3 +153,98 @@ def lda_collapsed(g: np.ndarray | None, spec: lda.Spec, it: int):
 
 
 LDA_COLLAPSED = "kind string, t int, word int, n long, doc_id long, words array<int>, z array<int>"
+
+
+# --- blocks: what every style runs on one packed block; the styles differ in how the model gets there and where the statistics go ----------
+
+HMM_MOVED = "states array<array<int>>, counts array<struct<kind:string,a:int,b:int,n:bigint>>"
+LDA_MOVED = "theta array<array<double>>, counts array<struct<t:int,word:int,n:bigint>>"
+
+
+def cells_ddl(spec: gmm.Spec) -> str:
+    return f"array<struct<k:int,m:array<{whole(spec)}>>>"
+
+
+def impute_ddl(spec: gmm.Spec) -> str:
+    return f"fs array<array<bigint>>, cs array<int>, cells {cells_ddl(spec)}"
+
+
+def nested(x, dtype) -> np.ndarray:
+    """Equal-length rows as a matrix."""
+    return np.array([np.asarray(row, dtype) for row in x]) if len(x) else np.empty((0, 0), dtype)
+
+
+def cells(q: np.ndarray, k: np.ndarray, spec: gmm.Spec) -> list[dict]:
+    """A block's statistics as one cell for each cluster that has points: count, sums and sums of products in one array."""
+    s = gmm.block_stats(q, k, spec.k)
+    at = np.flatnonzero(s.n)
+    return [{"k": int(c), "m": m} for c, m in zip(at, sums_list([[s.n[c], *s.s1[c], *s.s2[c]] for c in at], spec), strict=True)]
+
+
+def gmm_cells(ids, xs, w: np.ndarray, spec: gmm.Spec, it: int) -> list[dict]:
+    if not len(ids):
+        return []
+    q = nested(xs, np.int64)
+    return cells(q, gmm_members(list(ids), q, w, spec, it), spec)
+
+
+def block_sse(xs, rs, beta: np.ndarray, mean: float) -> float:
+    e = np.asarray(rs, np.float64) - mean - nested(xs, np.float64) @ beta if len(rs) else np.zeros(0)
+    return float(e @ e)
+
+
+def count_rows(words, states, spec: hmm.Spec, flat: np.ndarray | None = None) -> list[dict]:
+    """A block's counts as rows (kind, a, b, n); ``flat`` are the states of all its tokens, if they are known already."""
+    counts = hmm.count_block(words, hmm.flatten(words, states)[1] if flat is None else flat, spec)
+    rows = []
+    for kind, c in counts.items():
+        grid = np.atleast_2d(c) if kind != "g" else c[:, None]
+        rows += [{"kind": kind, "a": int(i), "b": int(j) + (kind == "f"), "n": int(grid[i, j])} for i, j in zip(*np.nonzero(grid), strict=True)]
+    return rows
+
+
+def hmm_moved(ids, words, states, m: hmm.Model, spec: hmm.Spec, it: int) -> dict:
+    new = hmm.step_block(list(ids), words, states, m, spec, it)
+    return {"states": hmm.split(new, words), "counts": count_rows(words, states, spec, new)}
+
+
+def lda_moved(ids, words, theta, phi: np.ndarray, spec: lda.Spec, it: int) -> dict:
+    z, w, doc = lda.topics_block(list(ids), words, nested(theta, np.float64).reshape(len(ids), spec.t), phi, spec, it)
+    cell, n = np.unique(z * spec.v + w - 1, return_counts=True)
+    new = lda.theta_block(list(ids), z, doc, spec, it)
+    return {"theta": new.tolist(), "counts": [{"t": int(c // spec.v), "word": int(c % spec.v + 1), "n": int(v)} for c, v in zip(cell, n, strict=True)]}
+
+
+def impute_moved(ids, masks, fs, cs, model: gmm.Model, spec: gmm.Spec, it: int) -> dict:
+    from chainframe.models import impute
+
+    if not len(ids):
+        return {"fs": [], "cs": [], "cells": []}
+    filled, new = impute.sweep_block(list(ids), nested(fs, np.int64), np.asarray(masks, np.int64), np.asarray(cs, np.int64), model, spec, it)
+    return {"fs": filled.tolist(), "cs": [int(c) for c in new], "cells": cells(filled, new, spec)}
+
+
+def block_udf(f, ddl: str):
+    """A vectorized function over columns of packed blocks, one call of ``f`` for each block; dictionaries become structs."""
+
+    def run(*columns: pd.Series):
+        rows = [f(*values) for values in zip(*columns, strict=True)]
+        return pd.DataFrame(rows, columns=names) if names else pd.Series(rows, dtype=object)
+
+    names = [part.split()[0] for part in _top_level(ddl)] if " " in ddl.split("<")[0].strip() else None
+    run.__annotations__ = {"columns": pd.Series, "return": pd.DataFrame if names else pd.Series}
+    return F.pandas_udf(run, ddl)
+
+
+def _top_level(ddl: str) -> list[str]:
+    """Fields of a type, without those of types inside it."""
+    parts, depth = [""], 0
+    for c in ddl:
+        depth += (c in "<(") - (c in ">)")
+        parts = [*parts, ""] if c == "," and not depth else [*parts[:-1], parts[-1] + c]
+    return [p.strip() for p in parts]
+
+
+def unpacked_sums(table, d: int):
+    """(k, n, s1, s2) from (k, m)."""
+    return table.select("k", F.get("m", F.lit(0)).cast("long").alias("n"), F.slice("m", 2, d).alias("s1"), F.slice("m", d + 2, d * (d + 1) // 2).alias("s2"))

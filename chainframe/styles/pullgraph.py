@@ -8,14 +8,16 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chainframe.functions import rng
 from chainframe.functions.rng import let
-from chainframe.functions.vectors import outer_packed, sum_arrays
-from chainframe.models import blasso, gmm, hmm, lda
-from chainframe.styles.dataflow import gmm_log_weights, state_weights
+from chainframe.functions.vectors import sum_arrays
+from chainframe.models import blasso, gmm, hmm, impute, lda
+from chainframe.styles import kernels
+from chainframe.styles.dataflow import gmm_log_weights, moments_packed, state_weights
 
 
 def gas(vertices: DataFrame, edges: DataFrame, view: Column, merge: dict[str, Column], apply: Callable[[DataFrame], DataFrame], signal: Column | None = None) -> DataFrame:
@@ -32,6 +34,7 @@ def gas(vertices: DataFrame, edges: DataFrame, view: Column, merge: dict[str, Co
 
 
 def map_reduce_vertices(vertices: DataFrame, value: Column, reduce: Callable[[Column], Column]) -> DataFrame:
+    """One value over all vertices, before the chain starts."""
     return vertices.select(value.alias("v")).agg(reduce(F.col("v")).alias("v"))
 
 
@@ -39,6 +42,22 @@ def transform_vertices(vertices: DataFrame, **columns: Column) -> DataFrame:
     return vertices.withColumns(columns)
 
 
+def centred(design: DataFrame) -> DataFrame:
+    """(id, q, r, y): data vertices with their response centred: a map-reduce for the mean, then a transform of every vertex."""
+    mean = map_reduce_vertices(design, F.col("r").cast("double"), F.avg)
+    return transform_vertices(design, y=F.col("r") - mean.select("v").scalar())
+
+
+def init_membership(points: DataFrame, model: gmm.Model, spec: gmm.Spec, how: str = "sample") -> DataFrame:
+    """(id, q, k): the clusters that the chain starts from, drawn from the first model (``sample``) or uniformly."""
+    if how == "uniform":
+        return transform_vertices(points, k=F.floor(rng.uniform(*spec.prefix(0, "c0"), F.col("id"), rng=spec.rng) * float(spec.k)).cast("int"))
+    if how != "sample":
+        raise ValueError("how is sample or uniform")
+    drawn = gmm_members(points, model, spec, 0)[0].where("kind = 'data'").select(F.col("id").alias("vertex"), "k")
+    return points.join(drawn, points["id"].cast("string") == drawn["vertex"]).select(*points.columns, "k")
+
+
 def degrees(edges: DataFrame) -> DataFrame:
     """(vid, n_in, n_out)."""
     ends = edges.select(F.col("src").alias("vid"), F.lit(0).alias("i"), F.lit(1).alias("o")).union(edges.select("dst", F.lit(1), F.lit(0)))
@@ -54,7 +73,8 @@ def gmm_graph(points: DataFrame, model: gmm.Model) -> tuple[DataFrame, DataFrame
     return data.unionByName(clusters), edges.select("src", "dst")
 
 
-def gmm_sweep(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+def gmm_members(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> tuple[DataFrame, DataFrame]:
+    """Vertices after every point has gathered the weights of all clusters over its edges and drawn its own, and the edges."""
     vertices, edges = gmm_graph(points, model)
     copies = {"ws": F.sort_array(F.collect_list("view"))}
 
@@ -63,17 +83,34 @@ def gmm_sweep(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> D
         weights = let(gmm_log_weights(w, F.col("q"), spec.bits), lambda s: let(F.array_max(s), lambda m: F.transform(s, lambda x: F.exp(x - m))))
         return v.withColumn("k", F.when(F.col("kind") == "data", rng.categorical_cdf(weights, *spec.prefix(it, "c"), F.col("id"), rng=spec.rng)).otherwise(F.col("k"))).drop("ws")
 
-    moved = gas(vertices, edges, F.struct("k", "w"), copies, drawn)
+    return gas(vertices, edges, F.struct("k", "w"), copies, drawn), edges
+
+
+def gmm_sweep(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    moved, edges = gmm_members(points, model, spec, it)
     # clusters gather the points that chose them: the edge is followed backwards where it matches
     chosen = moved.where("kind = 'data'").select(F.concat(F.lit("c"), F.col("k").cast("string")).alias("src"), F.col("vid").alias("dst"), "k", "q")
-    gathered = edges.join(chosen, ["src", "dst"]).select("k", F.concat(F.array(F.lit(1).cast("long")), "q", outer_packed(F.col("q"))).alias("m"))
-    d = spec.d
-    return sum_arrays(gathered, ["k"], ["m"], spec.wide).select("k", F.get("m", F.lit(0)).cast("long").alias("n"), F.slice("m", 2, d).alias("s1"), F.slice("m", d + 2, d * (d + 1) // 2).alias("s2"))
+    gathered = edges.join(chosen, ["src", "dst"]).select("k", moments_packed(F.col("q"), spec.wide).alias("m"))
+    return kernels.unpacked_sums(sum_arrays(gathered, ["k"], ["m"], spec.wide), spec.d)
+
+
+def stale_view(history: list[gmm.Model], staleness: int) -> list[gmm.Model]:
+    """The model versions, newest first, that a vertex may see in asynchronous order: up to ``staleness`` sweeps old."""
+    return [history[max(0, len(history) - 1 - s)] for s in range(staleness + 1)]
 
 
-def stale_models(history: list[gmm.Model], staleness: int, it: int) -> gmm.Model:
-    """Emulates asynchronous order: a view may be up to ``staleness`` sweeps old.  Not exact as a chain."""
-    return history[max(0, len(history) - 1 - (it % (staleness + 1)))]
+def gmm_sweep_stale(points: DataFrame, history: list[gmm.Model], spec: gmm.Spec, it: int, staleness: int) -> DataFrame:
+    """A sweep in which each point sees one of the last versions of the clusters, by a hash of its id: asynchronous order with a bound.
+
+    Not exact as a chain; with ``staleness`` 0 it is the synchronous sweep.
+    """
+    seen = F.pmod(F.xxhash64(F.col("id"), F.lit(it)), F.lit(staleness + 1))
+    parts = [gmm_sweep(points.where(seen == s), m, spec, it) for s, m in enumerate(stale_view(history, staleness))]
+    both = parts[0]
+    for more in parts[1:]:
+        both = both.union(more)
+    packed = both.select("k", F.concat(F.array(F.col("n").cast(kernels.whole(spec))), "s1", "s2").alias("m"))
+    return kernels.unpacked_sums(sum_arrays(packed, ["k"], ["m"], spec.wide), spec.d)
 
 
 def blasso_sse(design: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFrame:
@@ -118,12 +155,139 @@ def lda_topics(docs: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> Dat
     return got.select("doc_id", "words", "theta", z.alias("z"))
 
 
+def hmm_gather(docs: DataFrame, spec: hmm.Spec) -> DataFrame:
+    """(s, f, g, h): what each state vertex gathers from the documents over its edges: counts by word, starts, counts by next state."""
+    ends = F.arrays_zip(F.col("states").alias("s"), F.col("words").alias("w"), F.slice("states", 2, 1 << 30).alias("t"))
+    sent = docs.select(F.posexplode(ends).alias("i", "x")).select(F.col("x.s").alias("src"), "i", F.col("x.w").alias("w"), F.col("x.t").alias("t"))
+    f = sent.groupBy("src", F.col("w").alias("b")).agg(F.count(F.lit(1)).alias("n")).groupBy("src").agg(F.map_from_entries(F.collect_list(F.struct("b", "n"))).alias("f"))
+    h = sent.where("t is not null").groupBy("src", F.col("t").alias("b")).agg(F.count(F.lit(1)).alias("n")).groupBy("src").agg(F.map_from_entries(F.collect_list(F.struct("b", "n"))).alias("h"))
+    g = sent.groupBy("src").agg(F.count_if(F.col("i") == 0).alias("g"))
+    states = docs.sparkSession.range(spec.k).select(F.col("id").cast("int").alias("s"))
+    return states.join(f.withColumnRenamed("src", "s"), "s", "left").join(g.withColumnRenamed("src", "s"), "s", "left").join(h.withColumnRenamed("src", "s"), "s", "left")
+
+
+def hmm_counts(docs: DataFrame, spec: hmm.Spec) -> DataFrame:
+    """(kind, a, b, n) from what the state vertices hold."""
+    v = hmm_gather(docs, spec)
+    of = lambda kind, entries: v.select(F.lit(kind).alias("kind"), F.col("s").alias("a"), F.explode(entries).alias("b", "n"))
+    return of("f", "f").union(v.where("g > 0").select(F.lit("g").alias("kind"), F.col("s").alias("a"), F.lit(0).alias("b"), F.col("g").alias("n"))).union(of("h", "h"))
+
+
+def lda_counts_g(drawn: DataFrame) -> DataFrame:
+    """(t, word, n): topic vertices gather the words that documents drew for them."""
+    sent = drawn.select(F.explode(F.arrays_zip(F.col("z").alias("src"), F.col("words").alias("word"))).alias("x")).select("x.*")
+    return sent.groupBy(F.col("src").alias("t"), "word").agg(F.count(F.lit(1)).alias("n"))
+
+
+def lda_theta(drawn: DataFrame, spec: lda.Spec, it: int) -> DataFrame:
+    """(doc_id, words, theta): each document vertex draws its weights from the counts of its own topics."""
+    n = let(F.col("z"), lambda z: F.transform(F.sequence(F.lit(0), F.lit(spec.t - 1)), lambda t: F.size(F.filter(z, lambda v: v == t)) + F.lit(spec.alpha)))
+    return transform_vertices(drawn, theta=rng.dirichlet(n, *spec.prefix(it, "theta"), F.col("doc_id"), rng=spec.rng)).select("doc_id", "words", "theta")
+
+
 def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
-    """Point vertices gather the factors of their own cluster's vertex for their missing set, fill, then gather weights as in the mixture."""
-    from chainframe.styles.dataflow import gmm_assign, impute_fill
+    """Points gather mean and covariance from their own cluster's vertex and fill themselves, then gather all clusters and draw."""
+    clusters = state.sparkSession.createDataFrame([(f"c{k}", [float(v) for v in model.mu[k]], [float(v) for v in model.sigma[k].ravel()]) for k in range(spec.k)], "vid string, mu array<double>, sigma array<double>")
+    data = state.select(F.concat(F.lit("p"), F.col("id").cast("string")).alias("vid"), "id", "q", "mask", "f", "c")
+    edges = data.where("mask > 0").select(F.concat(F.lit("c"), F.col("c").cast("string")).alias("src"), F.col("vid").alias("dst"))  # to the chosen cluster only
+    vertices = data.unionByName(clusters, allowMissingColumns=True)
+
+    def fill(ids: pd.Series, f: pd.Series, mask: pd.Series, view: pd.DataFrame) -> pd.Series:
+        out, d = f.copy(), spec.d
+        keys = pd.Series([(int(m), tuple(mu) if mu is not None else None) for m, mu in zip(mask, view["mu"], strict=True)])
+        for key in set(keys):
+            if not key[0]:
+                continue
+            rows = np.flatnonzero([k == key for k in keys])
+            own = gmm.Model(np.ones(1), np.array([key[1]]), np.array(view["sigma"].iloc[rows[0]]).reshape(1, d, d))
+            new = impute.fill_block(ids.iloc[rows].tolist(), kernels.nested(f.iloc[rows].tolist(), np.int64), np.full(len(rows), key[0]), np.zeros(len(rows), int), own, spec, it)
+            for r, values in zip(rows, new.tolist(), strict=True):
+                out.iloc[r] = values
+        return out
+
+    def apply(v: DataFrame) -> DataFrame:
+        return v.where(F.col("id").isNotNull()).select("id", "q", "mask", F.pandas_udf(fill, "array<long>")("id", "f", "mask", "view").alias("f"))
+
+    filled = gas(vertices, edges, F.struct("mu", "sigma"), {"view": F.first("view")}, apply)
+    moved, _ = gmm_members(filled.select("id", F.col("f").alias("q")), model, spec, it)
+    drawn = moved.where("kind = 'data'").select(F.col("id").alias("vertex"), F.col("k").alias("c"))
+    return filled.join(drawn, filled["id"].cast("string") == drawn["vertex"]).select("id", "q", "mask", "f", "c")
+
+
+def impute_stats(state: DataFrame, spec: gmm.Spec) -> DataFrame:
+    """Clusters gather the filled points that chose them."""
+    return kernels.unpacked_sums(sum_arrays(state.select(F.col("c").alias("k"), moments_packed(F.col("f"), spec.wide).alias("m")), ["k"], ["m"], spec.wide), spec.d)
+
+
+# --- blocks: one view of each cluster, state or topic per block, gathered over one edge each ------------------------------
+
+
+def gather_blocks(blocks: DataFrame, centres: DataFrame, apply: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """Blocks after one round in which each gathers the views (``view``, ordered by its first field) of all ``centres``."""
+    vertices = blocks.select(F.concat(F.lit("b"), F.col("block_id").cast("string")).alias("vid"), "*").unionByName(centres, allowMissingColumns=True)
+    edges = blocks.select(F.concat(F.lit("b"), F.col("block_id").cast("string")).alias("dst")).crossJoin(F.broadcast(centres.select(F.col("vid").alias("src"))))  # K rows
+    return gas(vertices, edges.select("src", "dst"), F.col("view"), {"views": F.sort_array(F.collect_list("view"))}, lambda v: apply(v.where("block_id is not null")))
+
+
+def scatter_back(moved: DataFrame, cells: Column, centre: str) -> DataFrame:
+    """What centres gather from the blocks: one row for each cell of a block that belongs to a centre, by its edge."""
+    return moved.select(F.concat(F.lit("b"), F.col("block_id").cast("string")).alias("src"), F.explode(cells).alias("c")).withColumn("dst", F.concat(F.lit("c"), F.col(f"c.{centre}").cast("string")))
+
+
+def gmm_sweep_blocks(blocks: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    centres = blocks.sparkSession.createDataFrame([(f"c{k}", (k, [float(v) for v in w])) for k, w in enumerate(model.weights())], "vid string, view struct<k:int,w:array<double>>")
+    draw = kernels.block_udf(lambda ids, xs, views: kernels.gmm_cells(ids, xs, kernels.nested([v["w"] for v in views], np.float64), spec, it), kernels.cells_ddl(spec))
+    moved = gather_blocks(blocks, centres, lambda v: v.select("block_id", draw("ids", "xs", "views").alias("cells")))
+    return cells_sums(moved, spec)
+
+
+def cells_sums(moved: DataFrame, spec: gmm.Spec) -> DataFrame:
+    gathered = scatter_back(moved, F.col("cells"), "k").select("c.k", "c.m")
+    return kernels.unpacked_sums(sum_arrays(gathered, ["k"], ["m"], spec.wide), spec.d)
+
+
+def blasso_sse_blocks(blocks: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFrame:
+    mean = data.mean
+    centre = blocks.sparkSession.createDataFrame([("c0", (0, [float(v) for v in beta]))], "vid string, view struct<k:int,b:array<double>>")
+    square = kernels.block_udf(lambda xs, rs, views: kernels.block_sse(xs, rs, np.asarray(views[0]["b"]), mean), "double")
+    return gather_blocks(blocks, centre, lambda v: v.select("block_id", square("xs", "rs", "views").alias("e"))).agg(F.sum("e").alias("sse"))
+
+
+def hmm_step_blocks(blocks: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Blocks with new states, and ``counts`` of each block."""
+    arr = lambda x: [float(v) for v in x]
+    centres = blocks.sparkSession.createDataFrame([(f"c{s}", (s, arr(m.emit[s]), arr(m.trans[s]), float(m.start[s]))) for s in range(spec.k)], "vid string, view struct<s:int,emit:array<double>,trans:array<double>,start:double>")
+
+    def step(ids, words, states, views):
+        own = hmm.Model(kernels.nested([v["emit"] for v in views], np.float64), kernels.nested([v["trans"] for v in views], np.float64), np.array([v["start"] for v in views]))
+        return kernels.hmm_moved(ids, words, states, own, spec, it)
+
+    udf = kernels.block_udf(step, kernels.HMM_MOVED)
+    return gather_blocks(blocks, centres, lambda v: v.select("block_id", "ids", "words", udf("ids", "words", "states", "views").alias("new"))).select("block_id", "ids", "words", "new.*")
+
+
+def hmm_counts_blocks(moved: DataFrame) -> DataFrame:
+    return scatter_back(moved, F.col("counts"), "a").groupBy("c.kind", "c.a", "c.b").agg(F.sum("c.n").alias("n"))
+
+
+def lda_step_blocks(blocks: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """Blocks with new topic weights, and ``counts`` of each block."""
+    centres = blocks.sparkSession.createDataFrame([(f"c{t}", (t, [float(v) for v in row])) for t, row in enumerate(phi)], "vid string, view struct<t:int,phi:array<double>>")
+    udf = kernels.block_udf(lambda ids, words, theta, views: kernels.lda_moved(ids, words, theta, kernels.nested([v["phi"] for v in views], np.float64), spec, it), kernels.LDA_MOVED)
+    return gather_blocks(blocks, centres, lambda v: v.select("block_id", "ids", "words", udf("ids", "words", "theta", "views").alias("new"))).select("block_id", "ids", "words", "new.*")
+
+
+def lda_counts_blocks(moved: DataFrame) -> DataFrame:
+    return scatter_back(moved, F.col("counts"), "t").groupBy("c.t", "c.word").agg(F.sum("c.n").alias("n"))
+
 
-    filled = impute_fill(state, model, spec, it).select("id", F.col("q").alias("seen"), "mask", F.col("f").alias("q"))
-    return gmm_assign(filled, model, spec, it, "native").select("id", F.col("seen").alias("q"), "mask", F.col("q").alias("f"), F.col("k").alias("c"))
+def impute_sweep_blocks(blocks: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    """Blocks with new values and clusters, and ``cells`` of statistics."""
+    centres = blocks.sparkSession.createDataFrame([(f"c{k}", (k, float(model.pi[k]), [float(v) for v in model.mu[k]], [float(v) for v in model.sigma[k].ravel()])) for k in range(spec.k)], "vid string, view struct<k:int,pi:double,mu:array<double>,sigma:array<double>>")
 
+    def sweep(ids, masks, fs, cs, views):
+        own = gmm.Model(np.array([v["pi"] for v in views]), kernels.nested([v["mu"] for v in views], np.float64), kernels.nested([v["sigma"] for v in views], np.float64).reshape(-1, spec.d, spec.d))
+        return kernels.impute_moved(ids, masks, fs, cs, own, spec, it)
 
-__all__ = ["blasso_sse", "degrees", "gas", "gmm_graph", "gmm_sweep", "hmm_step", "impute_sweep", "lda_topics", "map_reduce_vertices", "stale_models", "transform_vertices"]
+    udf = kernels.block_udf(sweep, kernels.impute_ddl(spec))
+    return gather_blocks(blocks, centres, lambda v: v.select("block_id", "ids", "masks", udf("ids", "masks", "fs", "cs", "views").alias("new"))).select("block_id", "ids", "masks", "new.*")

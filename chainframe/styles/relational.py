@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from chainframe.functions import rng
 from chainframe.functions.vectors import exact_sum, explode_vector
 from chainframe.models import blasso, gmm, hmm, impute, lda
+from chainframe.styles import kernels
 
 
 class RelationalChain:
@@ -60,12 +61,13 @@ def gmm_weight_table(spark: SparkSession, model: gmm.Model) -> DataFrame:
     return spark.createDataFrame([(k, i, j, float(v)) for k in range(len(w)) for (i, j), v in zip(names, w[k], strict=True)], "k int, i int, j int, w double")
 
 
-def gmm_entries(points: DataFrame, bits: int) -> DataFrame:
+def gmm_entries(points: DataFrame, bits: int, wide: bool = False) -> DataFrame:
     """(id, i, j, z, zz): each point's products i <= j, components (j = 0) and 1 (i = j = 0), real and in fixed point."""
     unit = float(1 << bits)
+    whole = lambda c: F.col(c).cast("decimal(19,0)") if wide else F.col(c)
     data = explode_vector(points, "id", "q")
     other = data.select("id", F.col("d").alias("j"), F.col("v").alias("vj"))
-    pairs = data.join(other, "id").where("d <= j").select("id", F.col("d").alias("i"), "j", (F.col("v") / unit * (F.col("vj") / unit)).alias("z"), (F.col("v") * F.col("vj")).alias("zz"))
+    pairs = data.join(other, "id").where("d <= j").select("id", F.col("d").alias("i"), "j", (F.col("v") / unit * (F.col("vj") / unit)).alias("z"), (whole("v") * whole("vj")).alias("zz"))
     ones = points.select("id", F.lit(0).alias("i"), F.lit(0).alias("j"), F.lit(1.0).alias("z"), F.lit(1).cast("long").alias("zz"))
     return pairs.union(data.select("id", F.col("d").alias("i"), F.lit(0).alias("j"), F.col("v") / unit, "v")).union(ones)
 
@@ -79,7 +81,7 @@ def gmm_members(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) ->
 
 
 def gmm_sweep(points: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
-    sums = gmm_members(points, model, spec, it).join(gmm_entries(points, spec.bits), "id").groupBy("k", "i", "j").agg(exact_sum(F.col("zz"), spec.wide).alias("v"))
+    sums = gmm_members(points, model, spec, it).join(gmm_entries(points, spec.bits, spec.wide), "id").groupBy("k", "i", "j").agg(exact_sum(F.col("zz"), spec.wide).alias("v"))
     cells = sums.groupBy("k").agg(F.sort_array(F.collect_list(F.struct("i", "j", "v"))).alias("c"))
     part = lambda keep: F.transform(F.filter("c", keep), lambda s: s["v"])
     return cells.select("k", F.get(part(lambda s: s["i"] == 0), F.lit(0)).alias("n"), part(lambda s: (s["i"] > 0) & (s["j"] == 0)).alias("s1"), part(lambda s: s["j"] > 0).alias("s2"))
@@ -178,3 +180,168 @@ def impute_sweep(state: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) ->
     packed = filled.groupBy("id").agg(F.sort_array(F.collect_list(F.struct("j", "v"))).alias("s")).select("id", F.transform("s", lambda s: s["v"]).alias("q"))
     member = gmm_members(packed, model, spec, it)
     return state.select("id", F.col("q").alias("seen"), "mask").join(packed, "id").join(member, "id").select("id", F.col("seen").alias("q"), "mask", F.col("q").alias("f"), F.col("k").alias("c"))
+
+
+# --- documents: one table function call for each document's tuples -----------------------------------------------------
+
+
+def hmm_step_docs(tokens: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Element form after a sweep; a table function takes all tuples of a document at once, so there is no self-join."""
+
+    def document(pdf):
+        pdf = pdf.sort_values("pos")
+        return pdf.assign(state=hmm.step_block([int(pdf["doc_id"].iloc[0])], [pdf["word"].tolist()], [pdf["state"].tolist()], m, spec, it))
+
+    return tokens.select("doc_id", F.col("pos").cast("int"), F.col("word").cast("int"), "state").groupBy("doc_id").applyInPandas(document, "doc_id long, pos int, word int, state int")
+
+
+def hmm_counts(tokens: DataFrame) -> DataFrame:
+    """(kind, a, b, n) by three GROUP BYs over tuples, the last one over a join of neighbours."""
+    t = tokens.select("doc_id", F.col("pos").cast("int").alias("pos"), F.col("word").cast("int").alias("word"), "state")
+    n = F.count(F.lit(1)).alias("n")
+    f = t.groupBy(F.lit("f").alias("kind"), F.col("state").alias("a"), F.col("word").alias("b")).agg(n)
+    g = t.where("pos = 1").groupBy(F.lit("g").alias("kind"), F.col("state").alias("a"), F.lit(0).alias("b")).agg(n)
+    after = t.select("doc_id", (F.col("pos") - 1).alias("pos"), F.col("state").alias("b"))
+    return f.union(g).union(t.join(after, ["doc_id", "pos"]).groupBy(F.lit("h").alias("kind"), F.col("state").alias("a"), "b").agg(n))
+
+
+def lda_topics_docs(tokens: DataFrame, theta: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    """(doc_id, pos, word, z); a table function takes the tuples of a document and of its topic weights (doc_id, t, p)."""
+
+    def document(words, weights):
+        import pandas as pd
+
+        if not len(words):
+            return pd.DataFrame({"doc_id": [], "pos": [], "word": [], "z": []})
+        words, p = words.sort_values("pos"), weights.sort_values("t")["p"].to_numpy()
+        z, _, _ = lda.topics_block([int(words["doc_id"].iloc[0])], [words["word"].tolist()], p[None, :], phi, spec, it)
+        return words.assign(z=z)
+
+    t = tokens.select("doc_id", F.col("pos").cast("int"), F.col("word").cast("int"))
+    weights = theta.select(F.col("doc_id").alias("of_doc"), "t", "p")
+    return t.groupBy("doc_id").cogroup(weights.groupBy("of_doc")).applyInPandas(document, "doc_id long, pos int, word int, z int")
+
+
+def lda_counts_g(z: DataFrame) -> DataFrame:
+    return z.groupBy(F.col("z").alias("t"), "word").agg(F.count(F.lit(1)).alias("n"))
+
+
+def lda_theta(z: DataFrame, docs: DataFrame, spec: lda.Spec, it: int) -> DataFrame:
+    """(doc_id, t, p): a gamma for each document and topic, divided by the document's sum."""
+    grid = docs.select("doc_id", F.explode(F.sequence(F.lit(0), F.lit(spec.t - 1))).alias("t"))
+    f = z.groupBy("doc_id", F.col("z").alias("t")).agg(F.count(F.lit(1)).alias("f"))
+    drawn = grid.join(f, ["doc_id", "t"], "left").withColumn("g", rng.gamma(F.coalesce("f", F.lit(0)) + F.lit(spec.alpha), *spec.prefix(it, "theta"), F.col("doc_id"), F.col("t"), rng=spec.rng))
+    by = W.partitionBy("doc_id")
+    return drawn.withColumn("cum", F.sum("g").over(by.orderBy("t").rowsBetween(W.unboundedPreceding, 0))).select("doc_id", "t", (F.col("g") / F.last("cum").over(by.orderBy("t").rowsBetween(W.unboundedPreceding, W.unboundedFollowing))).alias("p"))
+
+
+# --- blocks: a table function over each block's tuple and the tuples of the model ---------------------------------------
+
+
+def over_blocks(blocks: DataFrame, params: DataFrame, call: Callable, ddl: str) -> DataFrame:
+    """``call(block, model)`` for each block: two parameter tables of a table function, the model's tuples once for each block."""
+    given = blocks.select(F.col("block_id").alias("of_block")).crossJoin(F.broadcast(params))  # K rows
+    return blocks.groupBy("block_id").cogroup(given.groupBy("of_block")).applyInPandas(call, ddl)
+
+
+def _frame(rows: list, columns: list[str]):
+    import pandas as pd
+
+    return pd.DataFrame(rows, columns=columns)
+
+
+def _cell_tuples(cells: list[dict], d: int) -> list[tuple]:
+    """(k, i, j, v) of a block's statistics: count (0, 0), sums (i, 0), products (i, j)."""
+    names = [(0, 0), *[(i + 1, 0) for i in range(d)], *[(i + 1, j + 1) for i, j in gmm.triangle(d)]]
+    return [(c["k"], i, j, v) for c in cells for (i, j), v in zip(names, c["m"], strict=True)]
+
+
+def _stats_of_tuples(tuples: DataFrame, wide: bool) -> DataFrame:
+    sums = tuples.groupBy("k", "i", "j").agg(exact_sum(F.col("v"), wide).alias("v"))
+    packed = sums.groupBy("k").agg(F.sort_array(F.collect_list(F.struct((F.col("j") > 0).alias("product"), "i", "j", "v"))).alias("c")).select("k", F.transform("c", lambda s: s["v"]).alias("m"))
+    return packed
+
+
+def gmm_sweep_blocks(blocks: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    params = blocks.sparkSession.createDataFrame([(k, [float(v) for v in w]) for k, w in enumerate(model.weights())], "k int, w array<double>")
+
+    def call(block, given):
+        w = kernels.nested(given.sort_values("k")["w"].tolist(), np.float64)
+        return _frame([t for ids, xs in zip(block["ids"], block["xs"], strict=True) for t in _cell_tuples(kernels.gmm_cells(ids, xs, w, spec, it), spec.d)], ["k", "i", "j", "v"])
+
+    return kernels.unpacked_sums(_stats_of_tuples(over_blocks(blocks, params, call, f"k int, i int, j int, v {kernels.whole(spec)}"), spec.wide), spec.d)
+
+
+def blasso_sse_blocks(blocks: DataFrame, data: blasso.Data, beta: np.ndarray) -> DataFrame:
+    mean, params = data.mean, blocks.sparkSession.createDataFrame([(j, float(v)) for j, v in enumerate(beta)], "j int, b double")
+
+    def call(block, given):
+        b = given.sort_values("j")["b"].to_numpy()
+        return _frame([(kernels.block_sse(xs, rs, b, mean),) for xs, rs in zip(block["xs"], block["rs"], strict=True)], ["e"])
+
+    return over_blocks(blocks, params, call, "e double").agg(F.sum("e").alias("sse"))
+
+
+def hmm_state_tuples(spark: SparkSession, m: hmm.Model) -> DataFrame:
+    """(s, emit, trans, start): one tuple for each state."""
+    arr = lambda x: [float(v) for v in x]
+    return spark.createDataFrame([(s, arr(m.emit[s]), arr(m.trans[s]), float(m.start[s])) for s in range(len(m.start))], "s int, emit array<double>, trans array<double>, start double")
+
+
+def hmm_step_blocks(blocks: DataFrame, m: hmm.Model, spec: hmm.Spec, it: int) -> DataFrame:
+    """Blocks with new states and their counts, both in the tuple that the table function gives (a tagged union kept as two columns)."""
+
+    def call(block, given):
+        given = given.sort_values("s")
+        model = hmm.Model(kernels.nested(given["emit"].tolist(), np.float64), kernels.nested(given["trans"].tolist(), np.float64), given["start"].to_numpy())
+        rows = [(b, list(ids), [list(w) for w in words], new["states"], new["counts"]) for b, ids, words, states in zip(block["block_id"], block["ids"], block["words"], block["states"], strict=True) for new in [kernels.hmm_moved(ids, words, states, model, spec, it)]]
+        return _frame(rows, ["block_id", "ids", "words", "states", "counts"])
+
+    return over_blocks(blocks, hmm_state_tuples(blocks.sparkSession, m), call, f"block_id int, ids array<long>, words array<array<int>>, {kernels.HMM_MOVED}")
+
+
+def hmm_counts_blocks(moved: DataFrame) -> DataFrame:
+    moved.createOrReplaceTempView("relational_hmm_blocks")
+    return moved.sparkSession.sql("select c.kind, c.a, c.b, sum(c.n) as n from relational_hmm_blocks lateral view explode(counts) x as c group by c.kind, c.a, c.b")
+
+
+def lda_step_blocks(blocks: DataFrame, phi: np.ndarray, spec: lda.Spec, it: int) -> DataFrame:
+    params = blocks.sparkSession.createDataFrame([(t, [float(v) for v in row]) for t, row in enumerate(phi)], "t int, phi array<double>")
+
+    def call(block, given):
+        words_of = kernels.nested(given.sort_values("t")["phi"].tolist(), np.float64)
+        rows = [(b, list(ids), [list(w) for w in words], new["theta"], new["counts"]) for b, ids, words, theta in zip(block["block_id"], block["ids"], block["words"], block["theta"], strict=True) for new in [kernels.lda_moved(ids, words, theta, words_of, spec, it)]]
+        return _frame(rows, ["block_id", "ids", "words", "theta", "counts"])
+
+    return over_blocks(blocks, params, call, f"block_id int, ids array<long>, words array<array<int>>, {kernels.LDA_MOVED}")
+
+
+def lda_counts_blocks(moved: DataFrame) -> DataFrame:
+    moved.createOrReplaceTempView("relational_lda_blocks")
+    return moved.sparkSession.sql("select c.t, c.word, sum(c.n) as n from relational_lda_blocks lateral view explode(counts) x as c group by c.t, c.word")
+
+
+def impute_sweep_blocks(blocks: DataFrame, model: gmm.Model, spec: gmm.Spec, it: int) -> DataFrame:
+    params = blocks.sparkSession.createDataFrame([(k, float(model.pi[k]), [float(v) for v in model.mu[k]], [float(v) for v in model.sigma[k].ravel()]) for k in range(spec.k)], "k int, pi double, mu array<double>, sigma array<double>")
+    id_type = dict(blocks.dtypes)["ids"]
+
+    def call(block, given):
+        given = given.sort_values("k")
+        own = gmm.Model(given["pi"].to_numpy(), kernels.nested(given["mu"].tolist(), np.float64), kernels.nested(given["sigma"].tolist(), np.float64).reshape(-1, spec.d, spec.d))
+        rows = [(b, list(ids), list(masks), new["fs"], new["cs"], new["cells"]) for b, ids, masks, fs, cs in zip(block["block_id"], block["ids"], block["masks"], block["fs"], block["cs"], strict=True) for new in [kernels.impute_moved(ids, masks, fs, cs, own, spec, it)]]
+        return _frame(rows, ["block_id", "ids", "masks", "fs", "cs", "cells"])
+
+    return over_blocks(blocks, params, call, f"block_id int, ids {id_type}, masks array<long>, {kernels.impute_ddl(spec)}")
+
+
+def cells_sums(moved: DataFrame, spec: gmm.Spec) -> DataFrame:
+    """Statistics of moved blocks by GROUP BY of (k, place)."""
+    tuples = moved.select(F.explode("cells").alias("c")).select("c.k", F.posexplode("c.m").alias("place", "v")).groupBy("k", "place").agg(exact_sum(F.col("v"), spec.wide).alias("v"))
+    return kernels.unpacked_sums(tuples.groupBy("k").agg(F.sort_array(F.collect_list(F.struct("place", "v"))).alias("c")).select("k", F.transform("c", lambda s: s["v"]).alias("m")), spec.d)
+
+
+def impute_stats(state: DataFrame, spec: gmm.Spec) -> DataFrame:
+    """(k, n, s1, s2) by GROUP BY of each entry over the filled points' tuples."""
+    entries = gmm_entries(state.select("id", F.col("f").alias("q")), spec.bits, spec.wide)
+    tuples = state.select("id", F.col("c").alias("k")).join(entries, "id").select("k", "i", "j", F.col("zz").alias("v"))
+    return kernels.unpacked_sums(_stats_of_tuples(tuples, spec.wide), spec.d)

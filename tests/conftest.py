@@ -1,4 +1,8 @@
+import os
 import sys
+
+os.environ.setdefault("OMP_NUM_THREADS", "1")  # before numpy: many small products
+
 from pathlib import Path
 
 import pytest

@@ -1,3 +1,5 @@
+import random
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -10,6 +12,9 @@ from chainframe.sources import corpus, synth, tables
 from chainframe.styles import dataflow, pullgraph, pushgraph, relational, superblock
 
 
+PLATFORMS = (dataflow, relational, pullgraph, pushgraph)
+
+
 def stats_of(table, spec):
     s = gmm.collect_stats(table, spec)
     return s.n.tolist(), s.s1.tolist(), s.s2.tolist()
@@ -26,11 +31,46 @@ def test_mixture_sweep_is_equal_in_all_styles_and_partitions(spark, sf):
     for table in (
         dataflow.gmm_sweep(p, m, spec, 1, "arrow"), dataflow.gmm_sweep(p, m, spec, 1, "python"), relational.gmm_sweep(p, m, spec, 1), pullgraph.gmm_sweep(p, m, spec, 1),
         pushgraph.gmm_sweep(p, m, spec, 1), pushgraph.gmm_sweep(p, m, spec, 1, combiner=False), superblock.gmm_sweep(superblock.pack(p, 3), m, spec, 1), superblock.gmm_sweep(p, m, spec, 1, "arrow"),
-        dataflow.gmm_sweep(p.repartition(8), m, spec, 1), dataflow.gmm_sweep(p.orderBy(F.rand(1)).coalesce(1), m, spec, 1),
+        *[s.gmm_sweep_blocks(superblock.pack(p, 3), m, spec, 1) for s in PLATFORMS], pullgraph.gmm_sweep_stale(p, [m, m], spec, 1, 1), dataflow.gmm_sweep(p.repartition(8), m, spec, 1), dataflow.gmm_sweep(p.orderBy(F.rand(1)).coalesce(1), m, spec, 1),
     ):
         assert stats_of(table, spec) == first
-    wide = gmm.Spec(4, 3, wide=True)
-    assert stats_of(dataflow.gmm_sweep(p, m, wide, 1), wide) == first
+    protocol = pushgraph.gmm_protocol(p, m, spec, 1)
+    assert protocol["triples"].count() == 4 and sorted((r["k"], r["n"]) for r in protocol["counts"].collect()) == [(k, n) for k, n in enumerate(first[0]) if n]
+
+
+def test_statistics_are_exact_or_refused(spark):
+    r = random.Random(5)
+    rows = [(i, [r.randrange(-(1 << 40), 1 << 40), r.choice([-1, 1]) * ((1 << 40) - 1), r.randrange(-5, 5)]) for i in range(3000)]
+    p = spark.createDataFrame(rows, "id long, q array<long>").repartition(3).persist()
+    spec, m = gmm.Spec(2, 3, bits=38, wide=True), gmm.fixed_model(2, 3)
+    member = {x["id"]: x["k"] for x in dataflow.gmm_assign(p, m, spec, 1).collect()}
+    want = ([0, 0], [[0] * 3 for _ in range(2)], [[0] * 6 for _ in range(2)])
+    for i, q in rows:
+        k = member[i]
+        want[0][k] += 1
+        for a in range(3):
+            want[1][k][a] += q[a]
+        for at, (a, b) in enumerate(gmm.triangle(3)):
+            want[2][k][at] += q[a] * q[b]
+    assert max(abs(v) for row in want[2] for v in row) > 1 << 80
+    blocks = superblock.pack(p, 4)
+    for table in (
+        dataflow.gmm_sweep(p, m, spec, 1), dataflow.gmm_sweep(p, m, spec, 1, "arrow"), relational.gmm_sweep(p, m, spec, 1), pullgraph.gmm_sweep(p, m, spec, 1), pushgraph.gmm_sweep(p, m, spec, 1),
+        superblock.gmm_sweep(blocks, m, spec, 1), superblock.gmm_sweep(p, m, spec, 1, "arrow"), *[s.gmm_sweep_blocks(blocks, m, spec, 1) for s in PLATFORMS],
+    ):
+        assert stats_of(table, spec) == want
+    narrow = gmm.Spec(2, 3, bits=38)
+    with pytest.raises(ValueError):
+        fits.fit_gmm(p, narrow, n_iter=1)
+    with pytest.raises(Exception, match="(?i)overflow|63 bits"):
+        superblock.gmm_sweep(blocks, m, narrow, 1).collect()
+    assert fits.fit_gmm(p, spec, "superblock", n_iter=1).state.mu.shape == (2, 3)
+    # ten million rows of one value, and every value of one size
+    big = np.full((10_000, 2), (1 << 40) - 1, np.int64)
+    s = gmm.block_stats(big, np.zeros(len(big), int), 1)
+    assert s.s2[0].tolist() == [10_000 * ((1 << 40) - 1) ** 2] * 3 and s.s1[0].tolist() == [10_000 * ((1 << 40) - 1)] * 2
+    x = np.array([[r.randrange(-(1 << 62), 1 << 62), r.randrange(-(1 << 31), 1 << 31)] for _ in range(5000)], np.int64)
+    assert (gmm.exact_products(x) == np.array([[sum(int(u[a]) * int(u[b]) for u in x) for b in range(2)] for a in range(2)], object)).all()
 
 
 @pytest.mark.parametrize("style", fits.STYLES[1:])
@@ -89,6 +129,12 @@ def test_gram_five_ways_and_sums_of_squares(spark, sf):
     direct = sum((r - data.mean - float(q @ beta)) ** 2 for q, r in rows)
     for style in (dataflow, relational, pullgraph, pushgraph, superblock):
         assert np.isclose(style.blasso_sse(d, data, beta).first()["sse"], direct, rtol=1e-9)
+    packed = superblock.pack_design(d, 5).persist()
+    for style in PLATFORMS:
+        assert np.isclose(style.blasso_sse_blocks(packed, data, beta).first()["sse"], direct, rtol=1e-9)
+    assert np.isclose(dataflow.blasso_sse(d, data, beta, "python").first()["sse"], direct, rtol=1e-9)
+    y = pullgraph.centred(d).agg(F.avg("y").alias("m"), F.sum(F.col("y") * F.col("y")).alias("s")).first()
+    assert abs(y["m"]) < 1e-6 and np.isclose(y["s"], data.yty, rtol=1e-9)
     assert np.isclose(blasso.sse_gram(data, beta), direct, rtol=1e-9)
     a = data.gram + np.eye(4)
     b = np.ones(4)
@@ -132,6 +178,12 @@ def test_hmm_step_is_equal_in_all_styles(spark, sf):
         for how in ("stored", "arith", "window"):
             assert counts_of(dataflow.hmm_counts_word(relational.hmm_step(t, m, spec, it, how))) == want
         assert counts_of(dataflow.hmm_counts(pullgraph.hmm_step(s, m, spec, it))) == want
+        assert counts_of(pullgraph.hmm_counts(pullgraph.hmm_step(s, m, spec, it), spec)) == want
+        assert counts_of(dataflow.hmm_counts(dataflow.hmm_step(s, m, spec, it, "python"))) == want
+        assert counts_of(relational.hmm_counts(relational.hmm_step_docs(t, m, spec, it))) == want
+        assert counts_of(pushgraph.hmm_counts_docs(pushgraph.hmm_step_docs(s, m, spec, it), spec)) == want
+        for style in PLATFORMS:
+            assert counts_of(style.hmm_counts_blocks(style.hmm_step_blocks(superblock.pack_docs(s, 3), m, spec, it))) == want
         assert counts_of(pushgraph.hmm_counts(pushgraph.hmm_step(t, m, spec, it), combiner=False)) == want
 
 
@@ -164,10 +216,23 @@ def test_lda_topics_are_equal_in_all_styles(spark, sf):
     assert pairs(dataflow.lda_topics_word(tokens, w, phi, spec, 1)) == want
     assert pairs(relational.lda_topics(tokens, w.select("doc_id", F.posexplode("theta").alias("t", "p")), phi, spec, 1)) == want
     assert rows(dataflow.lda_counts_g(pullgraph.lda_topics(w, phi, spec, 1))) == want
-    assert rows(pushgraph.lda_counts_g(w, phi, spec, 1)) == want
+    assert rows(pullgraph.lda_counts_g(pullgraph.lda_topics(w, phi, spec, 1))) == want
+    assert rows(dataflow.lda_counts_g(dataflow.lda_topics(w, phi, spec, 1, "python"))) == want
+    assert rows(pushgraph.lda_counts_g(pushgraph.lda_step_docs(w, phi, spec, 1), spec)) == want
+    z = pushgraph.lda_topics_word(tokens, w, phi, spec, 1).persist()
+    assert rows(pushgraph.lda_counts_word(z, spec)) == want
+    zd = relational.lda_topics_docs(tokens, w.select("doc_id", F.posexplode("theta").alias("t", "p")), phi, spec, 1).persist()
+    assert rows(relational.lda_counts_g(zd)) == want
+    moved = [s.lda_step_blocks(superblock.pack_docs(w, 3), phi, spec, 1).persist() for s in PLATFORMS]
+    for style, b in zip(PLATFORMS, moved, strict=True):
+        assert rows(style.lda_counts_blocks(b, spec) if style is pushgraph else style.lda_counts_blocks(b)) == want
     theta = {r["doc_id"]: r["theta"] for r in tagged.where("kind = 'd'").collect()}
-    for r in dataflow.lda_theta(dataflow.lda_topics(w, phi, spec, 1), spec, 1).collect():
-        assert np.allclose(r["theta"], theta[r["doc_id"]], atol=1e-12)
+    opened = lambda b: b.select(F.explode(F.arrays_zip("ids", "theta")).alias("s")).select(F.col("s.ids").alias("doc_id"), "s.theta")
+    ways = [dataflow.lda_theta(dataflow.lda_topics(w, phi, spec, 1), spec, 1), pullgraph.lda_theta(pullgraph.lda_topics(w, phi, spec, 1), spec, 1), pushgraph.lda_theta_word(z, docs, spec, 1), *map(opened, moved)]
+    ways.append(relational.lda_theta(zd, docs, spec, 1).groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("t", "p"))).alias("s")).select("doc_id", F.transform("s", lambda x: x["p"]).alias("theta")))
+    for way in ways:
+        got = way.collect()
+        assert len(got) == len(theta) and all(np.allclose(r["theta"], theta[r["doc_id"]], atol=1e-12) for r in got)
     assert sum(n for _, _, n in want) == sum(len(r["words"]) for r in docs.collect())
 
 
@@ -180,15 +245,23 @@ def test_topics_raise_the_likelihood(spark, sf):
     assert metrics.perplexity(ll, n) < 5.0  # 6 for a flat model, 3 for two pure topics
 
 
-def test_imputation_styles_edges_and_error(spark, sf):
+def test_imputation_styles_edges_and_error(spark, sf, monkeypatch):
     spec, m = gmm.Spec(2, 3), gmm.fixed_model(2, 3)
     base = tables.points(spark, sf, 3).where("id < 60")
     c = synth.censor(base).persist()
     s = impute.start(c, impute.hyper_observed(c, spec), spec).persist()
     rows = lambda df: sorted((r["id"], r["c"], tuple(r["f"])) for r in df.collect())
     want = rows(dataflow.impute_sweep(s, m, spec, 1))
-    for got in (dataflow.impute_sweep(s, m, spec, 1, "arrow"), relational.impute_sweep(s, m, spec, 1), pullgraph.impute_sweep(s, m, spec, 1), pushgraph.impute_stats(s, m, spec, 1)[0], superblock.impute_sweep(s, m, spec, 1)):
+    for got in (dataflow.impute_sweep(s, m, spec, 1, "arrow"), relational.impute_sweep(s, m, spec, 1), pullgraph.impute_sweep(s, m, spec, 1), pushgraph.impute_sweep(s, m, spec, 1), superblock.impute_sweep(s, m, spec, 1), dataflow.impute_sweep(s, m, spec, 1, "python")):
         assert rows(got) == want
+    sums = stats_of(dataflow.impute_stats(dataflow.impute_sweep(s, m, spec, 1), spec), spec)
+    for style in PLATFORMS:
+        moved = style.impute_sweep_blocks(superblock.pack_state(s, 3), m, spec, 1).persist()
+        assert rows(superblock.unpack_state(moved)) == want
+        assert stats_of(style.cells_sums(moved, spec), spec) == sums
+        assert stats_of(style.impute_stats(style.impute_sweep(s, m, spec, 1), spec), spec) == sums
+    monkeypatch.setattr(impute, "MAX_FACTORS", 0)  # more factors than the driver takes: the kernel makes them
+    assert rows(dataflow.impute_sweep(s, m, spec, 1)) == want
     seen = {r["id"]: r["q"] for r in c.collect()}
     assert any(all(v is None for v in q) for q in seen.values()) and any(None not in q for q in seen.values())
     for i, _, f in want:  # observed cells are untouched
@@ -212,6 +285,11 @@ def test_imputation_beats_column_means_on_correlated_data(spark):
 def test_contract_errors(spark):
     with pytest.raises(ValueError):
         fits.fit_gmm(None, gmm.Spec(1, 1), "other")
+    for model, style, granularity in (("hmm", "pullgraph", "element"), ("lda", "superblock", "document"), ("gmm", "dataflow", "document")):
+        with pytest.raises(ValueError, match="runs at granularity"):
+            fits.form(model, style, granularity)
+    with pytest.raises(ValueError):
+        fits.fit_hmm(None, hmm.Spec(2, 3), "pullgraph", "element")
     chain = relational.RelationalChain(spark)
     with pytest.raises(ValueError):
         chain.define("a", {"b": 0}, lambda p, i: p["b"])
@@ -235,3 +313,71 @@ def test_collapsed_topics_take_every_sequence(spark, tmp_path):
     odd = spark.createDataFrame([(1, [1, 2, 5]), (2, []), (3, [4])], "doc_id long, words array<int>")
     assert (fits.fit_lda_collapsed_stale(odd, lda.Spec(3, 5), 3) == lda.fit_collapsed_stale([(1, [1, 2, 5]), (2, []), (3, [4])], lda.Spec(3, 5), 3)).all()
     assert not fits.fit_lda_collapsed_stale(odd.limit(0), lda.Spec(3, 5), 2).any()
+
+
+SMALL = [(1, [1, 2, 3, 1]), (2, [3]), (3, []), (4, [2, 2, 1, 3, 3, 1, 2])]
+
+
+def test_chains_are_equal_in_every_form(spark, sf):
+    docs = docs_of(spark, SMALL)
+    flat = lambda r: sorted((p, tuple(i), round(v, 9)) for _, _, p, i, v in r.rows)
+    for model, run in (("hmm", lambda s, g: fits.fit_hmm(docs, hmm.Spec(2, 3, rng="counter"), s, g, n_iter=2)), ("lda", lambda s, g: fits.fit_lda(docs, lda.Spec(2, 3, rng="counter"), s, g, n_iter=2))):
+        want = flat(run("dataflow", "document"))
+        assert want
+        for style, forms in fits.FORMS[model].items():
+            for granularity in forms:
+                assert flat(run(style, granularity)) == want, (model, style, granularity)
+    c = synth.censor(tables.points(spark, sf, 2).where("id < 40")).select("id", "q").persist()
+    spec = gmm.Spec(2, 2, rng="counter")
+    state = lambda s, g: fits.fit_impute(c, spec, s, n_iter=2, granularity=g).state[1]
+    want = state("dataflow", "point")
+    for style, forms in fits.FORMS["impute"].items():
+        for granularity in forms:
+            got = state(style, granularity)
+            assert np.allclose(got.mu, want.mu, atol=1e-9) and np.allclose(got.sigma, want.sigma, atol=1e-9), (style, granularity)
+
+
+def test_every_chain_resumes(spark, sf, tmp_path):
+    docs = docs_of(spark, SMALL)
+    points = tables.points(spark, sf, 2).where("id < 60").persist()
+    c = synth.censor(points).select("id", "q").persist()
+    d = tables.regression4(spark, sf).limit(300).persist()
+    runs = {
+        "gmm": lambda n, **r: fits.fit_gmm(points, gmm.Spec(2, 2), "superblock", n_iter=n, **r), "blasso": lambda n, **r: fits.fit_blasso(d, blasso.Spec(4), "pushgraph", granularity="block", n_iter=n, **r),
+        "hmm": lambda n, **r: fits.fit_hmm(docs, hmm.Spec(2, 3), "superblock", n_iter=n, **r), "lda": lambda n, **r: fits.fit_lda(docs, lda.Spec(2, 3), "superblock", n_iter=n, **r),
+        "impute": lambda n, **r: fits.fit_impute(c, gmm.Spec(2, 2), n_iter=n, **r),
+    }
+    for name, run in runs.items():
+        whole = run(3).rows
+        at = f"{tmp_path}/{name}.json"
+        run(2, checkpoint=at, checkpoint_every=1)
+        again = run(3, checkpoint=at, checkpoint_every=1)
+        assert [p for p, _, _ in again.timings] == ["init", "iter"], name  # only the third sweep ran
+        assert np.allclose([r[4] for r in again.rows], [r[4] for r in whole], atol=1e-12) and len(again.rows) == len(whole), name
+
+
+def test_parameters_drawn_on_the_executors_are_the_same(spark, monkeypatch):
+    from chainframe.functions import rng
+
+    counts = spark.createDataFrame([("f", 0, 2, 5), ("f", 2, 1, 3), ("g", 1, 0, 4), ("h", 0, 1, 2)], "kind string, a int, b int, n long")
+    spec = hmm.Spec(3, 6, rng="counter")
+    a = hmm.next_params(counts, spec, 1)
+    monkeypatch.setattr(hmm, "DRIVER_CELLS", 0)
+    b = hmm.next_params(counts, spec, 1)
+    assert np.array_equal(a.emit, b.emit) and np.array_equal(a.trans, b.trans) and np.array_equal(a.start, b.start)
+    g = spark.createDataFrame([(0, 2, 5), (1, 6, 1)], "t int, word int, n long")
+    t = lda.Spec(2, 6, beta=0.3)
+    p = lda.next_phi(g, t, 2)
+    monkeypatch.setattr(lda, "DRIVER_CELLS", 0)
+    assert np.array_equal(p, lda.next_phi(g, t, 2))
+    table = {(r["t"], r["word"]): r["p"] for r in lda.draw_phi_table(g, t, 2).collect()}
+    assert all(abs(table[k, w + 1] - p[k, w]) < 1e-12 for k in range(2) for w in range(6)) and rng.ATTEMPTS > 8
+
+
+def test_initial_membership_of_graph_styles(spark, sf):
+    p = tables.points(spark, sf, 2).where("id < 80")
+    spec, m = gmm.Spec(3, 2), gmm.fixed_model(3, 2)
+    sampled = {r["id"]: r["k"] for r in pullgraph.init_membership(p, m, spec).collect()}
+    assert sampled == {r["id"]: r["k"] for r in dataflow.gmm_assign(p, m, spec, 0).collect()}
+    flat = {r["id"]: r["k"] for r in pullgraph.init_membership(p, m, spec, "uniform").collect()}
+    assert set(flat.values()) == {0, 1, 2} and flat.keys() == sampled.keys()

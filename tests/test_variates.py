@@ -16,10 +16,14 @@ def column(spark, c):
 def test_twins_agree(spark):
     ids = [str(i) for i in range(N)]
     k = F.col("id")
-    for kind in ("md5", "xx"):
+    for kind in ("md5", "xx", "counter"):
         d = Draws("t", 1, rng=kind)
-        assert np.array_equal(column(spark, rng.uniform("t", 1, k, rng=kind)), d.uniforms(ids))
-        assert np.allclose(column(spark, rng.normal("t", 1, k, rng=kind)), d.normals(ids), atol=1e-12)
+        assert np.array_equal(column(spark, rng.uniform("t", 1, k, rng=kind)), d.uniforms(np.arange(N)))
+        assert np.allclose(column(spark, rng.normal("t", 1, k, rng=kind)), d.normals(np.arange(N)), atol=1e-12)
+        two = rng.normal("t", 1, k, F.pmod(k, F.lit(3)), "x", 5, rng=kind)
+        assert np.allclose(column(spark, two), d.normals(np.arange(N), np.arange(N) % 3, "x", 5), atol=1e-12)
+        shape = F.lit(0.3) + F.pmod(k, F.lit(7)).cast("double")
+        assert np.allclose(column(spark, rng.gamma(shape, "t", 1, k, "g", rng=kind)), d.gammas(0.3 + np.arange(N) % 7, np.arange(N), "g"), rtol=1e-10)
     shapes = 0.3 + np.arange(N) % 7
     got = column(spark, rng.gamma(F.lit(0.3) + F.pmod(k, F.lit(7)).cast("double"), "t", 1, k))
     assert np.allclose(got, Draws("t", 1).gammas(shapes, ids), rtol=1e-10)
@@ -45,7 +49,7 @@ def test_moments_and_distance():
     phi = np.array([0.5 * (1 + math.erf(x / math.sqrt(2))) for x in z])
     assert np.abs(phi - (np.arange(len(z)) + 0.5) / len(z)).max() < 1.63 / math.sqrt(len(z))  # Kolmogorov-Smirnov at 1 %
     for a in (0.3, 0.7, 1.0, 2.5, 9.0):
-        g = d.gammas(np.full(20000, a), [f"{a}|{i}" for i in ids])
+        g = d.gammas(np.full(20000, a), str(a), ids)
         assert abs(g.mean() - a) < 4 * math.sqrt(a / 20000) and abs(g.var() - a) < 0.12 * a + 0.03
     assert abs(d.inv_gaussians(np.full(20000, 1.7), 2.5, ids).mean() - 1.7) < 0.05
     psi = np.array([[2.0, 0.5], [0.5, 1.0]])
@@ -55,7 +59,7 @@ def test_moments_and_distance():
 
 def test_infinite_mean_of_inverse_gaussian():
     v = Draws("i").inv_gaussians(np.array([np.inf, 1.0]), 4.0, ["a", "b"])
-    z = Draws("i").normals(["a|n"])[0]
+    z = Draws("i").normals(["a"], "n")[0]
     assert v[0] == 4.0 / z**2 and np.isfinite(v).all()
 
 
