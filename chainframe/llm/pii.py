@@ -1,12 +1,13 @@
 """Personal data: patterns, and a character-level bidirectional LSTM with CRF transitions that adds what they miss.
 
 The patterns give the base spans.  The network is trained in numpy on labelled spans made from a counter (``N_EXAMPLES`` texts, written
-forms and broken-up ones: "name (at) host.example", "10 . 0 . 0 . 1", "(555) 010-0199").  At work a text is covered by
-overlapping windows; the tag scores of the windows are merged with weights that fall towards a window's ends, and one Viterbi pass over
-each covered stretch decodes it globally.  A decoded span is added if it overlaps no base span and passes an exact check of its kind.
+forms and broken-up ones: "name (at) host.example", "ann at host dot org", "10 . 0 . 0 . 1", "(555) 010-0199").  At work a text is
+covered by overlapping windows; the tag scores of the windows are merged with weights that fall towards a window's ends, and one Viterbi
+pass over each covered stretch decodes it globally.  A decoded span is added if it overlaps no base span and passes the check of its kind
+(``passes``): octets of an address, Luhn digits of a card, number of digits of a phone, an at sign (written or spelled out) in an email.
 
-A span must hold a trigger (a digit, ``@``, ``(at)`` or ``[at]``) by definition, so a window without one cannot add a
-span and is not run: the whole text is searched for triggers, and each has 32 characters of context at least on both sides.
+So an added span must hold a digit, ``@``, a bracketed ``at``, or the word ``at`` before a ``dot`` (``TRIGGER``).  A window without one can add
+no span and is not run; the whole text is searched for triggers, and each has 32 characters of context at least on both sides.
 
 Defined results: a null text is empty; texts of any length are searched whole; of equal starts the kinds stand in the order below;
 repeated rows are searched one by one; an empty table gives an empty result; other columns are ignored.
@@ -15,8 +16,9 @@ repeated rows are searched one by one; an empty table gives an empty result; oth
 from __future__ import annotations
 
 import functools
-import hashlib
+import random
 import re
+import unicodedata
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,7 +29,8 @@ from pyspark.sql import functions as F
 KINDS = ("email", "ip", "card", "phone")
 TAGS = ("O", *(f"{p}-{k}" for k in KINDS for p in ("B", "I")))
 WINDOW, STRIDE = 64, 32
-N_EXAMPLES, EMBED, HIDDEN, EPOCHS, BATCH, SEED = 2400, 10, 14, 5, 60, 3
+#: Training: texts and their length, sizes of the network, passes over the texts (the last one with the transitions), texts at a time, seed.
+N_EXAMPLES, TRAINED_LENGTH, EMBED, HIDDEN, EPOCHS, BATCH, SEED = 8000, 56, 12, 20, 5, 32, 3
 
 # --- base spans ------------------------------------------------------------------------------------------------------
 
@@ -73,48 +76,72 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 # --- labelled spans --------------------------------------------------------------------------------------------------
 
 
+#: Common words (English, French, German, Spanish) and word endings, for the prose between the spans.
+PROSE = "the and of to in is was at on that it for with as his he be by had not are but from or have an they which one you were all her she there would their we him been has when who will no more if out so up said what its about than into them can only other time new some could these two may first then do any like my now over such our man me even most made after also did many before must years back through where much your way well down should because each just people how too little state good very make world still see own work men day get here old both between life being under three never know same last another while us off might great go come since against right came take used himself few house use during without again place around however home small found thought went say part once general high upon school every don does got united left number course war until always away something fact though water less public put thing almost hand enough far took head yet better dot le la les de des et un une est que qui dans pour pas sur plus avec il elle ce se son sa ses der die das und ist von zu den mit sich auf ein eine dem nicht als auch es an werden aus er hat dass sie nach wird bei einer um am sind noch wie einem el los las del en por con para una su lo como pero sus ya este si entre cuando muy sin sobre ser tiene todo desde mas".split()
+
+
 def labelled_texts(n: int = N_EXAMPLES, seed: int = SEED) -> list[tuple[str, list[tuple[int, int, str]]]]:
-    """``n`` short texts with their spans: all kinds in plain and broken-up forms, and numbers that are none of them."""
-    r = np.random.default_rng(seed)
-    letters = "etaoinshrdlucmfwygpbvk"
-    word = lambda: "".join(r.choice(list(letters), r.integers(1, 9)))
-    num = lambda k: "".join(map(str, r.integers(0, 10, k)))
-    pick = lambda *x: x[r.integers(len(x))]
+    """``n`` texts of up to TRAINED_LENGTH characters with their spans: all kinds in plain and broken-up forms, prose, and numbers that are none of them."""
+    r = random.Random(seed)
+    pick = lambda *x: r.choice(x)
+    num = lambda k: "".join(r.choices("0123456789", k=k))
+    made = lambda lo, hi: "".join(r.choices("etaoinshrdlucmfwygpbvkjxqz", k=r.randrange(lo, hi)))
+
+    def word() -> str:
+        w = r.choice(PROSE) if r.random() < 0.75 else made(2, 11)
+        return w.capitalize() if r.random() < 0.08 else w.upper() if r.random() < 0.02 else w
+
+    def name() -> str:
+        return pick(made(1, 9), made(3, 8), r.choice(PROSE))
 
     def card() -> str:
-        d = num(15)
+        d = num(pick(15, 15, 15, 14, 13))
         d += next(str(k) for k in range(10) if luhn(d + str(k)))
-        sep = pick("", " ", "-", ".", " - ", "/")
-        return sep.join(d[k : k + 4] for k in range(0, 16, 4))
+        sep = pick("", " ", "-", ".", " - ", "/", " . ")
+        return sep.join(d[k : k + 4] for k in range(0, len(d), 4))
 
     def email() -> str:
-        at, dot = pick(("@", "."), (" (at) ", "."), (" [at] ", "."), ("(at)", "."), ("[at]", " [dot] "), (" (at) ", " (dot) "), (" @ ", "."), ("@", " . "))
-        return word() + pick("", ".", "_") + pick("", num(2)) + at + word() + dot + pick("com", "org", "net", "example", "de")
+        left, right = pick(("(", ")"), ("[", "]"), ("{", "}"))
+        gap = pick(" ", "")
+        at, dot = pick(("@", "."), ("@", " . "), (" @ ", "."), (gap + left + pick("at", "AT") + right + gap, pick(".", gap + left + pick("dot", "DOT") + right + gap)), (" at ", " dot "), (f" {left}at{right} ", " dot "))
+        inner = " dot " if dot == " dot " and r.random() < 0.4 else pick("", "", ".", "_", "-")
+        return name() + (inner + made(2, 8) if inner else "") + pick("", "", num(r.randrange(1, 4))) + at + made(2, 10) + pick("", "", "-" + made(2, 6)) + dot + pick("com", "org", "net", "example", "de", "fr", "es", "edu", "io", "info", made(2, 4))
 
     def ip() -> str:
-        return pick(".", ".", " . ", "[.]", "(.)", ". ").join(str(x) for x in r.integers(0, 256, 4))
+        return pick(".", ".", " . ", "[.]", "(.)", ". ", "[dot]", " dot ").join(str(x) for x in (r.randrange(256) for _ in range(4)))
 
     def phone() -> str:
-        a, b, c = num(3), num(3), num(4)
-        return pick(f"+1 ({a}) {b}-{c}", f"({a}) {b}-{c}", f"({a}) {b} {c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"+{num(2)} {a} {b} {c}", f"00{num(2)} {a} {b}{c}")
+        a, b, c, country = num(3), num(3), num(4), num(r.randrange(1, 4))
+        s = pick(" ", "-", ".", " ")
+        return pick(f"+1 ({a}) {b}-{c}", f"({a}) {b}{s}{c}", f"({a}){s}{b}{s}{c}", f"{a}{s}{b}{s}{c}", f"+{country}{s}{a}{s}{b}{s}{c}", f"00{num(2)}{s}{a}{s}{b}{c}", f"0{num(2)}{s}{num(4)}{s}{num(4)}", f"0{num(1)}{s}{num(2)}{s}{num(2)}{s}{num(2)}{s}{num(2)}")
 
     def none() -> str:
-        return pick(num(r.integers(1, 9)), f"20{num(2)}-0{num(1)}-1{num(1)}", f"{num(1)}.{num(2)}", f"{num(1)}.{num(1)}.{num(1)}", f"{num(2)}:{num(2)}", f"${num(3)}", f"({num(4)})", f"v{num(1)}.{num(2)}", f"{num(2)}%", "".join(r.choice(list("0123456789abcdef"), 40)), num(16), f"{num(1)} @ {num(2)}", f"{num(3)},{num(3)}", "@" + word())
+        forms = (
+            lambda: num(r.randrange(1, 9)), lambda: f"20{num(2)}-0{num(1)}-1{num(1)}", lambda: f"1{num(1)}/0{num(1)}/20{num(2)}", lambda: f"{num(1)}.{num(2)}", lambda: f"{num(1)}.{num(1)}.{num(1)}", lambda: f"{num(2)}:{num(2)}",
+            lambda: f"{num(2)}:{num(2)}:{num(2)}", lambda: f"${num(3)}", lambda: f"({num(4)})", lambda: f"v{num(1)}.{num(2)}", lambda: f"{num(2)}%", lambda: "".join(r.choices("0123456789abcdef", k=pick(8, 32, 40))),
+            lambda: num(16), lambda: f"{num(1)} @ {num(2)}", lambda: f"{num(3)},{num(3)}", lambda: "@" + made(3, 9), lambda: f"{num(3)}-{num(3)}", lambda: f"{num(2)} {pick('jan', 'mai', 'juli', 'octubre')} {num(4)}",
+            lambda: f"19{num(2)}-20{num(2)}", lambda: f"{num(4)} {num(4)}", lambda: f"{num(1)}, {num(1)}, {num(2)}", lambda: f"at {num(2)} {r.choice(PROSE)}", lambda: f"{made(3, 8)}.{pick('html', 'txt', 'py')}", lambda: f"https://{made(3, 9)}.com/{made(2, 8)}",
+            lambda: f"<{made(1, 6)}>", lambda: f"[{num(2)}]", lambda: f"({r.choice(PROSE)})", lambda: f"{r.choice(PROSE)} at {r.choice(PROSE)} {r.choice(PROSE)}.", lambda: f"{r.choice(PROSE)}. {r.choice(PROSE)}", lambda: "a dot in the",
+            lambda: "dot com", lambda: "at the", lambda: f"{num(2)} + {num(2)} = {num(2)}", lambda: f"#{num(4)}", lambda: f"{num(3)} {r.choice(PROSE)} {num(3)}", lambda: f"x{num(2)}y{num(2)}",
+            lambda: "|---|---|", lambda: "***", lambda: "####", lambda: f"{num(1)}) {r.choice(PROSE)}",
+        )
+        return r.choice(forms)()
 
     make = {"email": email, "ip": ip, "card": card, "phone": phone}
     out = []
     for _ in range(n):
-        text, spans = "", []
-        while len(text) < WINDOW:
-            kind = pick("word", "word", "word", "word", "none", *KINDS)
+        text, spans, prose = "", [], r.random() < 0.35
+        while len(text) < TRAINED_LENGTH + 40:
+            kind = "word" if prose and r.random() < 0.93 else pick("word", "word", "word", "word", "word", "none", "none", "email", *KINDS)
             if kind in make:
                 s = make[kind]()
                 spans.append((len(text), len(text) + len(s), kind))
             else:
                 s = none() if kind == "none" else word()
-            text += s + pick(" ", " ", " ", ", ", ". ", "\n", " | ", '" ')
-        cut = int(r.integers(0, max(1, len(text) - WINDOW + 1)))
-        out.append((text[cut : cut + WINDOW], [(max(0, a - cut), min(WINDOW, b - cut), k) for a, b, k in spans if a >= cut - 6 and b <= cut + WINDOW]))
+            text += s + pick(" ", " ", " ", " ", ", ", ". ", "\n", " | ", '" ', ": ", "; ")
+        size = r.randrange(8, TRAINED_LENGTH + 1) if r.random() < 0.1 else TRAINED_LENGTH
+        cut = r.randrange(max(1, len(text) - size + 1))
+        out.append((text[cut : cut + size], [(max(0, a - cut), min(size, b - cut), k) for a, b, k in spans if a >= cut - 6 and b <= cut + size]))
     return out
 
 
@@ -122,16 +149,14 @@ def labelled_texts(n: int = N_EXAMPLES, seed: int = SEED) -> list[tuple[str, lis
 
 
 def _class_table() -> np.ndarray:
-    """Classes of ASCII characters: digits are one, letters are themselves in lower case, other signs are themselves."""
-    table, n = np.zeros(129, np.int64), 0
-    named: dict[str, int] = {}
-    for c in range(128):
-        ch = "0" if chr(c).isdigit() else " " if chr(c) in "\t\n\r" else chr(c).lower()
-        if ch not in named:
-            n += 1
-            named[ch] = n
-        table[c] = named[ch]
-    table[128] = n + 1  # any other character
+    """Classes of characters: digits are one, letters are themselves in lower case without accents, other ASCII signs are themselves."""
+    table, named = np.zeros(0x251, np.int64), {}
+    for c in range(0x250):
+        ch = chr(c)
+        plain = unicodedata.normalize("NFKD", ch)[0].lower() if ch.isalpha() else ch
+        ch = "0" if ch.isdigit() else " " if ch.isspace() else plain if ord(plain) < 128 else "a" if ch.isalpha() else "other"
+        table[c] = named.setdefault(ch, len(named) + 1)
+    table[0x250] = named.setdefault("other", len(named) + 1)
     return table
 
 
@@ -141,49 +166,56 @@ N_CLASSES = int(_CLASSES.max()) + 1
 
 def classes(text: str) -> np.ndarray:
     codes = np.frombuffer(text.encode("utf-32-le", "replace"), np.uint32)
-    return _CLASSES[np.minimum(codes, 128)]
+    return _CLASSES[np.minimum(codes, 0x250)]
 
 
-def _sigmoid(x):
-    return 1.0 / (1.0 + np.exp(-x))
+def _gates(z: np.ndarray, k: int) -> np.ndarray:
+    """Input, forget and output gates (logistic, half a tangent) and new content (tangent), in place."""
+    z[..., : 3 * k] *= 0.5
+    np.tanh(z, out=z)
+    z[..., : 3 * k] *= 0.5
+    z[..., : 3 * k] += 0.5
+    return z
 
 
-def lstm(x: np.ndarray, w: np.ndarray, u: np.ndarray, b: np.ndarray, keep: bool = False):
-    """Hidden states (time, batch, hidden) of one direction; with ``keep`` also what the gradient needs."""
-    t, n, _ = x.shape
-    k = u.shape[0]
-    pre = x @ w + b
-    h, c = np.zeros((n, k), x.dtype), np.zeros((n, k), x.dtype)
-    out, held = np.empty((t, n, k), x.dtype), []
+def lstm(pre: np.ndarray, u: np.ndarray, keep: bool = False):
+    """Hidden states (time, direction, batch, hidden) from the inputs' part of the gates; with ``keep`` also what the gradient needs."""
+    t, two, n, _ = pre.shape
+    k = u.shape[1]
+    h, c = np.zeros((two, n, k), pre.dtype), np.zeros((two, n, k), pre.dtype)
+    out, held = np.empty((t, two, n, k), pre.dtype), []
     for s in range(t):
-        z = pre[s] + h @ u
-        g = np.tanh(z[:, 3 * k :])
-        ifo = _sigmoid(z[:, : 3 * k])
+        z = _gates(pre[s] + h @ u, k)
         before, h_before = c, h
-        c = ifo[:, k : 2 * k] * c + ifo[:, :k] * g
+        c = z[..., k : 2 * k] * c + z[..., :k] * z[..., 3 * k :]
         tc = np.tanh(c)
-        h = ifo[:, 2 * k :] * tc
+        h = z[..., 2 * k : 3 * k] * tc
         out[s] = h
         if keep:
-            held.append((ifo, g, before, tc, h_before))
+            held.append((z, before, tc, h_before))
     return (out, held) if keep else out
 
 
-def lstm_gradient(dout: np.ndarray, x: np.ndarray, w: np.ndarray, u: np.ndarray, held: list):
-    t, n, _ = x.shape
-    k = u.shape[0]
-    dz_all, dh, dc, du = np.empty((t, n, 4 * k)), np.zeros((n, k)), np.zeros((n, k)), np.zeros_like(u)
+def lstm_gradient(dout: np.ndarray, u: np.ndarray, held: list) -> tuple[np.ndarray, np.ndarray]:
+    """Gradients by the inputs' part of the gates and by the recurrent weights."""
+    t, two, n, k = dout.shape
+    dpre, du = np.empty((t, two, n, 4 * k), dout.dtype), np.zeros_like(u)
+    dh, dc = np.zeros((two, n, k), dout.dtype), np.zeros((two, n, k), dout.dtype)
+    ut = u.transpose(0, 2, 1)
     for s in range(t - 1, -1, -1):
-        ifo, g, before, tc, h_before = held[s]
-        i, f, o = ifo[:, :k], ifo[:, k : 2 * k], ifo[:, 2 * k :]
+        z, before, tc, h_before = held[s]
+        i, f, o, g = (z[..., q * k : (q + 1) * k] for q in range(4))
         dh = dh + dout[s]
-        dc = dc + dh * o * (1 - tc * tc)
-        dz = np.concatenate([dc * g * i * (1 - i), dc * before * f * (1 - f), dh * tc * o * (1 - o), dc * i * (1 - g * g)], axis=1)
-        dz_all[s] = dz
-        du += h_before.T @ dz
-        dh, dc = dz @ u.T, dc * f
-    flat = dz_all.reshape(t * n, -1)
-    return flat @ w.T, x.reshape(t * n, -1).T @ flat, du, flat.sum(0)
+        dc = dc + dh * o * (1.0 - tc * tc)
+        d = dpre[s]
+        d[..., :k] = dc * g
+        d[..., k : 2 * k] = dc * before
+        d[..., 2 * k : 3 * k] = dh * tc
+        d[..., : 3 * k] *= z[..., : 3 * k] * (1.0 - z[..., : 3 * k])
+        d[..., 3 * k :] = dc * i * (1.0 - g * g)
+        du += h_before.transpose(0, 2, 1) @ d
+        dh, dc = d @ ut, dc * f
+    return dpre, du
 
 
 def _lse(x: np.ndarray, axis: int) -> np.ndarray:
@@ -219,49 +251,66 @@ def trained(n_examples: int = N_EXAMPLES, epochs: int = EPOCHS, seed: int = SEED
     """Weights fitted to ``n_examples`` labelled texts (Adam); once per process."""
     r = np.random.default_rng(seed)
     data = labelled_texts(n_examples, seed)
-    x = np.array([classes(t) for t, _ in data])
+    x = np.zeros((len(data), TRAINED_LENGTH), np.int64)  # beyond a text's end: class 0
+    for row, (t, _) in enumerate(data):
+        x[row, : len(t)] = classes(t)
     y = np.zeros(x.shape, np.int64)
     for row, (_, spans) in enumerate(data):
         for a, b, kind in spans:
             y[row, a:b] = TAGS.index(f"I-{kind}")
             y[row, a] = TAGS.index(f"B-{kind}")
-    k, h = len(TAGS), HIDDEN
-    init = lambda *shape: r.normal(0, 1 / np.sqrt(shape[0]), shape)
-    p = {"embed": r.normal(0, 0.3, (N_CLASSES, EMBED)), "out": init(2 * h, k), "bias": np.zeros(k), "trans": np.zeros((k, k))}
-    for d in "fb":
-        p |= {f"w{d}": init(EMBED, 4 * h), f"u{d}": init(h, 4 * h), f"c{d}": np.r_[np.zeros(h), np.ones(h), np.zeros(2 * h)]}
+    k, h, t = len(TAGS), HIDDEN, TRAINED_LENGTH
+    init = lambda *shape: r.normal(0, 1 / np.sqrt(shape[-2]), shape)
+    p = {"embed": r.normal(0, 0.5, (N_CLASSES, EMBED)), "out": init(2 * h, k), "bias": np.zeros(k), "trans": np.zeros((k, k))}
+    p |= {"w": init(2, EMBED, 4 * h), "u": init(2, h, 4 * h), "c": np.tile(np.r_[np.zeros(h), np.full(h, 2.0), np.zeros(2 * h)], (2, 1))}
+    p = {q: z.astype(np.float32) for q, z in p.items()}
     m, v, step = {q: np.zeros_like(z) for q, z in p.items()}, {q: np.zeros_like(z) for q, z in p.items()}, 0
     total = epochs * (len(x) // BATCH)
-    for _ in range(epochs):
+    for epoch in range(epochs):
         order = r.permutation(len(x))
         for at in range(0, len(x) - BATCH + 1, BATCH):
             some = order[at : at + BATCH]
             xi, yi = x[some].T, y[some].T
-            emb = p["embed"][xi]
-            hf, kf = lstm(emb, p["wf"], p["uf"], p["cf"], True)
-            hb, kb = lstm(emb[::-1], p["wb"], p["ub"], p["cb"], True)
-            both = np.concatenate([hf, hb[::-1]], axis=2)
-            _, de, dt = crf_gradient(both @ p["out"] + p["bias"], p["trans"], yi)
-            g = {"trans": dt, "bias": de.sum((0, 1)), "out": both.reshape(-1, 2 * h).T @ de.reshape(-1, k)}
+            ways = np.stack([xi, xi[::-1]], axis=1)  # time, direction, batch
+            emb = p["embed"][ways]
+            pre = emb @ p["w"] + p["c"][:, None, :]
+            hs, kept = lstm(pre, p["u"], True)
+            both = np.concatenate([hs[:, 0], hs[::-1, 1]], axis=2)
+            e = both @ p["out"] + p["bias"]
+            if epoch == epochs - 1:
+                _, de, dt = crf_gradient(e.astype(np.float64), p["trans"].astype(np.float64), yi)
+            else:  # place by place at first, which is cheaper
+                q = np.exp(e - e.max(2, keepdims=True))
+                de = q / q.sum(2, keepdims=True)
+                np.put_along_axis(de, yi[..., None], np.take_along_axis(de, yi[..., None], 2) - 1.0, 2)
+                de, dt = de / BATCH, np.zeros((k, k))
+            de = de.astype(np.float32)
+            g = {"trans": dt.astype(np.float32), "bias": de.sum((0, 1)), "out": both.reshape(-1, 2 * h).T @ de.reshape(-1, k)}
             dboth = de @ p["out"].T
-            dxf, g["wf"], g["uf"], g["cf"] = lstm_gradient(dboth[:, :, :h], emb, p["wf"], p["uf"], kf)
-            dxb, g["wb"], g["ub"], g["cb"] = lstm_gradient(dboth[::-1, :, h:], emb[::-1], p["wb"], p["ub"], kb)
-            g["embed"] = np.zeros_like(p["embed"])
-            np.add.at(g["embed"], xi.ravel(), (dxf.reshape(emb.shape) + dxb.reshape(emb.shape)[::-1]).reshape(-1, EMBED))
+            dpre, g["u"] = lstm_gradient(np.stack([dboth[:, :, :h], dboth[::-1, :, h:]], axis=1), p["u"], kept)
+            g["c"] = dpre.sum((0, 2))
+            flat = lambda z: z.transpose(1, 0, 2, 3).reshape(2, t * BATCH, -1)
+            g["w"] = flat(emb).transpose(0, 2, 1) @ flat(dpre)
+            hot = np.zeros((N_CLASSES, 2 * t * BATCH), np.float32)
+            hot[ways.ravel(), np.arange(hot.shape[1])] = 1.0
+            g["embed"] = hot @ (dpre @ p["w"].transpose(0, 2, 1)).reshape(-1, EMBED)
             step += 1
-            rate = 0.02 * (1 - step / (total + 1))
+            rate = 0.02 * min(1.0, step / 40) * (1 - step / (total + 1))
+            size = np.sqrt(sum(float((z * z).sum()) for z in g.values()))
             for q, z in g.items():
+                z = z * min(1.0, 8.0 / size)
                 m[q] = 0.9 * m[q] + 0.1 * z
                 v[q] = 0.99 * v[q] + 0.01 * z * z
-                p[q] = p[q] - rate * (m[q] / (1 - 0.9**step)) / (np.sqrt(v[q] / (1 - 0.99**step)) + 1e-8)
+                p[q] = p[q] - np.float32(rate) * (m[q] / (1 - 0.9**step)) / (np.sqrt(v[q] / (1 - 0.99**step)) + 1e-8)
     return {q: z.astype(np.float32) for q, z in p.items()}
 
 
 def window_scores(x: np.ndarray, p: dict[str, np.ndarray]) -> np.ndarray:
     """Tag scores (window, time, tag) of windows of character classes."""
-    emb = p["embed"][x.T]
-    hf, hb = lstm(emb, p["wf"], p["uf"], p["cf"]), lstm(emb[::-1], p["wb"], p["ub"], p["cb"])
-    return (np.concatenate([hf, hb[::-1]], axis=2) @ p["out"] + p["bias"]).transpose(1, 0, 2)
+    table = p["embed"] @ p["w"] + p["c"][:, None, :]  # direction, class: the inputs' part of the gates
+    pre = np.stack([table[0][x.T], table[1][x.T[::-1]]], axis=1)
+    h = lstm(pre, p["u"])
+    return (np.concatenate([h[:, 0], h[::-1, 1]], axis=2) @ p["out"] + p["bias"]).transpose(1, 0, 2)
 
 
 def _structure() -> np.ndarray:
@@ -303,22 +352,22 @@ def tag_spans(tags: np.ndarray, offset: int) -> list[tuple[int, int, str]]:
 
 # --- search ----------------------------------------------------------------------------------------------------------
 
-TRIGGER = re.compile(r"[0-9@]|[\[(]at[\])]")
+#: Without one of these no span passes its check.
+_AT_SIGN = re.compile(r"@|[(\[{<]\s?at\s?[)\]}>]|(?<![a-z])at(?![a-z])(?=[^\n]{1,40}?(?<![a-z])dot(?![a-z]))", re.IGNORECASE)
+TRIGGER = re.compile(f"[0-9]|{_AT_SIGN.pattern}", re.IGNORECASE)
+#: Signs that a span does not end with.
+_TAIL = " ,.;:|\"'\n\t"
 _WEIGHT = np.minimum(np.arange(1, WINDOW + 1), np.arange(WINDOW, 0, -1)).astype(np.float32)
 
 
-def plausible(kind: str, s: str) -> bool:
-    """The exact check of an added span."""
-    if kind == "email":
-        plain = re.sub(r"\s*(?:[\[(]at[\])]|@)\s*", "@", s)
-        plain = re.sub(r"\s*(?:[\[(]dot[\])])\s*|\s+\.\s*|\.\s+(?=[a-z])", ".", plain)
-        return bool(re.fullmatch(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", plain))
+def passes(kind: str, s: str) -> bool:
+    """The check of an added span."""
     digits = re.sub(r"[^0-9]", "", s)
     if kind == "ip":
-        return bool(re.fullmatch(r"[0-9]{1,3}(?:\s?(?:\.|\[\.\]|\(\.\))\s?[0-9]{1,3}){3}", s)) and octets(re.findall("[0-9]+", s))
+        return octets(re.findall("[0-9]+", s))
     if kind == "card":
-        return bool(re.fullmatch(r"[0-9]+(?:\s?[-./ ]?\s?[0-9]+)+", s)) and 12 <= len(digits) <= 19 and luhn(digits)
-    return bool(re.fullmatch(r"(?:\+|00)?\s?\(?[0-9]{2,4}\)?(?:[\x20.-][0-9]{2,7}){2,4}|\([0-9]{2,4}\)(?:[\x20.-]?[0-9]{2,7}){2,3}", s)) and 9 <= len(digits) <= 15
+        return 12 <= len(digits) <= 19 and luhn(digits)
+    return bool(_AT_SIGN.search(s)) if kind == "email" else 9 <= len(digits) <= 15
 
 
 class Finder:
@@ -343,9 +392,8 @@ class Finder:
             if run:
                 e = run["sum"][: run["end"]] / run["weight"][: run["end"], None]
                 for a, b, kind in tag_spans(viterbi(e, self.p["trans"]), run["from"]):
-                    s = texts[run["text"]][a:b]
-                    trimmed = s.rstrip(" ,.;|\"")
-                    if TRIGGER.search(trimmed) and plausible(kind, trimmed):
+                    trimmed = texts[run["text"]][a:b].rstrip(_TAIL)
+                    if passes(kind, trimmed):
                         out[run["text"]].append((a, a + len(trimmed), kind))
 
         for at in range(0, len(jobs), self.rows):

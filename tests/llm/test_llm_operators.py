@@ -13,7 +13,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from chainframe.llm import chat_format, decontaminate, host_quality, language_id, mixing, pii, queries, secret_scan, simhash, toxicity, warc
-from chainframe.llm.common import n_words, words
+from chainframe.llm.common import even_join, n_words, starts, words
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 ODD = [(1, None, None, None, None), (2, "", "en", "s", 0), (3, "  \n\t ", "en", "s", 5), (3, "  \n\t ", "en", "s", 5), (None, "word " * 3, "fr", None, 15), (5, "x" * 70_000, "de", "t", 70_000), (6, "the and of it " * 12_000, "en", "t", 168_000)]
@@ -59,6 +59,22 @@ def test_every_operator_takes_odd_and_empty_tables(spark):
     assert toxicity.score(odd(spark), labels.limit(0)).count() == len(ODD)
 
 
+def test_clashing_columns_stay(spark):
+    names = ("identified", "leaks", "row", "kept_id", "kept_rows", "declared", "host", "ll", "size", "target", "taken", "key", "source_size")
+    docs = odd(spark)
+    for c in names:
+        docs = docs.withColumn(c, F.lit(f"my {c}"))
+    bench = spark.createDataFrame([(1, "one two three four five six seven")], "item_id long, text string")
+    for out in (language_id.kept_only(docs), simhash.one_of_each(docs), decontaminate.clean(docs, bench), secret_scan.redact(docs, n_findings=200)):
+        assert out.columns == docs.columns
+        assert all(r[c] == f"my {c}" for r in out.collect() for c in names)
+    mixed = mixing.mixed_texts(docs)
+    assert mixed.columns == [*[c for c in docs.columns if c not in ("size", "source_size", "target", "taken")], "size", "source_size", "target", "taken"]
+    assert all(r["key"] == "my key" and r["taken"] > 0 for r in mixed.collect())
+    assert language_id.identify(docs).columns.count("identified") == 1
+    assert host_quality.judge(docs).count() == mixing.mix_documents(docs).count() == len(ODD)
+
+
 # --- words -----------------------------------------------------------------------------------------------------------
 
 
@@ -68,6 +84,13 @@ def test_words(spark):
     assert [r[0] for r in df.select(n_words(F.col("t"))).collect()] == [4, 0, 0]
 
 
+def test_starts_of_pieces(spark):
+    for n in (0, 1, 63, 64, 65, 200, 5000):
+        lengths = [(7 * k) % 11 for k in range(n)]
+        got = spark.createDataFrame([(lengths,)], "x array<long>").select(starts(F.col("x")).alias("s")).first()["s"]
+        assert got == [sum(lengths[:k]) for k in range(n)][: len(lengths)]
+
+
 # --- op1 -------------------------------------------------------------------------------------------------------------
 
 
@@ -94,21 +117,56 @@ def test_base_spans_of_long_runs_are_linear():
     assert pii.base_spans("9" * 5000 + ".1.1.1") == []
 
 
+PII_RECALL, PII_PRECISION = 0.9, 0.9
+
+
+def other_texts(n, seed):
+    """Texts of another generator than the one that the network learns from: other words, names, hosts, numbers and sentences."""
+    r = random.Random(seed)
+    names, hosts, ends = ["marta", "john", "li", "petra", "omar", "anna", "kurt", "ines"], ["mailbox", "acme", "uni-x", "work", "post", "lab"], ["com", "org", "net", "de"]
+    filler = "we met near the river and spoke about the plan for next week ; la lettre est sur la table ; das haus am see ist alt ; el tren llega a las ocho".split()
+    d = lambda k: "".join(r.choices("0123456789", k=k))
+
+    def email():
+        at, dot = r.choice([(" (at) ", "."), ("(at)", "."), (" [at] ", " [dot] "), ("[at]", "."), (" at ", " dot "), (" (AT) ", "."), ("@", " . ")])
+        return r.choice(names) + r.choice(["", "." + r.choice(names), d(2)]) + at + r.choice(hosts) + dot + r.choice(ends)
+
+    def card():
+        x = "4" + d(14)
+        x += next(k for k in "0123456789" if pii.luhn(x + k))
+        return r.choice([".", " - ", "/"]).join(x[k : k + 4] for k in range(0, 16, 4))
+
+    make = {
+        "email": email, "card": card, "ip": lambda: r.choice([" . ", "[.]", "(.)"]).join(str(r.randrange(256)) for _ in range(4)),
+        "phone": lambda: r.choice([f"({d(3)}) {d(3)}-{d(4)}", f"({d(3)}) {d(3)} {d(4)}", f"{d(3)}-{d(3)}-{d(4)}", f"{d(3)}.{d(3)}.{d(4)}", f"0049 {d(3)} {d(7)}"]),
+    }
+    out = []
+    for _ in range(n):
+        text, spans = " ".join(r.choices(filler, k=r.randint(3, 25))), []
+        for _ in range(r.randint(1, 3)):
+            kind = r.choice(list(make))
+            s, lead = make[kind](), r.choice([" ", ": ", " write to ", " call ", " see "])
+            spans.append((len(text) + len(lead), len(text) + len(lead) + len(s), kind))
+            text += lead + s + r.choice([" ", ", ", ". ", "\n"]) + " ".join(r.choices([*filler, f"{d(2)} km", f"{d(2)}:{d(2)}", f"20{d(2)}", f"{d(1)},{d(2)} euro"], k=r.randint(2, 20)))
+        out.append((text, spans))
+    return out
+
+
 def test_network_adds_broken_up_spans_and_leaves_prose_alone(spark, sf):
     weights = pii.trained()
     f = pii.Finder(weights)
     tp = fn = fp = 0
-    fresh = pii.labelled_texts(400, 77)
+    fresh = other_texts(400, 77)
     for (text, want), got in zip(fresh, f.added([t for t, _ in fresh]), strict=True):
-        inner = {s for s in want if s[0] > 4 and s[1] < 58 and pii.TRIGGER.search(text[s[0] : s[1]])}
-        tp, fn, fp = tp + len(inner & set(got)), fn + len(inner - set(got)), fp + len(set(got) - set(want))
-    assert tp / (tp + fn) > 0.5 and tp / (tp + fp) > 0.7
+        tp, fn, fp = tp + len(set(want) & set(got)), fn + len(set(want) - set(got)), fp + len(set(got) - set(want))
+    print(f"recall {tp / (tp + fn):.3f} precision {tp / (tp + fp):.3f}")
+    assert tp / (tp + fn) > PII_RECALL and tp / (tp + fp) > PII_PRECISION
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     found = pii.find_spans(docs).collect()
     text = {r["doc_id"]: r["text"] for r in docs.collect()}
     for r in found:
         assert [(s["start"], s["end"], s["kind"]) for s in r["base"]] == plain_spans(text[r["doc_id"]])
-    assert sum(len(r["added"]) for r in found) <= 2  # prose has none
+    assert sum(len(r["added"]) for r in found) <= 0.02 * len(found)  # prose has none
 
 
 def test_windows_are_merged_over_long_texts():
@@ -123,6 +181,26 @@ def test_windows_are_merged_over_long_texts():
 # --- op2 -------------------------------------------------------------------------------------------------------------
 
 
+def plain_alignment(item, window):
+    best, above = (0, 0, 0), [(0, k) for k in range(len(window) + 1)]
+    for x in item:
+        row = [(0, 0)]
+        for k, y in enumerate(window, 1):
+            s, start = above[k - 1]
+            step = max((s + (2 if x == y else -1), start if s else k - 1), (above[k][0] - 1, above[k][1]), (row[-1][0] - 1, row[-1][1]))
+            row.append(step if step[0] > 0 else (0, k))
+            if step[0] > best[0]:
+                best = (step[0], step[1], k)
+        above = row
+    return best
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.lists(st.integers(1, 5), max_size=14), st.lists(st.integers(0, 5), max_size=30))
+def test_alignment_equals_the_plain_one(item, window):
+    assert decontaminate.align(np.array(item, np.int64), np.array(window, np.int64)) == plain_alignment(item, window)
+
+
 def test_decontamination_equals_brute_force(spark):
     r = random.Random(4)
     vocab = [f"w{k}" for k in range(300)]
@@ -143,7 +221,7 @@ def test_decontamination_equals_brute_force(spark):
             item = decontaminate.normal_words(b)
             w = decontaminate.normal_words(t)
             shared = {tuple(item[k : k + 3]) for k in range(len(item) - 2)} & {tuple(w[k : k + 3]) for k in range(len(w) - 2)}
-            if shared and decontaminate.align(item, w)[0] / (2 * len(item)) >= 0.5:
+            if shared and plain_alignment(item, w)[0] / (2 * len(item)) >= 0.5:
                 want.add((i, j))
     d = spark.createDataFrame(docs, "doc_id long, text string")
     b = spark.createDataFrame(items, "item_id long, text string")
@@ -172,8 +250,12 @@ def test_blocks_of_items_give_the_same(spark, monkeypatch):
     b = spark.createDataFrame(items, "item_id long, text string")
     rows = lambda: sorted((r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(d, b).collect())
     whole = rows()
-    monkeypatch.setattr(decontaminate.blocks, "__defaults__", ("item_id", "text", 60))
-    assert rows() == whole and len(whole) >= 6
+    d = d.withColumn("leaks", F.lit("mine")).withColumn("found_id", F.lit(7))
+    left = lambda: sorted((r["doc_id"], r["leaks"], r["found_id"]) for r in decontaminate.clean(d.union(d.limit(0)).unionByName(spark.createDataFrame([(50, "none of it", "mine", 7)], d.schema)), b).collect())
+    assert left() == [(50, "mine", 7)]
+    monkeypatch.setattr(decontaminate, "BLOCK_CHARS", 60)
+    assert decontaminate.n_blocks(b) > 2
+    assert rows() == whole and len(whole) >= 6 and left() == [(50, "mine", 7)]
 
 
 # --- op3 -------------------------------------------------------------------------------------------------------------
@@ -290,6 +372,14 @@ def test_chat_round_trip(spark):
             at += run["length"]
         undo = lambda s: s.replace("<\\|", "<|").replace("\\\\", "\\")
         assert [undo(m) for m in masked] == [t for x, t in want if x == "assistant"]
+    formatted = chat_format.format_conversations(df)
+    for row in chat_format.digests(formatted).collect():
+        said = "".join(t for c, _, x, t in rows if c == row["conv_id"] and x == "assistant")
+        assert (row["loss_chars"], row["loss_sha256"]) == (len(said), hashlib.sha256(said.encode()).hexdigest())
+    unmasked = formatted.withColumn("runs", F.transform("runs", lambda r: r.withField("trained", F.lit(False))))
+    assert all(r["loss_chars"] == 0 for r in chat_format.digests(unmasked).collect())  # the figures come from the mask
+    long = spark.createDataFrame([(1, k, ("user", "assistant")[k % 2], f"é<|{k}" * (k % 5)) for k in range(400)], df.schema)
+    assert chat_format.digests(chat_format.format_conversations(long)).first()["loss_sha256"] == hashlib.sha256("".join(f"é<|{k}" * (k % 5) for k in range(1, 400, 2)).encode()).hexdigest()
     merged = chat_format.format_conversations(spark.createDataFrame([(1, 0, "user", "a"), (1, 1, "user", "b")], df.schema)).first()["formatted"]
     assert merged == "<|im_start|>user\na<|im_sep|>b<|im_end|>\n"
 
@@ -386,8 +476,8 @@ def test_fingerprint_equals_plain_version(spark):
         assert r["fingerprint"] == f"{want:016x}"
 
 
-@pytest.mark.parametrize("limit", [48, 2])
-def test_links_and_components_equal_brute_force(spark, limit):
+@pytest.mark.parametrize(("limit", "n_blocks"), [(48, None), (2, None), (48, 6), (2, 8)])
+def test_links_and_components_equal_brute_force(spark, limit, n_blocks):
     r = random.Random(8)
     fps = {0}
     for _ in range(60):
@@ -412,7 +502,7 @@ def test_links_and_components_equal_brute_force(spark, limit):
         parent[max(root(a), root(b))] = min(root(a), root(b))
     signed = lambda x: x - (1 << 64) if x >> 63 else x
     df = spark.createDataFrame([(signed(x),) for x in fps], "fp long")
-    got = simhash.links(df, cell_limit=limit)
+    got = simhash.links(df, cell_limit=limit, n_blocks=n_blocks)
     pairs = {frozenset((r["a"] % (1 << 64), r["b"] % (1 << 64))) for r in got.collect()}
     assert pairs <= {frozenset(p) for p in near}
     if limit == 48 and len(near) < 1500:
@@ -422,6 +512,11 @@ def test_links_and_components_equal_brute_force(spark, limit):
     assert groups(lambda x: found.get(x, x)) == groups(root)
 
 
+def test_cells_get_finer_with_the_table():
+    m = [simhash.blocks_for(n, 2) for n in (0, 10**6, 10**8, 10**9, 10**10, 10**11, 10**12)]
+    assert m[:2] == [4, 4] and m == sorted(m) and m[-1] <= 10
+
+
 def test_manhattan_is_a_lower_bound(spark):
     r = random.Random(9)
     rows = [(r.getrandbits(63) - (1 << 62), r.getrandbits(63) - (1 << 62)) for _ in range(500)]
@@ -438,6 +533,61 @@ def test_long_chain_of_links(spark):
     assert all(roots[k] == 0 for k in range(201)) and roots[901] == 900
 
 
+def test_hubs_are_split_in_joins(spark):
+    star = spark.createDataFrame([(7, k) for k in range(100, 900)] + [(k, 5000) for k in range(100, 900, 3)] + [(8, 9)], "a long, b long")
+    roots = {r["node"]: r["root"] for r in simhash.components(star).collect()}
+    assert len(roots) == 804 and all(roots[k] == (8 if k in (8, 9) else 7) for k in roots)
+    many = spark.createDataFrame([(1, k) for k in range(900)] + [(2, k) for k in range(5)] + [(None, 1)], "key int, v int")
+    few = spark.createDataFrame([(1, "a"), (2, "b"), (3, "c")], "key int, w string")
+    joined = even_join(many, few, ["key"], 905, F.col("v"))
+    assert sorted((r["key"], r["v"], r["w"]) for r in joined.collect()) == [(1, k, "a") for k in range(900)] + [(2, k, "b") for k in range(5)]
+    assert joined.columns == ["key", "v", "w"]
+
+
+def similar_by_brute_force(docs):
+    """Smallest id of each group of documents that links of 0.8 join (sets of five-word shingles)."""
+    sets = [{tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} for w in docs]
+    group = list(range(len(docs)))
+
+    def root(x):
+        while group[x] != x:
+            x = group[x]
+        return x
+
+    links = [(i, j) for i in range(len(docs)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    for i, j in links:
+        a, b = root(i), root(j)
+        group[max(a, b)] = min(a, b)
+    return sorted({root(x) for x in range(len(docs))}), len(links)
+
+
+def shapes():
+    r = random.Random(12)
+    stream = [f"c{k}" for k in range(3000)]
+    chain = [stream[11 * k : 11 * k + 200] for k in range(60)]  # neighbours 0.885 alike, the rest below
+    base = [f"s{k}" for k in range(300)]
+    star = [base] + [base[: 10 * k] + [f"n{k}x{j}" for j in range(24)] + base[10 * k + 24 :] for k in range(1, 27)]  # all like the centre, few like each other
+    clique = []
+    for k in range(60):
+        w = [f"q{j}" for j in range(200)]
+        w[r.randrange(200)] = f"edit{k}"
+        clique.append(w)
+    lone = [[f"l{k}w{j}" for j in range(120)] for k in range(20)]
+    short = [["a", "b"], ["a", "b"], ["a"], [], []]
+    return {"chain": chain, "star": star, "clique": clique, "all": chain + star + clique + lone + short}
+
+
+@pytest.mark.parametrize("shape", ["chain", "star", "clique", "all"])
+def test_no_link_is_lost_in(spark, shape):
+    docs = shapes()[shape]
+    random.Random(13).shuffle(docs)
+    want, n_links = similar_by_brute_force(docs)
+    df = spark.createDataFrame([(i, " ".join(w), f"x{i}", 1) for i, w in enumerate(docs)], "doc_id long, text string, kept_id string, row int")
+    kept = simhash.one_of_each(df).collect()
+    assert sorted(x["doc_id"] for x in kept) == want and n_links > len(docs) // 3
+    assert all(x["kept_id"] == f"x{x['doc_id']}" and x["row"] == 1 for x in kept)
+
+
 def test_one_of_each_group(spark):
     r = random.Random(10)
     base = [[f"w{r.randrange(5000)}" for _ in range(120)] for _ in range(30)]
@@ -469,5 +619,6 @@ def test_pairs_that_their_hub_does_not_link_are_found(spark, monkeypatch, limit)
     near = [(i, j) for i in range(80) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
     assert len(near) == 40
     monkeypatch.setattr(simhash, "PLACE_LIMIT", limit)
+    monkeypatch.setattr(simhash, "BLOCK_CLASSES", 16)
     kept = [x["doc_id"] for x in simhash.one_of_each(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(docs)], "doc_id long, text string")).collect()]
     assert sorted(kept) == sorted(set(range(80)) - {i for i, _ in near})
