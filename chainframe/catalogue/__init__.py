@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from chainframe.catalogue.registry import QUERIES, SQL
-from chainframe.catalogue import chains, corpora, helpers, lasso, mixture, sequences, variates  # noqa: F401  they register
+from chainframe.catalogue import accuracy, chains, corpora, helpers, lasso, mixture, sequences, variates  # noqa: F401  they register
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

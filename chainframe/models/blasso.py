@@ -73,6 +73,35 @@ def draw_beta(data: Data, inv_tau2: np.ndarray, sigma2: float, spec: Spec, it: i
     return spec.draws(it, "beta").mvn_precision(data.gram + np.diag(inv_tau2), data.xty, float(np.sqrt(sigma2)), "b")
 
 
+def draw_beta_conjugate(design, data: Data, inv_tau2: np.ndarray, sigma2: float, spec: Spec, it: int, tol: float = 1e-10) -> np.ndarray:
+    """Coefficients of the same distribution without the Gram matrix: conjugate gradients on a perturbed right side, each product a pass over ``design``.
+
+    The perturbation X'e + D^(-1/2) f with standard normals e by row and f by column has the covariance of the precision matrix.
+    """
+    import pyarrow as pa
+    from pyspark.sql import functions as F
+
+    from chainframe.functions import rng
+    from chainframe.operators.linalg import _matrix, conjugate_draw, gram_product
+
+    noisy = design.select("q", rng.normal("blasso", spec.seed, spec.chain, it, "beta_e", F.col("id"), rng=spec.rng).alias("e"))
+
+    def sums(batches):
+        total = np.zeros(spec.p)
+        for b in batches:
+            if b.num_rows:
+                total += _matrix(b.column("q")).astype(np.float64).T @ b.column("e").to_numpy()
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(spec.p), pa.int64()), pa.array(total)], names=["i", "v"])
+
+    xe = np.zeros(spec.p)
+    for r in noisy.mapInArrow(sums, "i long, v double").groupBy("i").agg(F.sum("v").alias("v")).collect():  # p rows
+        xe[r["i"]] = r["v"]
+    noise = float(np.sqrt(sigma2)) * (xe + np.sqrt(inv_tau2) * spec.draws(it, "beta").normals("f", np.arange(spec.p)))
+    scale = 1.0 / np.sqrt(np.diag(data.gram) + inv_tau2) if len(data.gram_int) else np.ones(spec.p)  # the diagonal alone is cheap: it evens the columns out
+    product = lambda x: scale * (gram_product(design, scale * x) + inv_tau2 * (scale * x))
+    return scale * conjugate_draw(product, scale * data.xty, scale * noise, tol)
+
+
 def sse_gram(data: Data, beta: np.ndarray) -> float:
     return float(data.yty - 2.0 * beta @ data.xty + beta @ data.gram @ beta)
 

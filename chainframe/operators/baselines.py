@@ -60,7 +60,11 @@ def library_mixture(points: DataFrame, k: int, bits: int, seed: int = 1):
 def library_topics(docs: DataFrame, t: int, v: int, seed: int = 1):
     """The library's topic model, as a cross-check of perplexity."""
     from pyspark.ml.clustering import LDA
-    from pyspark.ml.functions import array_to_vector
+    from pyspark.ml.linalg import Vectors, VectorUDT
+
+    # one walk over a document's sorted words, then its counts as a sparse vector
+    def sparse(words):
+        at, n = np.unique(np.asarray(words, int), return_counts=True) if words else ([], [])
+        return Vectors.sparse(v, [int(w) - 1 for w in at], [float(c) for c in n])
 
-    counts = F.transform(F.sequence(F.lit(1), F.lit(v)), lambda w: F.size(F.filter("words", lambda x: x == w)).cast("double"))
-    return LDA(k=t, seed=seed, maxIter=10).fit(docs.select("doc_id", array_to_vector(counts).alias("features")))
+    return LDA(k=t, seed=seed, maxIter=10).fit(docs.select("doc_id", F.udf(sparse, VectorUDT())("words").alias("features")))

@@ -106,6 +106,25 @@ def regression_data(df: DataFrame, p: int, method: str = "blocked", center_x: bo
     return Data(int(full[p + 1, p + 1]), int(full[p, p + 1]), full[:p, :p].tolist(), full[:p, p].tolist(), full[:p, p + 1].tolist(), int(full[p, p]), center_x)
 
 
+def gram_product(df: DataFrame, v: np.ndarray) -> np.ndarray:
+    """X'(X v) in one pass over blocks: p numbers a task, the Gram matrix is never made."""
+    v = np.asarray(v, float)
+
+    def products(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(len(v))
+        for b in batches:
+            if b.num_rows:
+                x = _matrix(b.column("q")).astype(np.float64)
+                total += x.T @ (x @ v)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(v)), pa.int64()), pa.array(total)], names=["i", "v"])
+
+    rows = df.select("q").mapInArrow(products, "i long, v double").groupBy("i").agg(F.sum("v").alias("v")).collect()  # p rows
+    out = np.zeros(len(v))
+    for r in rows:
+        out[r["i"]] = r["v"]
+    return out
+
+
 def column_moments(df: DataFrame) -> DataFrame:
     """(d, n, s, ss) of each column, exact."""
     long = explode_vector(df, "id", "q")
@@ -125,7 +144,7 @@ def scatter_by_key(df: DataFrame, key: str, d: int, centre: list[list[int]] | No
 
 
 def conjugate_draw(matvec, b: np.ndarray, noise: np.ndarray, tol: float = 1e-10, limit: int = 1000) -> np.ndarray:
-    """Solution of A x = b + noise by conjugate gradients, for p beyond one machine: ``matvec`` may be a distributed product."""
+    """Solution of A x = b + noise by conjugate gradients, for Gram matrices beyond one machine: ``matvec`` may use ``gram_product``."""
     goal = b + noise
     x, r = np.zeros_like(goal), goal.copy()
     d, rs = r.copy(), r @ r

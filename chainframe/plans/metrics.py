@@ -202,6 +202,23 @@ def log_prior_mixture(model, h, alpha: float = 1.0) -> float:
     return means + (alpha - 1.0) * float(np.log(model.pi).sum())
 
 
+def topics_log_likelihood(docs: DataFrame, phi: np.ndarray) -> tuple[float, int]:
+    """Log likelihood of the tokens of ``docs`` (words, theta), and their number; summed in each task, so only two numbers a task come back."""
+    import pyarrow as pa
+
+    from chainframe.models.lda import log_likelihood_block
+
+    def sums(batches):
+        total, n = 0.0, 0
+        for b in batches:
+            part = log_likelihood_block(b.column("words").to_pylist(), np.array(b.column("theta").to_pylist(), float), phi) if b.num_rows else (0.0, 0)
+            total, n = total + part[0], n + part[1]
+        yield pa.RecordBatch.from_arrays([pa.array([total]), pa.array([n], pa.int64())], names=["ll", "n"])
+
+    row = docs.select("words", "theta").mapInArrow(sums, "ll double, n long").agg(F.sum("ll").alias("ll"), F.sum("n").alias("n")).first()
+    return float(row["ll"] or 0.0), int(row["n"] or 0)
+
+
 def perplexity(log_likelihood: float, tokens: int) -> float:
     return math.exp(-log_likelihood / max(1, tokens))
 

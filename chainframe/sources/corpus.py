@@ -58,14 +58,31 @@ def pack_tokens(tokens: DataFrame) -> DataFrame:
     return tokens.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("pos", "word"))).alias("s")).select("doc_id", F.transform("s", lambda x: x["word"].cast("int")).alias("words"))
 
 
+def running_before(df: DataFrame, key: str, value: str, rows_per_range: int = 50_000) -> DataFrame:
+    """(key, before): the sum of ``value`` over all rows of smaller key, without one sort of the whole table.
+
+    Keys are whole numbers.  They are cut in ranges of equal width between the smallest and the largest; the sums of ranges (one row each) are
+    added up first, then each range by itself.
+    """
+    low, high, n = df.agg(F.min(key), F.max(key), F.count(F.lit(1))).first()
+    if not n:
+        return df.select(key, F.lit(0).cast("long").alias("before"))
+    ranges = max(1, n // rows_per_range)
+    width = (high - low) // ranges + 1
+    ranged = df.select(key, value, F.floor((F.col(key) - low) / F.lit(width)).cast("long").alias("range"))
+    sums = ranged.groupBy("range").agg(F.sum(value).alias("total"))
+    start = F.sum("total").over(W.orderBy("range").rowsBetween(W.unboundedPreceding, 0)) - F.col("total")  # one row for each range
+    inside = F.sum(value).over(W.partitionBy("range").orderBy(key).rowsBetween(W.unboundedPreceding, 0)) - F.col(value)
+    return ranged.withColumn("inside", inside).join(sums.select("range", start.alias("start")), "range").select(key, (F.col("start") + F.col("inside")).cast("long").alias("before"))
+
+
 def pieces(docs: DataFrame, length: int = 105) -> DataFrame:
     """(piece_id, words): whole pieces of ``length`` words of encoded documents; piece ids count from 0 in (doc, place) order."""
     long_enough = docs.where(F.size("words") >= length)
     cut = long_enough.select("doc_id", F.explode(F.transform(F.sequence(F.lit(1), F.floor(F.size("words") / length).cast("int")), lambda k: F.struct(k.alias("k"), F.slice("words", (k - 1) * length + 1, length).alias("words")))).alias("c"))
     # numbers without one global sort: pieces of earlier documents from a narrow table of counts
     n = long_enough.select("doc_id", F.floor(F.size("words") / length).cast("long").alias("n"))
-    before = n.select("doc_id", (F.sum("n").over(W.orderBy("doc_id").rowsBetween(W.unboundedPreceding, 0)) - F.col("n")).alias("before"))
-    return cut.join(before, "doc_id").select((F.col("before") + F.col("c.k") - 1).alias("piece_id"), F.col("c.words").alias("words"))
+    return cut.join(running_before(n, "doc_id", "n"), "doc_id").select((F.col("before") + F.col("c.k") - 1).alias("piece_id"), F.col("c.words").alias("words"))
 
 
 def splice_pairs(parts: DataFrame, m: int, n_parts: int, seed: int = 3) -> DataFrame:

@@ -15,14 +15,19 @@ from pathlib import Path
 sys.path.insert(0, str(Path(__file__).resolve().parent))
 os.environ.setdefault("OMP_NUM_THREADS", "1")
 
-SWEEPS = 2
+#: Sweeps that a mean is taken of, as in the reference.
+SWEEPS = 5
 
 
 def grid(spark, sf: str, limit: float) -> list[tuple[str, str, str, float | None, float | None]]:
     """(figure, code, status, init seconds, seconds per sweep) of every cell."""
+    from pyspark.sql import functions as F
+
+    from chainframe.catalogue import accuracy
+    from chainframe.catalogue.corpora import V
     from chainframe.models import blasso, gmm, hmm, lda
     from chainframe.plans import fits, metrics
-    from chainframe.sources import corpus, synth, tables
+    from chainframe.sources import synth, tables
 
     out = []
 
@@ -32,42 +37,54 @@ def grid(spark, sf: str, limit: float) -> list[tuple[str, str, str, float | None
         out.append((figure, code, g.status if g.status == "ok" else f"fail ({g.cause})", init, sweep))
         print(figure, code, out[-1][2:], flush=True)
 
-    points = synth.planted_mixture(synth.line_ids(spark, sf)).select("id", "q").repartition(16).persist()
+    points = accuracy.planted_points(spark, sf, 10, 10).select("id", "q").repartition(16).persist()
     points.count()
-    s10 = gmm.Spec(10, 10, bits=synth.PLANT_BITS, rng="xx")
-    for style in fits.STYLES:
-        cell("1 mixture 10-d", style, lambda s=style: fits.fit_gmm(points, s10, s, None if s != "dataflow" else "native", n_iter=SWEEPS, n_blocks=32))
+    s10 = gmm.Spec(10, 10, bits=synth.PLANT_BITS, rng="counter")
+    for style, forms in fits.FORMS["gmm"].items():
+        for form in forms:
+            cell("1 mixture 10-d", f"{style} {form}", lambda s=style, g=form: fits.fit_gmm(points, s10, s, None if s != "dataflow" else "native", n_iter=SWEEPS, granularity=g))
     for runtime in ("arrow", "python"):
         cell("1 mixture 10-d", f"dataflow {runtime}", lambda r=runtime: fits.fit_gmm(points, s10, "dataflow", r, n_iter=SWEEPS))
     points.unpersist()
-    e64 = tables.points(spark, sf, 64).persist()
-    s64 = gmm.Spec(10, 64, rng="xx")
-    for style in fits.STYLES:
-        cell("1 mixture 64-d", style, lambda s=style: fits.fit_gmm(e64, s64, s, None if s != "dataflow" else "native", n_iter=SWEEPS))
-    cell("1 mixture 64-d", "dataflow arrow", lambda: fits.fit_gmm(e64, s64, "dataflow", "arrow", n_iter=SWEEPS))
-
-    design = tables.lasso_design(spark, sf, 60).persist()
-    design.count()
-    for style in fits.STYLES:
-        cell("2 Lasso p=60", style, lambda s=style: fits.fit_blasso(design, blasso.Spec(60), s, n_iter=SWEEPS))
-    cell("2 Lasso p=60", "superblock, Gram residuals", lambda: fits.fit_blasso(design, blasso.Spec(60), "superblock", "gram", n_iter=SWEEPS))
-    design.unpersist()
-
-    docs = tables.load(spark, sf, "documents")
-    words = corpus.encode(docs, corpus.vocabulary(docs, 1000)).persist()
+    ids = tables.load(spark, sf, "customer").select(F.col("c_custkey").alias("id"))
+    p100 = synth.planted_mixture(ids, 10, 100, rng_kind="counter").select("id", "q").persist()
+    s100 = gmm.Spec(10, 100, bits=synth.PLANT_BITS, rng="counter")
+    for style, forms in fits.FORMS["gmm"].items():
+        for form in forms:
+            cell("1 mixture 100-d", f"{style} {form}", lambda s=style, g=form: fits.fit_gmm(p100, s100, s, None if s != "dataflow" else "native", n_iter=SWEEPS, granularity=g))
+    cell("1 mixture 100-d", "dataflow arrow", lambda: fits.fit_gmm(p100, s100, "dataflow", "arrow", n_iter=SWEEPS))
+
+    for p in (60, 1000):
+        design = tables.lasso_design(spark, sf, p).persist()
+        design.count()
+        for style, forms in fits.FORMS["blasso"].items():
+            for form in forms:
+                cell(f"2 Lasso p={p}", f"{style} {form}", lambda s=style, g=form, p=p, x=design: fits.fit_blasso(x, blasso.Spec(p, rng="counter"), s, granularity=g, n_iter=SWEEPS))
+        cell(f"2 Lasso p={p}", "dataflow python", lambda p=p, x=design: fits.fit_blasso(x, blasso.Spec(p, rng="counter"), "dataflow", gram="blocked", runtime="python", n_iter=SWEEPS))
+        cell(f"2 Lasso p={p}", "superblock, Gram residuals", lambda p=p, x=design: fits.fit_blasso(x, blasso.Spec(p, rng="counter"), "superblock", "gram", n_iter=SWEEPS))
+        design.unpersist()
+
+    words = accuracy.pairs(spark, sf, 2000).persist()  # spliced pairs, as the reference makes its corpus
     words.count()
-    h = hmm.Spec(5, 1000, rng="xx")
-    for style, granularity, runtime in (("relational", "element", ""), ("dataflow", "element", ""), ("pushgraph", "element", ""), ("dataflow", "document", "native"), ("dataflow", "document", "arrow"), ("pullgraph", "document", ""), ("superblock", "block", "")):
-        cell("3 HMM K=5 V=1000", f"{style} {granularity} {runtime}".strip(), lambda s=style, g=granularity, r=runtime: fits.fit_hmm(words, h, s, g, r or "native", n_iter=SWEEPS))
-    t = lda.Spec(10, 1000, rng="xx")
-    for style, granularity in (("relational", "element"), ("dataflow", "element"), ("dataflow", "document"), ("pullgraph", "document"), ("pushgraph", "document"), ("superblock", "block")):
-        cell("4 topics T=10 V=1000", f"{style} {granularity}", lambda s=style, g=granularity: fits.fit_lda(words, t, s, g, n_iter=SWEEPS))
+    h, t = hmm.Spec(20, V, rng="counter"), lda.Spec(100, V, rng="counter")
+    for style, forms in fits.FORMS["hmm"].items():
+        for form in forms:
+            cell("3 HMM K=20 V=10000", f"{style} {form}", lambda s=style, g=form: fits.fit_hmm(words, h, s, g, n_iter=SWEEPS))
+    for runtime in ("arrow", "python"):
+        cell("3 HMM K=20 V=10000", f"dataflow document {runtime}", lambda r=runtime: fits.fit_hmm(words, h, "dataflow", "document", r, n_iter=SWEEPS))
+    for style, forms in fits.FORMS["lda"].items():
+        for form in forms:
+            cell("4 topics T=100 V=10000", f"{style} {form}", lambda s=style, g=form: fits.fit_lda(words, t, s, g, n_iter=SWEEPS))
+    cell("4 topics T=100 V=10000", "dataflow document python", lambda: fits.fit_lda(words, t, "dataflow", "document", SWEEPS, "python"))
     words.unpersist()
 
     censored = synth.censor(tables.points(spark, sf, 10)).select("id", "q").persist()
-    for style in fits.STYLES:
-        cell("5 imputation 10-d", style, lambda s=style: fits.fit_impute(censored, gmm.Spec(10, 10, rng="xx"), s, n_iter=SWEEPS))
-    cell("5 imputation 10-d", "dataflow arrow", lambda: fits.fit_impute(censored, gmm.Spec(10, 10, rng="xx"), "dataflow", "arrow", n_iter=SWEEPS))
+    s = gmm.Spec(10, 10, rng="counter")
+    for style, forms in fits.FORMS["impute"].items():
+        for form in forms:
+            cell("5 imputation 10-d", f"{style} {form}", lambda st=style, g=form: fits.fit_impute(censored, s, st, n_iter=SWEEPS, granularity=g))
+    for runtime in ("arrow", "python"):
+        cell("5 imputation 10-d", f"dataflow {runtime}", lambda r=runtime: fits.fit_impute(censored, s, "dataflow", r, n_iter=SWEEPS))
     return out
 
 

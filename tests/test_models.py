@@ -381,3 +381,79 @@ def test_initial_membership_of_graph_styles(spark, sf):
     assert sampled == {r["id"]: r["k"] for r in dataflow.gmm_assign(p, m, spec, 0).collect()}
     flat = {r["id"]: r["k"] for r in pullgraph.init_membership(p, m, spec, "uniform").collect()}
     assert set(flat.values()) == {0, 1, 2} and flat.keys() == sampled.keys()
+
+
+def test_conjugate_draw_has_the_mean_and_spread_of_the_direct_one(spark, sf):
+    d = tables.regression4(spark, sf).select(F.xxhash64("id").alias("id"), "q", "r").limit(400).persist()
+    data, spec = linalg.regression_data(d, 4), blasso.Spec(4, rng="counter")
+    tau = np.array([1.0, 2.0, 0.5, 1.0])
+    a = data.gram + np.diag(tau)
+    v = np.array([0.5, -1.0, 2.0, 0.25])
+    assert np.allclose(linalg.gram_product(d, v), data.gram @ v, rtol=1e-12)
+    assert np.allclose(blasso.draw_beta_conjugate(d, data, tau, 0.0, spec, 1), np.linalg.solve(a, data.xty), rtol=1e-6)
+    draws = np.array([blasso.draw_beta_conjugate(d, data, tau, 4.0, spec, i) for i in range(1, 13)])
+    z = (draws - np.linalg.solve(a, data.xty)) / np.sqrt(4.0 * np.diag(np.linalg.inv(a)))
+    assert np.abs(z.mean(0)).max() < 1.3 and 0.4 < z.std() < 1.7
+
+
+def test_pieces_are_numbered_without_one_sort(spark):
+    rows = [(10 * i - 500, [1] * ((7 * i) % 23)) for i in range(200)]
+    docs = docs_of(spark, rows)
+    got = corpus.running_before(docs.select("doc_id", F.size("words").cast("long").alias("n")), "doc_id", "n", rows_per_range=9).collect()
+    want, total = {}, 0
+    for i, w in rows:
+        want[i], total = total, total + len(w)
+    assert {r["doc_id"]: r["before"] for r in got} == want
+    parts = corpus.pieces(docs, 5).collect()
+    assert sorted(r["piece_id"] for r in parts) == list(range(sum(len(w) // 5 for _, w in rows)))
+    assert corpus.running_before(docs.limit(0).select("doc_id", F.lit(1).alias("n")), "doc_id", "n").count() == 0
+
+
+def _ranks(a, b):
+    """Standard score of the difference of two means; the second sample is a chain, so its spread comes from batch means."""
+    batches = np.array([x.mean() for x in np.array_split(b, 40)])
+    return abs(a.mean() - b.mean()) / np.sqrt(a.var() / len(a) + batches.var(ddof=1) / len(batches))
+
+
+def test_joint_distribution_of_the_mixture():
+    """Parameters drawn from the prior, and those of a chain that also redraws its data, have the same distribution."""
+    spec, h, n = gmm.Spec(2, 1, bits=20, rng="counter"), gmm.Hyper(6, np.array([0.3]), np.array([1.5])), 6
+    shown = lambda m: (m.pi[0], np.tanh(m.mu[0, 0]), np.log(m.sigma[0, 0, 0]), np.tanh(m.mu[0, 0] * m.mu[1, 0]))
+    prior = np.array([shown(gmm.init(h, gmm.Spec(2, 1, rng="counter", chain=1000 + k), pi="dirichlet")) for k in range(1200)])
+    r, rows = np.random.default_rng(3), []
+    m = gmm.init(h, spec, pi="dirichlet")
+    for it in range(1, 2501):
+        c = r.choice(2, n, p=m.pi)
+        q = np.floor((m.mu[c, 0] + np.sqrt(m.sigma[c, 0, 0]) * r.standard_normal(n)) * (1 << 20) + 0.5).astype(np.int64)[:, None]
+        for step in (0, 1):  # data are redrawn, then clusters and parameters twice given them
+            k = rng_pick(gmm.member_weights(q / float(1 << 20), m.weights()), r.random(n))
+            m = gmm.draw_params(gmm.block_stats(q, k, 2), m, h, spec, 2 * it + step)
+        rows.append(shown(m))
+    chain = np.array(rows)[200:]
+    assert all(_ranks(prior[:, j], chain[:, j]) < 4.5 for j in range(4))
+
+
+def rng_pick(weights, u):
+    from chainframe.functions.rng import pick_cdf
+
+    return pick_cdf(weights, u)
+
+
+def test_joint_distribution_of_the_hidden_markov_model():
+    spec, words_n = hmm.Spec(2, 3, rng="counter"), 5
+    shown = lambda m: (m.start[0], m.trans[0, 0], m.trans[1, 0], m.emit[0, 0], m.emit[0, 0] * m.trans[0, 0])
+    none = {"f": np.zeros((2, 3)), "g": np.zeros(2), "h": np.zeros((2, 2))}
+    prior = np.array([shown(hmm.draw_params(none, hmm.Spec(2, 3, rng="counter", chain=500 + k), 1)) for k in range(1200)])
+    r, rows = np.random.default_rng(4), []
+    m = hmm.draw_params(none, spec, 0)
+    for it in range(1, 1801):
+        y = [int(r.random() >= m.start[0])]
+        for _ in range(words_n - 1):
+            y.append(int(r.random() >= m.trans[y[-1], 0]))
+        w = [int(r.choice(3, p=m.emit[s])) + 1 for s in y]
+        for step in (0, 1):  # both parities
+            y = hmm.step_block([it], [w], [y], m, spec, 2 * it + step).tolist()
+        m = hmm.draw_params(hmm.count_block([w], np.array(y), spec), spec, 2 * it)
+        rows.append(shown(m))
+    chain = np.array(rows)[200:]
+    assert all(_ranks(prior[:, j], chain[:, j]) < 4.5 for j in range(5))
