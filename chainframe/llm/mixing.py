@@ -43,17 +43,37 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float =
 
     The words to take are shared by weight; a source stops at ``max_epochs`` times its size and what it leaves is shared
     among the rest by weight, until none is above.  With the sources in order of limit / weight that is a prefix of stopped
-    sources and one common level for the others.  One row per source: the windows run over that table only.
+    sources and one common level for the others.  Both orders are taken by ranges (``running``), so the table of sources may be large too.
     """
-    in_order = W.orderBy(F.col("source").asc_nulls_last())
-    place = (F.row_number().over(in_order) - 1) % len(weights)
-    limited = sizes.withColumn("weight", F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (place + 1).cast("int"))).withColumn("most", (F.col("source_size") * max_epochs).cast("double"))
-    by_limit = W.orderBy(F.col("most") / F.col("weight"), F.col("source").asc_nulls_last())
-    everything = W.partitionBy()
-    level = (F.sum("source_size").over(everything) * F.lit(share) - F.coalesce(F.sum("most").over(by_limit.rowsBetween(W.unboundedPreceding, -1)), F.lit(0.0))) / F.sum("weight").over(by_limit.rowsBetween(0, W.unboundedFollowing))
-    free = limited.withColumn("level", level).withColumn("free", F.when(F.col("most") / F.col("weight") > F.col("level"), F.col("level")))
-    top = F.max("free").over(everything)
-    return free.select("source", "source_size", F.when(top.isNull(), F.col("most")).otherwise(F.least(F.col("most"), top * F.col("weight"))).alias("target"))
+    placed = running(sizes.withColumn("one", F.lit(1).cast("long")), [F.col("source").asc_nulls_last()], ["one"], "source")
+    weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.col("before_one") % len(weights) + 1).cast("int"))
+    limited = placed.select("source", "source_size", weight.alias("weight"), (F.col("source_size") * max_epochs).cast("double").alias("most"))
+    walked = running(limited.withColumn("rate", F.col("most") / F.col("weight")), [F.col("rate").asc(), F.col("source").asc_nulls_last()], ["most", "weight"], "rate")
+    sums = limited.agg(F.sum("source_size").alias("all_size"), F.sum("weight").alias("all_weight"))  # one row
+    level = (F.col("all_size") * F.lit(share) - F.col("before_most")) / (F.col("all_weight") - F.col("before_weight"))
+    free = walked.crossJoin(F.broadcast(sums)).withColumn("level", level).withColumn("free", F.when(F.col("rate") > F.col("level"), F.col("level")))
+    top = free.agg(F.max("free").alias("top"))  # one row
+    return free.crossJoin(F.broadcast(top)).select("source", "source_size", F.when(F.col("top").isNull(), F.col("most")).otherwise(F.least(F.col("most"), F.col("top") * F.col("weight"))).alias("target"))
+
+
+#: Sources in a range of an order, about.
+SOURCES_PER_RANGE = 100_000
+
+
+def running(df: DataFrame, order: list[Column], values: list[str], name: str) -> DataFrame:
+    """``df`` with ``before_x`` for each value x: its sum over the rows that come first in ``order``.
+
+    Rows are dealt by ranges of the order and written with the number of their range; the ranges' totals are added up (one row each), then each range.
+    """
+    ranges = max(1, df.count() // SOURCES_PER_RANGE)
+    dealt = df.repartitionByRange(ranges, *order) if ranges > 1 else df.coalesce(1)
+    held = written(dealt.withColumn("range", F.spark_partition_id()), f"mix_order_{name}")
+    sums = held.groupBy("range").agg(*[F.sum(v).alias(f"total_{v}") for v in values])
+    earlier = W.orderBy("range").rowsBetween(W.unboundedPreceding, -1)  # one row for each range
+    starts = sums.select("range", *[F.coalesce(F.sum(f"total_{v}").over(earlier), F.lit(0)).alias(f"start_{v}") for v in values])
+    inside = W.partitionBy("range").orderBy(*order).rowsBetween(W.unboundedPreceding, -1)
+    both = held.join(F.broadcast(starts), "range")  # one row for each range
+    return both.select(*df.columns, *[(F.coalesce(F.sum(v).over(inside), F.lit(0)) + F.col(f"start_{v}")).alias(f"before_{v}") for v in values])
 
 
 def n_ranges(n_rows: int, rows_per_range: int = ROWS_PER_RANGE) -> int:

@@ -332,10 +332,22 @@ def test_held_out_accuracy_and_no_peeking(spark):
     assert toxicity.fit(docs, lab)[1].tolist() == toxicity.fit(docs, flipped)[1].tolist()
 
 
+def test_score_equals_a_plain_version(spark, sf):
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    terms, w = toxicity.fit(docs, labels)
+    s = toxicity.Scanner(terms)
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    for r in toxicity.score(docs, labels).collect():
+        p = 1 / (1 + np.exp(-(w[0] + np.array(s.figures(texts[r["doc_id"]])) @ w[1:])))
+        assert abs(r["score"] - p) < 2e-6 and r["predicted"] == int(r["score"] >= 0.5)
+
+
 # --- op5 -------------------------------------------------------------------------------------------------------------
 
 
-def test_mix_meets_targets(spark):
+@pytest.mark.parametrize("per_range", [100_000, 2])
+def test_mix_meets_targets(spark, monkeypatch, per_range):
+    monkeypatch.setattr(mixing, "SOURCES_PER_RANGE", per_range)
     r = random.Random(5)
     rows = [(i, " ".join(["w"] * r.randint(0, 30)), r.choice(["a", "b", "c", "d", None])) for i in range(3000)]
     out = mixing.mix_documents(spark.createDataFrame(rows, "doc_id long, text string, source string"), rows_per_range=50).collect()
@@ -394,6 +406,58 @@ def test_forest_on_fresh_findings(spark):
     assert sum((r["p"] >= 0.5) == bool(r["label"]) for r in judged) / len(judged) >= 0.95
 
 
+def plain_features(c, before, after):
+    n, yes = float(len(c)), lambda x: 1.0 if x else 0.0
+    share = lambda p: len(re.findall(p, c)) / n
+    kinds = "".join("a" if "a" <= x <= "z" else "A" if "A" <= x <= "Z" else "0" if "0" <= x <= "9" else "-" if x in "_+/.-=" else x for x in c)
+    named = len(re.sub("|".join(secret_scan.NAME_WORDS), "", c.lower()))
+    has = lambda words, t: yes(any(w in t.lower() for w in words))
+    values = {
+        "length": n, "digits": share("[0-9]"), "uppers": share("[A-Z]"), "lowers": share("[a-z]"), "others": share("[^A-Za-z0-9]"), "transitions": sum(a != b for a, b in zip(kinds, kinds[1:], strict=False)) / n,
+        "distinct": float(len(set(c))), "hex": yes(re.fullmatch("[0-9a-f]+|[0-9A-F]+", c)), "coverage": (n - named) / n, "slashes": float(c.count("/")), "dots": float(c.count(".")),
+        "extension": yes(re.search(r"(?i)\.(png|jpg|gif|html?|js|css|py|txt|json|xml|gz|zip|pdf|csv|md)$", c)), "uuid": yes(re.fullmatch("(?i)[0-9a-f]{8}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{12}", c)),
+        "prefix": yes(c.startswith(secret_scan.PREFIXES)), "secret_word": has(secret_scan.SECRET_WORDS, before), "other_word": has(secret_scan.OTHER_WORDS, before),
+        "assigned": yes(re.search(r"[=:]\s*[\"'`]?$", before)), "quoted": yes(before[-1:] in "\"'`" and before and after[:1] in "\"'`" and after),
+    }
+    return values
+
+
+def plain_vote(trees, x):
+    def leaf(t):
+        while not isinstance(t, float):
+            t = t[2] if x[secret_scan.FEATURES[t[0]]] <= t[1] else t[3]
+        return t
+
+    return sum(map(leaf, trees)) / len(trees)
+
+
+def test_secret_scan_equals_a_plain_version(spark, sf):
+    trees = secret_scan.forest(spark)
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+    n = 0
+    for r in secret_scan.scan(docs).collect():
+        t = texts[r["doc_id"]]
+        want, last = [], 0
+        places = [(m.start(), m.end()) for m in re.finditer(secret_scan.CANDIDATE, t)]
+        for k, (a, b) in enumerate(places):
+            after = t[b : places[k + 1][0] if k + 1 < len(places) else len(t)][: secret_scan.AFTER]
+            vote = plain_vote(trees, plain_features(t[a:b], t[last:a][-secret_scan.BEFORE :], after))
+            want.append((a, b, round(vote, 9), vote >= secret_scan.THRESHOLD))
+            last = b
+        assert [(f["start"], f["end"], round(f["score"], 9), f["secret"]) for f in r["found"]] == want
+        n += len(want)
+    assert n > 20
+
+
+@pytest.mark.parametrize("size", [2000, 8000])
+def test_many_findings_in_one_text_stay_linear(spark, size):
+    key = "9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"
+    text = f'x token = "{key}" y\n' * (size // 2)
+    found = secret_scan.scan(spark.createDataFrame([(1, text)], "doc_id long, text string"), n_findings=400).first()["found"]
+    assert len(found) == size // 2 and all(text[f["start"] : f["end"]] == key for f in found[:: size // 20])
+
+
 def test_redaction_keeps_everything_else(spark):
     key = "9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"
     text = f'start token = "{key}" and card 4111111111111111 middle\npath static/assets/image-12/index.html end\n\n'
@@ -441,6 +505,34 @@ def test_language_evidence(spark, sf):
     assert got[9001]["language"] == "fr" and not got[9002]["kept"] and not got[9003]["kept"]
 
 
+def test_identification_equals_a_plain_version(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    langs, model = language_id.fit(docs.select("text", F.col("lang").alias("declared")))
+    rows, n = docs.collect(), len(langs)
+    ll = {}
+    for r in rows:
+        at = language_id.trigram_buckets(r["text"])
+        ll[r["doc_id"]] = None if not len(at) else np.round(model[at].sum(0, dtype=np.float64) * (min(len(at), language_id.EFFECTIVE_TRIGRAMS) / len(at)), 6)
+    counts = {}
+    for r in rows:
+        x = counts.setdefault(r["source"], np.zeros(n))
+        if ll[r["doc_id"]] is not None:
+            x[int(ll[r["doc_id"]].argmax())] += 1
+    total = sum(counts.values())
+    smooth = lambda own, above: (own + language_id.SMOOTHING * above) / (own.sum() + language_id.SMOOTHING)
+    suffix = smooth(total, (total + 1) / (total.sum() + n))  # no addresses here: one suffix
+    wrong = np.log((1 - language_id.DECLARED_RIGHT) / (n - 1))
+    got = {r["doc_id"]: r["identified"] for r in language_id.identify(docs).collect()}
+    for r in rows:
+        if ll[r["doc_id"]] is None:
+            assert not got[r["doc_id"]]["kept"]
+            continue
+        told = np.array([0.0 if r["lang"] not in langs else np.log(language_id.DECLARED_RIGHT) if r["lang"] == x else wrong for x in langs])
+        logs = np.r_[ll[r["doc_id"]] + np.log(smooth(counts[r["source"]], suffix)) + np.log(1 - language_id.UNDETERMINED_PRIOR) + told, np.log(language_id.UNDETERMINED_PRIOR / n)]
+        p = np.exp(logs - logs.max())
+        assert got[r["doc_id"]]["language"] == [*langs, "und"][int(logs.argmax())] and abs(got[r["doc_id"]]["confidence"] - p.max() / p.sum()) < 1e-4
+
+
 def test_host_priors_are_smoothed_by_level(spark):
     rows = [("x", "a", 0)] * 90 + [("x", "b", 1)] * 10 + [("y", "c", 1)] * 50
     p = {(r["of_suffix"], r["of_host"]): np.exp(r["log_prior"]) for r in language_id.priors(spark.createDataFrame(rows, "suffix string, host string, text_best int"), 2).collect()}

@@ -19,6 +19,8 @@ def test_pipeline_stages(spark, sf):
         if name == "simhash_near_dedup":
             sets = {i: frozenset(simhash.shingle_hashes(texts[i].encode(), 5).tolist()) for i in ids}
             assert len(set(sets.values())) == len(ids)
+            for i in ids:  # no two that stay are relatives
+                assert not any(j < i and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]) for j in ids)
             everything = {r["doc_id"] for r in before.collect()}
             for lost in everything - set(ids):  # each has a relative that stayed or went with it
                 own = set(simhash.shingle_hashes(texts[lost].encode(), 5).tolist())
