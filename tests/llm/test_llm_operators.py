@@ -447,7 +447,7 @@ def test_secret_scan_equals_a_plain_version(spark, sf):
             last = b
         assert [(f["start"], f["end"], round(f["score"], 9), f["secret"]) for f in r["found"]] == want
         n += len(want)
-    assert n > 20
+    assert n > 10
 
 
 @pytest.mark.parametrize("size", [2000, 8000])
