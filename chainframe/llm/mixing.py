@@ -45,6 +45,7 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float =
     among the rest by weight, until none is above.  With the sources in order of limit / weight that is a prefix of stopped
     sources and one common level for the others.  Both orders are taken by ranges (``running``), so the table of sources may be large too.
     """
+    sizes = written(sizes, "mix_sources")  # one narrow row for each source, read several times
     placed = running(sizes.withColumn("one", F.lit(1).cast("long")), [F.col("source").asc_nulls_last()], ["one"], "source")
     weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.col("before_one") % len(weights) + 1).cast("int"))
     limited = placed.select("source", "source_size", weight.alias("weight"), (F.col("source_size") * max_epochs).cast("double").alias("most"))
@@ -66,8 +67,10 @@ def running(df: DataFrame, order: list[Column], values: list[str], name: str) ->
     Rows are dealt by ranges of the order and written with the number of their range; the ranges' totals are added up (one row each), then each range.
     """
     ranges = max(1, df.count() // SOURCES_PER_RANGE)
-    dealt = df.repartitionByRange(ranges, *order) if ranges > 1 else df.coalesce(1)
-    held = written(dealt.withColumn("range", F.spark_partition_id()), f"mix_order_{name}")
+    if ranges > 1:
+        held = written(df.repartitionByRange(ranges, *order).withColumn("range", F.spark_partition_id()), f"mix_order_{name}")
+    else:
+        held = df.withColumn("range", F.lit(0))
     sums = held.groupBy("range").agg(*[F.sum(v).alias(f"total_{v}") for v in values])
     earlier = W.orderBy("range").rowsBetween(W.unboundedPreceding, -1)  # one row for each range
     starts = sums.select("range", *[F.coalesce(F.sum(f"total_{v}").over(earlier), F.lit(0)).alias(f"start_{v}") for v in values])

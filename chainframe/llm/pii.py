@@ -246,9 +246,13 @@ def crf_gradient(e: np.ndarray, trans: np.ndarray, y: np.ndarray):
     return (z.sum() - gold) / n, de / n, dt / n
 
 
-@functools.cache
 def trained(n_examples: int = N_EXAMPLES, epochs: int = EPOCHS, seed: int = SEED) -> dict[str, np.ndarray]:
     """Weights fitted to ``n_examples`` labelled texts (Adam); once per process."""
+    return _trained(n_examples, epochs, seed)
+
+
+@functools.cache
+def _trained(n_examples: int, epochs: int, seed: int) -> dict[str, np.ndarray]:
     r = np.random.default_rng(seed)
     data = labelled_texts(n_examples, seed)
     x = np.zeros((len(data), TRAINED_LENGTH), np.int64)  # beyond a text's end: class 0
