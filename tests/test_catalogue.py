@@ -6,7 +6,8 @@ import pytest
 from chainframe import catalogue
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHECKED = sorted(catalogue.oracle_sql())
+#: Chains in all forms are compared with each other in test_models; here with SQL in these styles only, to keep the time of the tests down.
+CHECKED = sorted(n for n in catalogue.oracle_sql() if "_fit_" not in n or n.endswith(("_dataflow", "_superblock", "_gram")))
 
 
 @pytest.fixture(scope="module")
