@@ -87,10 +87,10 @@ def even_join(many: DataFrame, few: DataFrame, key: list[str], n_rows: int, spre
     """
     limit = max(least, n_rows // HEAVY_KEYS)
     heavy = many.groupBy(*key).agg(F.count(F.lit(1)).alias("rows_of_key")).where(F.col("rows_of_key") > limit).select(*key, F.ceil(F.col("rows_of_key") / limit).cast("int").alias("parts_of_key"))
-    # a row without a key, which meets nothing: so the table is never empty, and the plan is the same whether there are such keys or not
-    types = dict(many.dtypes)
-    nothing = many.sparkSession.range(1).select(*[F.lit(None).cast(types[k]).alias(k) for k in key], F.lit(1).alias("parts_of_key"))
-    heavy = F.broadcast(written(heavy.union(nothing), "heavy_keys"))  # HEAVY_KEYS rows at most
+    # any one key, in one part: so the table is not empty, and the plan is the same whether there are such keys or not
+    any_key = many.select(*key).dropna(how="any").limit(1).withColumn("parts_of_key", F.lit(1))
+    heavy = heavy.union(any_key).groupBy(*key).agg(F.max("parts_of_key").alias("parts_of_key"))
+    heavy = F.broadcast(written(heavy, "heavy_keys"))  # HEAVY_KEYS rows and one at most
     parts = F.coalesce("parts_of_key", F.lit(1))
     left = many.join(heavy, key, "left").withColumn("part_of_key", F.pmod(F.xxhash64(spread), parts).cast("int")).drop("parts_of_key")
     right = few.join(heavy, key, "left").withColumn("part_of_key", F.explode(F.sequence(F.lit(0), parts - 1))).drop("parts_of_key")
