@@ -10,8 +10,7 @@ blocks make finer cells, so that a cell holds a few fingerprints at any size.
 Documents fold to distinct fingerprints before anything else (a group of copies is one fingerprint).  A cell that holds
 more than ``CELL_LIMIT`` distinct fingerprints all the same, as a crowd of near copies does, is not paired up: its fingerprints are
 written with all their one-bit variants, and those that share a variant are within two bits of each other.  At most 65 fingerprints
-share a variant, so that way is bounded and exact too.  Links between fingerprints are joined into components by alternating
-large-star and small-star steps, each written to the shared folder; hubs are split in their joins.
+share a variant, so that way is bounded and exact too.  Links between fingerprints are joined into components (``components``).
 
 Defined results: a null text is empty; texts without a word have fingerprint zero and link like any other; a text with fewer
 words than the shingle is one shingle; repeated rows and null ids get their component like any row (its id is the smallest
@@ -140,20 +139,63 @@ def links(fps: DataFrame, radius: int = RADIUS, cell_limit: int = CELL_LIMIT, n_
 # --- components ------------------------------------------------------------------------------------------------------
 
 
+#: Edges up to which one task joins them, and nodes that a task holds at once.
+ONE_TASK, HELD_NODES = 250_000, 500_000
+
+
+def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Edges (a, b) that join the same nodes as those of the task: each node with the smallest of its component there."""
+    root: dict = {}
+
+    def top(c):
+        while root[c] != c:
+            root[c] = root[root[c]]
+            c = root[c]
+        return c
+
+    def stars(kind: pa.DataType) -> pa.RecordBatch:
+        ends = [(n, r) for n in root if (r := top(n)) != n]
+        return pa.RecordBatch.from_arrays([pa.array([n for n, _ in ends], kind), pa.array([r for _, r in ends], kind)], names=["a", "b"])
+
+    kind = None
+    for batch in batches:
+        kind = batch.schema.field("a").type
+        for x, y in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), strict=True):
+            root.setdefault(x, x), root.setdefault(y, y)
+            u, v = top(x), top(y)
+            root[max(u, v)] = min(u, v)
+        if len(root) > HELD_NODES:
+            yield stars(kind)
+            root.clear()
+    if root:
+        yield stars(kind)
+
+
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, root) for every node of ``edges``, root the smallest node reachable.
 
-    Alternating large-star and small-star steps until nothing changes; each step's edges are written to the shared folder.
-    Works on any orderable node type; a hub costs one partial row per task in the minimum and is dealt in parts in the join.
+    Each task first keeps a forest of its own edges.  If at most ONE_TASK are left, one task joins them: a plan for each step would cost the
+    driver more.  Otherwise alternating large-star and small-star steps until nothing changes; each step's edges are written to the shared
+    folder.  Nodes are numbers, strings or binary; a hub costs one partial row per task in the minimum and is dealt in parts in the join.
     """
     x, y = F.col(a), F.col(b)
-    e = written(edges.where(x != y).select(F.greatest(x, y).alias("a"), F.least(x, y).alias("b")).distinct(), "components")
+    e = edges.where(x != y).select(F.greatest(x, y).alias("a"), F.least(x, y).alias("b"))
+    e = written(e.mapInArrow(_forest, e.schema), "components")
+    if e.count() <= ONE_TASK:
+        e = written(e.coalesce(1).mapInArrow(_forest, e.schema), "components")
+    else:
+        e = _star_steps(written(e.distinct(), "components"))
+    return e.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("root")).union(e.select("b", "b").distinct().toDF("node", "root"))
+
+
+def _star_steps(e: DataFrame) -> DataFrame:
+    """Edges (a, b) from every node of the distinct edges ``e`` (a > b) to the smallest of its component."""
     mark = lambda d: d.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()  # noqa: E731  one row
     before = mark(e)
     while n := before[0]:
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = even_join(both.where("b > a"), least, ["a"], n, F.col("b")).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        large = written(even_join(both.where("b > a"), least, ["a"], n, F.col("b")).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct(), "large_stars")
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         small = even_join(large, least, ["a"], n, F.col("b")).select(F.explode(F.array(F.struct(F.col("b").alias("a"), F.col("m").alias("b")), F.struct(F.col("a").alias("a"), F.col("m").alias("b")))).alias("e")).select("e.a", "e.b")
         e = written(small.where("a != b").distinct(), "components")
@@ -161,7 +203,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         if now == before:
             break
         before = now
-    return e.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("root")).union(e.select("b", "b").distinct().toDF("node", "root"))
+    return e
 
 
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, radius: int = RADIUS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

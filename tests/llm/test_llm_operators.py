@@ -714,3 +714,16 @@ def test_pairs_that_their_hub_does_not_link_are_found(spark, monkeypatch, limit)
     monkeypatch.setattr(simhash, "BLOCK_CLASSES", 16)
     kept = [x["doc_id"] for x in simhash.one_of_each(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(docs)], "doc_id long, text string")).collect()]
     assert sorted(kept) == sorted(set(range(80)) - {i for i, _ in near})
+
+
+def test_few_links_are_joined_in_two_writes(spark, monkeypatch):
+    r = random.Random(3)
+    pairs, kept, written = [(r.randrange(3000), r.randrange(3000)) for _ in range(1500)], [], simhash.written
+    monkeypatch.setattr(simhash, "written", lambda df, name: kept.append(name) or written(df, name))
+    e = spark.createDataFrame(pairs, "a long, b long").repartition(5).select(F.lpad("a", 5, "0").cast("binary").alias("a"), F.lpad("b", 5, "0").cast("binary").alias("b"))
+    rows = lambda: {(bytes(x), bytes(y)) for x, y in simhash.components(e).collect()}
+    few = rows()
+    assert len(kept) == 2  # steps over all tasks write many tables, and each costs the driver a plan
+    monkeypatch.setattr(simhash, "ONE_TASK", 10)
+    monkeypatch.setattr(simhash, "HELD_NODES", 100)
+    assert rows() == few and len(few) == len({x for p in pairs for x in p if p[0] != p[1]})
