@@ -192,3 +192,24 @@ def test_lasso_start_and_sweeps_are_timed(spark, sf):
     init, sweep = r.seconds()
     assert init > 0 and sweep > 0 and metrics.end_to_end(r) > init
     assert metrics.timing_table(spark, {"x": r}).count() == 3
+
+
+def test_blocks_follow_the_numbers_in_them(spark, monkeypatch):
+    monkeypatch.setattr(vectors, "VALUES_PER_BLOCK", 500)
+    docs = spark.createDataFrame([(i, [1] * 1000, [0] * 1000) for i in range(40)], "doc_id long, words array<int>, states array<int>")
+    assert vectors.blocks_of(docs, "words", even=False) == 80 == vectors.blocks_of(docs, "words")
+    assert superblock.pack_docs(docs).count() > 8  # few rows, but long ones
+    points = docs.select(F.col("doc_id").alias("id"), F.transform("words", lambda w: w.cast("long")).alias("q"))
+    assert superblock.pack(points).count() > 8
+    assert vectors.blocks_of(docs.where("doc_id < 0"), "words") == vectors.blocks_of(docs.where("doc_id < 0"), "words", even=False) == 8
+
+
+def test_features_are_made_for_a_run_of_points_at_a_time(monkeypatch):
+    from chainframe.models import gmm
+    from chainframe.styles import kernels
+
+    spec, w, q = gmm.Spec(3, 4), gmm.fixed_model(3, 4).weights(), np.random.default_rng(1).integers(-1000, 1000, (501, 4))
+    whole, seen, features = kernels.gmm_members(list(range(501)), q, w, spec, 1), [], gmm.features
+    monkeypatch.setattr(kernels, "FEATURE_CELLS", 1500)
+    monkeypatch.setattr(gmm, "features", lambda x: seen.append(len(x)) or features(x))
+    assert (kernels.gmm_members(list(range(501)), q, w, spec, 1) == whole).all() and max(seen) == 100
