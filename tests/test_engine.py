@@ -10,7 +10,7 @@ from chainframe.operators import ops
 from chainframe.plans import chain, fits, metrics
 from chainframe.sources import corpus, tables, versioned
 from chainframe.streaming import streams
-from chainframe.styles import dataflow
+from chainframe.styles import dataflow, superblock
 
 
 def plan_of(df):
