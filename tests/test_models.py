@@ -459,3 +459,39 @@ def test_joint_distribution_of_the_hidden_markov_model():
         rows.append(shown(m))
     chain = np.array(rows)[200:]
     assert all(_ranks(prior[:, j], chain[:, j]) < 4.5 for j in range(5))
+
+
+def test_tables_of_first_draws_equal_the_driver(spark):
+    j = spark.createDataFrame([(0, 1.5), (1, -2.0), (2, 0.0), (3, 0.25)], "j long, b double")
+    spec = blasso.Spec(4)
+    want = blasso.draw_inv_tau2(blasso.Model(np.array([1.5, -2.0, 0.0, 0.25]), 4.0, np.ones(4)), spec, 1)
+    got = {r["j"]: r["v"] for r in blasso.inv_tau2_table(j, 4.0, spec, 1).collect()}
+    assert np.allclose([got[k] for k in range(4)], want, rtol=1e-12)
+    pis = {r["chain"]: r["pi"] for r in gmm.init_pis(j.select(F.col("j").alias("chain")), gmm.Spec(5, 2)).collect()}
+    for c, pi in pis.items():
+        spec = gmm.Spec(5, 2, chain=c)
+        assert np.allclose(pi, gmm.init(gmm.Hyper(1, np.zeros(2), np.ones(2)), spec, pi="dirichlet").pi, rtol=1e-12)
+
+
+def test_topic_counts_and_whole_documents(spark, monkeypatch):
+    z = spark.createDataFrame([(0, [3, 0, 3, 1]), (1, []), (2, [2])], "doc_id long, z array<int>")
+    plan = dataflow.lda_counts_f(z, 4)
+    assert "filter(" not in plan._jdf.queryExecution().toString()
+    assert {r["doc_id"]: r["f"] for r in plan.collect()} == {0: [1, 1, 0, 2], 1: [0, 0, 0, 0], 2: [0, 0, 1, 0]}
+    r = np.random.default_rng(2)
+    docs = docs_of(spark, [(i, r.integers(1, 6, n).tolist()) for i, n in enumerate(r.integers(0, 40, 60))])
+    spec, m = hmm.Spec(3, 5), hmm.fixed_model(3, 5)
+    s = hmm.init_states(docs, spec).persist()
+    t, want = dataflow.hmm_tokens(s).persist(), counts_of(dataflow.hmm_counts(dataflow.hmm_step(s, m, spec, 1)))
+    monkeypatch.setattr(relational, "TUPLES", 50)  # documents go on over several batches
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        step = relational.hmm_step_docs(t, m, spec, 1)
+        assert "FlatMapGroupsInPandas" not in step._jdf.queryExecution().toString()
+        assert counts_of(relational.hmm_counts(step)) == want
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    for how in ("stored", "arith", "window"):  # no tuple for each token and state, which would be sorted
+        step = relational.hmm_step(t, m, spec, 1, how)
+        assert "cum" not in step._jdf.queryExecution().toString() and counts_of(dataflow.hmm_counts_word(step)) == want
+    assert counts_of(pushgraph.hmm_counts(pushgraph.hmm_step(t, m, spec, 1), combiner=False)) == want
