@@ -10,8 +10,8 @@ from chainframe.catalogue.registry import add, query, u
 from chainframe.models import blasso, gmm, hmm, lda
 from chainframe.operators import baselines, linalg
 from chainframe.plans import fits, metrics
-from chainframe.sources import synth
-from chainframe.sources.tables import EMBEDDING_BITS, balances, points, regression4, user_sequences
+from chainframe.sources import corpus, synth
+from chainframe.sources.tables import EMBEDDING_BITS, balances, load, points, regression4, user_sequences
 
 
 def flat(trace):
@@ -105,25 +105,27 @@ for _n, _f in {"summary": metrics.posterior_summary, "ess": lambda t: metrics.es
     add(f"diagnostics_{_n}", lambda spark, d, f=_f: f(_trace(spark, d)).withColumn("idx", F.array_join(F.transform("idx", lambda v: v.cast("string")), ",")))
 
 
-@query("measure_loc")
-def measure_loc(spark, d):
-    """Code lines of each style."""
-    from chainframe.styles import dataflow, pullgraph, pushgraph, relational, superblock
-
-    return spark.createDataFrame([(m.__name__.rpartition(".")[2], metrics.loc(m)) for m in (dataflow, relational, pullgraph, pushgraph, superblock)], "style string, lines int")
-
-
 @query("measure_blowup")
 def measure_blowup(spark, d):
     """Values made and sent per sweep by formula, for the embeddings in ten dimensions."""
-    n = points(spark, d, 10).count()
+    n = points(spark, d, 10).where("size(q) = 10").count()  # the vectors are read and checked, not only counted
     rows = [(s, *map(int, metrics.blowup("gmm", s, n=n, d=10, k=5, p=8, b=8, e=1))) for s in (*fits.STYLES, "pushgraph_no_combiner")]
     return spark.createDataFrame(rows, "style string, made long, sent long")
 
 
-@query("measure_model_bytes")
+_SIZES = f"""with e as (select max(len(embedding))::bigint as d from embeddings),
+p as (select (3 + count(distinct p_brand) + count(distinct p_type) + count(distinct p_size))::bigint as p from part),
+w as (select least({V}, count(distinct word))::bigint as v from (select unnest(regexp_extract_all(lower(text), '[a-z]+')) as word from documents))"""
+
+
+@query("measure_model_bytes", f"""{_SIZES} select 'gmm' as model, 8 * 10 * (1 + d + d * d) as bytes from e
+union all select 'blasso', 8 * (p * p + 2 * p) from p union all select 'hmm', 8 * 20 * (v + 21) from w union all select 'lda', 8 * 100 * v from w""")
 def measure_model_bytes(spark, d):
-    sizes = {"gmm": {"k": 10, "d": 64}, "blasso": {"d": 1000}, "hmm": {"k": 20, "v": 10_000}, "lda": {"k": 100, "v": 10_000}}
+    """Bytes of the models that the tables ask for: dimensions of the embeddings, columns of a design of parts, words of the dictionary."""
+    dims = load(spark, d, "embeddings").agg(F.max(F.size("embedding"))).first()[0]
+    columns = 3 + sum(load(spark, d, "part").agg(*[F.count_distinct(c) for c in ("p_brand", "p_type", "p_size")]).first())
+    words = min(V, corpus.stats(load(spark, d, "documents")).first()["n_words"])
+    sizes = {"gmm": {"k": 10, "d": dims}, "blasso": {"d": columns}, "hmm": {"k": 20, "v": words}, "lda": {"k": 100, "v": words}}
     return spark.createDataFrame([(m, metrics.model_bytes(m, **s)) for m, s in sizes.items()], "model string, bytes long")
 
 
