@@ -97,6 +97,22 @@ def even_join(many: DataFrame, few: DataFrame, key: list[str], n_rows: int, spre
     return left.join(right, [*key, "part_of_key"]).drop("part_of_key")
 
 
+#: Rows of a key that ``parted_join`` leaves together.
+PART_ROWS = 256
+
+
+def parted_join(many: DataFrame, few: DataFrame, key: list[str], size: str, spread: Column) -> DataFrame:
+    """Inner join of ``many`` with ``few`` (one row for each key) on ``key``, where a key may have any share of the rows of ``many``.
+
+    Both have the column ``size``, equal for all rows of a key: how many rows ``many`` has of it at most.  A key is dealt in parts of about
+    PART_ROWS rows by the hash of ``spread``.  Unlike ``even_join`` that takes no table of heavy keys, so one plan less for the driver.
+    """
+    parts = F.ceil(F.greatest(F.col(size), F.lit(1)) / PART_ROWS).cast("int")
+    left = many.withColumn("part_of_key", F.pmod(F.xxhash64(spread), parts).cast("int"))
+    right = few.withColumn("part_of_key", F.explode(F.sequence(F.lit(0), parts - 1))).drop(size)
+    return left.join(right, [*key, "part_of_key"]).drop("part_of_key")
+
+
 def words(text: Column) -> Column:
     """Array of the words of ``text``; a null text has none."""
     return F.filter(F.split(F.coalesce(text, F.lit("")), WORD_GAP), lambda w: w != "")

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from chainframe.llm.common import even_join, written
+from chainframe.llm.common import even_join, parted_join, written
 
 HASH_SEED = 42
 SHINGLE = 3
@@ -309,10 +309,12 @@ def verified(pairs: DataFrame, rows: DataFrame, classes: DataFrame, similarity:
 
 
 def promising(pairs: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
-    """The ``pairs`` (sig, hub) that the sampled features do not rule out."""
+    """The ``pairs`` (sig, hub) that the sampled features do not rule out.
+
+    Both joins are with a written table, so Spark itself splits the rows of a hub that fill a task.
+    """
     low = classes.select("sig", "low")
-    pairs = written(pairs, "similar_pairs")
-    compared = even_join(pairs.join(low, "sig"), low.select(F.col("sig").alias("hub"), F.col("low").alias("hub_low")), ["hub"], pairs.count(), F.col("sig"))
+    compared = pairs.join(low, "sig").join(low.select(F.col("sig").alias("hub"), F.col("low").alias("hub_low")), "hub")
     return compared.where(F.pandas_udf(_agreement, "double")("low", "hub_low") >= similarity - ALLOWANCE).select("sig", "hub")
 
 
@@ -402,18 +404,17 @@ def unlinked_links(met: DataFrame, linked: DataFrame, rows: DataFrame, classes:
     written that is not a link.  That work grows with the square of the classes of a place whose hub does not link them, and only of those.
     """
     place_limit = PLACE_LIMIT if place_limit is None else place_limit
-    n_met = met.count()
     comp = classes.select("sig", "low", "parts").join(linked, F.col("sig") == F.col("node"), "left").select("sig", "low", "parts", F.coalesce("root", "sig").alias("comp"))
     at = met.where("met > 2").select("place", "part", "met", "sig").join(comp.select("sig", "comp"), "sig")
-    mixed = at.groupBy("place", "part").agg(F.min("comp").alias("c"), F.max("comp").alias("d")).where("c != d").select("place", "part")
-    at = written(even_join(at, mixed, ["place", "part"], n_met, F.col("sig")).select("place", "part", "met", "sig"), "unlinked_places")
+    mixed = at.groupBy("place", "part").agg(F.max("met").alias("met"), F.min("comp").alias("c"), F.max("comp").alias("d")).where("c != d").select("place", "part", "met")
+    at = written(parted_join(at, mixed, ["place", "part"], "met", F.col("sig")).select("place", "part", "met", "sig"), "unlinked_places")
     some = at.where(F.col("met") <= place_limit).join(comp, "sig").groupBy("place", "part").agg(F.collect_list(F.struct("sig", "comp", "low", "parts")).alias("all"))
     near = some.select("place", "all").mapInArrow(_place_rows(similarity), "sig binary, hub binary")
     full = at.where(F.col("met") > place_limit)
     sets = shingle_sets(full.select("sig").distinct(), rows, classes)
     size = sets.select("sig", F.size("shingles").alias("size"))
-    pieces = full.join(size, "sig").groupBy("place", "part").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_CLASSES), F.ceil(F.sum("size") / BLOCK_SHINGLES)).cast("int").alias("n"))
-    dealt = even_join(full, pieces, ["place", "part"], n_met, F.col("sig")).withColumn("block", F.pmod(F.xxhash64("sig"), F.col("n")).cast("int"))
+    pieces = full.join(size, "sig").groupBy("place", "part").agg(F.max("met").alias("met"), F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_CLASSES), F.ceil(F.sum("size") / BLOCK_SHINGLES)).cast("int").alias("n"))
+    dealt = parted_join(full, pieces, ["place", "part"], "met", F.col("sig")).withColumn("block", F.pmod(F.xxhash64("sig"), F.col("n")).cast("int"))
     paired = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("n") - 1))).select("place", "part", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "sig")
     held = paired.join(sets.join(comp, "sig"), "sig").groupBy("place", "part", "lo", "hi").agg(F.collect_list(F.struct("block", "sig", "comp", "low", "parts", "shingles")).alias("all"))
     by_block = held.select("place", "lo", "hi", "all").mapInArrow(_block_rows(similarity), "sig binary, hub binary")
@@ -436,12 +437,12 @@ def similar_groups(docs: DataFrame, similarity: float = SIMILARITY, id_col: str
     whole = components(links(classes.select("fp").distinct()))
     classes = written(classes.join(whole, F.col("fp") == F.col("node"), "left").select("sig", "first", "n", "low", F.concat(F.array(F.coalesce("root", "fp")), "bands").alias("parts")), "placed_classes")
     places = classes.select("sig", "n", F.posexplode("parts").alias("place", "part")).withColumn("place", F.col("place") - 1)
-    counts = places.groupBy("place", "part").agg(F.count(F.lit(1)).alias("met")).where("met > 1")
-    met = written(even_join(places, counts, ["place", "part"], classes.count() * (BANDS + 1), F.col("sig")), "sketch_places")
+    counts = written(places.groupBy("place", "part").agg(F.count(F.lit(1)).alias("met")).where("met > 1"), "sketch_counts")
+    met = written(places.join(counts, ["place", "part"]), "sketch_places")
     degree = met.groupBy("sig").agg(F.sum("met").alias("degree"))
-    ranked = met.join(degree, "sig").select("place", "part", "sig", F.struct("degree", "n", "sig").alias("rank"))
-    hubs = ranked.groupBy("place", "part").agg(F.max("rank").alias("hub")).select("place", "part", F.col("hub.sig").alias("hub"))
-    tried = even_join(met, hubs, ["place", "part"], met.count(), F.col("sig")).where("sig != hub").select("sig", "hub").distinct()
+    ranked = met.join(degree, "sig").select("place", "part", "met", F.struct("degree", "n", "sig").alias("rank"))
+    hubs = ranked.groupBy("place", "part").agg(F.max("met").alias("met"), F.max("rank").alias("hub")).select("place", "part", "met", F.col("hub.sig").alias("hub"))
+    tried = parted_join(met, hubs, ["place", "part"], "met", F.col("sig")).where("sig != hub").select("sig", "hub").distinct()
     by_hub = written(verified(promising(tried, classes, similarity), rows, classes, similarity), "hub_links")
     rest = unlinked_links(met, components(by_hub, "sig", "hub"), rows, classes, similarity)
     linked = components(by_hub.union(rest), "sig", "hub")
@@ -460,6 +461,7 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """
     kept = similar_groups(docs, similarity).where((F.col("group.doc_id").eqNullSafe(F.col("doc_id"))) & (F.col("group.tkey") == F.col("tkey")))
     kept = kept.groupBy(F.col("doc_id").alias("kept_id"), F.col("tkey").alias("kept_key")).agg(F.count(F.lit(1)).alias("kept_rows"))
+    kept = written(kept, "kept_documents")  # narrow; both parts of the result take it, without the plan above it
     rows = docs.select(F.struct("*").alias("row"), F.col("doc_id").cast("long").alias("row_id"), F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).alias("row_key"))
     chosen = rows.join(kept, F.col("row_id").eqNullSafe(F.col("kept_id")) & (F.col("row_key") == F.col("kept_key")))
     single = chosen.where("kept_rows = 1").select("row.*")

@@ -13,7 +13,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from chainframe.llm import chat_format, decontaminate, host_quality, language_id, mixing, pii, queries, secret_scan, simhash, toxicity, warc
-from chainframe.llm.common import even_join, n_words, starts, words
+from chainframe.llm.common import even_join, n_words, parted_join, starts, words
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 ODD = [(1, None, None, None, None), (2, "", "en", "s", 0), (3, "  \n\t ", "en", "s", 5), (3, "  \n\t ", "en", "s", 5), (None, "word " * 3, "fr", None, 15), (5, "x" * 70_000, "de", "t", 70_000), (6, "the and of it " * 12_000, "en", "t", 168_000)]
@@ -727,3 +727,23 @@ def test_few_links_are_joined_in_two_writes(spark, monkeypatch):
     monkeypatch.setattr(simhash, "ONE_TASK", 10)
     monkeypatch.setattr(simhash, "HELD_NODES", 100)
     assert rows() == few and len(few) == len({x for p in pairs for x in p if p[0] != p[1]})
+
+
+def test_keys_of_known_size_are_dealt_in_parts(spark):
+    many = spark.createDataFrame([(1, k, 900) for k in range(900)] + [(2, k, 5) for k in range(5)] + [(None, 1, 1), (4, 0, None)], "key int, v int, met long")
+    few = spark.createDataFrame([(1, "a", 900), (2, "b", 5), (3, "c", 7), (4, "d", None)], "key int, w string, met long")
+    joined = parted_join(many, few, ["key"], "met", F.col("v"))
+    assert sorted((r["key"], r["v"], r["w"]) for r in joined.collect()) == [(1, k, "a") for k in range(900)] + [(2, k, "b") for k in range(5)] + [(4, 0, "d")]
+    assert joined.columns == ["key", "v", "met", "w"]
+
+
+def test_near_duplicates_ask_for_few_tables_of_heavy_keys(spark, monkeypatch):
+    from chainframe.llm import common
+
+    kept, written = [], common.written
+    for module in (common, simhash):
+        monkeypatch.setattr(module, "written", lambda df, name: kept.append(name) or written(df, name))
+    docs = shapes()["all"]
+    got = simhash.one_of_each(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(docs)], "doc_id long, text string"))
+    assert sorted(x["doc_id"] for x in got.collect()) == similar_by_brute_force(docs)[0]
+    assert kept.count("heavy_keys") == 2 and len(kept) <= 26  # each written table costs the driver a plan
