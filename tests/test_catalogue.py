@@ -33,3 +33,14 @@ def test_query_equals_sql(spark, sf, db, name):
 
 def test_flagship(spark, sf):
     assert catalogue.flagship(spark, sf).count() == 10
+
+
+@pytest.mark.parametrize("last", [[0.5] * 9, None, [0.5] * 9 + [float("nan")]])
+def test_blowup_reads_the_vectors_it_counts(spark, tmp_path, last):
+    def made(vectors, folder):
+        spark.createDataFrame(list(enumerate(vectors)), "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/{folder}/embeddings.parquet")
+        return {r["style"]: r["made"] for r in catalogue.queries()["measure_blowup"](spark, f"{tmp_path}/{folder}").collect()}
+
+    assert made([[0.5] * 64] * 30, "sound")["pullgraph"] == 30 * 5 * 110
+    with pytest.raises(Exception, match="embedding is null, too short or not finite"):  # a bare count reads no vector and sees nothing
+        made([[0.5] * 64] * 30 + [last], "broken")
