@@ -105,6 +105,40 @@ for _n, _f in {"summary": metrics.posterior_summary, "ess": lambda t: metrics.es
     add(f"diagnostics_{_n}", lambda spark, d, f=_f: f(_trace(spark, d)).withColumn("idx", F.array_join(F.transform("idx", lambda v: v.cast("string")), ",")))
 
 
+def _re2(pattern):
+    """A pattern of ``metrics`` as an SQL text: RE2 never goes back, so it has no possessive repeats."""
+    return "'" + pattern.replace("*+", "*") + "'"
+
+
+_RAW = {tag: _re2("^" + metrics.raw_element(tag)) for tag in ("style", "script")}
+_BLANK = r"regexp_replace({}, '[^\n]+', ' ', 'g')".format
+
+
+def _part(tag, k):
+    return f"regexp_extract(t, {_RAW[tag]}, {k})"
+
+
+def _inside(tag, pieces):
+    code = f"array_to_string(list_transform(regexp_extract_all({_part(tag, 2)}, {_re2(pieces)}), lambda p: case when regexp_matches(p, {_re2(metrics.COMMENT[tag])}) then {_BLANK('p')} else p end), '')"
+    return f"array_to_string(list_transform(pieces, lambda t: case when regexp_matches(t, {_RAW[tag]}) then {_BLANK(_part(tag, 1))} || {code} || {_BLANK(_part(tag, 3))} else {_BLANK('t')} end), '')"
+
+
+def _around():
+    raw = " ".join(f"when regexp_matches(t, {_RAW[tag]}) then {_part(tag, 1)} || {_BLANK(_part(tag, 2))} || {_part(tag, 3)}" for tag in _RAW)
+    return f"array_to_string(list_transform(pieces, lambda t: case when starts_with(t, '<!--') then {_BLANK('t')} {raw} else t end), '')"
+
+
+_LINES = {"markup": _around(), "style": _inside("style", metrics.STYLE_PIECES), "script": _inside("script", metrics.SCRIPT_PIECES)}
+LOC_SQL = rf"""with cut as (select page_id, regexp_extract_all(regexp_replace(coalesce(html, ''), '\r\n?', chr(10), 'g'), {_re2(metrics.PAGE_PIECES)}) as pieces from pages)
+select page_id, {", ".join(f"len(regexp_extract_all({x}, '{metrics.CODE_LINE}'))::bigint as {n}" for n, x in _LINES.items())} from cut"""
+
+
+@query("measure_loc", LOC_SQL)
+def measure_loc(spark, d):
+    """Code lines of each page's source, by language."""
+    return metrics.page_loc(load(spark, d, "pages"))
+
+
 @query("measure_blowup")
 def measure_blowup(spark, d):
     """Values made and sent per sweep by formula, for the embeddings in ten dimensions."""

@@ -46,6 +46,59 @@ def loc(module: ModuleType | str) -> int:
     return len(lines)
 
 
+# Pages are source too.  The patterns mean the same in Java and, without the possessive "+", in RE2; no branch of them ever has to go back.
+_SPACE = r"[ \t\n\f\r]"
+_TAG_REST = rf"(?:={_SPACE}*+(?:\x22[^\x22]*+(?:\x22|\z)|\x27[^\x27]*+(?:\x27|\z)|[^ \t\n\f\r>\x22\x27][^ \t\n\f\r>]*+|)|[^>=])*+(?:>|\z)"
+_BLOCK_COMMENT = r"/\*.*?(?:\*/|\z)"
+_STRINGS = [rf"{q}(?:\\.|[^{q}\\\n])*+{q}?" for q in (r"\x22", r"\x27")]
+
+
+def _name(tag: str) -> str:
+    return "".join(f"[{c}{c.upper()}]" for c in tag)
+
+
+def raw_element(tag: str) -> str:
+    """Pattern of an element without tags or comments inside, in three groups: start tag, content, end tag; what is not closed goes to the end."""
+    rest = rf"(?:>|(?:{_SPACE}|/){_TAG_REST})"
+    return rf"(?s)(<{_name(tag)}{rest})(.*?)(</{_name(tag)}{rest}|\z)"
+
+
+#: Pieces of a page: comments, raw elements, tags and text.
+PAGE_PIECES = "|".join([r"(?s)<!--(?:-?>|.*?(?:--!?>|\z))", *map(raw_element, ("script", "style", "title", "textarea", "iframe", "xmp", "noembed", "noframes")), rf"</?[a-zA-Z]{_TAG_REST}", "[^<]+", "<"])
+#: Pieces of a script: strings, comments, and anything else.  A regular expression is not told from a division.
+SCRIPT_PIECES = "|".join([r"(?s)" + _STRINGS[0], _STRINGS[1], r"\x60(?:\\.|[^\x60\\])*+\x60?", r"//[^\n]*", r"<!--[^\n]*", _BLOCK_COMMENT, r"[^\x22\x27\x60/<]+", "."])
+#: Pieces of a style sheet; an address without quotation marks is one.
+STYLE_PIECES = "|".join([r"(?s)" + _STRINGS[0], _STRINGS[1], _BLOCK_COMMENT, rf"{_name('url')}\([^)\x22\x27\n]*", r"[^\x22\x27/uU]+", "."])
+#: How comments begin, by language.
+COMMENT = {"script": r"^(?://|/\*|<!--)", "style": r"^/\*"}
+CODE_LINE = r"[^ \t\f\n][^\n]*"
+
+
+def page_loc(pages: DataFrame) -> DataFrame:
+    """(page_id, markup, style, script): code lines of each page by language, which are those that hold something of it other than comments and blanks.
+
+    Lines end as Python reads them (\\n, \\r\\n or \\r); a line of several languages counts for each; text between tags is markup; no html is no line.
+    """
+    blank = lambda x: F.regexp_replace(x, r"[^\n]+", " ")  # noqa: E731  only the ends of lines stay
+    part = lambda t, tag, k: F.regexp_extract(t, raw_element(tag), k)
+    is_raw = lambda t, tag: t.rlike(rf"^<{_name(tag)}(?:{_SPACE}|[/>])")
+    joined = lambda pieces, f: F.array_join(F.transform(pieces, f), "")
+
+    def code(text, tag, pieces):
+        return joined(F.regexp_extract_all(text, F.lit(pieces), F.lit(0)), lambda p: F.when(p.rlike(COMMENT[tag]), blank(p)).otherwise(p))
+
+    def inside(tag, pieces):
+        return joined("pieces", lambda t: F.when(is_raw(t, tag), F.concat(blank(part(t, tag, 1)), code(part(t, tag, 2), tag, pieces), blank(part(t, tag, 3)))).otherwise(blank(t)))
+
+    def around(t):
+        bare = lambda tag: F.concat(part(t, tag, 1), blank(part(t, tag, 2)), part(t, tag, 3))
+        return F.when(t.startswith("<!--"), blank(t)).when(is_raw(t, "script"), bare("script")).when(is_raw(t, "style"), bare("style")).otherwise(t)
+
+    cut = pages.select("page_id", F.regexp_extract_all(F.regexp_replace(F.coalesce("html", F.lit("")), r"\r\n?", "\n"), F.lit(PAGE_PIECES), F.lit(0)).alias("pieces"))
+    texts = {"markup": joined("pieces", around), "style": inside("style", STYLE_PIECES), "script": inside("script", SCRIPT_PIECES)}
+    return cut.select("page_id", *[F.regexp_count(x, F.lit(CODE_LINE)).cast("long").alias(n) for n, x in texts.items()])
+
+
 @dataclass
 class Guarded:
     status: str

@@ -44,3 +44,28 @@ def test_blowup_reads_the_vectors_it_counts(spark, tmp_path, last):
     assert made([[0.5] * 64] * 30, "sound")["pullgraph"] == 30 * 5 * 110
     with pytest.raises(Exception, match="embedding is null, too short or not finite"):  # a bare count reads no vector and sees nothing
         made([[0.5] * 64] * 30 + [last], "broken")
+
+
+PAGES = [  # html, code lines of markup, style and script, counted by hand
+    (None, (0, 0, 0)),
+    (" \t\r\n\n", (0, 0, 0)),
+    ("<p>a\r\n\r\nb\rc</p>", (3, 0, 0)),
+    ("<p>\n<!-- a\nb\n-->\n<!--> c", (2, 0, 0)),
+    ('<a title="<!--"\n>b</a>\n<!-- never closed\n</p>', (2, 0, 0)),
+    ("<title><!-- text\n</title>\n-->", (3, 0, 0)),
+    ("<STYLE>\np{margin:0} /* a\nb */\nq{}\n/* c */\n</style >\n<style>i{}</style><style>b{}</style>", (3, 3, 0)),
+    ('<script>\n// a\nvar t = "</p> // b"; /* c\n\nd */\n\nf(`\n// text\n`);\n</script>', (2, 0, 4)),
+    ("<script src='>'>'/*'\n/*'*/\n", (1, 0, 1)),
+    ("<scripts>\n// text\n<script", (3, 0, 0)),
+    ("<a " + 'b="c" ' * 100_000 + ">\n<script>'" + r"\'" * 100_000 + "';\n</script>", (3, 0, 1)),
+]
+
+
+def test_code_lines_are_those_of_the_pages(spark, tmp_path):
+    spark.createDataFrame([(k, html) for k, (html, _) in enumerate(PAGES)], "page_id long, html string").coalesce(1).write.parquet(f"{tmp_path}/pages.parquet")
+    want = [(k, *lines) for k, (_, lines) in enumerate(PAGES)]
+    cols = ["page_id", "markup", "style", "script"]
+    assert sorted(map(tuple, catalogue.queries()["measure_loc"](spark, str(tmp_path)).select(*cols).collect())) == want
+    con = duckdb.connect()
+    con.sql(f"create view pages as select * from '{tmp_path}/pages.parquet/*.parquet'")
+    assert sorted(con.sql(catalogue.oracle_sql()["measure_loc"]).select(*cols).fetchall()) == want
