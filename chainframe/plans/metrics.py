@@ -65,12 +65,26 @@ def raw_element(tag: str) -> str:
 
 #: Pieces of a page: comments, raw elements, tags and text.
 PAGE_PIECES = "|".join([r"(?s)<!--(?:-?>|.*?(?:--!?>|\z))", *map(raw_element, ("script", "style", "title", "textarea", "iframe", "xmp", "noembed", "noframes")), rf"</?[a-zA-Z]{_TAG_REST}", "[^<]+", "<"])
-#: Pieces of a script: strings, comments, and anything else.  A regular expression is not told from a division.
-SCRIPT_PIECES = "|".join([r"(?s)" + _STRINGS[0], _STRINGS[1], r"\x60(?:\\.|[^\x60\\])*+\x60?", r"//[^\n]*", r"<!--[^\n]*", _BLOCK_COMMENT, r"[^\x22\x27\x60/<]+", "."])
+_BLANKS = r"[ \t\f]"
+
+
+def _regex(end: str) -> str:
+    """Pattern of a script's regular expression; with ``end`` "?", what is not closed goes to the end of the line."""
+    in_set = rf"\[(?:\\[^\n]|[^\]\\\n])*+\]{end}"
+    return rf"/(?:\\[^\n]|[^*/\\\[\n]|{in_set})(?:\\[^\n]|[^/\\\[\n]|{in_set})*+/{end}"
+
+
+_OPERATOR = r"(?:=>|[({\[,;:=!?&|~^%+*-])"
+_KEYWORD = "(?:return|typeof|case|in|of|instanceof|delete|void|throw|new|else|do|yield|await)"
+#: Pieces of a script: strings, comments, regular expressions with what is before them, words, and anything else.
+SCRIPT_PIECES = "|".join([
+    r"(?s)" + _STRINGS[0], _STRINGS[1], r"\x60(?:\\.|[^\x60\\])*+\x60?", r"//[^\n]*", r"<!--[^\n]*", _BLOCK_COMMENT, rf"(?:^|\n){_BLANKS}*+-->[^\n]*", r"\+\+|--",
+    rf"(?:^|{_OPERATOR}|{_KEYWORD})(?:{_BLANKS}|\n)*+{_regex('?')}", rf"\n{_BLANKS}*+{_regex('')}", r"[^ \t\n\f\x22\x27\x60/(){}\[\],;:=!?&|~^%+*<>-]+", rf"{_BLANKS}+", ".",
+])
 #: Pieces of a style sheet; an address without quotation marks is one.
 STYLE_PIECES = "|".join([r"(?s)" + _STRINGS[0], _STRINGS[1], _BLOCK_COMMENT, rf"{_name('url')}\([^)\x22\x27\n]*", r"[^\x22\x27/uU]+", "."])
 #: How comments begin, by language.
-COMMENT = {"script": r"^(?://|/\*|<!--)", "style": r"^/\*"}
+COMMENT = {"script": rf"^(?://|/\*|<!--|\n?{_BLANKS}*-->)", "style": r"^/\*"}
 CODE_LINE = r"[^ \t\f\n][^\n]*"
 
 
@@ -78,6 +92,8 @@ def page_loc(pages: DataFrame) -> DataFrame:
     """(page_id, markup, style, script): code lines of each page by language, which are those that hold something of it other than comments and blanks.
 
     Lines end as Python reads them (\\n, \\r\\n or \\r); a line of several languages counts for each; text between tags is markup; no html is no line.
+    In a script, "/" after a comment, ")", "]" or "}" of the same line divides, and one that begins a line and is closed in it begins a regular expression.
+    A script ends at its first end tag, also where "<!-- <script" before it would make a browser read on.
     """
     blank = lambda x: F.regexp_replace(x, r"[^\n]+", " ")  # noqa: E731  only the ends of lines stay
     part = lambda t, tag, k: F.regexp_extract(t, raw_element(tag), k)

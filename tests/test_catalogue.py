@@ -69,3 +69,25 @@ def test_code_lines_are_those_of_the_pages(spark, tmp_path):
     con = duckdb.connect()
     con.sql(f"create view pages as select * from '{tmp_path}/pages.parquet/*.parquet'")
     assert sorted(con.sql(catalogue.oracle_sql()["measure_loc"]).select(*cols).fetchall()) == want
+
+
+SCRIPTS = [  # content of a script element, its code lines, counted by hand
+    ("\nvar a = s.replace(/\\/*$/, '');\nf(a);\n", 2),  # "/*" inside a regular expression begins no comment
+    ("\nreturn /[/*`]/g\n// text\n/* text */\n", 1),
+    ("\nf([\n// it\n/`/,\n/* ` */\n/\\//\n]);\n", 4),
+    ("/`/.test(b);\n// text\n", 1),
+    ("\nx = i++ / 2 /* /\n*/ + returned / 3 // /`\n\ny = (a) / b['/'] / c\n", 3),
+    ("\nx = y\n/ 2 + `\n//` / 3;\n", 3),  # a division goes on; the second line of the string is code
+    ("\nf = a => /[\\]`]/.test(a); // `\n// text\n", 1),
+    ("\n<!-- text\nwhile (n-->0) {\n}\n --> text\n", 2),
+    ("\na = " + "=/[" * 100_000 + "\n" * 100_000, 1),
+]
+
+
+def test_code_lines_of_scripts_tell_regular_expressions_from_divisions(spark, tmp_path):
+    spark.createDataFrame([(k, f"<script>{code}</script>") for k, (code, _) in enumerate(SCRIPTS)], "page_id long, html string").coalesce(1).write.parquet(f"{tmp_path}/pages.parquet")
+    want = [(k, lines) for k, (_, lines) in enumerate(SCRIPTS)]
+    assert sorted(map(tuple, catalogue.queries()["measure_loc"](spark, str(tmp_path)).select("page_id", "script").collect())) == want
+    con = duckdb.connect()
+    con.sql(f"create view pages as select * from '{tmp_path}/pages.parquet/*.parquet'")
+    assert sorted(con.sql(catalogue.oracle_sql()["measure_loc"]).select("page_id", "script").fetchall()) == want
