@@ -228,8 +228,8 @@ F_SQL = f"{Z_SQL}, fc as (select g.doc_id, g.t, count(z.z) as f from (select doc
 
 @query("lda_counts_f", f"with {F_SQL} select doc_id, t::int as t, f::bigint as f from fc")
 def lda_counts_f(spark, d):
-    f = dataflow.lda_counts_f(dataflow.lda_topics(_weighted(spark, d), PHI, LSPEC, 1), T)
-    return f.select("doc_id", F.posexplode("f").alias("t", "f"))
+    f = dataflow.lda_counts_f(dataflow.lda_topics(_weighted(spark, d), PHI, LSPEC, 1, "arrow"), T)
+    return f.select("doc_id", F.posexplode_outer("f").alias("t", "f"))  # the plain form would take the counts twice more, for a filter of empty arrays
 
 
 @query("lda_theta_draw", f"with {F_SQL}, g as (select doc_id, t, {gamma('(1 + f)::double', 'lda', 7, 0, 1, 'theta', '=doc_id', '=t')} as g from fc) select doc_id, t::int as t, {cents('g / sum(g) over (partition by doc_id)')} as p from g")

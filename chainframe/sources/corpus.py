@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -25,9 +26,39 @@ def strip_html(html: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(html, r"(?is)<(script|style)[^>]*>.*?</\1>", " "), r"<[^>]*>", " ")
 
 
+#: Bytes of text whose tokens are found at a time.
+TOKEN_RUN = 1 << 20
+
+
+def token_runs(texts: list[str | None]) -> Iterator[tuple[np.ndarray, pa.StringArray]]:
+    """The tokens of texts, a run of whole texts at a time: the number of each text of the run, and all of them in order."""
+    a = 0
+    while a < len(texts):
+        run, size = [], 0
+        while a < len(texts) and size < TOKEN_RUN:
+            run.append((texts[a] or "").lower().encode())
+            size, a = size + len(run[-1]) + 1, a + 1
+        raw = np.frombuffer(b"\n".join([*run, b""]), np.uint8)
+        letter = raw - np.uint8(97) < 26  # bytes of other alphabets are above
+        edge = np.flatnonzero(letter[1:] != letter[:-1]) + 1
+        edge = np.concatenate([[0], edge]) if len(letter) and letter[0] else edge  # each text ends with a byte that is no letter
+        start, end = edge[::2], edge[1::2]
+        offsets = np.concatenate([[0], np.cumsum(end - start)]).astype(np.int32)
+        tokens = pa.StringArray.from_buffers(len(start), pa.py_buffer(offsets), pa.py_buffer(raw[letter]))
+        n = np.diff(np.searchsorted(start, np.cumsum([len(x) + 1 for x in run])), prepend=0)
+        yield n, tokens
+
+
 def vocabulary(docs: DataFrame, size: int, text_col: str = "text") -> DataFrame:
     """(w, word, n): the ``size`` most frequent words, ties by word; w from 1."""
-    counts = docs.select(F.explode(tokenize(F.col(text_col))).alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for _, tokens in token_runs(b.column("text").to_pylist()):
+                c = tokens.value_counts()
+                yield pa.RecordBatch.from_arrays([c.field("values"), c.field("counts")], names=["word", "n"])
+
+    counts = docs.select(F.col(text_col).alias("text")).mapInArrow(counted, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
     top = counts.orderBy(F.desc("n"), "word").limit(size)
     # a window over ``size`` rows
     return top.select(F.row_number().over(W.orderBy(F.desc("n"), "word")).alias("w"), "word", "n")
@@ -42,13 +73,18 @@ def token_table(docs: DataFrame, vocab: DataFrame, id_col: str = "doc_id", text_
 
 def encode(docs: DataFrame, vocab: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Document form (doc_id, words): the same in one row per document, without a shuffle."""
-    ids = {r["word"]: r["w"] for r in vocab.select("word", "w").collect()}  # the dictionary has a fixed size
-    found = re.compile("[a-z]+").findall
+    found = vocab.select("word", "w").collect()  # the dictionary has a fixed size
+    known, numbers = pa.array([r["word"] for r in found], pa.string()), np.array([r["w"] for r in found], np.int32)
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            words = [[w for t in found((x.as_py() or "").lower()) if (w := ids.get(t))] for x in b.column("text")]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(words, pa.list_(pa.int32()))], names=["doc_id", "words"])
+            a = 0
+            for n, tokens in token_runs(b.column("text").to_pylist()):
+                at = pc.index_in(tokens, value_set=known).fill_null(-1).to_numpy(zero_copy_only=False)
+                kept = np.concatenate([[0], np.cumsum(at >= 0)])[np.concatenate([[0], np.cumsum(n)])]  # tokens of the dictionary before each text
+                words = pa.ListArray.from_arrays(pa.array(kept, pa.int32()), pa.array(numbers[at[at >= 0]], pa.int32()))
+                yield pa.RecordBatch.from_arrays([b.column("doc_id").slice(a, len(n)), words], names=["doc_id", "words"])
+                a += len(n)
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(rows, "doc_id long, words array<int>")
 

@@ -213,3 +213,25 @@ def test_features_are_made_for_a_run_of_points_at_a_time(monkeypatch):
     monkeypatch.setattr(kernels, "FEATURE_CELLS", 1500)
     monkeypatch.setattr(gmm, "features", lambda x: seen.append(len(x)) or features(x))
     assert (kernels.gmm_members(list(range(501)), q, w, spec, 1) == whole).all() and max(seen) == 100
+
+
+def test_token_runs_equal_the_expression(spark, sf, monkeypatch):
+    odd = [None, "", "zz", "Zz9a", "9", "\n", "a\nb", "\u0130stanbul \u212a \u00e9t\u00e9", "x" * 70, "", None]
+    base = tables.load(spark, sf, "documents").select("doc_id", "text").union(spark.createDataFrame([(10**6 + i, t) for i, t in enumerate(odd)], "doc_id long, text string"))
+    want = {r["doc_id"]: r["w"] for r in base.select("doc_id", corpus.tokenize(F.col("text")).alias("w")).collect()}
+    rows = base.collect()
+    monkeypatch.setattr(corpus, "TOKEN_RUN", 50)  # many runs
+    for texts in ([r["text"] for r in rows], odd, [None], []):
+        n, tokens = [], []
+        for k, t in corpus.token_runs(texts):
+            n, tokens = n + k.tolist(), tokens + t.to_pylist()
+        assert len(n) == len(texts) and sum(n) == len(tokens)
+        if len(texts) == len(rows):
+            assert tokens == [w for r in rows for w in want[r["doc_id"]]] and n == [len(want[r["doc_id"]]) for r in rows]
+    v = corpus.vocabulary(base, 10**6)
+    assert "regexp_extract_all" not in v._jdf.queryExecution().toString()  # counted in the kernel, not by a regular expression for each row
+    counts = {}
+    for words in want.values():
+        for w in words:
+            counts[w] = counts.get(w, 0) + 1
+    assert {r["word"]: r["n"] for r in v.collect()} == counts

@@ -1,3 +1,4 @@
+import hashlib
 import math
 
 import numpy as np
@@ -67,3 +68,19 @@ def test_null_parts_do_not_collide(spark):
     df = spark.createDataFrame([(None, "a"), ("a", None)], "x string, y string")
     u = [r[0] for r in df.select(rng.uniform(F.col("x"), F.col("y"))).collect()]
     assert u[0] != u[1]
+
+
+def test_many_digests_at_a_time_equal_one_by_one(monkeypatch):
+    r, d = np.random.default_rng(1), Draws("lda", 7, 0, 1, "z")
+    ids, at = r.integers(0, 10**6, 20000), r.integers(1, 20000, 20000)
+    edges = np.array([0, 9, 10, 99, 100, 10**17, 10**18, (1 << 63) - 1] * 200)
+    odd = [(np.arange(-3, 997), 1), (list(range(500)), "\u00e9"), ([str(i) for i in range(300)], np.arange(300)), (edges, edges, edges), (edges, "n", 0, "r"), (5, at.astype(np.int32)), (ids[:0], at[:0])]
+    for parts in [(ids, at), *odd]:
+        n = next(len(p) for p in parts if isinstance(p, (list, np.ndarray)))
+        texts = ["|".join(["lda|7|0|1|z", *(str(p[k] if isinstance(p, (list, np.ndarray)) else p) for p in parts)]) for k in range(n)]
+        want = [(int(hashlib.md5(t.encode()).hexdigest()[:13], 16) + 0.5) / 2**52 for t in texts]
+        assert d.uniforms(*parts).tolist() == want
+    calls = []
+    monkeypatch.setattr(rng.hashlib, "md5", lambda b, f=hashlib.md5: calls.append(b) or f(b))
+    d.uniforms(ids, at)
+    assert len(calls) < 2000  # one by one only where few addresses have the same lengths
