@@ -495,3 +495,26 @@ def test_topic_counts_and_whole_documents(spark, monkeypatch):
         step = relational.hmm_step(t, m, spec, 1, how)
         assert "cum" not in step._jdf.queryExecution().toString() and counts_of(dataflow.hmm_counts_word(step)) == want
     assert counts_of(pushgraph.hmm_counts(pushgraph.hmm_step(t, m, spec, 1), combiner=False)) == want
+
+
+def test_topics_of_documents_are_drawn_once(spark, sf):
+    base = tables.load(spark, sf, "documents").where("doc_id < 40")
+    docs = corpus.encode(base, corpus.vocabulary(base, 40)).union(docs_of(spark, [(1000, []), (1001, [3])]))
+    spec, phi = lda.Spec(4, 40), lda.fixed_phi(4, 40)
+    w = docs.withColumn("theta", lda.fixed_theta(F.col("doc_id"), 4))
+    native, arrow = dataflow.lda_topics(w, phi, spec, 1), dataflow.lda_topics(w, phi, spec, 1, "arrow")
+    text = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    assert "zip_with(lambda" in text(native) and "zip_with(transform" not in text(native)  # topic weights are not made again for each token
+    assert "categorical" not in text(arrow) and "md5" not in text(arrow) and arrow.schema == native.schema
+    drawn = {r["doc_id"]: r for r in native.collect()}
+    assert {r["doc_id"]: r for r in arrow.collect()} == drawn and drawn[1000]["z"] == []
+    names = w.select(F.concat(F.lit("d"), "doc_id").alias("doc_id"), "words", "theta")  # keys that are texts
+    assert sorted(dataflow.lda_topics(names, phi, spec, 1, "arrow").collect()) == sorted(dataflow.lda_topics(names, phi, spec, 1).collect())
+
+
+def test_query_counts_topics_once(spark, sf):
+    from chainframe import catalogue
+
+    for name in ("lda_counts_f", "lda_theta_draw"):
+        plan = catalogue.queries()[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+        assert plan.count("sort_array(") == 1  # not once more for a filter of empty arrays
