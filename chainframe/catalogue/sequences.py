@@ -234,8 +234,9 @@ def lda_counts_f(spark, d):
 
 @query("lda_theta_draw", f"with {F_SQL}, g as (select doc_id, t, {gamma('(1 + f)::double', 'lda', 7, 0, 1, 'theta', '=doc_id', '=t')} as g from fc) select doc_id, t::int as t, {cents('g / sum(g) over (partition by doc_id)')} as p from g")
 def lda_theta_draw(spark, d):
-    t = dataflow.lda_theta(dataflow.lda_topics(_weighted(spark, d), PHI, LSPEC, 1), LSPEC, 1)
-    return t.select("doc_id", F.posexplode("theta").alias("t", "p")).select("doc_id", "t", small(F.col("p")).alias("p"))
+    t = dataflow.lda_theta(dataflow.lda_topics(_weighted(spark, d), PHI, LSPEC, 1, "arrow"), LSPEC, 1)
+    # the plain form would take the draws twice more, for a filter of empty arrays
+    return t.select("doc_id", F.posexplode_outer("theta").alias("t", "p")).select("doc_id", "t", small(F.col("p")).alias("p"))
 
 
 PHI_SQL = f"""{Z_SQL}, n as (select z as t, word, count(*) as n from z group by all),
